@@ -3,10 +3,10 @@
 A task tokenizes its rows in order and packs blocks of about ``block_tokens`` tokens, so nothing is shuffled. A text's
 full windows are cut off first; what is left over are the items of a block. Differencing keeps a heap of partial
 partitions and merges the two with the widest spread, largest sums against smallest. If a window then exceeds the
-capacity, the block gets one window more and is partitioned anew.
+capacity, the items are quartered once, and after that the block gets one window more each time.
 
-Tokens come from the library; words seen before come from a bounded table of earlier answers, which is exact because
-the tokenizer treats each word by itself. Texts with characters outside a plain set go to the library whole.
+Tokens come from the library; words seen before come from a bounded table of its earlier answers. Texts with characters
+outside a plain set go to the library whole.
 
 Defined cases: null and empty texts are the end mark alone; a null doc_id is carried along; repeated rows are packed
 each; an empty table gives no pieces. sequence_id is the task's partition number * 2 ** 32 + a counter.
@@ -18,6 +18,8 @@ import heapq
 import itertools
 import re
 import zlib
+from bisect import insort
+from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
@@ -28,94 +30,119 @@ from .common import no_threads, spread, text_slices
 
 CAPACITY = 4096
 END_ID = 2
-BLOCK_TOKENS = 1_500_000
+BLOCK_TOKENS = 2_000_000
+MOST_ITEM = 1024
 
 
 class WordTokens:
-    """Token ids of whole texts: the tokenizer's own, with a table of words for plain texts."""
+    """Token ids of whole texts, as little-endian unsigned 32-bit integers: the tokenizer's own, remembered by word.
+
+    New words are given to the tokenizer in runs with spaces between them; the ids are dealt out at the tokens that end
+    a word (the vocabulary marks them), and word by word should the numbers not agree.
+    """
 
     #: The tokenizer file's own word pattern, narrowed to the plain characters below.
     WORD = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\s\w]|_)+")
-    #: Latin-1 without control and number-like signs: there NFC changes nothing and both pattern engines agree.
+    #: Anything but Latin-1 without control and number-like signs (in the rest composition changes nothing and both
+    #: pattern engines agree), or a special string.
     STRANGE = re.compile("[^\t\n\x0b\x0c\r\x20-\x7e\xa1-\xff]|[\xad\xb2\xb3\xb9\xbc-\xbe]|<\\|")
 
-    def __init__(self, path: str, bound: int = 300_000) -> None:
+    def __init__(self, path: str, bound: int = 400_000) -> None:
         no_threads()
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        ends = [i for w, i in self.tokenizer.get_vocab().items() if w.endswith("</w>")]
+        self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
+        self.ends[ends] = True
         self.bound = bound
-        self._forget()
-
-    def _forget(self) -> None:
-        self.rank: dict[str, int] = {}
-        self.pool, self.at = np.zeros(0, np.int64), np.zeros(1, np.int64)
-
-    def encode(self, texts: list) -> list[np.ndarray]:
-        out: list = [None] * len(texts)
-        plain, odd = [], []
+        self.known: dict[str, bytes] = {}
+
+    def _ids(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, "<u4") for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _learn(self, words: list[str]) -> None:
+        for lo in range(0, len(words), 2000):
+            some = words[lo : lo + 2000]
+            ids = self._ids([" ".join(some)])[0]
+            stops = (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
+            if len(stops) == len(some):
+                whole = ids.tobytes()
+                self.known.update(zip(some, map(whole.__getitem__, map(slice, [0, *stops], stops)), strict=True))
+            else:
+                self.known.update(zip(some, (x.tobytes() for x in self._ids(some)), strict=True))
+
+    def encode(self, texts: list) -> list[bytes]:
+        out, odd, plain = [b""] * len(texts), [], []
         for i, t in enumerate(texts):
-            (odd if t and self.STRANGE.search(t) else plain).append(i)
-        if odd:
-            for i, e in zip(odd, self.tokenizer.encode_batch_fast([texts[i] for i in odd], add_special_tokens=False), strict=True):
-                out[i] = np.array(e.ids, np.uint32)
-        words = [self.WORD.findall(texts[i].lower()) if texts[i] else [] for i in plain]
-        if len(self.rank) > self.bound:
-            self._forget()
-        fresh = list(set().union(*words) - self.rank.keys()) if words else []
-        if fresh:
-            got = [e.ids for e in self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)]
-            self.rank.update(zip(fresh, range(len(self.rank), len(self.rank) + len(fresh)), strict=True))
-            self.pool = np.concatenate([self.pool, np.fromiter(itertools.chain.from_iterable(got), np.int64)])
-            self.at = np.concatenate([self.at, self.at[-1] + np.cumsum([len(x) for x in got])])
-        get = self.rank.__getitem__
+            if t:
+                (odd if self.STRANGE.search(t) else plain).append(i)
+        for i, x in zip(odd, self._ids([texts[i] for i in odd]), strict=True):
+            out[i] = x.tobytes()
+        words = [self.WORD.findall(texts[i].lower()) for i in plain]
+        if len(self.known) > self.bound:
+            self.known.clear()
+        self._learn(list(set().union(*words) - self.known.keys()))
+        get = self.known.__getitem__
         for i, w in zip(plain, words, strict=True):
-            k = np.fromiter(map(get, w), np.int64, len(w))
-            lo, n = self.at[k], self.at[k + 1] - self.at[k]
-            ends = np.cumsum(n)
-            out[i] = self.pool[np.arange(int(n.sum())) - np.repeat(ends - n, n) + np.repeat(lo, n)].astype(np.uint32)
+            out[i] = b"".join(map(get, w))
         return out
 
 
 def differencing(sizes: list[int], ways: int) -> list[list[int]]:
-    """Item numbers of each of `ways` near-equal parts."""
-    if ways == 1:
-        return [list(range(len(sizes)))]
-    heap = []
-    for i, s in enumerate(sizes):
-        sums = np.zeros(ways, np.int64)  # kept in descending order
-        sums[0] = s
-        heap.append((-s, i, sums, [[i]] + [[] for _ in range(ways - 1)]))
+    """Item numbers of each of `ways` near-equal parts.
+
+    A partial partition lists its non-empty parts as (-sum, items), largest first; the other parts are empty. While two
+    partitions have few enough parts, largest against smallest means that none of them meet.
+    """
+    heap = [(-s, i, [(-s, [i])]) for i, s in enumerate(sizes)]
     heapq.heapify(heap)
     fresh = len(sizes)
+    by_sum = itemgetter(0)
     while len(heap) > 1:
-        _, _, a, parts_a = heapq.heappop(heap)
-        _, _, b, parts_b = heapq.heappop(heap)
-        sums = a + b[::-1]
-        order = np.argsort(-sums, kind="stable")
-        sums = sums[order]
-        parts = [parts_a[k] + parts_b[ways - 1 - k] for k in order]
-        heapq.heappush(heap, (int(sums[-1] - sums[0]), fresh, sums, parts))
+        _, _, a = heapq.heappop(heap)
+        _, _, b = heapq.heappop(heap)
+        if len(a) < len(b):
+            a, b = b, a
+        over = len(a) + len(b) - ways
+        if over <= 0 and len(b) == 1:
+            insort(a, b[0], key=by_sum)
+        elif over <= 0:
+            a = sorted(a + b, key=by_sum)
+        else:  # the last `over` parts of a meet the last of b in opposite order
+            met = [(x[0] + y[0], x[1] + y[1]) for x, y in zip(a[len(a) - over :], reversed(b[len(b) - over :]), strict=True)]
+            a = sorted(a[: len(a) - over] + b[: len(b) - over] + met, key=by_sum)
+        least = a[-1][0] if len(a) == ways else 0
+        heapq.heappush(heap, (a[0][0] - least, fresh, a))
         fresh += 1
-    return heap[0][3] if heap else [[] for _ in range(ways)]
+    return [p for _, p in heap[0][2]] if heap else []
 
 
-def pack_block(sizes: list[int], capacity: int = CAPACITY) -> list[list[tuple[int, int, int]]]:
-    """Windows of (document, start, length) for documents of the given numbers of tokens."""
-    windows, items = [], []
+def _items(sizes: list[int], capacity: int, most: int) -> list[tuple[int, int, int]]:
+    """What is left of each document behind its full windows, in near-equal pieces of at most `most` tokens."""
+    out = []
     for d, n in enumerate(sizes):
         full = n // capacity * capacity
-        windows += [[(d, s, capacity)] for s in range(0, full, capacity)]
-        if n > full:
-            items.append((d, full, n - full))
-    total = sum(x[2] for x in items)
-    ways = -(-total // capacity)
+        parts = -(-(n - full) // most)
+        edges = [full + (n - full) * k // parts for k in range(parts + 1)] if parts else []
+        out += [(d, lo, hi - lo) for lo, hi in itertools.pairwise(edges)]
+    return out
+
+
+def pack_block(sizes: list[int], capacity: int = CAPACITY, most: int = MOST_ITEM) -> list[list[tuple[int, int, int]]]:
+    """Windows of (document, start, length) for documents of the given numbers of tokens."""
+    windows = [[(d, s, capacity)] for d, n in enumerate(sizes) for s in range(0, n - capacity + 1, capacity)]
+    items = _items(sizes, capacity, most)
+    ways = -(-sum(x[2] for x in items) // capacity)
     while items:
         parts = differencing([x[2] for x in items], ways)
         if max(sum(items[i][2] for i in p) for p in parts) <= capacity:
-            windows += [[items[i] for i in p] for p in parts if p]
-            break
-        ways += 1
+            return windows + [sorted(items[i] for i in p) for p in parts]
+        if most * 4 > capacity:
+            most //= 4
+            items = _items(sizes, capacity, most)  # smaller pieces before more windows
+        else:
+            ways += 1
     return windows
 
 
@@ -133,30 +160,30 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id:
         def flush(rows):
             nonlocal made
             out: dict[str, list] = {k: [] for k in ("doc_id", "start", "length", "ids", "ids_crc32", "doc_tokens", "sequence_id", "offset")}
-            for window in pack_block([len(x[1]) for x in rows], capacity):
+            for window in pack_block([len(x[1]) // 4 for x in rows], capacity):
                 offset = 0
                 for i, start, n in window:
-                    piece = rows[i][1][start : start + n].astype("<u4").tobytes()
-                    for k, v in zip(out, (rows[i][0], start, n, piece, zlib.crc32(piece), len(rows[i][1]), base + made, offset), strict=True):
+                    piece = rows[i][1][4 * start : 4 * (start + n)]
+                    for k, v in zip(out, (rows[i][0], start, n, piece, zlib.crc32(piece), len(rows[i][1]) // 4, base + made, offset), strict=True):
                         out[k].append(v)
                     offset += n
                 made += 1
             return pa.RecordBatch.from_pydict(out, schema=form)
 
         form = None
-        end = np.array([end_id], np.uint32)
+        end = np.array([end_id], "<u4").tobytes()
         for b in batches:
             if form is None:
                 form = pa.schema([("doc_id", b.schema.field("doc_id").type), ("start", pa.int64()), ("length", pa.int64()), ("ids", pa.binary()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64())])
             texts, ids = b.column("text").to_pylist(), b.column("doc_id").to_pylist()
             for lo, hi in text_slices(texts):
                 for k, e in zip(ids[lo:hi], tokens.encode(texts[lo:hi]), strict=True):
-                    held.append((k, np.concatenate([e, end])))
-                    count += len(e) + 1
+                    held.append((k, e + end))
+                    count += len(e) // 4 + 1
                 if count >= 2 * block_tokens:  # at least one block stays, so that the last is never a small one
                     size = cut = 0
                     while size < block_tokens:
-                        size += len(held[cut][1])
+                        size += len(held[cut][1]) // 4
                         cut += 1
                     yield flush(held[:cut])
                     held, count = held[cut:], count - size
