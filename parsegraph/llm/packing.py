@@ -19,6 +19,7 @@ import itertools
 import re
 import zlib
 from bisect import insort
+from functools import lru_cache
 from operator import itemgetter
 
 import numpy as np
@@ -47,7 +48,7 @@ class WordTokens:
     #: pattern engines agree), or a special string.
     STRANGE = re.compile("[^\t\n\x0b\x0c\r\x20-\x7e\xa1-\xff]|[\xad\xb2\xb3\xb9\xbc-\xbe]|<\\|")
 
-    def __init__(self, path: str, bound: int = 400_000) -> None:
+    def __init__(self, path: str, bound: int = 1_000_000) -> None:
         no_threads()
         from tokenizers import Tokenizer
 
@@ -89,6 +90,12 @@ class WordTokens:
         return out
 
 
+@lru_cache(maxsize=2)
+def word_tokens(path: str) -> WordTokens:
+    """One for each worker process: later tasks find the tokenizer loaded and the words known."""
+    return WordTokens(path)
+
+
 def differencing(sizes: list[int], ways: int) -> list[list[int]]:
     """Item numbers of each of `ways` near-equal parts.
 
@@ -152,7 +159,7 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id:
     kind = d.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
-        tokens = WordTokens(tokenizer_path)
+        tokens = word_tokens(tokenizer_path)
         base, made = TaskContext.get().partitionId() << 32, 0
         held: list[tuple] = []
         count = 0

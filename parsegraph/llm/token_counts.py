@@ -12,6 +12,7 @@ Defined cases: null and empty texts have 0 bytes and 0 tokens; repeated rows are
 from __future__ import annotations
 
 import re
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -79,13 +80,18 @@ class Counter:
             lo, hi, at, starts = nxt, stop, place, others
 
 
+@lru_cache(maxsize=2)
+def _counter(path: str, chunk: int, overlap: int) -> Counter:
+    return Counter(path, chunk, overlap)
+
+
 def count_tokens(docs: DataFrame, model_path: str, limit: int = LIMIT, chunk: int = CHUNK, overlap: int = OVERLAP) -> DataFrame:
     """doc_id, n_bytes, n_tokens, over_limit."""
     d = spread(docs.select("doc_id", "text"))
     kind = d.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
-        counter = Counter(model_path, chunk, overlap)
+        counter = _counter(model_path, chunk, overlap)
         for b in batches:
             texts = b.column("text").to_pylist()
             n = [x for lo, hi in text_slices(texts) for x in counter.count(texts[lo:hi])]
