@@ -1,13 +1,440 @@
-"""Registry of the engine's queries and of the SQL that checks them."""
+"""Registry of the engine's queries, each over whole tables and whole texts, and of the SQL that checks them."""
 
+from __future__ import annotations
 
-def entry(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+from collections.abc import Callable
+from functools import partial
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-def queries():
-    return {}
+from . import oracles as O
+from .functions import codes as C
+from .functions import sqlfuncs
+from .operators import dictionary as D
+from .operators import engine as E
+from .operators import metrics as M
+from .operators import recompress as R
+from .operators import relational as Q
+from .sources import tables as T
+from .streaming import streams as S
 
+Query = Callable[[SparkSession, str], DataFrame]
+FIXED = "fixed_4096_17"
+ALL_CODES = ("nibble", "gamma", "gamma_wide", FIXED)
+FIGURE = "abbaabbabab"
+TOY = ("abc", "ab", "cdef", "d", "de", "ef", "f")
+TOY_BITS = {"abc": 1, "d": 2, "de": 3, "ef": 4, "f": 5, "ab": 6, "cdef": 6}
 
-def oracle_sql():
-    return {}
+_queries: dict[str, Query] = {}
+_sql: dict[str, str] = {}
+
+
+def add(name: str, query: Query, sql: str | None = None) -> None:
+    _queries[name] = query
+    if sql is not None:
+        _sql[name] = sql
+
+
+def queries() -> dict[str, Query]:
+    return dict(_queries)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(_sql)
+
+
+# --- inputs -----------------------------------------------------------------------------------------------------
+
+
+def docs(spark, d, attrs=()):
+    return T.blocks(T.table(spark, d, "documents"), "doc_id", attrs=attrs)
+
+
+def bench(spark, d):
+    return T.blocks(T.table(spark, d, "benchmark"), "item_id")
+
+
+def pages(spark, d):
+    return T.blocks(T.table(spark, d, "pages"), "page_id", "html")
+
+
+def turns(spark, d):
+    t = T.table(spark, d, "conversations")
+    rows = F.array_sort(F.collect_list(F.struct("turn", "text")))
+    return t.groupBy(F.col("conv_id").cast("long").alias("block_id")).agg(F.array_join(F.transform(rows, lambda x: F.coalesce(x["text"], F.lit(""))), "\n").alias("text"))
+
+
+def literal(spark, *texts):
+    return spark.createDataFrame(list(enumerate(texts, 1)), "block_id long, text string")
+
+
+def toy(spark, bits=None):
+    d = spark.createDataFrame([(p, i + 1) for i, p in enumerate(TOY)], "phrase string, rank int")
+    return D.with_uniform_code(d) if bits is None else D.with_table_code(d, bits)
+
+
+def wide_text() -> str:
+    """abcd, then 340 letters e..z in which every pair is distinct (a walk over all pairs), then ab!cd?abcd."""
+    letters = "efghijklmnopqrstuvwxyz"
+    out = []
+    for i, a in enumerate(letters):  # the Lyndon words of length 1 and 2, in order
+        out.append(a)
+        out += [a + b for b in letters[i + 1 :]]
+    return "abcd" + "".join(out)[:340] + "ab!cd?abcd"
+
+
+def sizes_only(df: DataFrame) -> DataFrame:
+    return df.select("block_id", "n_chars", "n_bits", "n_elements")
+
+
+def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sizes_only(E.optimal_bits(docs(spark, sf_dir), "gamma"))
+
+
+# --- worked examples: fixed answers -------------------------------------------------------------------------------
+
+
+def _toy_bits(method, bits, spark, d):
+    return D.dict_bits(literal(spark, "abcdef"), toy(spark, bits), (method,)).select("n_bits", "n_elements")
+
+
+add("toy_uniform_greedy", partial(_toy_bits, "all", None), O.values("n_bits, n_elements", [(9, 3)]))
+add("toy_uniform_optimal", partial(_toy_bits, "optimal", None), O.values("n_bits, n_elements", [(6, 2)]))
+add("toy_weighted_greedy", partial(_toy_bits, "all", TOY_BITS), O.values("n_bits, n_elements", [(9, 3)]))
+add("toy_weighted_optimal", partial(_toy_bits, "optimal", TOY_BITS), O.values("n_bits, n_elements", [(7, 3)]))
+
+
+def _toy_paths(spark, d):
+    """All parses of the weighted toy, by a recursive query over the dictionary's edges."""
+    D.dict_edges(literal(spark, "abcdef"), toy(spark, TOY_BITS)).createOrReplaceTempView("toy_edges")
+    return spark.sql("""WITH RECURSIVE p AS (SELECT 1 AS v, CAST('' AS STRING) AS cut, 0 AS bits UNION ALL
+        SELECT e.dst, concat(p.cut, substring('abcdef', e.src, e.dst - e.src), '|'), p.bits + e.bits FROM p JOIN toy_edges e ON e.src = p.v)
+        SELECT cut, CAST(bits AS BIGINT) AS bits FROM p WHERE v = 7""")
+
+
+add("toy_weighted_all_parses", _toy_paths, """WITH RECURSIVE d(phrase, bits) AS (VALUES ('abc', 1), ('d', 2), ('de', 3), ('ef', 4), ('f', 5), ('ab', 6), ('cdef', 6)),
+p AS (SELECT 1 AS v, '' AS cut, 0 AS bits UNION ALL SELECT p.v + length(phrase), cut || phrase || '|', p.bits + d.bits FROM p JOIN d ON substr('abcdef', p.v::INT, length(phrase)::INT) = phrase)
+SELECT cut, bits::BIGINT AS bits FROM p WHERE v = 7""")
+
+_FULL = [(v, v + 1) for v in range(1, 12)] + [(5, 7), (5, 8), (5, 9), (6, 8), (6, 9), (7, 9), (8, 10), (9, 11), (9, 12), (10, 12)]
+_LEAN = [(1, 2), (2, 3), (3, 4), (4, 5), (5, 8), (5, 9), (8, 10), (9, 10), (9, 12), (10, 12)]
+_figure = lambda s, tighten=False: E.lean_graph(literal(s, FIGURE), "gamma", tighten=tighten)
+add("fig1_full_edges", lambda s, d: E.window_edges(literal(s, FIGURE), 2368).select("src", "dst"), O.values("src, dst", _FULL))
+add("fig2_lean_edges", lambda s, d: _figure(s).where("kept").select("src", "dst"), O.values("src, dst", _LEAN))
+add("fig2_deleted_edges", lambda s, d: Q.graph_diff(_figure(s), _figure(s).where("kept")).select("src", "dst"), O.values("src, dst", [(5, 6), (5, 7), (9, 11), (10, 11)]))
+add("fig2_tight_edges", lambda s, d: _figure(s, True).where("kept").select("src", "dst"), O.values("src, dst", [x for x in _LEAN if x != (9, 10)]))
+add("fig2_dropped_vertices", lambda s, d: E.lean_vertices(literal(s, FIGURE), "gamma").where("not alive").select("v"), O.values("v", [(6,), (7,), (11,)]))
+add("fig_optimal_bits", lambda s, d: M.pivot_by_code({c: E.measure(literal(s, FIGURE), c, ["optimal"]) for c in ("nibble", "gamma", "gamma_wide")}), O.values("method, nibble, gamma, gamma_wide", [("optimal", 58, 58, 58)]))
+add("hash_misses_longer_match", lambda s, d: _miss(s), O.values("last_pair, longest", [(3, 5)]))
+
+
+def _miss(spark):
+    t = literal(spark, "abcdeQabcxabcde")
+    far = E.window_edges(t, 2047).where("src = 11").agg(F.max("len").cast("long").alias("longest"))
+    last = Q.finder_candidates(t, "direct", window=2047).where("v = 11")
+    edge = last.join(E.window_edges(t, 2047).select("block_id", F.col("src").alias("v"), "dist", "len"), ["block_id", "v"]).where("dist = v - cand").agg(F.max("len").cast("long").alias("last_pair"))
+    return edge.join(far)
+
+
+def _runs(spark, d):
+    t = literal(spark, *["a" * m for m in (10, 50, 200)])
+    full = E.graph_stats(t, "gamma").select("block_id", F.col("n_edges").alias("full"), F.col("n_edges_kept").alias("lean"))
+    both = E.measure(t, "nibble", ["optimal"]).select("block_id", F.col("bits_optimal").alias("nibble")).join(E.measure(t, "gamma", ["optimal"]).select("block_id", F.col("bits_optimal").alias("gamma")), "block_id")
+    return full.join(both, "block_id").select("full", "lean", "nibble", "gamma")
+
+
+add("run_edges", _runs, O.values('"full", lean, nibble, gamma', [(46, 2, 26, 23), (1226, 2, 34, 29), (19901, 2, 74, 33)]))
+
+
+def _wide(spark, d):
+    t = literal(spark, wide_text())
+    parts = None
+    for code in ("gamma_wide", "gamma"):
+        for m in ("unfiltered", "triangle", "guarded"):
+            rule = m if m != "unfiltered" else "none"
+            x = E.optimal_bits(t, code, m).select(F.lit(code).alias("code"), F.lit(rule).alias("rule"), "n_bits")
+            parts = x if parts is None else parts.unionByName(x)
+    return parts
+
+
+add("wide_counterexample", _wide, O.values("code, rule, n_bits", [("gamma_wide", "none", 3164), ("gamma_wide", "triangle", 3165), ("gamma_wide", "guarded", 3164), *[("gamma", r, 3162) for r in ("none", "triangle", "guarded")]]))
+
+# --- codes --------------------------------------------------------------------------------------------------------
+
+for _c in ("nibble", "gamma", "gamma_wide"):
+    add(f"triangle_grid_{_c}", lambda s, d, c=_c: C.triangle_grid(s, c), O.triangle_grid(_c))
+    add(f"prefix_check_{_c}", lambda s, d, c=_c: C.prefix_conflicts(C.codeword_frame(s, c)), O.empty("part, shorter, longer").replace("0 AS", "'' AS"))
+add("code_lengths", lambda s, d: C.length_table(s, "nibble", 3000).union(C.length_table(s, "gamma", 3000)), O.code_lengths(3000))
+#: Sum of 2 ** -length over the offsets (without flag) and the lengths 2..60 of each code.
+add("kraft_sum", lambda s, d: _kraft(s), "SELECT * FROM (VALUES ('nibble', true), ('gamma', true)) t(code, at_most_one)")
+
+
+def _kraft(spark):
+    parts = [C.kraft_sum(C.codeword_frame(spark, c)).agg(F.bool_and(F.col("kraft") <= 1).alias("at_most_one")).select(F.lit(c).alias("code"), "at_most_one") for c in ("nibble", "gamma")]
+    return parts[0].union(parts[1])
+
+
+# --- graph over the whole benchmark table: every row has an independent SQL answer ---------------------------------------
+
+_long = lambda df: df.select(*[F.col(c).cast("long").alias(c) if t == "int" else F.col(c) for c, t in df.dtypes])
+add("char_table", lambda s, d: _long(Q.char_table(docs(s, d)).groupBy("block_id", "ch").agg(F.count("*").alias("n"), F.sum(F.col("v").cast("long")).alias("sum_v"))),
+    f"WITH {O.DOCS}, c AS (SELECT block_id, unnest(range(1, n + 1)) AS v, unnest(string_split(text, '')) AS ch FROM blk WHERE n > 0) SELECT block_id, ch, count(*) AS n, sum(v)::BIGINT AS sum_v FROM c GROUP BY block_id, ch")
+add("window_edges_full", lambda s, d: _long(E.window_edges(bench(s, d), 2368)), O.edge_table(2368))
+add("window_edges_join", lambda s, d: _long(Q.window_edges_join(bench(s, d), 2368)), O.edge_table(2368))
+add("window_edges_no_overlap", lambda s, d: _long(E.window_edges(bench(s, d), 2368, allow_overlap=False)), O.edge_table(2368, overlap=False))
+add("window_edges_narrow", lambda s, d: _long(E.window_edges(bench(s, d), 64, max_len=8)), O.edge_table(64, max_len=8))
+for _c in ALL_CODES:
+    add(f"edge_labels_{_c.split('_4096')[0]}", lambda s, d, c=_c: _long(Q.label_edges(E.window_edges(bench(s, d), C.get_code(c).window, max_len=C.get_code(c).max_len), c)), O.labels(_c))
+add("edge_labels_by_table", lambda s, d: _long(Q.label_edges_by_table(E.window_edges(bench(s, d), 2368), "gamma")), O.labels("gamma"))
+for _c in ("nibble", "gamma"):
+    add(f"reach_by_group_{_c}", lambda s, d, c=_c: Q.reach_by_group(E.window_edges(bench(s, d), C.get_code(c).window), c), O.reach(_c))
+    add(f"reach_profile_{_c}", lambda s, d, c=_c: _profile(E.reach_profile(bench(s, d), c), c), O.reach(_c))
+
+
+def _profile(df, code):
+    n = len(C.get_code(code).classes)
+    return df.select("block_id", F.posexplode(F.arrays_zip(*[F.col("reach")[k].alias(f"reach_{k + 1}") for k in range(n)])).alias("v", "x")).select("block_id", (F.col("v") + 1).cast("long").alias("v"), *[F.col("x")[f"reach_{k + 1}"].cast("long").alias(f"reach_{k + 1}") for k in range(n)])
+
+
+add("lean_intervals", lambda s, d: _long(E.lean_vertices(bench(s, d), "gamma")), O.lean("gamma", True))
+add("lean_intervals_sql", lambda s, d: Q.lean_vertices_sql(Q.reach_by_group(E.window_edges(bench(s, d), 2368), "gamma").select("block_id", "v", F.col("reach_3").alias("reach"))), O.lean("gamma", False))
+add("graph_stats", lambda s, d: E.graph_stats(bench(s, d), "gamma").drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
+add("graph_stats_sequential", lambda s, d: E.graph_stats(bench(s, d), "gamma", sequential=True).drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
+add("cut_points", lambda s, d: _long(E.cut_points(bench(s, d), "gamma")), O.cuts("gamma"))
+add("contiguity_succ", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma")), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_pred", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma"), "dst"), O.empty("block_id, v, lo, hi, n"))
+for _c in ("gamma", "gamma_wide"):
+    add(f"graph_triangle_violations_{_c}", lambda s, d, c=_c: _long(Q.graph_triangle_violations(Q.label_edges(E.window_edges(bench(s, d), C.get_code(c).window), c))), O.violations(_c))
+add("succ_candidates", lambda s, d: _long(Q.succ_candidates(E.window_edges(bench(s, d), 2368)).select("block_id", "src", F.size("successors").cast("long").alias("n"), F.array_max("successors").alias("last"))),
+    f"WITH {O.edges_cte(2368)} SELECT block_id, src, count(*) AS n, max(dst) AS last FROM e0 GROUP BY block_id, src")
+add("pred_sets_final", lambda s, d: Q.pred_sets(E.lean_graph(bench(s, d), "gamma"), final_only=True))
+add("succ_sets_ever", lambda s, d: Q.succ_sets(E.lean_graph(bench(s, d), "gamma")))
+add("lean_subset_of_full", lambda s, d: Q.graph_diff(E.lean_graph(bench(s, d), "gamma"), E.window_edges(bench(s, d), 2368)), O.empty("block_id, src, dst"))
+
+# --- paths and walks over the whole benchmark table --------------------------------------------------------------------
+
+for _c in ALL_CODES:
+    add(f"optimal_bits_{_c.split('_4096')[0]}", lambda s, d, c=_c: sizes_only(E.optimal_bits(bench(s, d), c)), O.optimal(_c))
+    add(f"greedy_bits_{_c.split('_4096')[0]}", lambda s, d, c=_c: sizes_only(E.greedy_bits(bench(s, d), c, "greedy")), O.greedy(_c))
+for _m in ("unfiltered", "tightened", "guarded", "segments", "dijkstra_heap", "dijkstra_array"):
+    add(f"optimal_bits_{_m}", lambda s, d, m=_m: sizes_only(E.optimal_bits(bench(s, d), "gamma", m)), O.optimal("gamma"))
+add("optimal_bits_fold", lambda s, d: Q.path_by_fold(Q.label_edges(E.window_edges(bench(s, d), 2368), "gamma")), f"SELECT block_id, n_bits, n_elements FROM ({O.optimal('gamma')})")
+
+
+def _fewest(spark, d):
+    edges = E.window_edges(bench(spark, d), 2368).withColumn("bits", F.lit(1))
+    n = bench(spark, d).select("block_id", F.length("text").cast("long").alias("n_chars"))
+    return Q.path_by_fold(edges).join(n, "block_id").select("block_id", "n_chars", "n_bits", "n_elements")
+
+
+add("optimal_elements_min", _fewest, O.fewest())
+for _m, _o in E.FINDERS.items():
+    add(f"fly_bits_{_m}", lambda s, d, m=_m: sizes_only(E.greedy_bits(bench(s, d), "gamma", m)), O.fly("gamma", **_o))
+    add(f"finder_{_m}", lambda s, d, o=_o: Q.finder_stats(docs(s, d), **o), O.finder_stats(**(_o | {"finder": "hash"} if _o["finder"] == "chain" else _o)))
+add("fly_bits_nibble", lambda s, d: sizes_only(E.greedy_bits(bench(s, d), "nibble", "fly")), O.fly("nibble"))
+for _b in (8, 12, 16):
+    add(f"hash_stats_{_b}", lambda s, d, b=_b: Q.hash_stats(docs(s, d), b), O.hash_stats(_b))
+
+# --- explicit dictionaries ----------------------------------------------------------------------------------------------
+
+_dict = lambda s, d: D.build_dictionary(bench(s, d))
+add("dict_build_ngrams", lambda s, d: _long(_dict(s, d)), O.dictionary())
+add("dict_edges", lambda s, d: _long(D.dict_edges(bench(s, d), D.with_uniform_code(_dict(s, d)))), O.dict_edges())
+
+
+def _dict_bits(method, spark, d, code=D.with_uniform_code, k=2):
+    t = bench(spark, d)
+    n = t.select("block_id", F.length("text").cast("long").alias("n_chars"))
+    return D.dict_bits(t, code(_dict(spark, d)), (method,), k).join(n, "block_id").select("block_id", "n_chars", "n_bits", "n_elements")
+
+
+add("dict_optimal_bits", partial(_dict_bits, "optimal"), O.dict_optimal())
+add("dict_filtered_bits", partial(_dict_bits, "filtered"), O.dict_optimal())
+add("dict_first_bits", partial(_dict_bits, "first"), O.dict_walk("first"))
+add("dict_best_of_k_bits", partial(_dict_bits, "best_of", k=3), O.dict_walk("best_of", 3))
+add("dict_all_bits", partial(_dict_bits, "all"), O.dict_walk("all"))
+_doc_dict = lambda s, d: D.build_dictionary(docs(s, d), 4, 512)
+add("dict_tradeoff", lambda s, d: _tradeoff(s, d, D.with_uniform_code))
+add("dict_tradeoff_huffman", lambda s, d: _tradeoff(s, d, D.with_huffman_code))
+
+
+def _tradeoff(spark, d, code):
+    """First, best of 2 and 8, all, cheapest, optimal and fewest over whole documents: bits and elements in all."""
+    words = code(_doc_dict(spark, d))
+    parts = None
+    for k in (2, 8):
+        methods = ("best_of",) if k == 8 else ("first", "best_of", "all", "cheapest", "optimal", "fewest")
+        x = D.dict_bits(docs(spark, d), words, methods, k).withColumn("k", F.when(F.col("method") == "best_of", k))
+        parts = x if parts is None else parts.unionByName(x)
+    return parts.groupBy("method", "k").agg(F.sum("n_bits").alias("n_bits"), F.sum("n_elements").alias("n_elements"))
+
+
+# --- sizes over whole documents, pages, conversations and columns ---------------------------------------------------------
+
+CORE = ("fly", "greedy", "optimal")
+
+
+def _doc_sizes(spark, d, code="gamma", methods=CORE):
+    t = T.table(spark, d, "documents").select("doc_id", "lang", "source").withColumnRenamed("doc_id", "block_id")
+    return E.measure(docs(spark, d), code, methods).join(t, "block_id")
+
+
+for _c in ("nibble", "gamma"):
+    add(f"savings_by_lang_{_c}", lambda s, d, c=_c: M.summarise(_doc_sizes(s, d, c), ["lang"]))
+add("savings_by_source_rollup", lambda s, d: M.summarise(_doc_sizes(s, d), ["lang", "source"], "rollup"))
+add("savings_cube", lambda s, d: M.summarise(_doc_sizes(s, d, "nibble"), ["lang", "source"], "cube"))
+add("savings_topk", lambda s, d: M.topk(_doc_sizes(s, d).withColumn("gap", F.col("bits_fly") - F.col("bits_optimal")), "gap", 5, "lang"))
+add("gap_report", lambda s, d: M.gap_report(_doc_sizes(s, d), ["lang"]))
+add("never_larger_than_greedy", lambda s, d: E.measure(docs(s, d), "nibble", CORE + ("lookahead", "occurrences")).where("bits_optimal > least(bits_fly, bits_greedy, bits_lookahead, bits_occurrences)").select("block_id"), O.empty("block_id"))
+add("filter_keeps_optimum", lambda s, d: E.measure(docs(s, d), "gamma", ("optimal", "tightened", "unfiltered", "segments")).where("not (bits_optimal = bits_unfiltered and bits_tightened = bits_unfiltered and bits_segments = bits_unfiltered and elements_optimal = elements_unfiltered and elements_tightened = elements_unfiltered)").select("block_id"), O.empty("block_id"))
+add("filter_effect", lambda s, d: E.graph_stats(docs(s, d), "gamma").agg(*[F.sum(c).alias(c) for c in ("n_vertices", "n_vertices_kept", "n_edges", "n_edges_kept", "n_edges_ever")]))
+add("filter_operation_counts", lambda s, d: E.graph_stats(bench(s, d), "gamma_wide", sequential=True))
+add("methods_by_code", lambda s, d: M.pivot_by_code({c: E.measure(docs(s, d), c, CORE + ("lookahead",)) for c in ("nibble", "gamma", FIXED)}))
+add("suboptimal_methods", lambda s, d: M.summarise(E.measure(docs(s, d), "gamma", ("fly", "fly3", "direct", "ring", "hash_ring", "chain", "truncated", "tagged", "lookahead", "occurrences", "greedy", "optimal")), []))
+add("element_hist", lambda s, d: M.element_histogram(E.parse(docs(s, d), "gamma"), "gamma"))
+add("parse_covers_text", lambda s, d: _parse_faults(s, d), O.empty("block_id"))
+add("phrase_at_middle", lambda s, d: Q.phrase_at(E.parse(bench(s, d), "gamma"), bench(s, d).select("block_id", F.ceil(F.length("text") / 2).cast("int").alias("p"))))
+add("bit_offsets", lambda s, d: Q.bit_offsets(E.parse(bench(s, d), "gamma")))
+
+
+def _parse_faults(spark, d):
+    """Blocks whose elements do not add up to the text or to the path's bits."""
+    got = E.parse(docs(spark, d), "gamma").groupBy("block_id").agg(F.sum(F.col("len").cast("long")).alias("n"), F.sum(F.col("bits").cast("long")).alias("b"), F.max(F.col("seq").cast("long")).alias("k"))
+    return E.optimal_bits(docs(spark, d), "gamma").where("n_chars > 0").join(got, "block_id", "left").where("n is null or n <> n_chars or b <> n_bits or k <> n_elements").select("block_id")
+
+
+def _window_sweep(spark, d):
+    parts = None
+    for w in (128, 512, 2048, 4096):
+        x = M.summarise(E.measure(docs(spark, d), C.fixed_pair(w, 17), ("greedy",)), []).select(F.lit(w).alias("window"), "n_chars", "bits_greedy", "bits_per_char")
+        parts = x if parts is None else parts.unionByName(x)
+    return parts
+
+
+def _sweep(spark, d, method, name, values):
+    parts = None
+    for v in values:
+        x = E.measure(docs(spark, d), "gamma", (method,), **{name: v}).agg(F.sum(f"bits_{method}").alias("n_bits"), F.sum(f"elements_{method}").alias("n_elements")).select(F.lit(v).alias(name), "*")
+        parts = x if parts is None else parts.unionByName(x)
+    return parts
+
+
+add("window_sweep", _window_sweep)
+add("depth_sweep", lambda s, d: _sweep(s, d, "ring", "depth", (1, 2, 4, 8)))
+add("hash_depth_sweep", lambda s, d: _sweep(s, d, "hash_ring", "depth", (1, 2, 4, 8)))
+add("table_bits_sweep", lambda s, d: _sweep(s, d, "fly", "table_bits", (8, 10, 12, 14, 16)))
+add("pages_bits", lambda s, d: M.summarise(E.measure(pages(s, d), "gamma", CORE), []))
+add("conversations_bits", lambda s, d: M.summarise(E.measure(turns(s, d), "gamma", CORE), []))
+
+
+def _columns(spark, d, name, key, text_cols, order):
+    t = T.pack_rows(T.table(spark, d, name), [key], order, text_cols)
+    return t.select(F.xxhash64(key, "part").alias("block_id"), "text", key)
+
+
+def _part_bits(spark, d):
+    t = _columns(spark, d, "part", "p_brand", ["p_name", "p_type"], "p_partkey")
+    return M.summarise(E.measure(t, "gamma", CORE).join(t.select("block_id", "p_brand"), "block_id"), ["p_brand"])
+
+
+def _region_bits(spark, d):
+    c, n, r = (T.table(spark, d, x) for x in ("customer", "nation", "region"))
+    named = c.join(n, c.c_nationkey == n.n_nationkey).join(r, n.n_regionkey == r.r_regionkey).select("r_name", "c_custkey", "c_name", "c_mktsegment")
+    t = T.pack_rows(named, ["r_name"], "c_custkey", ["c_name", "c_mktsegment"]).select(F.xxhash64("r_name", "part").alias("block_id"), "text", "r_name")
+    return M.summarise(E.measure(t, "gamma", CORE).join(t.select("block_id", "r_name"), "block_id"), ["r_name"])
+
+
+add("part_column_bits", _part_bits)
+add("region_bits", _region_bits)
+add("bits_by_quality", lambda s, d: M.summarise(_doc_sizes(s, d).join(T.table(s, d, "labels").withColumnRenamed("doc_id", "block_id"), "block_id", "left"), ["quality"]))
+add("unlabelled_chars", lambda s, d: docs(s, d).join(T.table(s, d, "labels").select(F.col("doc_id").alias("block_id")), "block_id", "left_anti").agg(F.count("*").alias("n"), F.sum(F.length("text").cast("long")).alias("n_chars")),
+    "SELECT count(*) AS n, sum(length(text))::BIGINT AS n_chars FROM documents d WHERE NOT EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")
+add("ngram_cardinality", lambda s, d: M.ngram_cardinality(docs(s, d)).select("n_exact"), "SELECT count(DISTINCT substr(text, i::INT, 2)) AS n_exact FROM (SELECT text, unnest(range(1, length(text))) AS i FROM documents WHERE length(text) >= 2)")
+add("split_blocks_bits", lambda s, d: E.split_bits(T.split_blocks(docs(s, d), 8192, 2368), "gamma"))
+
+# --- stored blocks ------------------------------------------------------------------------------------------------------------
+
+for _c in ("nibble", "gamma", "gamma_wide"):
+    add(f"roundtrip_{_c}", lambda s, d, c=_c: R.roundtrip_report(docs(s, d), R.compress(docs(s, d), c)), O.empty("block_id, form"))
+
+
+def _stored(spark, d, code="gamma"):
+    path = T.shared_folder(spark, "blocks")
+    T.write_blocks(R.compress(docs(spark, d), code), path)
+    return T.load_blocks(spark, path)
+
+
+def _rewritten(spark, d):
+    old = _stored(spark, d)
+    return old, R.recompress(old)
+
+
+add("recompress_roundtrip", lambda s, d: R.roundtrip_report(docs(s, d), _rewritten(s, d)[1]), O.empty("block_id, form"))
+add("recompress_never_larger", lambda s, d: M.compare(*_rewritten(s, d)).where("gap < 0").select("block_id"), O.empty("block_id"))
+add("recompress_savings", lambda s, d: _rewrite_totals(*_rewritten(s, d)))
+add("search_compressed", lambda s, d: R.search(_stored(s, d), "License"), "SELECT doc_id AS block_id FROM documents WHERE contains(text, 'License')")
+
+
+def _rewrite_totals(old, new):
+    x = M.compare(old, new, "full")
+    return x.agg(F.count("*").alias("n_blocks"), F.sum("bits_a").alias("bits_fly"), F.sum("bits_b").alias("bits_optimal"), M.saving(F.sum("bits_a"), F.sum("bits_b")).alias("saving_pct"))
+
+
+# --- SQL functions --------------------------------------------------------------------------------------------------------------
+
+
+def _sql_functions(spark, d, text):
+    sqlfuncs.register_all(spark)
+    bench(spark, d).createOrReplaceTempView("pg_blocks")
+    return spark.sql(text)
+
+
+add("sql_bits", lambda s, d: _sql_functions(s, d, "SELECT block_id, CAST(length(text) AS BIGINT) AS n_chars, pg_bits(text, 'gamma', 'optimal') AS n_bits FROM pg_blocks"), f"SELECT block_id, n_chars, n_bits FROM ({O.optimal('gamma')})")
+add("sql_decode", lambda s, d: _sql_functions(s, d, "SELECT block_id, pg_decode(p.payload, p.n_bits, p.n_chars, 'nibble') AS text FROM (SELECT block_id, pg_encode(text, 'nibble', 'optimal') AS p FROM pg_blocks)"), "SELECT item_id AS block_id, text FROM benchmark")
+add("sql_elements", lambda s, d: _sql_functions(s, d, "SELECT block_id, sum(CAST(bits AS BIGINT)) AS n_bits, count(*) AS n_elements FROM pg_blocks, LATERAL pg_elements(text, 'gamma') GROUP BY block_id"), f"SELECT block_id, n_bits, n_elements FROM ({O.optimal('gamma')})")
+add("sql_edges", lambda s, d: _sql_functions(s, d, "SELECT block_id, count(*) AS n_edges FROM pg_blocks, LATERAL pg_edges(text, 'gamma', false) GROUP BY block_id"), f"SELECT block_id, n_edges FROM ({O.graph_stats('gamma')})")
+add("sql_group_bits", lambda s, d: _sql_group(s, d))
+
+
+def _sql_group(spark, d):
+    sqlfuncs.register_all(spark)
+    T.table(spark, d, "part").createOrReplaceTempView("pg_part")
+    return spark.sql("SELECT p_brand, pg_group_bits(p_type) AS n_bits FROM pg_part GROUP BY p_brand")
+
+
+# --- streams ----------------------------------------------------------------------------------------------------------------------
+
+
+def _streamed(spark, d, name, build):
+    """Run a query over the table as a stream into the shared folder and read what it wrote."""
+    static = T.table(spark, d, name)
+    out = T.shared_folder(spark, f"stream-{name}")
+    S.run_to_end(build(S.file_stream(spark, f"{d.rstrip('/')}/{name}.parquet", static.schema)), f"{out}/data", f"{out}/progress")
+    return spark.read.parquet(f"{out}/data")
+
+
+def _ingest(spark, d):
+    got = _streamed(spark, d, "documents", lambda x: R.compress(T.blocks(x, "doc_id"), "gamma"))
+    want = R.compress(docs(spark, d), "gamma")
+    keys = ["block_id", "n_bits", "payload"]
+    return want.select(*keys).exceptAll(got.select(*keys)).union(got.select(*keys).exceptAll(want.select(*keys))).select("block_id")
+
+
+add("stream_ingest_equals_batch", _ingest, O.empty("block_id"))
+add("stream_tumbling", lambda s, d: _streamed(s, d, "events", lambda x: S.windowed_text(x, "1 hour")).drop("text"), O.windows(60, 60, 10))
+add("stream_sliding", lambda s, d: _streamed(s, d, "events", lambda x: S.windowed_text(x, "2 hours", "30 minutes")).drop("text"), O.windows(120, 30, 10))
+add("stream_session", lambda s, d: _streamed(s, d, "events", lambda x: S.session_text(x, "45 minutes")).drop("text"), O.sessions(45, 10))
+add("stream_window_bits", lambda s, d: S.window_bits(_streamed(s, d, "events", lambda x: S.windowed_text(x, "6 hours"))))
+add("stream_dedup", lambda s, d: _streamed(s, d, "events", lambda x: S.dedup(x.withColumn("ts", F.col("ts").cast("timestamp")).withColumn("text", F.concat_ws("|", "event_type", "props")), "ts", "60 days").select("text")).groupBy("text").agg(F.count("*").alias("n")),
+    "SELECT text, 1::BIGINT AS n FROM (SELECT DISTINCT concat_ws('|', event_type, props) AS text FROM events)")
+add("stream_enrich", lambda s, d: _streamed(s, d, "documents", lambda x: S.enrich(x.select("doc_id", "lang"), T.table(s, d, "labels").select("doc_id", "quality"), "doc_id")).groupBy("quality").agg(F.count("*").alias("n")),
+    "SELECT quality, count(*) AS n FROM documents LEFT JOIN labels USING (doc_id) GROUP BY quality")
+
+
+def _appended(spark, d):
+    return _streamed(spark, d, "conversations", lambda x: S.append_compressor(x.select("conv_id", "turn", "text"), "conv_id", "turn"))
+
+
+add("stream_stateful_append", lambda s, d: _appended(s, d).groupBy("conv_id").agg(F.count("*").alias("n_turns"), F.sum("n_chars").alias("n_chars")), "SELECT conv_id, count(*) AS n_turns, sum(length(coalesce(text, '')))::BIGINT AS n_chars FROM conversations GROUP BY conv_id")
+add("stream_append_bits", lambda s, d: _appended(s, d).agg(F.sum("n_chars").alias("n_chars"), F.sum("n_bits").alias("n_bits")))
