@@ -6,35 +6,47 @@ refused by `collect_dictionary`, and `dict_edges` then works by a shuffle join.
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .. import schemas
 from ..functions.codes import canonical_codewords, huffman_lengths, uniform_bits
 from . import kernels as K
-from .engine import per_text
+from .engine import per_text, spread
 
 MOST_PHRASES = 65_536
 
 
-def _substrings(text, k: int):
-    """(src, phrase) of every substring of k characters."""
-    every = F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - k + 1, F.lit(1))), lambda i: F.struct(i.alias("src"), F.substring(text, i, F.lit(k)).alias("phrase")))
+def _substrings(chars, k: int):
+    """(src, phrase) of every substring of k characters, from the array of characters."""
+    every = F.transform(F.sequence(F.lit(1), F.greatest(F.size(chars) - k + 1, F.lit(1))), lambda i: F.struct(i.alias("src"), F.array_join(F.slice(chars, i, k), "").alias("phrase")))
     return F.filter(every, lambda x: F.length(x["phrase"]) == k)
 
 
+def count_substrings(df: DataFrame, max_len: int, least: int = 1) -> DataFrame:
+    """(phrase, n): counted in the tasks text by text, a bounded number at a time, then summed by phrase."""
+
+    def run(batches):
+        for b in batches:
+            texts = b.column("text").to_pylist()
+            for lo in range(0, len(texts), 256):
+                held = K.gram_counts(texts[lo : lo + 256], max_len, least)
+                yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.string()), pa.array(list(held.values()), pa.int64())], names=["phrase", "n"])
+
+    return spread(df.select("text")).mapInArrow(run, "phrase string, n long").groupBy("phrase").agg(F.sum("n").alias("n"))
+
+
 def build_dictionary(df: DataFrame, max_len: int = 4, size: int = 256, min_count: int = 2) -> DataFrame:
     """The `size` most frequent substrings of 2..max_len characters, and every single character: (phrase, rank, n).
 
     Counts are combined in the tasks before they are shuffled; single characters come last in rank.
     """
-    text = F.col("text")
-    grams = F.flatten(F.array(*[_substrings(text, k) for k in range(1, max_len + 1)]))
-    counts = df.where("length(text) > 0").select(F.explode(grams).alias("e")).select("e.phrase").groupBy("phrase").count()
-    top = counts.where((F.length("phrase") >= 2) & (F.col("count") >= min_count)).orderBy(F.desc("count"), "phrase").limit(size).withColumn("late", F.lit(0))
+    counts = count_substrings(df, max_len)
+    top = counts.where((F.length("phrase") >= 2) & (F.col("n") >= min_count)).orderBy(F.desc("n"), "phrase").limit(size).withColumn("late", F.lit(0))
     singles = counts.where(F.length("phrase") == 1).withColumn("late", F.lit(1))
-    w = Window.partitionBy(F.lit(0)).orderBy("late", F.desc("count"), "phrase")  # at most `size` and the alphabet
-    return top.unionByName(singles).select("phrase", F.row_number().over(w).alias("rank"), F.col("count").alias("n"))
+    w = Window.partitionBy(F.lit(0)).orderBy("late", F.desc("n"), "phrase")  # at most `size` and the alphabet
+    return top.unionByName(singles).select("phrase", F.row_number().over(w).alias("rank"), "n")
 
 
 def with_uniform_code(dictionary: DataFrame) -> DataFrame:
@@ -68,9 +80,9 @@ def collect_dictionary(dictionary: DataFrame) -> list[tuple[bytes, int, int]]:
 def dict_edges(df: DataFrame, dictionary: DataFrame) -> DataFrame:
     """(block_id, src, dst, bits) by an equi-join on the substring; the optimizer broadcasts a small dictionary."""
     sizes = [r[0] for r in dictionary.select(F.length("phrase")).distinct().collect()]
-    text = F.col("text")
-    starts = F.flatten(F.array(*[_substrings(text, k) for k in sorted(sizes)]))
-    d = df.where("length(text) > 0").select("block_id", F.explode(starts).alias("e")).select("block_id", "e.src", "e.phrase")
+    chars = F.col("chars")
+    starts = F.flatten(F.array(*[_substrings(chars, k) for k in sorted(sizes)]))
+    d = df.where("length(text) > 0").select("block_id", F.filter(F.split("text", ""), lambda x: x != "").alias("chars")).select("block_id", F.explode(starts).alias("e")).select("block_id", "e.src", "e.phrase")
     return d.join(dictionary.select("phrase", "bits"), "phrase").select("block_id", F.col("src").cast("int").alias("src"), (F.col("src") + F.length("phrase")).cast("int").alias("dst"), F.col("bits").cast("int").alias("bits"))
 
 

@@ -8,7 +8,7 @@ so these few integers for each vertex stand for all edges and their labels.
 from __future__ import annotations
 
 import heapq
-from collections import defaultdict
+from collections import Counter
 from collections.abc import Iterable
 
 import numpy as np
@@ -439,6 +439,15 @@ class Phrases:
         return out
 
 
+def gram_counts(texts: Iterable[str | None], max_len: int, least: int = 1) -> Counter:
+    """Counts of all substrings of `least`..`max_len` characters."""
+    out: Counter = Counter()
+    for t in texts:
+        for k in range(least, max_len + 1):
+            out.update(t[i : i + k] for i in range(len(t) - k + 1)) if t else None
+    return out
+
+
 # --- bits ---------------------------------------------------------------------------------------------------------
 
 _LITERALS = [format(c, "09b") for c in range(256)]

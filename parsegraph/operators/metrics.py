@@ -57,9 +57,9 @@ def element_histogram(parse: DataFrame, code) -> DataFrame:
 
 def ngram_cardinality(df: DataFrame, gram: int = 2) -> DataFrame:
     """Distinct substrings of a length, exact and estimated."""
-    text = F.col("text")
-    grams = F.transform(F.sequence(F.lit(1), F.length(text) - gram + 1), lambda i: F.substring(text, i, gram))
-    d = df.where(F.length("text") >= gram).select(F.explode(grams).alias("g"))
+    from .dictionary import count_substrings
+
+    d = count_substrings(df, gram, gram).withColumnRenamed("phrase", "g")
     return d.agg(F.count_distinct("g").alias("n_exact"), F.approx_count_distinct("g", 0.01).alias("n_estimate"))
 
 

@@ -16,7 +16,12 @@ from ..operators.recompress import compress
 
 
 def file_stream(spark: SparkSession, path: str, schema, files_per_trigger: int = 4) -> DataFrame:
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    """A folder of Parquet files, or a single file (picked out of its folder), as a stream."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    reader = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
+    if not where.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(where).isDirectory():
+        reader, path = reader.option("pathGlobFilter", where.getName()), where.getParent().toString()
+    return reader.parquet(path)
 
 
 def run_to_end(stream: DataFrame, path: str, checkpoint: str, mode: str = "append") -> None:
