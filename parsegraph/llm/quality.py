@@ -53,6 +53,10 @@ def hashed_ngrams(texts: list, bits: int = BITS) -> tuple[np.ndarray, np.ndarray
     mask = np.uint64((1 << bits) - 1)
     one = ((h * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(40)) & mask
     two = (((h[:-1] * np.uint64(0xC2B2AE3D27D4EB4F) + h[1:]) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(40)) & mask
+    # a pair of equal words, and a word that comes back after one other, have slots of their own, whatever the word
+    if len(h) > 1:
+        two[:-1] = np.where(h[:-2] == h[2:], np.uint64(2), two[:-1])
+        two = np.where(h[:-1] == h[1:], np.uint64(1), two)
     # text of n words: n single slots, then n - 1 pair slots; pairs that straddle two texts are left out
     per = np.where(n > 0, 2 * n - 1, 0)
     stop = np.cumsum(per)
@@ -62,7 +66,7 @@ def hashed_ngrams(texts: list, bits: int = BITS) -> tuple[np.ndarray, np.ndarray
     base = (stop - per)[owner]
     out[base + within] = one
     inner = within < n[owner] - 1
-    out[(base + n[owner] + within)[inner]] = two[inner[:-1]] if len(h) else two
+    out[(base + n[owner] + within)[inner]] = two[inner[:-1]]
     return out, np.concatenate([[0], stop])
 
 
@@ -82,7 +86,7 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.bias + sums / np.sqrt(np.maximum(n, 1)), -35, 35)))
 
 
-def fit_ftrl(rows: list[tuple[np.ndarray, int]], bits: int = BITS, alpha: float = 0.3, beta: float = 1.0, l1: float = 0.02, l2: float = 1.0, epochs: int = 3) -> Model:
+def fit_ftrl(rows: list[tuple[np.ndarray, int]], bits: int = BITS, alpha: float = 1.0, beta: float = 1.0, l1: float = 0.02, l2: float = 0.1, epochs: int = 4) -> Model:
     """Per-coordinate proximal updates over the rows in the order given; slot values are count / sqrt(all counts)."""
     size = 1 << bits
     z, g2 = np.zeros(size + 1), np.zeros(size + 1)  # the last coordinate is the intercept, never shrunk by l1
