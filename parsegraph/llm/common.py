@@ -7,6 +7,7 @@ import tempfile
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Characters that a Python worker holds at once; longer texts are taken one by one.
 BATCH_CHARS = 4_000_000
@@ -34,8 +35,11 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def plan_bytes(df: DataFrame) -> int:
-    """The optimizer's size estimate, used for numbers of groups only, never for results."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    """The optimizer's size estimate, or the bytes of the text column where it has none; for numbers of groups only."""
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    if size >= 1 << 60:
+        size = df.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    return size
 
 
 def spread(df: DataFrame) -> DataFrame:
