@@ -6,11 +6,13 @@ import os
 import tempfile
 from collections.abc import Iterator
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Characters that a Python worker holds at once; longer texts are taken one by one.
-BATCH_CHARS = 4_000_000
+#: Bytes of text that a Python worker works on at once; longer texts are taken one by one.
+BATCH_CHARS = 2_000_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,17 +50,17 @@ def spread(df: DataFrame) -> DataFrame:
     return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
 
 
-def text_slices(texts: list, limit: int = BATCH_CHARS) -> Iterator[tuple[int, int]]:
-    """Index ranges of at most `limit` characters (a longer text is a range of its own)."""
-    lo, held = 0, 0
-    for i, t in enumerate(texts):
-        n = len(t) if t else 0
+def text_slices(column: pa.Array, limit: int = BATCH_CHARS) -> Iterator[tuple[int, int, list]]:
+    """Ranges of an Arrow column of at most `limit` bytes (a longer text is a range of its own), with their texts: only
+    one range at a time becomes Python strings."""
+    lo = held = 0
+    for i, n in enumerate(pc.fill_null(pc.binary_length(column), 0).to_pylist()):
         if held and held + n > limit:
-            yield lo, i
+            yield lo, i, column[lo:i].to_pylist()
             lo, held = i, 0
         held += n
-    if lo < len(texts):
-        yield lo, len(texts)
+    if lo < len(column):
+        yield lo, len(column), column[lo:].to_pylist()
 
 
 def no_threads() -> None:

@@ -182,11 +182,10 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH
     def step(shared, first):
         def run(batches):
             for b in batches:
-                texts = b.column("text").to_pylist()
                 n_words, n_hit, ranges, items = [], [], [], []
                 before = None if first else (b.column("hit_ranges").to_pylist(), b.column("items").to_pylist())
-                for lo, hi in text_slices(texts):
-                    words = [words_of(t) for t in texts[lo:hi]]
+                for lo, _, texts in text_slices(b.column("text")):
+                    words = [words_of(t) for t in texts]
                     for k, (r, got) in enumerate(shared.value.search(words) if shared else [([], set()) for _ in words]):
                         if before:
                             r = _merge([(x["start"], x["end"]) for x in before[0][lo + k]], r)

@@ -48,7 +48,7 @@ class WordTokens:
     #: pattern engines agree), or a special string.
     STRANGE = re.compile("[^\t\n\x0b\x0c\r\x20-\x7e\xa1-\xff]|[\xad\xb2\xb3\xb9\xbc-\xbe]|<\\|")
 
-    def __init__(self, path: str, bound: int = 1_000_000) -> None:
+    def __init__(self, path: str, bound: int = 600_000) -> None:
         no_threads()
         from tokenizers import Tokenizer
 
@@ -77,7 +77,8 @@ class WordTokens:
         out, odd, plain = [b""] * len(texts), [], []
         for i, t in enumerate(texts):
             if t:
-                (odd if self.STRANGE.search(t) else plain).append(i)
+                easy = t.isascii() and "<|" not in t and t.replace("\n", " ").isprintable()
+                (plain if easy or not self.STRANGE.search(t) else odd).append(i)
         for i, x in zip(odd, self._ids([texts[i] for i in odd]), strict=True):
             out[i] = x.tobytes()
         words = [self.WORD.findall(texts[i].lower()) for i in plain]
@@ -182,9 +183,9 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id:
         for b in batches:
             if form is None:
                 form = pa.schema([("doc_id", b.schema.field("doc_id").type), ("start", pa.int64()), ("length", pa.int64()), ("ids", pa.binary()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64())])
-            texts, ids = b.column("text").to_pylist(), b.column("doc_id").to_pylist()
-            for lo, hi in text_slices(texts):
-                for k, e in zip(ids[lo:hi], tokens.encode(texts[lo:hi]), strict=True):
+            ids = b.column("doc_id").to_pylist()
+            for lo, hi, texts in text_slices(b.column("text")):
+                for k, e in zip(ids[lo:hi], tokens.encode(texts), strict=True):
                     held.append((k, e + end))
                     count += len(e) // 4 + 1
                 if count >= 2 * block_tokens:  # at least one block stays, so that the last is never a small one

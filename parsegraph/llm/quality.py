@@ -124,9 +124,8 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, bits: in
 
     def features(batches):
         for b in batches:
-            texts = b.column("text").to_pylist()
-            for lo, hi in text_slices(texts):
-                slots, at = hashed_ngrams(texts[lo:hi], bits)
+            for lo, hi, texts in text_slices(b.column("text")):
+                slots, at = hashed_ngrams(texts, bits)
                 yield pa.RecordBatch.from_pydict({
                     "o": b.column("_o")[lo:hi], "doc_id": b.column("doc_id")[lo:hi], "y": b.column("_y")[lo:hi],
                     "slots": pa.array([slots[at[i] : at[i + 1]].tobytes() for i in range(hi - lo)], pa.binary()),
@@ -146,8 +145,7 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.3, keep: tuple[str
 
     def run(batches):
         for b in batches:
-            texts = b.column("text").to_pylist()
-            s = [shared.value.score(texts[lo:hi]) for lo, hi in text_slices(texts)]
+            s = [shared.value.score(texts) for _, _, texts in text_slices(b.column("text"))]
             yield b.append_column("score", pa.array(np.concatenate(s) if s else np.zeros(0)))
 
     scored = d.mapInArrow(run, out)

@@ -58,8 +58,7 @@ def fingerprint(docs: DataFrame, shingle: int = 3) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            texts = b.column("text").to_pylist()
-            f = [fingerprints_of(texts[lo:hi], shingle) for lo, hi in text_slices(texts)]
+            f = [fingerprints_of(texts, shingle) for _, _, texts in text_slices(b.column("text"))]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(np.concatenate(f) if f else np.zeros(0, np.int64))], names=["doc_id", "fp"])
 
     d = spread(docs.select(F.col("doc_id").cast("long"), "text"))

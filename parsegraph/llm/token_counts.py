@@ -16,6 +16,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -93,9 +94,8 @@ def count_tokens(docs: DataFrame, model_path: str, limit: int = LIMIT, chunk: in
     def run(batches):
         counter = _counter(model_path, chunk, overlap)
         for b in batches:
-            texts = b.column("text").to_pylist()
-            n = [x for lo, hi in text_slices(texts) for x in counter.count(texts[lo:hi])]
-            size = [len(t.encode()) if t else 0 for t in texts]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(size, pa.int64()), pa.array(n, pa.int64())], names=["doc_id", "n_bytes", "n_tokens"])
+            n = [x for _, _, texts in text_slices(b.column("text")) for x in counter.count(texts)]
+            size = pc.fill_null(pc.binary_length(b.column("text")), 0).cast(pa.int64())
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), size, pa.array(n, pa.int64())], names=["doc_id", "n_bytes", "n_tokens"])
 
     return d.mapInArrow(run, f"doc_id {kind}, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)
