@@ -28,7 +28,8 @@ def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     keep = simhash.near_duplicates(docs).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).dropDuplicates(["class_fp"]).select("doc_id").distinct()
     marked = keep.withColumnRenamed("doc_id", "_keep")
     kept = docs.join(marked, docs["doc_id"].eqNullSafe(marked["_keep"]), "left_semi")
-    return kept.dropDuplicates(["doc_id"]).select(*docs.columns)
+    repeated = docs.groupBy("doc_id").count().where("count > 1")
+    return (kept if repeated.isEmpty() else kept.dropDuplicates(["doc_id"])).select(*docs.columns)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
