@@ -202,8 +202,8 @@ add("lean_intervals_sql", lambda s, d: Q.lean_vertices_sql(Q.reach_by_group(E.wi
 add("graph_stats", lambda s, d: E.graph_stats(bench(s, d), "gamma").drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
 add("graph_stats_sequential", lambda s, d: E.graph_stats(bench(s, d), "gamma", sequential=True).drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
 add("cut_points", lambda s, d: _long(E.cut_points(bench(s, d), "gamma")), O.cuts("gamma"))
-add("contiguity_succ", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma")), O.empty("block_id, v, lo, hi, n"))
-add("contiguity_pred", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma"), "dst"), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_succ", lambda s, d: Q.check_contiguity(E.lean_graph(bench(s, d), "gamma")), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_pred", lambda s, d: Q.check_contiguity(E.lean_graph(bench(s, d), "gamma"), "dst"), O.empty("block_id, v, lo, hi, n"))
 for _c in ("gamma", "gamma_wide"):
     add(f"graph_triangle_violations_{_c}", lambda s, d, c=_c: _long(Q.graph_triangle_violations(Q.label_edges(E.window_edges(bench(s, d), C.get_code(c).window), c))), O.violations(_c))
 add("succ_candidates", lambda s, d: _long(Q.succ_candidates(E.window_edges(bench(s, d), 2368)).select("block_id", "src", F.size("successors").cast("long").alias("n"), F.array_max("successors").alias("last"))),

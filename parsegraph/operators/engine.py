@@ -92,14 +92,7 @@ class Parsed:
         elif method == "lookahead":
             steps = K.lookahead(t, code, self.reach)
         elif method == "occurrences":
-            edges: list[dict[int, int]] = [{v + 1: LITERAL_BITS} for v in range(n)]
-            for v, found in enumerate(K.found_matches(t, **{"finder": "hash", "window": code.window, "depth": 4} | options)):
-                for dist, top in found:
-                    for k in range(2, min(top, code.max_len or top) + 1):
-                        w = code.pair_bits(dist, k)
-                        if w < edges[v].get(v + k, K.INF):
-                            edges[v][v + k] = w
-            _, back = K.acyclic_path(edges, n)
+            back = K.occurrence_path(t, code, K.found_matches(t, **{"finder": "hash", "window": code.window, "depth": 4} | options))
             steps = K.trace(back, n)
         else:
             rule = {"optimal": choose_rule(code), "tightened": choose_rule(code), "unfiltered": "none", "triangle": "triangle", "guarded": "guarded"}[method]

@@ -348,6 +348,28 @@ def found_matches(t: bytes, finder: str, window: int, depth: int = 1, **options)
     return out
 
 
+def occurrence_path(t: bytes, code: Code, found: list[list[tuple[int, int]]]) -> list[int]:
+    """Predecessors on a cheapest path when a finder's matches, at all their lengths, are the only pairs."""
+    n, most = len(t), code.max_len or len(t)
+    top = max((k for f in found for _, k in f), default=1)
+    bits = np.array(LengthTable(code).upto(max(top, 1)), np.int64) * ONE + 1
+    best, back = np.full(n + 1, INF, np.int64), np.full(n + 1, -1, np.int64)
+    best[0] = 0
+    for v in range(n):
+        b = int(best[v])
+        if b + LITERAL_BITS * ONE + 1 < best[v + 1]:
+            best[v + 1], back[v + 1] = b + LITERAL_BITS * ONE + 1, v
+        for dist, k in found[v]:
+            k = min(k, most)
+            if k > 1:
+                cost = bits[2 : k + 1] + (b + code.offset_bits(dist) * ONE)
+                ends = slice(v + 2, v + k + 1)
+                better = cost < best[ends]
+                best[ends][better] = cost[better]
+                back[ends][better] = v
+    return back.tolist()
+
+
 def greedy_exhaustive(t: bytes, code: Code, reach: list[list[int]]) -> list[tuple[int, int]]:
     out, v, wide = [], 0, reach[-1]
     while v < len(t):
