@@ -4,7 +4,8 @@ The model is fitted on a bounded sample (``max_rows`` labelled documents, taken
 features are made on the executors; scoring is a sum of weights per document in an Arrow batch, without a shuffle.
 
 Defined cases: null or empty text -> the score of the intercept alone; null doc_id -> scored, ``held_out`` false;
-no usable labels -> every score 0.5; repeated rows -> each is scored; repeated labels of one id -> their rounded mean.
+no usable labels -> every score 0.5; repeated rows -> each is scored; repeated labels of one id -> their rounded mean;
+a sampled id that repeats -> its smallest text is learned from.
 Only ``doc_id`` and ``text`` of the documents, and ``doc_id`` and ``quality`` of the labels are read.
 """
 
@@ -120,7 +121,8 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, bits: in
     marks = labels.select("doc_id", F.col("quality").alias("_y")).where("doc_id is not null and _y is not null")
     marks = marks.where(bucket(F.col("doc_id")) != 0).groupBy("doc_id").agg(F.round(F.avg("_y")).cast("int").alias("_y"))
     marks = marks.withColumn("_o", F.xxhash64("doc_id")).orderBy("_o", "doc_id").limit(max_rows)
-    chosen = docs.select("doc_id", "text").join(F.broadcast(marks), "doc_id")  # max_rows rows at most
+    chosen = docs.select("doc_id", "text").join(F.broadcast(marks), "doc_id")  # max_rows ids at most
+    chosen = chosen.groupBy("doc_id", "_o", "_y").agg(F.min("text").alias("text"))  # an id that repeats counts once
 
     def features(batches):
         for b in batches:
@@ -133,7 +135,7 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, bits: in
 
     got = chosen.mapInArrow(features, "o long, doc_id long, y int, slots binary").collect()
     got.sort(key=lambda r: (r.o, r.doc_id, r.slots))
-    return fit_ftrl([(np.frombuffer(r.slots, np.int32), r.y) for r in got[: 2 * max_rows]], bits)
+    return fit_ftrl([(np.frombuffer(r.slots, np.int32), r.y) for r in got], bits)
 
 
 def score(docs: DataFrame, model: Model, threshold: float = 0.3, keep: tuple[str, ...] = ()) -> DataFrame:
