@@ -208,6 +208,8 @@ for _c in ("gamma", "gamma_wide"):
     add(f"graph_triangle_violations_{_c}", lambda s, d, c=_c: _long(Q.graph_triangle_violations(Q.label_edges(E.window_edges(bench(s, d), C.get_code(c).window), c))), O.violations(_c))
 add("succ_candidates", lambda s, d: _long(Q.succ_candidates(E.window_edges(bench(s, d), 2368)).select("block_id", "src", F.size("successors").cast("long").alias("n"), F.array_max("successors").alias("last"))),
     f"WITH {O.edges_cte(2368)} SELECT block_id, src, count(*) AS n, max(dst) AS last FROM e0 GROUP BY block_id, src")
+add("predecessor_block_scan", lambda s, d: E.predecessor_scans(bench(s, d), "gamma"))
+add("predecessor_blocks_complete", lambda s, d: E.predecessor_scans(bench(s, d), "gamma").where("wrong > 0 or looked > all_earlier").select("block_id"), O.empty("block_id"))
 add("pred_sets_final", lambda s, d: Q.pred_sets(E.lean_graph(bench(s, d), "gamma"), final_only=True))
 add("succ_sets_ever", lambda s, d: Q.succ_sets(E.lean_graph(bench(s, d), "gamma")))
 add("lean_subset_of_full", lambda s, d: Q.graph_diff(E.lean_graph(bench(s, d), "gamma"), E.window_edges(bench(s, d), 2368)), O.empty("block_id, src, dst"))
@@ -345,6 +347,27 @@ def _region_bits(spark, d):
     return M.summarise(E.measure(t, "gamma", CORE).join(t.select("block_id", "r_name"), "block_id"), ["r_name"])
 
 
+def _embedding_bits(spark, d):
+    t = T.table(spark, d, "embeddings").select(F.col("vec_id").cast("long").alias("block_id"), F.array_join(F.transform("embedding", lambda x: F.format_number(x, 4)), " ").alias("text"))
+    return M.summarise(E.measure(t, "gamma", CORE), [])
+
+
+def _density(spark, d):
+    x = _doc_sizes(spark, d).where("n_chars > 0").withColumn("bpc", F.col("bits_optimal") / F.col("n_chars"))
+    return x.groupBy("lang").agg(F.corr("n_chars", "bpc").alias("corr_length_density"), F.percentile_approx("bpc", [0.1, 0.5, 0.9]).alias("bpc_quantiles"), F.stddev("bpc").alias("bpc_stddev"), F.histogram_numeric("bpc", F.lit(8)).alias("bpc_histogram"))
+
+
+def _ranked(spark, d):
+    from pyspark.sql import Window
+
+    x = _doc_sizes(spark, d).withColumn("saved", M.saving(F.col("bits_fly"), F.col("bits_optimal")))
+    w = Window.partitionBy("lang").orderBy(F.desc("saved"), "block_id")
+    return x.select("block_id", "lang", "saved", F.rank().over(w).alias("rank"), F.ntile(4).over(w).alias("quartile"), F.percent_rank().over(w).alias("percent_rank"))
+
+
+add("embeddings_bits", _embedding_bits)
+add("density_by_lang", _density)
+add("savings_ranked", _ranked)
 add("part_column_bits", _part_bits)
 add("region_bits", _region_bits)
 add("bits_by_quality", lambda s, d: M.summarise(_doc_sizes(s, d).join(T.table(s, d, "labels").withColumnRenamed("doc_id", "block_id"), "block_id", "left"), ["quality"]))
@@ -432,6 +455,18 @@ add("stream_enrich", lambda s, d: _streamed(s, d, "documents", lambda x: S.enric
     "SELECT quality, count(*) AS n FROM documents LEFT JOIN labels USING (doc_id) GROUP BY quality")
 
 
+def _late(spark, d):
+    """Three arrivals of a fixed example; the row that comes after the watermark has passed its window is dropped."""
+    out = T.shared_folder(spark, "late")
+    for part in ([(1, "2024-01-01 00:05:00", "a"), (2, "2024-01-01 00:50:00", "b")], [(3, "2024-01-01 03:00:00", "c")], [(4, "2024-01-01 00:20:00", "late"), (5, "2024-01-01 04:30:00", "d")]):
+        spark.createDataFrame(part, "event_id long, ts string, props string").withColumn("ts", F.to_timestamp_ntz("ts")).coalesce(1).write.mode("append").parquet(f"{out}/in")
+        S.run_to_end(S.windowed_text(S.file_stream(spark, f"{out}/in", "event_id long, ts timestamp_ntz, props string"), "1 hour"), f"{out}/data", f"{out}/progress")
+    return spark.read.parquet(f"{out}/data").select("n_events", "text")
+
+
+add("stream_late_drop", _late, O.values("n_events, text", [(2, "a\nb"), (1, "c")]))
+
+
 def _appended(spark, d):
     return _streamed(spark, d, "conversations", lambda x: S.append_compressor(x.select("conv_id", "turn", "text"), "conv_id", "turn"))
 

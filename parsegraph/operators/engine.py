@@ -235,6 +235,17 @@ def graph_stats(df: DataFrame, code: str | Code, rule: str = "auto", sequential:
     return per_text(df, rows, schemas.STATS)
 
 
+def predecessor_scans(df: DataFrame, code: str | Code, alphabet: str = "strict") -> DataFrame:
+    """(block_id, looked, all_earlier, wrong): cost of finding predecessors as one block, against a full scan."""
+    c = get_code(code)
+
+    def rows(_, text):
+        p = Parsed(text, c, alphabet)
+        yield K.scan_counts(p.candidates(), len(p.t))
+
+    return per_text(df, rows, "block_id long, looked long, all_earlier long, wrong long")
+
+
 def cut_points(df: DataFrame, code: str | Code, alphabet: str = "strict") -> DataFrame:
     """Vertices that every path passes through."""
     c = get_code(code)

@@ -246,6 +246,53 @@ def general_filter(candidates: list[dict[int, int]], n: int, rule: str = "triang
     return Filtered(kept, alive, ever, tests, scans)
 
 
+def block_predecessors(kept: list[dict[int, int]], v: int) -> tuple[list[int], int]:
+    """Predecessors of v found backwards, stopping at the first gap behind them, and how many vertices were looked at.
+
+    Valid for window codes, where they form one block.
+    """
+    found: list[int] = []
+    looked = 0
+    for k in range(v - 1, -1, -1):
+        looked += 1
+        if v in kept[k]:
+            found.append(k)
+        elif found:
+            break
+    return found, looked
+
+
+def scan_counts(candidates: list[dict[int, int]], n: int) -> tuple[int, int, int]:
+    """Run the filter with the backward scan: (vertices looked at, what scanning all earlier ones would take, differences
+    from the true predecessor sets)."""
+    kept: list[dict[int, int]] = [{} for _ in range(n + 1)]
+    into: list[set[int]] = [set() for _ in range(n + 1)]
+    looked = wrong = 0
+    for v in range(n):
+        before, steps = block_predecessors(kept, v)
+        looked += steps
+        wrong += set(before) != into[v]
+        kept[v] = {d: w for d, w in candidates[v].items() if v == 0 or any(d not in kept[k] for k in before)}
+        for d in kept[v]:
+            into[d].add(v)
+        if not kept[v]:
+            for k in before:
+                del kept[k][v]
+            into[v] = set()
+    return looked, n * (n - 1) // 2, wrong
+
+
+def drop_dead_ends(kept: list[dict[int, int]], n: int) -> int:
+    """Take out edges into vertices from which the end can no longer be reached; returns how many went."""
+    gone = 0
+    for v in range(n - 1, -1, -1):
+        dead = [d for d in kept[v] if d != n and not kept[d]]
+        for d in dead:
+            del kept[v][d]
+        gone += len(dead)
+    return gone
+
+
 def acyclic_path(edges: Iterable[dict[int, int]], n: int) -> tuple[list[int], list[int]]:
     best, back = [INF] * (n + 1), [-1] * (n + 1)
     best[0] = 0

@@ -147,6 +147,10 @@ def test_random_texts_against_brute_force():
             f = K.general_filter(full, n)
             assert K.acyclic_path(f.kept, n)[0][-1] == want == K.shortest(t, code, reach)[0][-1] == K.shortest(t, code, reach, tighten=True)[0][-1]
             assert K.acyclic_path(K.general_filter(full, n, tighten=True).kept, n)[0][-1] == want
+            looked, every, wrong = K.scan_counts(full, n)
+            assert wrong == 0 and looked <= max(every, 1)
+            K.drop_dead_ends(f.kept, n)
+            assert K.acyclic_path(f.kept, n)[0][-1] == want
             low, alive = K.lean_bounds(reach[-1])
             if n:
                 assert alive[1:n] == f.alive[1:n]
