@@ -13,7 +13,8 @@ from pyspark.sql import functions as F
 from .. import schemas
 from ..functions.codes import canonical_codewords, huffman_lengths, uniform_bits
 from . import kernels as K
-from .engine import per_text, spread
+from ..sources.tables import spread
+from .engine import per_text
 
 MOST_PHRASES = 65_536
 

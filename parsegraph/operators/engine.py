@@ -16,6 +16,7 @@ from pyspark.sql.types import StructType
 from .. import schemas
 from ..functions.codes import LITERAL_BITS, Code, get_code
 from ..plans.planner import choose_rule
+from ..sources.tables import spread
 from . import kernels as K
 
 #: Methods of `measure`: how the elements of a text are chosen.
@@ -28,14 +29,6 @@ FINDERS = {
 }
 
 
-def spread(df: DataFrame) -> DataFrame:
-    """Deal a scan of fewer splits than cores over the cores; a large scan is left alone."""
-    if df.isStreaming:
-        return df
-    cores = df.sparkSession.sparkContext.defaultParallelism
-    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
-
-
 def per_text(df: DataFrame, rows: Callable[[int, str], Iterator[tuple]], schema: str, null_row: bool = False) -> DataFrame:
     """Rows made from each text, written in columns; `rows` gives tuples without the block id."""
     arrow = to_arrow_schema(StructType.fromDDL(schema))

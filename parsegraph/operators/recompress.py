@@ -11,7 +11,8 @@ from pyspark.sql.types import StructType
 from .. import schemas
 from ..functions.codes import Code, get_code
 from . import kernels as K
-from .engine import Parsed, per_text, spread
+from ..sources.tables import spread
+from .engine import Parsed, per_text
 
 
 def compress(df: DataFrame, code: str | Code = "gamma", method: str = "fly", alphabet: str = "strict", **options) -> DataFrame:
