@@ -3,31 +3,19 @@
 from __future__ import annotations
 
 import os
-import tempfile
 from collections.abc import Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Bytes of text that a Python worker works on at once; longer texts are taken one by one.
-BATCH_CHARS = 2_000_000
-
-
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """A Parquet table of the data folder, read through Spark so that any Hadoop path works."""
-    return spark.read.parquet(f"{sf_dir.rstrip('/')}/{name}.parquet")
+from ..sources.tables import ensure_checkpoint_dir, spread, table
 
+__all__ = ["cut", "ensure_checkpoint_dir", "no_threads", "plan_bytes", "spread", "table", "text_slices"]
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the session's shared checkpoint folder; only where none is set (tests) take a temporary one."""
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        given = spark.conf.get("spark.checkpoint.dir", None)
-        if given is None and not sc.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        sc.setCheckpointDir(given or tempfile.mkdtemp(prefix="parsegraph-"))
+#: Bytes of text that a Python worker works on at once; longer texts are taken one by one.
+BATCH_CHARS = 2_000_000
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -44,12 +32,6 @@ def plan_bytes(df: DataFrame) -> int:
     return size
 
 
-def spread(df: DataFrame) -> DataFrame:
-    """Deal a scan of very few splits over the cores; a scan with enough splits is left alone."""
-    cores = df.sparkSession.sparkContext.defaultParallelism
-    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
-
-
 def text_slices(column: pa.Array, limit: int = BATCH_CHARS) -> Iterator[tuple[int, int, list]]:
     """Ranges of an Arrow column of at most `limit` bytes (a longer text is a range of its own), with their texts: only
     one range at a time becomes Python strings."""
