@@ -36,7 +36,7 @@ _BAD_TAGS = "nav footer header aside form menu dialog fieldset button".split()
 _BAD_WORDS = "nav navbar navigation menu breadcrumb breadcrumbs header masthead banner footer foot sidebar side aside rail widget ad ads advert adverts advertisement sponsor sponsored promo promotion cookie cookies consent notice notices alert gdpr popup modal newsletter subscribe signup login comment comments reply replies respond disqus reader share sharing social related recommended tags pagination pager skip form search toolbar toc copyright legal meta".split()
 _GOOD_WORDS = "article content main post entry body story text page paragraph prose single container wrapper row col".split()
 
-_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/<>]*)((?:[^<>\"']++|\"[^\"]*+\"|'[^']*+')*+)>", re.S)
 _ATTR = re.compile(r"""(class|id|role|aria-label|hidden|style)\s*(?:=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.I)
 _PART = re.compile(r"[a-z]+")
 
@@ -56,7 +56,15 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
     """Block elements in page order (parents first), and the text pieces: (element, text), None where a block may end."""
     nodes, pieces = [Node("#root", -1, "")], []
     stack: list[tuple[str, int]] = [("#root", 0)]  # open elements; inline ones share their block's node
-    at, in_link, end = 0, 0, len(page)
+    at, in_link, open_p, end = 0, 0, 0, len(page)
+
+    def shut(depth: int) -> None:
+        nonlocal in_link, open_p
+        for t, _ in stack[depth:]:
+            in_link -= t == "a"
+            open_p -= t == "p"
+        del stack[depth:]
+
     while at <= end:
         m = _TAG.search(page, at)
         stop = m.start() if m else end
@@ -78,10 +86,8 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
         if m[1]:
             depth = next((i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == tag), 0)
             if depth and not (tag in _INLINE and any(t not in _INLINE for t, _ in stack[depth:])):
-                for t, _ in stack[depth:]:
-                    in_link -= t == "a"
                 closed_block = any(t not in _INLINE for t, _ in stack[depth:])
-                del stack[depth:]
+                shut(depth)
                 if closed_block:
                     pieces.append((stack[-1][1], None))
             elif depth:  # an inline end tag behind blocks that are still open: only the inline element ends
@@ -95,19 +101,14 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
                 pieces.append((stack[-1][1], None))
             continue
         if tag in _CLOSES_P:
-            depth = next((i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == "p"), 0)
-            if depth:
-                for t, _ in stack[depth:]:
-                    in_link -= t == "a"
-                del stack[depth:]
+            if open_p:
+                shut(next(i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == "p"))
         elif tag in _ITEM:
             for i in range(len(stack) - 1, 0, -1):
                 if stack[i][0] in _ITEM[tag]:
                     break
                 if stack[i][0] == tag or (tag in ("dt", "dd") and stack[i][0] in ("dt", "dd")) or (tag in ("td", "th") and stack[i][0] in ("td", "th")):
-                    for t, _ in stack[i:]:
-                        in_link -= t == "a"
-                    del stack[i:]
+                    shut(i)
                     break
         if tag in _INLINE and "hidden" not in m[3]:
             stack.append((tag, stack[-1][1]))
@@ -126,6 +127,7 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
             pieces.append((up, None))
             continue
         stack.append((tag, k))
+        open_p += tag == "p"
     return nodes, pieces
 
 
