@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import importlib.util
 import os
+import shutil
 import tempfile
 import uuid
 
@@ -25,6 +27,22 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+_shipped: set[str] = set()
+
+
+def ship_package(spark: SparkSession) -> None:
+    """Give the workers this package if they cannot import it already; once for each application."""
+    sc = spark.sparkContext
+    if sc.applicationId in _shipped:
+        return
+    package = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    name = os.path.basename(package)
+    if not sc.parallelize([name], 1).map(importlib.util.find_spec).map(bool).first():
+        zipped = shutil.make_archive(os.path.join(tempfile.mkdtemp(), name), "zip", os.path.dirname(package), name)
+        sc.addPyFile(zipped)
+    _shipped.add(sc.applicationId)
+
+
 def spread(df: DataFrame) -> DataFrame:
     """Deal a scan of fewer splits than cores over the cores; streams, larger scans and what comes from a shuffle are left alone."""
     if df.isStreaming or "Exchange" in (plan := df._jdf.queryExecution().executedPlan().toString()) or "AdaptiveSparkPlan" in plan:
