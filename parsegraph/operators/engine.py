@@ -15,7 +15,7 @@ from pyspark.sql.types import StructType
 
 from .. import schemas
 from ..functions.codes import LITERAL_BITS, Code, get_code
-from ..plans.planner import choose_rule
+from ..plans.planner import choose_path_rule, choose_rule
 from ..sources.tables import spread
 from . import kernels as K
 
@@ -88,7 +88,7 @@ class Parsed:
             back = K.occurrence_path(t, code, K.found_matches(t, **{"finder": "hash", "window": code.window, "depth": 4} | options))
             steps = K.trace(back, n)
         else:
-            rule = {"optimal": choose_rule(code), "tightened": choose_rule(code), "unfiltered": "none", "triangle": "triangle", "guarded": "guarded"}[method]
+            rule = {"optimal": choose_path_rule(code), "tightened": choose_path_rule(code), "unfiltered": "none", "triangle": "triangle", "guarded": "guarded"}[method]
             _, back, _ = K.shortest(t, code, self.reach, rule, tighten=method == "tightened" and rule == "triangle")
             steps = K.trace(back, n)
         return K.fill_distances(t, steps, code.window)
@@ -100,14 +100,14 @@ class Parsed:
         if not n:
             return 0, 0, 0
         if method in ("optimal", "tightened", "unfiltered", "guarded", "triangle"):
-            rule = {"unfiltered": "none", "guarded": "guarded", "triangle": "triangle"}.get(method) or choose_rule(code)
+            rule = {"unfiltered": "none", "guarded": "guarded", "triangle": "triangle"}.get(method) or choose_path_rule(code)
             best, _, reads = K.shortest(t, code, self.reach, rule, tighten=method == "tightened" and rule == "triangle")
             return *divmod(best[n], K.ONE), reads
         if method.startswith("dijkstra"):
             edges = self.candidates()
             return *divmod(K.dijkstra(edges, n, method.partition("_")[2]), K.ONE), sum(map(len, edges))
         if method == "segments":
-            best, _, reads = K.shortest(t, code, self.reach, "none" if choose_rule(code) != "triangle" else "triangle")
+            best, _, reads = K.shortest(t, code, self.reach, choose_path_rule(code))
             at = [0, *K.cut_vertices(self.reach[-1]), n]
             total = sum(best[b] - best[a] for a, b in zip(at, at[1:], strict=False))
             return *divmod(total, K.ONE), reads
@@ -263,7 +263,7 @@ def split_bits(pieces: DataFrame, code: str | Code) -> DataFrame:
             for text, skip in zip(b.column("text").to_pylist(), b.column("skip").to_pylist(), strict=True):
                 p = Parsed(text, c)
                 reach = [[*range(1, skip + 1), *r[skip:]] for r in p.reach]
-                best, _, _ = K.shortest(p.t, c, reach, choose_rule(c))
+                best, _, _ = K.shortest(p.t, c, reach, choose_path_rule(c))
                 out.append((best[-1] - best[skip]) // K.ONE if p.t else 0)
             yield pa.RecordBatch.from_arrays([b.column("block_id"), b.column("part"), pa.array(out, pa.int64())], schema=arrow)
 

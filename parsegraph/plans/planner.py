@@ -22,10 +22,16 @@ def choose_rule(code: Code | str) -> str:
     return "triangle" if satisfies_triangle(c) else "guarded"
 
 
+def choose_path_rule(code: Code | str) -> str:
+    """What the path reads: the interval filter where it is valid, otherwise all edges, whose labels come from the reach
+    lists for less than the guarded filter costs. Both give the optimum."""
+    return "triangle" if choose_rule(code) == "triangle" else "none"
+
+
 def explain_recompress(df: DataFrame, code: Code | str) -> str:
     c = get_code(code)
     rule = choose_rule(c)
-    how = "interval filter, two integers for each vertex" if rule == "triangle" else "sequential filter with label comparisons"
+    how = "interval filter, two integers for each vertex" if rule == "triangle" else "for graphs; the path reads all labels from the reach lists instead"
     return "\n".join([
         f"code {c.name}: window {c.window}, offset classes {c.bounds}, least slack {min_slack(c)}",
         f"filter: {rule} ({how})",
