@@ -3,7 +3,7 @@
 A task tokenizes its rows in order and packs blocks of about ``block_tokens`` tokens, so nothing is shuffled. A text's
 full windows are cut off first; what is left over are the items of a block. Differencing keeps a heap of partial
 partitions and merges the two with the widest spread, largest sums against smallest. If a window then exceeds the
-capacity, the items are quartered once, and after that the block gets one window more each time.
+capacity, the block gets one window more and is partitioned anew.
 
 Tokens come from the library; words seen before come from a bounded table of its earlier answers. Texts with characters
 outside a plain set go to the library whole.
@@ -48,7 +48,7 @@ class WordTokens:
     #: pattern engines agree), or a special string.
     STRANGE = re.compile("[^\t\n\x0b\x0c\r\x20-\x7e\xa1-\xff]|[\xad\xb2\xb3\xb9\xbc-\xbe]|<\\|")
 
-    def __init__(self, path: str, bound: int = 600_000) -> None:
+    def __init__(self, path: str, bound: int = 1_000_000) -> None:
         no_threads()
         from tokenizers import Tokenizer
 
@@ -146,11 +146,7 @@ def pack_block(sizes: list[int], capacity: int = CAPACITY, most: int = MOST_ITEM
         parts = differencing([x[2] for x in items], ways)
         if max(sum(items[i][2] for i in p) for p in parts) <= capacity:
             return windows + [sorted(items[i] for i in p) for p in parts]
-        if most * 4 > capacity:
-            most //= 4
-            items = _items(sizes, capacity, most)  # smaller pieces before more windows
-        else:
-            ways += 1
+        ways += 1
     return windows
 
 
@@ -184,7 +180,7 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id:
             if form is None:
                 form = pa.schema([("doc_id", b.schema.field("doc_id").type), ("start", pa.int64()), ("length", pa.int64()), ("ids", pa.binary()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64())])
             ids = b.column("doc_id").to_pylist()
-            for lo, hi, texts in text_slices(b.column("text")):
+            for lo, hi, texts in text_slices(b.column("text"), 4_000_000):
                 for k, e in zip(ids[lo:hi], tokens.encode(texts), strict=True):
                     held.append((k, e + end))
                     count += len(e) // 4 + 1
