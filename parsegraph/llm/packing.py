@@ -1,7 +1,7 @@
 """Packing by multiway differencing (Karmarkar-Karp) into sequences of at most 4096 tokens.
 
 A task tokenizes its rows in order and packs blocks of about ``block_tokens`` tokens, so nothing is shuffled. A text's
-full windows are cut off first; what is left over are the items of a block. Differencing keeps a heap of partial
+full windows are cut off first; what is left over, in pieces of at most 1024 tokens, are the items of a block. Differencing keeps a heap of partial
 partitions and merges the two with the widest spread, largest sums against smallest. If a window then exceeds the
 capacity, the block gets one window more and is partitioned anew.
 
