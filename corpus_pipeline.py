@@ -12,7 +12,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from parsegraph.llm import decontam, packing, quality, secrets, simhash
+from parsegraph.llm import decontam, neardup, packing, quality, secrets
 from parsegraph.llm.common import ensure_checkpoint_dir, table
 from parsegraph.llm.queries import tokenizer_file
 
@@ -24,12 +24,8 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays: the one with the smallest id (of repeated rows of that id, one)."""
-    keep = simhash.near_duplicates(docs).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).dropDuplicates(["class_fp"]).select("doc_id").distinct()
-    marked = keep.withColumnRenamed("doc_id", "_keep")
-    kept = docs.join(marked, docs["doc_id"].eqNullSafe(marked["_keep"]), "left_semi")
-    repeated = docs.groupBy("doc_id").count().where("count > 1")
-    return (kept if repeated.isEmpty() else kept.dropDuplicates(["doc_id"])).select(*docs.columns)
+    """One row of each group of near copies (five-word shingles, similarity 0.8 or more) stays: the one with the smallest id."""
+    return neardup.one_of_each(docs)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -49,3 +49,36 @@ def test_repeated_and_null_ids(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     got = sorted((str(r.doc_id), r.text) for r in P.near_dedup_stage(spark, docs, SF).collect())
     assert got == [("1", "a b c d e"), ("None", "lonely words in a text")]
+
+
+def test_near_copies_go_at_the_similarity(spark):
+    """Against every pair compared by its word shingles, closed over chains; and copies that the 2-bit rule leaves."""
+    import corpus_pipeline as P
+
+    rng = np.random.default_rng(5)
+    texts = []
+    for _ in range(12):
+        words = [f"w{x}" for x in rng.integers(0, 5000, int(rng.integers(5, 300)))]
+        texts += [" ".join(words), " ".join(words).upper()]
+        for n in (1, 2, 4, 6, 9):
+            copy = list(words)
+            for at in rng.integers(0, len(words), n):
+                copy[at] = f"x{rng.integers(0, 10**6)}"
+            texts.append(" ".join(copy))
+    texts += [None, "", " \n", "few words", "few other"]
+
+    def shingles(t):
+        w = (t or "").lower().split()
+        return {tuple(w[i : i + 5]) for i in range(max(len(w) - 4, min(len(w), 1)))}
+
+    sets, group = [shingles(t) for t in texts], list(range(len(texts)))
+    same = lambda a, b: a == b or (a and b and len(a & b) * 5 >= len(a | b) * 4)
+    for i in range(len(texts)):
+        for j in range(i):
+            if same(sets[i], sets[j]):
+                group = [min(group[i], group[j]) if g in (group[i], group[j]) else g for g in group]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    got = {r.doc_id for r in P.near_dedup_stage(spark, docs, SF).collect()}
+    assert got == set(group)
+    fps = simhash.fingerprints_of(texts).view(np.uint64).tolist()
+    assert any((fps[i] ^ fps[g]).bit_count() > 2 and sets[i] and i != g for i, g in enumerate(group))
