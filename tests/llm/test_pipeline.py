@@ -82,3 +82,14 @@ def test_near_copies_go_at_the_similarity(spark):
     assert got == set(group)
     fps = simhash.fingerprints_of(texts).view(np.uint64).tolist()
     assert any((fps[i] ^ fps[g]).bit_count() > 2 and sets[i] and i != g for i, g in enumerate(group))
+
+
+def test_a_class_is_kept_whatever_its_ids(spark):
+    import corpus_pipeline as P
+
+    a, b, c, d, e = (" ".join(f"{x}{i}" for i in range(40)) for x in "abcde")
+    rows = [(None, a), (None, b), (5, c), (5, d), (1, c + " more"), (7, e), (7, e), (None, e)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for n in (1, 5):
+        got = sorted((str(r.doc_id), r.text) for r in P.near_dedup_stage(spark, docs.repartition(n), SF).collect())
+        assert got == sorted([("None", a), ("None", b), ("1", c + " more"), ("5", d), ("7", e)])
