@@ -447,22 +447,29 @@ def greedy_fly(t: bytes, code: Code, finder: str = "hash", depth: int = 1, gram:
 
 
 def lookahead(t: bytes, code: Code, reach: list[list[int]]) -> list[tuple[int, int]]:
-    """One step of lookahead: the element after which the next longest one ends farthest, by bits a character."""
+    """One step of lookahead: of all elements the one that, with the longest one after it, costs least bits a character;
+    of equal ones the longest."""
     n, wide = len(t), reach[-1]
     bits = LengthTable(code).upto(max((wide[v] - v for v in range(n)), default=1))
+    after = np.array([label(code, reach, d, wide[d], bits) for d in range(n)] + [0], np.int64)
+    ends, lengths = np.array([*wide[:n], n], np.int64), np.array(bits, np.int64)
     out, v = [], 0
     while v < n:
+        top, done = wide[v], v + 1
+        cost = after[v + 1 : top + 1].copy()
+        cost[0] += LITERAL_BITS
+        cost[1:] += lengths[2 : top - v + 1]
+        for c, r in zip(code.classes, reach, strict=True):
+            if r[v] > done:
+                cost[done - v : r[v] - v] += c.bits
+                done = r[v]
+        far = ends[v + 1 : top + 1] - v
+        share = cost / far
         choice = None
-        for d in range(wide[v], v, -1):
-            if wide[v] - d > 8 and d > v + 1:
-                continue
-            cost = label(code, reach, v, d, bits)
-            end = d
-            if d < n:
-                end = wide[d]
-                cost += label(code, reach, d, end, bits)
-            if choice is None or cost * (choice[1] - v) < choice[0] * (end - v):
-                choice = (cost, end, d)
+        for k in np.flatnonzero(share <= share.min() * (1 + 1e-9))[::-1].tolist():  # the nearly equal ones, exactly
+            x, y = int(cost[k]), int(far[k])
+            if choice is None or x * choice[1] < choice[0] * y:
+                choice = (x, y, v + 1 + k)
         out.append((v, choice[2]))
         v = choice[2]
     return out

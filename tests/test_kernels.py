@@ -212,3 +212,32 @@ def test_escape_alphabet():
     assert K.from_bytes(K.to_bytes(s, "escape"), "escape") == s
     with pytest.raises(UnicodeEncodeError):
         K.to_bytes(s)
+
+
+def _lookahead_all_ends(t, code, reach):
+    n, wide, out, v = len(t), reach[-1], [], 0
+    bits = K.LengthTable(code).upto(max((wide[v] - v for v in range(n)), default=1))
+    while v < n:
+        best = None
+        for d in range(wide[v], v, -1):
+            end = wide[d] if d < n else d
+            cost = K.label(code, reach, v, d, bits) + (K.label(code, reach, d, end, bits) if d < n else 0)
+            if best is None or cost * (best[1] - v) < best[0] * (end - v):
+                best = (cost, end, d)
+        out.append((v, best[2]))
+        v = best[2]
+    return out
+
+
+def test_lookahead_scores_every_end():
+    rng, short = random.Random(11), 0
+    for _ in range(60):
+        parts = ["".join(rng.choice("abcd") for _ in range(rng.randint(5, 60))) for _ in range(3)]
+        t = "".join(rng.choice(parts)[rng.randint(0, 20) :] + rng.choice("xyz") for _ in range(12)).encode()
+        for name in ("nibble", "gamma", "gamma_wide", "fixed_4096_17"):
+            code = C.get_code(name)
+            reach = K.reach_profile(t, code.bounds, max_len=code.max_len)
+            got = K.lookahead(t, code, reach)
+            assert got == _lookahead_all_ends(t, code, reach)
+            short += sum(1 for v, d in got if v + 1 < d < reach[-1][v] - 8)
+    assert short  # ends that lie far before the longest one are taken
