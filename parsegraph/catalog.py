@@ -202,8 +202,8 @@ add("lean_intervals_sql", lambda s, d: Q.lean_vertices_sql(Q.reach_by_group(E.wi
 add("graph_stats", lambda s, d: E.graph_stats(bench(s, d), "gamma").drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
 add("graph_stats_sequential", lambda s, d: E.graph_stats(bench(s, d), "gamma", sequential=True).drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
 add("cut_points", lambda s, d: _long(E.cut_points(bench(s, d), "gamma")), O.cuts("gamma"))
-add("contiguity_succ", lambda s, d: Q.check_contiguity(E.lean_graph(bench(s, d), "gamma")), O.empty("block_id, v, lo, hi, n"))
-add("contiguity_pred", lambda s, d: Q.check_contiguity(E.lean_graph(bench(s, d), "gamma"), "dst"), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_succ", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma")), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_pred", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma"), "dst"), O.empty("block_id, v, lo, hi, n"))
 for _c in ("gamma", "gamma_wide"):
     add(f"graph_triangle_violations_{_c}", lambda s, d, c=_c: _long(Q.graph_triangle_violations(Q.label_edges(E.window_edges(bench(s, d), C.get_code(c).window), c))), O.violations(_c))
 add("succ_candidates", lambda s, d: _long(Q.succ_candidates(E.window_edges(bench(s, d), 2368)).select("block_id", "src", F.size("successors").cast("long").alias("n"), F.array_max("successors").alias("last"))),
@@ -238,6 +238,22 @@ add("fly_bits_nibble", lambda s, d: sizes_only(E.greedy_bits(bench(s, d), "nibbl
 for _b in (8, 12, 16):
     add(f"hash_stats_{_b}", lambda s, d, b=_b: Q.hash_stats(docs(s, d), b), O.hash_stats(_b))
 
+# --- the interval and linear forms over whole documents: no SQL, since DuckDB would need the quadratic edge table ----------
+
+for _c in ("nibble", "gamma"):
+    add(f"reach_profile_{_c}_documents", lambda s, d, c=_c: _profile(E.reach_profile(docs(s, d), c), c))
+add("lean_intervals_documents", lambda s, d: _long(E.lean_vertices(docs(s, d), "gamma")))
+add("graph_stats_documents", lambda s, d: E.graph_stats(docs(s, d), "gamma").drop("candidate_tests", "predecessor_scans"))
+add("cut_points_documents", lambda s, d: _long(E.cut_points(docs(s, d), "gamma")))
+for _c in ALL_CODES:
+    add(f"optimal_bits_{_c.split('_4096')[0]}_documents", lambda s, d, c=_c: sizes_only(E.optimal_bits(docs(s, d), c)))
+    add(f"greedy_bits_{_c.split('_4096')[0]}_documents", lambda s, d, c=_c: sizes_only(E.greedy_bits(docs(s, d), c, "greedy")))
+for _m in ("unfiltered", "tightened", "segments"):
+    add(f"optimal_bits_{_m}_documents", lambda s, d, m=_m: sizes_only(E.optimal_bits(docs(s, d), "gamma", m)))
+for _m in E.FINDERS:
+    add(f"fly_bits_{_m}_documents", lambda s, d, m=_m: sizes_only(E.greedy_bits(docs(s, d), "gamma", m)))
+add("fly_bits_nibble_documents", lambda s, d: sizes_only(E.greedy_bits(docs(s, d), "nibble", "fly")))
+
 # --- explicit dictionaries ----------------------------------------------------------------------------------------------
 
 _dict = lambda s, d: D.build_dictionary(bench(s, d))
@@ -296,8 +312,8 @@ add("methods_by_code", lambda s, d: M.pivot_by_code({c: E.measure(docs(s, d), c,
 add("suboptimal_methods", lambda s, d: M.summarise(E.measure(docs(s, d), "gamma", ("fly", "fly3", "direct", "ring", "hash_ring", "chain", "truncated", "tagged", "lookahead", "occurrences", "greedy", "optimal")), []))
 add("element_hist", lambda s, d: M.element_histogram(E.parse(docs(s, d), "gamma"), "gamma"))
 add("parse_covers_text", lambda s, d: _parse_faults(s, d), O.empty("block_id"))
-add("phrase_at_middle", lambda s, d: Q.phrase_at(E.parse(bench(s, d), "gamma"), bench(s, d).select("block_id", F.ceil(F.length("text") / 2).cast("int").alias("p"))))
-add("bit_offsets", lambda s, d: Q.bit_offsets(E.parse(bench(s, d), "gamma")))
+add("phrase_at_middle", lambda s, d: Q.phrase_at(E.parse(docs(s, d), "gamma"), docs(s, d).select("block_id", F.ceil(F.length("text") / 2).cast("int").alias("p"))))
+add("bit_offsets", lambda s, d: Q.bit_offsets(E.parse(docs(s, d), "gamma")))
 
 
 def _parse_faults(spark, d):

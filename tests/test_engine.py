@@ -161,3 +161,39 @@ def test_escape_mode(spark):
 
 def test_every_oracle_has_a_query():
     assert set(catalog.oracle_sql()) <= set(catalog.queries()) and oracles.UNIT > 1 << 16 and K.ONE > 1 << 20
+
+
+def test_linear_forms_cover_documents(spark, tmp_path):
+    """Queries over documents, on texts with offsets of all classes, against a path over all pairs."""
+    import random
+
+    from parsegraph import catalog
+    from parsegraph.functions import codes as C
+
+    rng = random.Random(3)
+    head = "".join(rng.choice("abcdef") for _ in range(40))
+    texts = [head + "".join(rng.choice("ghijklmnop") for _ in range(n)) + head for n in (30, 700, 2200)] + ["a" * 50, "", None]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    run = lambda name: catalog.queries()[name](spark, str(tmp_path))
+
+    def cheapest(t, code):
+        best = [0] + [10**9] * len(t)
+        for v in range(len(t)):
+            best[v + 1] = min(best[v + 1], best[v] + 9)
+            for d in range(v + 2, min(len(t), v + (code.max_len or len(t))) + 1):
+                u = t.rfind(t[v:d], max(0, v - code.window), d - 1)
+                if u < 0:
+                    break
+                best[d] = min(best[d], best[v] + code.pair_bits(v - u, d - v))
+        return best[-1]
+
+    for name, code in (("gamma", "gamma"), ("nibble", "nibble"), ("tightened", "gamma"), ("segments", "gamma")):
+        got = {r.block_id: r.n_bits for r in run(f"optimal_bits_{name}_documents").collect()}
+        assert got == {i: None if t is None else cheapest(t, C.get_code(code)) for i, t in enumerate(texts)}
+    for name in ("greedy_bits_gamma_documents", "fly_bits_fly_documents"):
+        assert all(r.n_chars is None or r.n_chars == len(texts[r.block_id]) and r.n_bits >= cheapest(texts[r.block_id], C.get_code("gamma")) for r in run(name).collect())
+    assert {r.block_id for r in run("phrase_at_middle").select("block_id").collect()} >= {0, 1, 2, 3}
+    assert {r.block_id for r in run("bit_offsets").select("block_id").distinct().collect()} == {0, 1, 2, 3}
+    assert run("contiguity_succ").count() == 0 and run("contiguity_pred").count() == 0
+    for name in ("reach_profile_gamma", "lean_intervals", "graph_stats", "cut_points"):
+        assert {r.block_id for r in run(f"{name}_documents").select("block_id").collect()} >= {2}
