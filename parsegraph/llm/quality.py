@@ -56,7 +56,8 @@ def hashed_ngrams(texts: list, bits: int = BITS) -> tuple[np.ndarray, np.ndarray
     two = (((h[:-1] * np.uint64(0xC2B2AE3D27D4EB4F) + h[1:]) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(40)) & mask
     # a pair of equal words, and a word that comes back after one other, have slots of their own, whatever the word
     if len(h) > 1:
-        two[:-1] = np.where(h[:-2] == h[2:], np.uint64(2), two[:-1])
+        owner = np.repeat(np.arange(len(n)), n)
+        two[:-1] = np.where((h[:-2] == h[2:]) & (owner[:-2] == owner[2:]), np.uint64(2), two[:-1])
         two = np.where(h[:-1] == h[1:], np.uint64(1), two)
     # text of n words: n single slots, then n - 1 pair slots; pairs that straddle two texts are left out
     per = np.where(n > 0, 2 * n - 1, 0)

@@ -48,6 +48,13 @@ def test_quality_held_out(spark):
     assert r.held_out == (zlib.crc32(b"12") % 5 == 0) and 0 <= r.score <= 1
 
 
+def test_quality_slots_do_not_depend_on_the_next_text():
+    texts = ["one two", "one three", None, "three", "x", "three y three", "y", "three"]
+    slots, at = quality.hashed_ngrams(texts)
+    for t, a, b in zip(texts, at, at[1:]):
+        assert slots[a:b].tolist() == quality.hashed_ngrams([t])[0].tolist()
+
+
 def test_quality_odd_inputs(spark):
     docs = docs_frame(spark, ["good text", "", None, "a " * 50_000, "good text"])
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
