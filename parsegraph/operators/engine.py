@@ -107,9 +107,11 @@ class Parsed:
             edges = self.candidates()
             return *divmod(K.dijkstra(edges, n, method.partition("_")[2]), K.ONE), sum(map(len, edges))
         if method == "segments":
-            best, _, reads = K.shortest(t, code, self.reach, choose_path_rule(code))
             at = [0, *K.cut_vertices(self.reach[-1]), n]
-            total = sum(best[b] - best[a] for a, b in zip(at, at[1:], strict=False))
+            total = reads = 0
+            for a, b in zip(at, at[1:], strict=False):  # no element passes over a cut, so the labels inside are those of the whole text
+                best, _, k = K.shortest(t[a:b], code, [[x - a for x in r[a:b]] for r in self.reach], choose_path_rule(code))
+                total, reads = total + best[-1], reads + k
             return *divmod(total, K.ONE), reads
         chosen = self.elements(method, **options)
         return K.weigh(code, chosen), len(chosen), 0

@@ -197,3 +197,23 @@ def test_linear_forms_cover_documents(spark, tmp_path):
     assert run("contiguity_succ").count() == 0 and run("contiguity_pred").count() == 0
     for name in ("reach_profile_gamma", "lean_intervals", "graph_stats", "cut_points"):
         assert {r.block_id for r in run(f"{name}_documents").select("block_id").collect()} >= {2}
+
+
+def test_segments_are_solved_one_by_one(monkeypatch):
+    import random
+
+    from parsegraph.functions import codes as C
+    from parsegraph.operators import kernels as K
+    from parsegraph.operators.engine import Parsed
+
+    solved, whole = [], K.shortest
+    monkeypatch.setattr(K, "shortest", lambda t, *a, **k: solved.append(t) or whole(t, *a, **k))
+    rng = random.Random(2)
+    for _ in range(40):
+        t = "".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 120)))
+        for name in ("nibble", "gamma", "gamma_wide", "fixed_4096_17"):
+            p = Parsed(t, C.get_code(name), "strict")
+            want = p.size("unfiltered")[:2]
+            solved.clear()
+            assert p.size("segments")[:2] == want
+            assert b"".join(solved) == p.t and len(solved) == len(K.cut_vertices(p.reach[-1])) + 1
