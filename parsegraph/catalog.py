@@ -221,6 +221,7 @@ for _c in ALL_CODES:
     add(f"greedy_bits_{_c.split('_4096')[0]}", lambda s, d, c=_c: sizes_only(E.greedy_bits(bench(s, d), c, "greedy")), O.greedy(_c))
 for _m in ("unfiltered", "tightened", "guarded", "segments", "dijkstra_heap", "dijkstra_array"):
     add(f"optimal_bits_{_m}", lambda s, d, m=_m: sizes_only(E.optimal_bits(bench(s, d), "gamma", m)), O.optimal("gamma"))
+add("optimal_bits_guarded_gamma_wide", lambda s, d: sizes_only(E.optimal_bits(bench(s, d), "gamma_wide", "guarded")), O.optimal("gamma_wide"))
 add("optimal_bits_fold", lambda s, d: Q.path_by_fold(Q.label_edges(E.window_edges(bench(s, d), 2368), "gamma")), f"SELECT block_id, n_bits, n_elements FROM ({O.optimal('gamma')})")
 
 

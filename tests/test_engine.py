@@ -217,3 +217,11 @@ def test_segments_are_solved_one_by_one(monkeypatch):
             solved.clear()
             assert p.size("segments")[:2] == want
             assert b"".join(solved) == p.t and len(solved) == len(K.cut_vertices(p.reach[-1])) + 1
+
+
+def test_guarded_gamma_wide_on_a_table(spark):
+    from parsegraph import catalog
+
+    q = catalog.queries()
+    rows = lambda name: sorted(map(tuple, q[name](spark, "/root/testdata/sf0.001").select("block_id", "n_bits").collect()))
+    assert rows("optimal_bits_guarded_gamma_wide") == rows("optimal_bits_gamma_wide")
