@@ -55,14 +55,22 @@ def bench(spark, d):
     return T.blocks(T.table(spark, d, "benchmark"), "item_id")
 
 
+def grouped_bench(spark, d):
+    """Items of benchmark in groups made from their ids: the table has no attributes of its own."""
+    t = bench(spark, d)
+    return t.withColumns({"lang": F.concat(F.lit("l"), F.col("block_id") % 3), "source": F.concat(F.lit("s"), F.col("block_id") % 2)})
+
+
 def pages(spark, d):
     return T.blocks(T.table(spark, d, "pages"), "page_id", "html")
 
 
-def turns(spark, d):
+def turns(spark, d, column="text", span=4096):
+    """Conversations as blocks; a very long one is several blocks of `span` turns."""
     t = T.table(spark, d, "conversations")
-    rows = F.array_sort(F.collect_list(F.struct("turn", "text")))
-    return t.groupBy(F.col("conv_id").cast("long").alias("block_id")).agg(F.array_join(F.transform(rows, lambda x: F.coalesce(x["text"], F.lit(""))), "\n").alias("text"))
+    rows = F.array_sort(F.collect_list(F.struct("turn", column)))
+    block = t.groupBy(F.col("conv_id").cast("long").alias("block_id"), F.floor(F.col("turn") / span).alias("part"))
+    return block.agg(F.array_join(F.transform(rows, lambda x: F.coalesce(x[column], F.lit(""))), "\n").alias("text"))
 
 
 def literal(spark, *texts):
@@ -202,16 +210,27 @@ add("lean_intervals_sql", lambda s, d: Q.lean_vertices_sql(Q.reach_by_group(E.wi
 add("graph_stats", lambda s, d: E.graph_stats(bench(s, d), "gamma").drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
 add("graph_stats_sequential", lambda s, d: E.graph_stats(bench(s, d), "gamma", sequential=True).drop("candidate_tests", "predecessor_scans"), O.graph_stats("gamma"))
 add("cut_points", lambda s, d: _long(E.cut_points(bench(s, d), "gamma")), O.cuts("gamma"))
-add("contiguity_succ", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma")), O.empty("block_id, v, lo, hi, n"))
-add("contiguity_pred", lambda s, d: Q.check_contiguity(E.lean_graph(docs(s, d), "gamma"), "dst"), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_succ", lambda s, d: Q.check_contiguity(E.lean_graph(bench(s, d), "gamma")), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_pred", lambda s, d: Q.check_contiguity(E.lean_graph(bench(s, d), "gamma"), "dst"), O.empty("block_id, v, lo, hi, n"))
+add("contiguity_documents", lambda s, d: E.ever_intervals(docs(s, d), "gamma").where("faults > 0 or gaps > 0").select("block_id"), O.empty("block_id"))
 for _c in ("gamma", "gamma_wide"):
     add(f"graph_triangle_violations_{_c}", lambda s, d, c=_c: _long(Q.graph_triangle_violations(Q.label_edges(E.window_edges(bench(s, d), C.get_code(c).window), c))), O.violations(_c))
+    add(f"violation_counts_{_c}", lambda s, d, c=_c: E.triangle_violations(bench(s, d), c), O.violation_counts(_c))
+    add(f"violation_counts_{_c}_documents", lambda s, d, c=_c: E.triangle_violations(docs(s, d), c).agg(F.sum("n_violations").alias("n_violations"), F.sum("n_edges").alias("n_edges")))
 add("succ_candidates", lambda s, d: _long(Q.succ_candidates(E.window_edges(bench(s, d), 2368)).select("block_id", "src", F.size("successors").cast("long").alias("n"), F.array_max("successors").alias("last"))),
     f"WITH {O.edges_cte(2368)} SELECT block_id, src, count(*) AS n, max(dst) AS last FROM e0 GROUP BY block_id, src")
-add("predecessor_block_scan", lambda s, d: E.predecessor_scans(bench(s, d), "gamma"))
+add("predecessor_block_scan", lambda s, d: E.predecessor_scans(bench(s, d), "gamma"), O.block_scans())
 add("predecessor_blocks_complete", lambda s, d: E.predecessor_scans(bench(s, d), "gamma").where("wrong > 0 or looked > all_earlier").select("block_id"), O.empty("block_id"))
-add("pred_sets_final", lambda s, d: Q.pred_sets(E.lean_graph(bench(s, d), "gamma"), final_only=True))
-add("succ_sets_ever", lambda s, d: Q.succ_sets(E.lean_graph(bench(s, d), "gamma")))
+_span = lambda df, key, sets: _long(df.select("block_id", key, F.size(sets).cast("long").alias("n"), F.array_min(sets).alias("first"), F.array_max(sets).alias("last")))
+add("pred_sets_final", lambda s, d: _span(Q.pred_sets(E.lean_graph(bench(s, d), "gamma"), final_only=True), "dst", "predecessors"), O.pred_sets())
+add("succ_sets_ever", lambda s, d: _span(Q.succ_sets(E.lean_graph(bench(s, d), "gamma")), "src", "successors"), O.succ_sets())
+add("lean_graph_sequential", lambda s, d: _long(E.lean_graph(bench(s, d), "gamma")), O.ever_edges("gamma", "triangle"))
+add("lean_graph_guarded", lambda s, d: _long(E.lean_graph(bench(s, d), "gamma_wide")), O.ever_edges("gamma_wide", "guarded"))
+add("guarded_edges", lambda s, d: _long(E.lean_edges(bench(s, d), "gamma_wide")), O.guarded("gamma_wide"))
+add("lean_edge_counts", lambda s, d: E.graph_stats(bench(s, d), "gamma").agg(F.sum("n_edges_ever").alias("n")), f"SELECT sum(n_edges_ever)::BIGINT AS n FROM ({O.graph_stats('gamma')})")
+add("tight_edge_counts", lambda s, d: E.lean_graph(bench(s, d), "gamma", tighten=True).where("kept").agg(F.count("*").alias("n")),
+    f"""WITH RECURSIVE {O.sequential('gamma')}, r AS (SELECT block_id, src AS v, max(dst) AS far FROM final GROUP BY block_id, src)
+    SELECT count(*) AS n FROM final x LEFT JOIN r a ON a.block_id = x.block_id AND a.v = x.src LEFT JOIN r b ON b.block_id = x.block_id AND b.v = x.dst WHERE x.src = 0 OR b.far IS NULL OR b.far > a.far""")
 add("lean_subset_of_full", lambda s, d: Q.graph_diff(E.lean_graph(bench(s, d), "gamma"), E.window_edges(bench(s, d), 2368)), O.empty("block_id, src, dst"))
 
 # --- paths and walks over the whole benchmark table --------------------------------------------------------------------
@@ -219,9 +238,10 @@ add("lean_subset_of_full", lambda s, d: Q.graph_diff(E.lean_graph(bench(s, d), "
 for _c in ALL_CODES:
     add(f"optimal_bits_{_c.split('_4096')[0]}", lambda s, d, c=_c: sizes_only(E.optimal_bits(bench(s, d), c)), O.optimal(_c))
     add(f"greedy_bits_{_c.split('_4096')[0]}", lambda s, d, c=_c: sizes_only(E.greedy_bits(bench(s, d), c, "greedy")), O.greedy(_c))
-for _m in ("unfiltered", "tightened", "guarded", "segments", "dijkstra_heap", "dijkstra_array"):
+for _m in ("unfiltered", "tightened", "guarded", "scan", "segments", "dijkstra_heap", "dijkstra_array"):
     add(f"optimal_bits_{_m}", lambda s, d, m=_m: sizes_only(E.optimal_bits(bench(s, d), "gamma", m)), O.optimal("gamma"))
-add("optimal_bits_guarded_gamma_wide", lambda s, d: sizes_only(E.optimal_bits(bench(s, d), "gamma_wide", "guarded")), O.optimal("gamma_wide"))
+for _m in ("guarded", "scan", "unfiltered"):
+    add(f"optimal_bits_{_m}_gamma_wide", lambda s, d, m=_m: sizes_only(E.optimal_bits(bench(s, d), "gamma_wide", m)), O.optimal("gamma_wide"))
 add("optimal_bits_fold", lambda s, d: Q.path_by_fold(Q.label_edges(E.window_edges(bench(s, d), 2368), "gamma")), f"SELECT block_id, n_bits, n_elements FROM ({O.optimal('gamma')})")
 
 
@@ -234,10 +254,14 @@ def _fewest(spark, d):
 add("optimal_elements_min", _fewest, O.fewest())
 for _m, _o in E.FINDERS.items():
     add(f"fly_bits_{_m}", lambda s, d, m=_m: sizes_only(E.greedy_bits(bench(s, d), "gamma", m)), O.fly("gamma", **_o))
-    add(f"finder_{_m}", lambda s, d, o=_o: Q.finder_stats(docs(s, d), **o), O.finder_stats(**(_o | {"finder": "hash"} if _o["finder"] == "chain" else _o)))
+    add(f"finder_{_m}", lambda s, d, o=_o: E.finder_stats(docs(s, d), **o), O.finder_stats(**(_o | {"finder": "hash"} if _o["finder"] == "chain" else _o)))
+    add(f"finder_relational_{_m}", lambda s, d, o=_o: Q.finder_stats(bench(s, d), **o), O.finder_stats(**(_o | {"finder": "hash"} if _o["finder"] == "chain" else _o)).replace(O.DOCS, O.BLK))
+    add(f"missed_{_m}", lambda s, d, m=_m: E.missed_matches(bench(s, d), "gamma", (m,)), O.missed("gamma", _m, **_o))
 add("fly_bits_nibble", lambda s, d: sizes_only(E.greedy_bits(bench(s, d), "nibble", "fly")), O.fly("nibble"))
 for _b in (8, 12, 16):
-    add(f"hash_stats_{_b}", lambda s, d, b=_b: Q.hash_stats(docs(s, d), b), O.hash_stats(_b))
+    add(f"hash_stats_{_b}", lambda s, d, b=_b: E.hash_stats(docs(s, d), b), O.hash_stats(_b))
+    add(f"hash_stats_relational_{_b}", lambda s, d, b=_b: Q.hash_stats(bench(s, d), b), O.hash_stats(_b).replace(O.DOCS, O.BLK))
+add("missed_documents", lambda s, d: E.missed_matches(docs(s, d), "gamma", tuple(E.FINDERS)).groupBy("method").agg(F.sum("n_missed").alias("n_missed"), F.sum("missed_chars").alias("missed_chars")))
 
 # --- the interval and linear forms over whole documents: no SQL, since DuckDB would need the quadratic edge table ----------
 
@@ -249,6 +273,7 @@ add("cut_points_documents", lambda s, d: _long(E.cut_points(docs(s, d), "gamma")
 for _c in ALL_CODES:
     add(f"optimal_bits_{_c.split('_4096')[0]}_documents", lambda s, d, c=_c: sizes_only(E.optimal_bits(docs(s, d), c)))
     add(f"greedy_bits_{_c.split('_4096')[0]}_documents", lambda s, d, c=_c: sizes_only(E.greedy_bits(docs(s, d), c, "greedy")))
+add("optimal_bits_guarded_gamma_wide_documents", lambda s, d: sizes_only(E.optimal_bits(docs(s, d), "gamma_wide", "guarded")))
 for _m in ("unfiltered", "tightened", "segments"):
     add(f"optimal_bits_{_m}_documents", lambda s, d, m=_m: sizes_only(E.optimal_bits(docs(s, d), "gamma", m)))
 for _m in E.FINDERS:
@@ -273,18 +298,41 @@ add("dict_filtered_bits", partial(_dict_bits, "filtered"), O.dict_optimal())
 add("dict_first_bits", partial(_dict_bits, "first"), O.dict_walk("first"))
 add("dict_best_of_k_bits", partial(_dict_bits, "best_of", k=3), O.dict_walk("best_of", 3))
 add("dict_all_bits", partial(_dict_bits, "all"), O.dict_walk("all"))
+add("dict_fewest_elements", lambda s, d: _dict_bits("fewest", s, d).select("block_id", "n_elements"), f"SELECT block_id, n_elements FROM ({O.dict_optimal()})")
+add("huffman_total_bits", lambda s, d: D.with_huffman_code(_dict(s, d)).agg(F.sum(F.col("n") * F.col("bits")).alias("n_bits")), O.huffman_total(O.dictionary()))
+
+
+def _type_blocks(spark, d):
+    return T.blocks(T.table(spark, d, "part"), "p_partkey", "p_type")
+
+
+def _toy_types(method, spark, d):
+    """The toy dictionary, with every character of the column so that each value can be cut, over part.p_type."""
+    t = _type_blocks(spark, d)
+    singles = t.select(F.explode(F.split("text", "")).alias("phrase")).where("phrase <> ''").distinct()
+    toy_words = spark.createDataFrame([(p, i + 1) for i, p in enumerate(TOY)], "phrase string, rank int")
+    rest = singles.join(toy_words.select("phrase"), "phrase", "left_anti").select("phrase", (F.xxhash64("phrase") % 1000 + 5000).cast("int").alias("rank"))
+    words = D.with_uniform_code(toy_words.unionByName(rest))
+    return D.dict_bits(t, words, (method,)).select("block_id", "n_bits", "n_elements")
+
+
+_TYPES = "SELECT p_partkey AS block_id, p_type AS text FROM part"
+add("toy_part_type_optimal", partial(_toy_types, "optimal"), f"SELECT block_id, n_bits, n_elements FROM (WITH RECURSIVE {O.toy_dictionary_edges(TOY, _TYPES)}{O.PATH})")
+add("toy_part_type_greedy", partial(_toy_types, "all"), f"SELECT block_id, n_bits, n_elements FROM (WITH RECURSIVE {O.toy_dictionary_edges(TOY, _TYPES)}, choice AS MATERIALIZED (SELECT block_id, src, max(dst) AS dst, any_value(bits) AS bits FROM e GROUP BY block_id, src){O.WALK})")
 _doc_dict = lambda s, d: D.build_dictionary(docs(s, d), 4, 512)
-add("dict_tradeoff", lambda s, d: _tradeoff(s, d, D.with_uniform_code))
-add("dict_tradeoff_huffman", lambda s, d: _tradeoff(s, d, D.with_huffman_code))
+add("dict_tradeoff", lambda s, d: _tradeoff(docs(s, d), D.with_uniform_code(_doc_dict(s, d))))
+add("dict_tradeoff_huffman", lambda s, d: _tradeoff(docs(s, d), D.with_huffman_code(_doc_dict(s, d))))
+add("dict_tradeoff_benchmark", lambda s, d: _tradeoff(bench(s, d), D.with_uniform_code(_dict(s, d))).where("method <> 'fewest'"),
+    " UNION ALL ".join(f"SELECT '{m}' AS method, {k} AS k, sum(n_bits)::BIGINT AS n_bits, sum(n_elements)::BIGINT AS n_elements FROM ({q})" for m, k, q in (
+        ("first", "NULL", O.dict_walk("first")), ("best_of", "2", O.dict_walk("best_of", 2)), ("best_of", "8", O.dict_walk("best_of", 8)), ("all", "NULL", O.dict_walk("all")), ("cheapest", "NULL", O.dict_cheapest()), ("optimal", "NULL", O.dict_optimal()))))
 
 
-def _tradeoff(spark, d, code):
-    """First, best of 2 and 8, all, cheapest, optimal and fewest over whole documents: bits and elements in all."""
-    words = code(_doc_dict(spark, d))
+def _tradeoff(t, words):
+    """First, best of 2 and 8, all, cheapest, optimal and fewest over whole texts: bits and elements in all."""
     parts = None
     for k in (2, 8):
         methods = ("best_of",) if k == 8 else ("first", "best_of", "all", "cheapest", "optimal", "fewest")
-        x = D.dict_bits(docs(spark, d), words, methods, k).withColumn("k", F.when(F.col("method") == "best_of", k))
+        x = D.dict_bits(t, words, methods, k).withColumn("k", F.when(F.col("method") == "best_of", k))
         parts = x if parts is None else parts.unionByName(x)
     return parts.groupBy("method", "k").agg(F.sum("n_bits").alias("n_bits"), F.sum("n_elements").alias("n_elements"))
 
@@ -295,23 +343,62 @@ CORE = ("fly", "greedy", "optimal")
 
 
 def _doc_sizes(spark, d, code="gamma", methods=CORE):
-    t = T.table(spark, d, "documents").select("doc_id", "lang", "source").withColumnRenamed("doc_id", "block_id")
-    return E.measure(docs(spark, d), code, methods).join(t, "block_id")
-
-
-for _c in ("nibble", "gamma"):
-    add(f"savings_by_lang_{_c}", lambda s, d, c=_c: M.summarise(_doc_sizes(s, d, c), ["lang"]))
-add("savings_by_source_rollup", lambda s, d: M.summarise(_doc_sizes(s, d), ["lang", "source"], "rollup"))
-add("savings_cube", lambda s, d: M.summarise(_doc_sizes(s, d, "nibble"), ["lang", "source"], "cube"))
-add("savings_topk", lambda s, d: M.topk(_doc_sizes(s, d).withColumn("gap", F.col("bits_fly") - F.col("bits_optimal")), "gap", 5, "lang"))
-add("gap_report", lambda s, d: M.gap_report(_doc_sizes(s, d), ["lang"]))
+    return E.measure(docs(spark, d, ("lang", "source")), code, methods, keep=("lang", "source"))
+
+
+def _bench_sizes(spark, d, code="gamma", methods=CORE):
+    return E.measure(grouped_bench(spark, d), code, methods, keep=("lang", "source"))
+
+
+_gap = lambda x: x.withColumn("gap", F.col("bits_fly") - F.col("bits_optimal"))
+_saved = lambda x: M.ranked(x.withColumn("saved", M.saving(F.col("bits_fly"), F.col("bits_optimal"))), "lang", "saved").select("block_id", "lang", "saved", "rank", "quartile", "percent_rank")
+for _where, _sizes in (("", _doc_sizes), ("_benchmark", _bench_sizes)):
+    _has = lambda q, w=_where: q if w else None
+    for _c in ("nibble", "gamma"):
+        add(f"savings_by_lang_{_c}{_where}", lambda s, d, c=_c, f=_sizes: M.summarise(f(s, d, c), ["lang"]), _has(O.summary(O.core(_c), CORE, "GROUP BY lang", "lang")))
+    add(f"savings_by_source_rollup{_where}", lambda s, d, f=_sizes: M.summarise(f(s, d), ["lang", "source"], "rollup"), _has(O.summary(O.core("gamma"), CORE, "GROUP BY ROLLUP (lang, source)", "lang, source")))
+    add(f"savings_cube{_where}", lambda s, d, f=_sizes: M.summarise(f(s, d, "nibble"), ["lang", "source"], "cube"), _has(O.summary(O.core("nibble"), CORE, "GROUP BY CUBE (lang, source)", "lang, source")))
+    add(f"savings_topk{_where}", lambda s, d, f=_sizes: M.topk(_gap(f(s, d)), "gap", 5, "lang"),
+        _has(f"SELECT *, bits_fly - bits_optimal AS gap, row_number() OVER (PARTITION BY lang ORDER BY bits_fly - bits_optimal DESC, block_id)::INT AS rank FROM ({O.core('gamma')}) QUALIFY rank <= 5"))
+    add(f"gap_report{_where}", lambda s, d, f=_sizes: M.gap_report(f(s, d), ["lang"]),
+        _has(f"""SELECT lang, count(*) AS n_blocks, sum(g)::BIGINT AS gap_bits, max(g) AS largest_gap, quantile_cont(g, 0.5)::DOUBLE AS gap_median, quantile_cont(g, 0.9)::DOUBLE AS gap_90,
+             round(avg((g = 0)::INT), 6) AS share_already_optimal, bool_and(g >= 0) AS never_worse FROM (SELECT lang, bits_greedy - bits_optimal AS g FROM ({O.core('gamma')})) GROUP BY lang"""))
+    add(f"savings_ranked{_where}", lambda s, d, f=_sizes: _saved(f(s, d)),
+        _has(f"""SELECT block_id, lang, saved, r AS rank, CASE WHEN t > 1 THEN (r - 1)::DOUBLE / (t - 1) ELSE 0.0 END AS percent_rank, floor(4 * (r - 1)::DOUBLE / t)::BIGINT + 1 AS quartile
+             FROM (SELECT *, rank() OVER (PARTITION BY lang ORDER BY saved DESC) AS r, count(*) OVER (PARTITION BY lang) AS t FROM (SELECT *, {O.saving('bits_fly', 'bits_optimal')} AS saved FROM ({O.core('gamma')})))"""))
 add("never_larger_than_greedy", lambda s, d: E.measure(docs(s, d), "nibble", CORE + ("lookahead", "occurrences")).where("bits_optimal > least(bits_fly, bits_greedy, bits_lookahead, bits_occurrences)").select("block_id"), O.empty("block_id"))
 add("filter_keeps_optimum", lambda s, d: E.measure(docs(s, d), "gamma", ("optimal", "tightened", "unfiltered", "segments")).where("not (bits_optimal = bits_unfiltered and bits_tightened = bits_unfiltered and bits_segments = bits_unfiltered and elements_optimal = elements_unfiltered and elements_tightened = elements_unfiltered)").select("block_id"), O.empty("block_id"))
-add("filter_effect", lambda s, d: E.graph_stats(docs(s, d), "gamma").agg(*[F.sum(c).alias(c) for c in ("n_vertices", "n_vertices_kept", "n_edges", "n_edges_kept", "n_edges_ever")]))
-add("filter_operation_counts", lambda s, d: E.graph_stats(bench(s, d), "gamma_wide", sequential=True))
-add("methods_by_code", lambda s, d: M.pivot_by_code({c: E.measure(docs(s, d), c, CORE + ("lookahead",)) for c in ("nibble", "gamma", FIXED)}))
-add("suboptimal_methods", lambda s, d: M.summarise(E.measure(docs(s, d), "gamma", ("fly", "fly3", "direct", "ring", "hash_ring", "chain", "truncated", "tagged", "lookahead", "occurrences", "greedy", "optimal")), []))
+_effect = lambda x: x.agg(*[F.sum(c).alias(c) for c in ("n_vertices", "n_vertices_kept", "n_edges", "n_edges_kept", "n_edges_ever")])
+for _c in ("gamma", "gamma_wide"):
+    add("filter_effect" if _c == "gamma" else f"filter_effect_{_c}", lambda s, d, c=_c: _effect(E.graph_stats(docs(s, d), c)))
+add("filter_effect_benchmark", lambda s, d: _effect(E.graph_stats(bench(s, d), "gamma")), "SELECT " + ", ".join(f"sum({c})::BIGINT AS {c}" for c in ("n_vertices", "n_vertices_kept", "n_edges", "n_edges_kept", "n_edges_ever")) + f" FROM ({O.graph_stats('gamma')})")
+add("filter_effect_gamma_wide_benchmark", lambda s, d: _effect(E.graph_stats(bench(s, d), "gamma_wide")).select("n_edges", "n_edges_ever", "n_edges_kept", (F.col("n_vertices") - F.col("n_vertices_kept")).alias("n_dropped")), O.guarded("gamma_wide", aggregate=True))
+add("filter_operation_counts", lambda s, d: E.graph_stats(bench(s, d), "gamma_wide", sequential=True), O.operation_counts("gamma_wide", "guarded"))
+add("filter_operation_counts_gamma", lambda s, d: E.graph_stats(bench(s, d), "gamma", sequential=True), O.operation_counts("gamma", "triangle"))
+_BY_CODE = ("nibble", "gamma", FIXED)
+add("methods_by_code", lambda s, d: M.pivot_by_code({c: E.measure(docs(s, d), c, CORE + ("lookahead",)) for c in _BY_CODE}))
+_ways = lambda c: {"fly": O.fly(c), "greedy": O.greedy(c), "optimal": O.optimal(c), "lookahead": O.lookahead(c)}
+add("methods_by_code_benchmark", lambda s, d: M.pivot_by_code({c: E.measure(bench(s, d), c, CORE + ("lookahead",)) for c in _BY_CODE}),
+    " UNION ALL ".join(f"SELECT '{m}' AS method, " + ", ".join(f"(SELECT sum(n_bits)::BIGINT FROM ({_ways(c)[m]})) AS {c}" for c in _BY_CODE) for m in CORE + ("lookahead",)))
+SUBOPTIMAL = ("fly", "fly3", "direct", "ring", "hash_ring", "chain", "truncated", "tagged", "lookahead", "occurrences", "greedy", "optimal")
+add("suboptimal_methods", lambda s, d: M.summarise(E.measure(docs(s, d), "gamma", SUBOPTIMAL), []))
+for _m in ("lookahead", "occurrences"):
+    add(f"{_m}_bits", lambda s, d, m=_m: sizes_only(E.optimal_bits(bench(s, d), "gamma", m)), O.lookahead("gamma") if _m == "lookahead" else O.occurrences("gamma"))
+add("suboptimal_methods_benchmark", lambda s, d: M.summarise(E.measure(grouped_bench(s, d), "gamma", SUBOPTIMAL), []),
+    O.summary(O.sizes("gamma", {**{m: O.fly("gamma", **o) for m, o in E.FINDERS.items()}, "lookahead": O.lookahead("gamma"), "occurrences": O.occurrences("gamma"), "greedy": O.greedy("gamma"), "optimal": O.optimal("gamma")}), SUBOPTIMAL))
 add("element_hist", lambda s, d: M.element_histogram(E.parse(docs(s, d), "gamma"), "gamma"))
+_walk = lambda s, d: E.parse(bench(s, d), "gamma", "greedy")
+_EL = O.greedy_elements("gamma")
+add("element_hist_greedy", lambda s, d: _long(M.element_histogram(_walk(s, d), "gamma")),
+    f"SELECT CASE WHEN dist IS NULL THEN 0 WHEN dist <= 64 THEN 1 WHEN dist <= 320 THEN 2 ELSE 3 END::BIGINT AS offset_class, len, count(*) AS n, sum(bits)::BIGINT AS bits FROM ({_EL}) GROUP BY 1, 2")
+add("greedy_elements", lambda s, d: _long(Q.bit_offsets(_walk(s, d)).select("block_id", "seq", "src", "dst", "dist", "len", "bits", "bit_offset")), f"SELECT block_id, seq, src, dst, dist, len, bits, bit_offset FROM ({_EL})")
+add("phrase_at_middle_greedy", lambda s, d: _long(Q.phrase_at(_walk(s, d), bench(s, d).select("block_id", F.ceil(F.length("text") / 2).cast("int").alias("p"))).select("block_id", "p", "seq", "src", "dst")),
+    f"SELECT block_id, ceil(n / 2.0)::BIGINT AS p, seq, src, dst FROM ({_EL}) WHERE src <= ceil(n / 2.0) AND ceil(n / 2.0) < dst")
+add("pair_huffman", lambda s, d: M.pair_huffman(E.parse(docs(s, d), "gamma", "greedy")))
+_SYMBOLS = {"first": f"SELECT count(*) AS n FROM ({_EL}) JOIN (SELECT item_id AS block_id, text FROM benchmark) USING (block_id) GROUP BY CASE WHEN dist IS NULL THEN 'c' || substr(text, src::INT, 1) ELSE 'l' || len END",
+            "distance": f"SELECT count(*) AS n FROM ({_EL}) WHERE dist IS NOT NULL GROUP BY dist"}
+add("pair_huffman_benchmark", lambda s, d: M.pair_huffman(_walk(s, d)),
+    " UNION ALL ".join(f"SELECT '{k}' AS symbols, (SELECT count(*) FROM ({q})) AS n_symbols, (SELECT sum(n)::BIGINT FROM ({q})) AS n, (SELECT n_bits::BIGINT FROM ({O.huffman_total(q)})) AS n_bits" for k, q in _SYMBOLS.items()))
 add("parse_covers_text", lambda s, d: _parse_faults(s, d), O.empty("block_id"))
 add("phrase_at_middle", lambda s, d: Q.phrase_at(E.parse(docs(s, d), "gamma"), docs(s, d).select("block_id", F.ceil(F.length("text") / 2).cast("int").alias("p"))))
 add("bit_offsets", lambda s, d: Q.bit_offsets(E.parse(docs(s, d), "gamma")))
@@ -323,45 +410,56 @@ def _parse_faults(spark, d):
     return E.optimal_bits(docs(spark, d), "gamma").where("n_chars > 0").join(got, "block_id", "left").where("n is null or n <> n_chars or b <> n_bits or k <> n_elements").select("block_id")
 
 
-def _window_sweep(spark, d):
-    parts = None
-    for w in (128, 512, 2048, 4096):
-        x = M.summarise(E.measure(docs(spark, d), C.fixed_pair(w, 17), ("greedy",)), []).select(F.lit(w).alias("window"), "n_chars", "bits_greedy", "bits_per_char")
-        parts = x if parts is None else parts.unionByName(x)
-    return parts
+#: Windows of the sweep: powers of two and the windows of the three codes.
+WINDOWS = (128, 512, 2047, 2368, 4096, 4416)
+_sized = [f"fixed_{w}_17" for w in WINDOWS]
 
 
-def _sweep(spark, d, method, name, values):
-    parts = None
-    for v in values:
-        x = E.measure(docs(spark, d), "gamma", (method,), **{name: v}).agg(F.sum(f"bits_{method}").alias("n_bits"), F.sum(f"elements_{method}").alias("n_elements")).select(F.lit(v).alias(name), "*")
-        parts = x if parts is None else parts.unionByName(x)
-    return parts
+def _window_sweep(t):
+    x = E.window_sweep(t, tuple(_sized)).groupBy("code").agg(F.sum("n_chars").alias("n_chars"), F.sum("n_bits").alias("bits_greedy"))
+    return x.select(F.split("code", "_")[1].cast("int").alias("window"), "n_chars", "bits_greedy", F.round(F.col("bits_greedy") / F.col("n_chars"), 4).alias("bits_per_char"))
+
+
+def _sweep(t, method, name, values):
+    return E.sweep(t, "gamma", method, name, values).groupBy(name).agg(F.sum("n_bits").alias("n_bits"), F.sum("n_elements").alias("n_elements"))
 
 
-add("window_sweep", _window_sweep)
-add("depth_sweep", lambda s, d: _sweep(s, d, "ring", "depth", (1, 2, 4, 8)))
-add("hash_depth_sweep", lambda s, d: _sweep(s, d, "hash_ring", "depth", (1, 2, 4, 8)))
-add("table_bits_sweep", lambda s, d: _sweep(s, d, "fly", "table_bits", (8, 10, 12, 14, 16)))
+add("window_sweep", lambda s, d: _window_sweep(docs(s, d)))
+add("window_sweep_benchmark", lambda s, d: _window_sweep(bench(s, d)),
+    " UNION ALL ".join(f"SELECT {w}::INT AS \"window\", sum(n_chars)::BIGINT AS n_chars, sum(n_bits)::BIGINT AS bits_greedy, round(sum(n_bits)::DOUBLE / sum(n_chars), 4) AS bits_per_char FROM ({O.greedy(f'fixed_{w}_17')})" for w in WINDOWS))
+for _n, _m, _o, _v in (("depth_sweep", "ring", "depth", (1, 2, 4, 8)), ("hash_depth_sweep", "hash_ring", "depth", (1, 2, 4, 8)), ("table_bits_sweep", "fly", "table_bits", (8, 10, 12, 14, 16))):
+    add(_n, lambda s, d, m=_m, o=_o, v=_v: _sweep(docs(s, d), m, o, v))
+    add(f"{_n}_benchmark", lambda s, d, m=_m, o=_o, v=_v: _sweep(bench(s, d), m, o, v), " UNION ALL ".join(O.total(O.fly("gamma", **E.FINDERS[_m] | {_o: x}), f"{x}::INT AS {_o}") for x in _v))
 add("pages_bits", lambda s, d: M.summarise(E.measure(pages(s, d), "gamma", CORE), []))
+add("page_urls_bits", lambda s, d: M.summarise(E.measure(T.blocks(T.table(s, d, "pages"), "page_id", "url"), "gamma", CORE), []), O.summary(O.core_over("gamma", "SELECT page_id AS block_id, url AS text FROM pages"), CORE))
 add("conversations_bits", lambda s, d: M.summarise(E.measure(turns(s, d), "gamma", CORE), []))
+add("conversation_roles_bits", lambda s, d: M.summarise(E.measure(turns(s, d, "role"), "gamma", CORE), []),
+    O.summary(O.core_over("gamma", "SELECT conv_id AS block_id, string_agg(coalesce(role, ''), chr(10) ORDER BY turn) AS text FROM conversations GROUP BY conv_id"), CORE))
+add("part_types_bits", lambda s, d: M.summarise(E.measure(_type_blocks(s, d), "gamma", CORE), []), O.summary(O.core_over("gamma", _TYPES), CORE))
 
 
-def _columns(spark, d, name, key, text_cols, order):
-    t = T.pack_rows(T.table(spark, d, name), [key], order, text_cols)
-    return t.select(F.xxhash64(key, "part").alias("block_id"), "text", key)
+def _packed_bits(t, key):
+    t = t.select(F.xxhash64(key, "part").alias("block_id"), "text", key)
+    return M.summarise(E.measure(t, "gamma", CORE, keep=(key,)), [key])
 
 
 def _part_bits(spark, d):
-    t = _columns(spark, d, "part", "p_brand", ["p_name", "p_type"], "p_partkey")
-    return M.summarise(E.measure(t, "gamma", CORE).join(t.select("block_id", "p_brand"), "block_id"), ["p_brand"])
+    return _packed_bits(T.pack_rows(T.table(spark, d, "part"), ["p_brand"], "p_partkey", ["p_name", "p_type"], 2048), "p_brand")
 
 
 def _region_bits(spark, d):
     c, n, r = (T.table(spark, d, x) for x in ("customer", "nation", "region"))
     named = c.join(n, c.c_nationkey == n.n_nationkey).join(r, n.n_regionkey == r.r_regionkey).select("r_name", "c_custkey", "c_name", "c_mktsegment")
-    t = T.pack_rows(named, ["r_name"], "c_custkey", ["c_name", "c_mktsegment"]).select(F.xxhash64("r_name", "part").alias("block_id"), "text", "r_name")
-    return M.summarise(E.measure(t, "gamma", CORE).join(t.select("block_id", "r_name"), "block_id"), ["r_name"])
+    return _packed_bits(T.pack_rows(named, ["r_name"], "c_custkey", ["c_name", "c_mktsegment"], 512), "r_name")
+
+
+def _nation_bits(spark, d):
+    n, r = (T.table(spark, d, x) for x in ("nation", "region"))
+    return _packed_bits(T.pack_rows(n.join(r, n.n_regionkey == r.r_regionkey), ["r_name"], "n_nationkey", ["n_name"]), "r_name")
+
+
+_NATIONS = "SELECT r_regionkey AS block_id, r_name, string_agg(n_name, chr(10) ORDER BY n_nationkey) AS text FROM nation JOIN region ON n_regionkey = r_regionkey GROUP BY r_regionkey, r_name"
+add("nation_bits", _nation_bits, O.summary(O.core_over("gamma", _NATIONS, ", r_name"), CORE, "GROUP BY r_name", "r_name"))
 
 
 def _embedding_bits(spark, d):
@@ -374,17 +472,8 @@ def _density(spark, d):
     return x.groupBy("lang").agg(F.corr("n_chars", "bpc").alias("corr_length_density"), F.percentile_approx("bpc", [0.1, 0.5, 0.9]).alias("bpc_quantiles"), F.stddev("bpc").alias("bpc_stddev"), F.histogram_numeric("bpc", F.lit(8)).alias("bpc_histogram"))
 
 
-def _ranked(spark, d):
-    from pyspark.sql import Window
-
-    x = _doc_sizes(spark, d).withColumn("saved", M.saving(F.col("bits_fly"), F.col("bits_optimal")))
-    w = Window.partitionBy("lang").orderBy(F.desc("saved"), "block_id")
-    return x.select("block_id", "lang", "saved", F.rank().over(w).alias("rank"), F.ntile(4).over(w).alias("quartile"), F.percent_rank().over(w).alias("percent_rank"))
-
-
 add("embeddings_bits", _embedding_bits)
 add("density_by_lang", _density)
-add("savings_ranked", _ranked)
 add("part_column_bits", _part_bits)
 add("region_bits", _region_bits)
 add("bits_by_quality", lambda s, d: M.summarise(_doc_sizes(s, d).join(T.table(s, d, "labels").withColumnRenamed("doc_id", "block_id"), "block_id", "left"), ["quality"]))
@@ -392,6 +481,7 @@ add("unlabelled_chars", lambda s, d: docs(s, d).join(T.table(s, d, "labels").sel
     "SELECT count(*) AS n, sum(length(text))::BIGINT AS n_chars FROM documents d WHERE NOT EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")
 add("ngram_cardinality", lambda s, d: M.ngram_cardinality(docs(s, d)).select("n_exact"), "SELECT count(DISTINCT substr(text, i::INT, 2)) AS n_exact FROM (SELECT text, unnest(range(1, length(text))) AS i FROM documents WHERE length(text) >= 2)")
 add("split_blocks_bits", lambda s, d: E.split_bits(T.split_blocks(docs(s, d), 8192, 2368), "gamma"))
+add("split_blocks_bits_benchmark", lambda s, d: E.split_bits(T.split_blocks(bench(s, d), 128, 64), "gamma"), O.split(128, 64))
 
 # --- stored blocks ------------------------------------------------------------------------------------------------------------
 
@@ -399,20 +489,22 @@ for _c in ("nibble", "gamma", "gamma_wide"):
     add(f"roundtrip_{_c}", lambda s, d, c=_c: R.roundtrip_report(docs(s, d), R.compress(docs(s, d), c)), O.empty("block_id, form"))
 
 
-def _stored(spark, d, code="gamma"):
+def _stored(spark, d, code="gamma", source=docs):
     path = T.shared_folder(spark, "blocks")
-    T.write_blocks(R.compress(docs(spark, d), code), path)
+    T.write_blocks(R.compress(source(spark, d), code), path)
     return T.load_blocks(spark, path)
 
 
-def _rewritten(spark, d):
-    old = _stored(spark, d)
+def _rewritten(spark, d, source=docs):
+    old = _stored(spark, d, source=source)
     return old, R.recompress(old)
 
 
 add("recompress_roundtrip", lambda s, d: R.roundtrip_report(docs(s, d), _rewritten(s, d)[1]), O.empty("block_id, form"))
 add("recompress_never_larger", lambda s, d: M.compare(*_rewritten(s, d)).where("gap < 0").select("block_id"), O.empty("block_id"))
 add("recompress_savings", lambda s, d: _rewrite_totals(*_rewritten(s, d)))
+add("recompress_savings_benchmark", lambda s, d: _rewrite_totals(*_rewritten(s, d, bench)), f"SELECT count(*) AS n_blocks, sum(bits_fly)::BIGINT AS bits_fly, sum(bits_optimal)::BIGINT AS bits_optimal, {O.saving('sum(bits_fly)', 'sum(bits_optimal)')} AS saving_pct FROM ({O.core('gamma')})")
+add("recompress_bits_benchmark", lambda s, d: _rewritten(s, d, bench)[1].select("block_id", "n_bits"), f"SELECT block_id, bits_optimal AS n_bits FROM ({O.core('gamma')})")
 add("search_compressed", lambda s, d: R.search(_stored(s, d), "License"), "SELECT doc_id AS block_id FROM documents WHERE contains(text, 'License')")
 
 
@@ -438,9 +530,20 @@ add("sql_group_bits", lambda s, d: _sql_group(s, d))
 
 
 def _sql_group(spark, d):
+    """Groups of bounded size: a brand's types in blocks of 2,048 part keys, then added up."""
     sqlfuncs.register_all(spark)
     T.table(spark, d, "part").createOrReplaceTempView("pg_part")
-    return spark.sql("SELECT p_brand, pg_group_bits(p_type) AS n_bits FROM pg_part GROUP BY p_brand")
+    return spark.sql("SELECT p_brand, sum(n_bits) AS n_bits FROM (SELECT p_brand, pg_group_bits(p_type) AS n_bits FROM pg_part GROUP BY p_brand, p_partkey div 2048) GROUP BY p_brand")
+
+
+def _sql_group_nation(spark, d):
+    sqlfuncs.register_all(spark)
+    T.table(spark, d, "nation").createOrReplaceTempView("pg_nation")
+    return spark.sql("SELECT n_regionkey, pg_group_bits(n_name) AS n_bits FROM pg_nation GROUP BY n_regionkey")
+
+
+_BY_NAME = "SELECT n_regionkey AS block_id, string_agg(n_name, chr(10) ORDER BY n_name) AS text FROM nation GROUP BY n_regionkey"
+add("sql_group_bits_nation", _sql_group_nation, f"SELECT block_id AS n_regionkey, n_bits FROM ({O.over(O.optimal('gamma'), _BY_NAME)})")
 
 
 # --- streams ----------------------------------------------------------------------------------------------------------------------
@@ -462,10 +565,10 @@ def _ingest(spark, d):
 
 
 add("stream_ingest_equals_batch", _ingest, O.empty("block_id"))
-add("stream_tumbling", lambda s, d: _streamed(s, d, "events", lambda x: S.windowed_text(x, "1 hour")).drop("text"), O.windows(60, 60, 10))
-add("stream_sliding", lambda s, d: _streamed(s, d, "events", lambda x: S.windowed_text(x, "2 hours", "30 minutes")).drop("text"), O.windows(120, 30, 10))
-add("stream_session", lambda s, d: _streamed(s, d, "events", lambda x: S.session_text(x, "45 minutes")).drop("text"), O.sessions(45, 10))
-add("stream_window_bits", lambda s, d: S.window_bits(_streamed(s, d, "events", lambda x: S.windowed_text(x, "6 hours"))))
+add("stream_tumbling", lambda s, d: _streamed(s, d, "events", lambda x: S.windowed_sizes(x, "1 hour")), O.windows(60, 60, 10))
+add("stream_sliding", lambda s, d: _streamed(s, d, "events", lambda x: S.windowed_sizes(x, "2 hours", "30 minutes")), O.windows(120, 30, 10))
+add("stream_session", lambda s, d: _streamed(s, d, "events", lambda x: S.session_sizes(x, "45 minutes")), O.sessions(45, 10))
+add("stream_window_bits", lambda s, d: S.window_bits(_streamed(s, d, "events", lambda x: S.windowed_text(x, "6 hours", shards=4))).groupBy("block_id").agg(F.sum("n_chars").alias("n_chars"), F.sum("n_bits").alias("n_bits")))
 add("stream_dedup", lambda s, d: _streamed(s, d, "events", lambda x: S.dedup(x.withColumn("ts", F.col("ts").cast("timestamp")).withColumn("text", F.concat_ws("|", "event_type", "props")), "ts", "60 days").select("text")).groupBy("text").agg(F.count("*").alias("n")),
     "SELECT text, 1::BIGINT AS n FROM (SELECT DISTINCT concat_ws('|', event_type, props) AS text FROM events)")
 add("stream_enrich", lambda s, d: _streamed(s, d, "documents", lambda x: S.enrich(x.select("doc_id", "lang"), T.table(s, d, "labels").select("doc_id", "quality"), "doc_id")).groupBy("quality").agg(F.count("*").alias("n")),

@@ -8,7 +8,9 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import lru_cache
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,6 +36,7 @@ class Code:
     read_length: Callable[[str, int], tuple[int, int]]
     length_sql: str  # of a column l, valid in Spark and in DuckDB
     max_len: int | None = None
+    proven: bool = False  # what `clashes` finds up to CHECKED is known to hold for all lengths
 
     @property
     def window(self) -> int:
@@ -114,10 +117,10 @@ def _gamma_read(bits: str, at: int) -> tuple[int, int]:
 #: An n-bit count of l - 2, in arithmetic that both SQL engines do exactly.
 _GAMMA_SQL = "(CASE WHEN {l} = 2 THEN 1 ELSE 2 * length(conv(CAST({l} - 2 AS STRING), 10, 2)) END)"
 _NIBBLE_SQL = "(CASE WHEN {l} <= 4 THEN 2 WHEN {l} <= 7 THEN 4 ELSE 4 * CAST(floor(({l} + 22) / 15) AS INT) END)"
-NIBBLE = Code("nibble", (OffsetClass(1, 127, 9, "1", 7, 0), OffsetClass(128, 2047, 13, "0", 11, 0)), _nibble_bits, _nibble_pattern, _nibble_read, _NIBBLE_SQL)
+NIBBLE = Code("nibble", (OffsetClass(1, 127, 9, "1", 7, 0), OffsetClass(128, 2047, 13, "0", 11, 0)), _nibble_bits, _nibble_pattern, _nibble_read, _NIBBLE_SQL, proven=True)
 _NEAR = (OffsetClass(1, 64, 8, "1", 6, 1), OffsetClass(65, 320, 11, "01", 8, 65))
-GAMMA = Code("gamma", (*_NEAR, OffsetClass(321, 2368, 14, "00", 11, 321)), _gamma_bits, _gamma_pattern, _gamma_read, _GAMMA_SQL)
-GAMMA_WIDE = Code("gamma_wide", (*_NEAR, OffsetClass(321, 4416, 15, "00", 12, 321)), _gamma_bits, _gamma_pattern, _gamma_read, _GAMMA_SQL)
+GAMMA = Code("gamma", (*_NEAR, OffsetClass(321, 2368, 14, "00", 11, 321)), _gamma_bits, _gamma_pattern, _gamma_read, _GAMMA_SQL, proven=True)
+GAMMA_WIDE = Code("gamma_wide", (*_NEAR, OffsetClass(321, 4416, 15, "00", 12, 321)), _gamma_bits, _gamma_pattern, _gamma_read, _GAMMA_SQL, proven=True)
 
 
 def fixed_pair(window: int = 4096, max_len: int = 17) -> Code:
@@ -178,9 +181,40 @@ def min_slack(code: str | Code, max_len: int = 400) -> tuple[int, int, int]:
     return two, one, both
 
 
-def satisfies_triangle(code: str | Code) -> bool:
+CHECKED = 600
+
+
+@lru_cache(maxsize=64)
+def _clashes(code: Code) -> tuple[tuple[int, int], ...]:
+    top = min(CHECKED, code.max_len or CHECKED)
+    near, far = code.classes[0].bits, code.classes[-1].bits
+    bits = np.array([0, LITERAL_BITS - near, *(code.length_bits(n) for n in range(2, top + 1))], np.int64)
+    a, b = np.meshgrid(np.arange(1, top), np.arange(1, top), indexing="ij")
+    inside = a + b <= top
+    a, b = a[inside], b[inside]
+    dear = far + bits[a + b] > 2 * near + bits[a] + bits[b]
+    return tuple(zip(a[dear].tolist(), b[dear].tolist(), strict=True))
+
+
+def clashes(code: str | Code) -> tuple[tuple[int, int], ...]:
+    """Pairs of lengths whose joined element may cost more than both, with the worst offset classes; lengths to CHECKED.
+
+    None for 'nibble' and 'gamma' (the two theorems), two for 'gamma_wide': there the offsets may cost 1 bit less than
+    nothing to join, and a joined length costs 2 bits more than both only for 2 + 2 and 3 + 3. Of larger lengths the
+    shorter one alone pays for the step: its bits grow with it, while the step stays at 4 bits.
+    """
+    return _clashes(get_code(code))
+
+
+def known_to(code: str | Code) -> int | None:
+    """The longest joined element for which `clashes` is complete; None for all."""
     c = get_code(code)
-    return c.max_len is None and min(min_slack(c)) >= 0  # a cap on lengths also breaks closure under joining
+    return None if c.proven or c.max_len is not None and c.max_len <= CHECKED else CHECKED
+
+
+def satisfies_triangle(code: str | Code) -> bool:
+    """Whether joining two elements never costs bits where the joined element exists, known for all lengths."""
+    return known_to(code) is None and not clashes(code)
 
 
 def triangle_grid(spark: SparkSession, code: str | Code, max_len: int = 399) -> DataFrame:

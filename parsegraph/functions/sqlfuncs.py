@@ -40,10 +40,10 @@ def pg_decode(payload: pd.Series, n_bits: pd.Series, n_chars: pd.Series, code: p
     def one(data, n, size, c):
         if data is None:
             return None
-        text = K.from_bytes(K.read_elements(bytes(data), int(n), get_code(c))[0])
-        if len(text) != size:
+        raw = K.read_elements(bytes(data), int(n), get_code(c))[0]
+        if len(raw) != size:
             raise ValueError("decoded length differs from n_chars")
-        return text
+        return K.from_bytes(raw)
 
     return pd.Series([one(*x) for x in zip(payload, n_bits, n_chars, code, strict=True)])
 

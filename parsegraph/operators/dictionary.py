@@ -71,11 +71,11 @@ def with_huffman_code(dictionary: DataFrame) -> DataFrame:
     return dictionary.join(table, "phrase")
 
 
-def collect_dictionary(dictionary: DataFrame) -> list[tuple[bytes, int, int]]:
+def collect_dictionary(dictionary: DataFrame) -> list[tuple[str, int, int]]:
     rows = dictionary.select("phrase", "rank", "bits").limit(MOST_PHRASES + 1).collect()
     if len(rows) > MOST_PHRASES:
         raise ValueError(f"more than {MOST_PHRASES} phrases: use dict_edges and the relational path")
-    return [(K.to_bytes(r.phrase), r["rank"], r.bits) for r in rows]
+    return [(r.phrase, r["rank"], r.bits) for r in rows]
 
 
 def dict_edges(df: DataFrame, dictionary: DataFrame) -> DataFrame:
@@ -94,8 +94,7 @@ def dict_bits(df: DataFrame, dictionary: DataFrame, methods: tuple[str, ...] = (
     """
     shared = df.sparkSession.sparkContext.broadcast(K.Phrases(collect_dictionary(dictionary)))  # MOST_PHRASES at most
 
-    def rows(_, text):
-        t = K.to_bytes(text)
+    def rows(_, t):
         phrases = shared.value
         for m in methods:
             if m in ("optimal", "filtered", "fewest"):

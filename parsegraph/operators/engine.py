@@ -8,19 +8,20 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from .. import schemas
-from ..functions.codes import LITERAL_BITS, Code, get_code
+from ..functions.codes import LITERAL_BITS, Code, clashes, get_code
 from ..plans.planner import choose_path_rule, choose_rule
 from ..sources.tables import spread
 from . import kernels as K
 
 #: Methods of `measure`: how the elements of a text are chosen.
-METHODS = ("optimal", "tightened", "unfiltered", "guarded", "segments", "dijkstra_heap", "dijkstra_array", "greedy", "lookahead", "fly", "fly3", "direct", "ring", "hash_ring", "chain", "truncated", "tagged", "occurrences")
+METHODS = ("optimal", "tightened", "unfiltered", "guarded", "scan", "segments", "dijkstra_heap", "dijkstra_array", "greedy", "lookahead", "fly", "fly3", "direct", "ring", "hash_ring", "chain", "truncated", "tagged", "occurrences")
 
 #: Finder settings of the on-the-fly methods.
 FINDERS = {
@@ -29,43 +30,123 @@ FINDERS = {
 }
 
 
-def per_text(df: DataFrame, rows: Callable[[int, str], Iterator[tuple]], schema: str, null_row: bool = False) -> DataFrame:
-    """Rows made from each text, written in columns; `rows` gives tuples without the block id."""
+#: Characters of short texts that a worker takes together; a longer text is taken alone.
+GROUP_CHARS = 1_000_000
+
+
+def text_groups(texts: list, most: int = GROUP_CHARS) -> Iterator[tuple[int, int]]:
+    lo = held = 0
+    for i, t in enumerate(texts):
+        n = len(t) if t else 0
+        if held and held + n > most:
+            yield lo, i
+            lo, held = i, 0
+        held += n
+    if lo < len(texts):
+        yield lo, len(texts)
+
+
+def per_text(df: DataFrame, rows: Callable[..., Iterator[tuple]], schema: str, null_row: bool = False, code: Code | None = None, alphabet: str = "any", keep: tuple[str, ...] = ()) -> DataFrame:
+    """Rows made from each text, written in columns; `rows` gives tuples without the block id.
+
+    With a code, `rows` is given a `Parsed` (texts are taken in groups, which share the work on arrays), else the text. The
+    columns named in `keep` are carried along to each row.
+    """
     arrow = to_arrow_schema(StructType.fromDDL(schema))
     names = arrow.names
+    source = df.select("block_id", "text", *keep)
+    kept = source.schema.fields[2:]
+    out_schema = StructType([*StructType.fromDDL(schema).fields, *kept])
 
     def run(batches):
         for b in batches:
             out: list[list] = [[] for _ in names]
-            for block, text in zip(b.column("block_id").to_pylist(), b.column("text").to_pylist(), strict=True):
-                if text is None:
-                    for row in [(None,) * (len(names) - 1)] * null_row:
-                        for column, x in zip(out, (block, *row), strict=True):
+            owner: list[int] = []
+
+            def full() -> pa.RecordBatch:
+                columns = [pa.array(c, f.type) for c, f in zip(out, arrow, strict=True)] + [b.column(f.name).take(pa.array(owner, pa.int64())) for f in kept]
+                return pa.RecordBatch.from_arrays(columns, names=names + [f.name for f in kept])
+
+            blocks, texts = b.column("block_id").to_pylist(), b.column("text").to_pylist()
+            for lo, hi in text_groups(texts):
+                given = [t for t in texts[lo:hi] if t is not None]
+                some = iter(Group(given, code, alphabet) if code else given)
+                for i in range(lo, hi):
+                    made = rows(blocks[i], next(some)) if texts[i] is not None else [(None,) * (len(names) - 1)] * null_row
+                    for row in made:
+                        for column, x in zip(out, (blocks[i], *row), strict=True):
                             column.append(x)
-                    continue
-                for row in rows(block, text):
-                    for column, x in zip(out, (block, *row), strict=True):
-                        column.append(x)
-                if len(out[0]) > 200_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, arrow, strict=True)], schema=arrow)
-                    out = [[] for _ in names]
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(out, arrow, strict=True)], schema=arrow)
+                        owner.append(i)
+                        if len(owner) >= 200_000:
+                            yield full()
+                            out, owner = [[] for _ in names], []
+            yield full()
+
+    return spread(source).mapInArrow(run, out_schema)
 
-    return spread(df.select("block_id", "text")).mapInArrow(run, schema)
+
+class Group:
+    """Some texts under one code: reach, filter and paths are made for all of them at once, when first asked for."""
+
+    def __init__(self, texts: list[str | bytes], code: Code, alphabet: str = "any") -> None:
+        self.code = code
+        self.texts = texts
+        self.data = [t if isinstance(t, bytes) else K.to_bytes(t, alphabet) for t in texts]
+        self.edges = np.concatenate([[0], np.cumsum([len(t) for t in self.data], dtype=np.int64)])
+        self._reach: np.ndarray | None = None
+        self._paths: dict[tuple, tuple] = {}
+
+    def __iter__(self) -> Iterator[Parsed]:
+        return (Parsed(t, self.code, group=self, at=i) for i, t in enumerate(self.texts))
+
+    @property
+    def reach(self) -> np.ndarray:
+        if self._reach is None:
+            self._reach = K.reach_arrays(b"".join(self.data), self.edges, self.code.bounds, self.code.max_len)
+        return self._reach
+
+    def lean(self, rule: str) -> K.Lean:
+        if rule == "none":
+            return K.all_edges(self.reach)
+        return K.lean_arrays(self.reach, self.edges, self.code, clashes(self.code) if rule == "guarded" else ())
+
+    def rule(self) -> str:
+        """The filter of the cheapest path; for codes checked up to some length it depends on the longest element."""
+        n = self.reach.shape[1]
+        return choose_path_rule(self.code, int((self.reach[-1] - np.arange(n)).max()) if n else 0)
+
+    def paths(self, rule: str, tighten: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(weight of each text's path, predecessors, labels read)."""
+        if (rule, tighten) not in self._paths:
+            self._paths[rule, tighten] = K.shortest_arrays(self.reach, self.edges, self.code, self.lean(rule), tighten)
+        return self._paths[rule, tighten]
+
+
+#: Methods that are a path over the group's edges: the rule (None: what the code allows) and whether edges are tightened.
+PATHS = {"optimal": (None, False), "tightened": (None, True), "unfiltered": ("none", False), "triangle": ("triangle", False), "guarded": ("guarded", False)}
 
 
 class Parsed:
     """One text under one code: what several methods share is made once."""
 
-    def __init__(self, text: str | bytes, code: Code, alphabet: str = "strict") -> None:
-        self.t = text if isinstance(text, bytes) else K.to_bytes(text, alphabet)
-        self.code = code
+    def __init__(self, text: str | bytes, code: Code, alphabet: str = "any", group: Group | None = None, at: int = 0) -> None:
+        self.group, self.at = group or Group([text], code, alphabet), at
+        self.text, self.code = text, code
+        self.t = self.group.data[at]
         self._reach: list[list[int]] | None = None
 
+    @property
+    def span(self) -> slice:
+        return slice(int(self.group.edges[self.at]), int(self.group.edges[self.at + 1]))
+
+    @property
+    def reach_array(self) -> np.ndarray:
+        return self.group.reach[:, self.span] - self.group.edges[self.at]
+
     @property
     def reach(self) -> list[list[int]]:
         if self._reach is None:
-            self._reach = K.reach_profile(self.t, self.code.bounds, max_len=self.code.max_len)
+            self._reach = self.reach_array.tolist()
         return self._reach
 
     def candidates(self) -> list[dict[int, int]]:
@@ -74,90 +155,137 @@ class Parsed:
         bits = K.LengthTable(self.code).upto(max((wide[v] - v for v in range(n)), default=1))
         return [{d: K.label(self.code, self.reach, v, d, bits) for d in range(v + 1, wide[v] + 1)} for v in range(n)]
 
+    def _path(self, method: str) -> tuple[int, np.ndarray, int]:
+        rule, tighten = PATHS[method]
+        rule = rule or self.group.rule()
+        weight, back, reads = self.group.paths(rule, tighten and rule == "triangle")
+        a = int(self.group.edges[self.at])
+        return int(weight[self.at]), back[a : a + len(self.t) + 1] - a, int(reads[self.at])
+
+    def steps(self, method: str, **options) -> list[tuple[int, int]]:
+        """(src, dst) of the chosen elements."""
+        t, code, n = self.t, self.code, len(self.t)
+        if method == "greedy":
+            return K.greedy_exhaustive(t, code, self.reach)
+        if method == "lookahead":
+            return K.lookahead(t, code, self.reach)
+        if method == "occurrences":
+            return K.trace(K.occurrence_path(t, code, K.found_matches(t, **{"finder": "hash", "window": code.window, "depth": 4} | options)), n)
+        if method == "scan":
+            return K.trace(K.shortest(t, code, self.reach, "scan")[1], n)
+        return K.trace(self._path(method)[1].tolist(), n)
+
     def elements(self, method: str, **options) -> list[tuple[int, int, int]]:
         """(src, dst, dist) of the chosen elements."""
-        t, code = self.t, self.code
-        n = len(t)
         if method in FINDERS:
-            return K.greedy_fly(t, code, **FINDERS[method] | options)
-        if method == "greedy":
-            steps = K.greedy_exhaustive(t, code, self.reach)
-        elif method == "lookahead":
-            steps = K.lookahead(t, code, self.reach)
-        elif method == "occurrences":
-            back = K.occurrence_path(t, code, K.found_matches(t, **{"finder": "hash", "window": code.window, "depth": 4} | options))
-            steps = K.trace(back, n)
-        else:
-            rule = {"optimal": choose_path_rule(code), "tightened": choose_path_rule(code), "unfiltered": "none", "triangle": "triangle", "guarded": "guarded"}[method]
-            _, back, _ = K.shortest(t, code, self.reach, rule, tighten=method == "tightened" and rule == "triangle")
-            steps = K.trace(back, n)
-        return K.fill_distances(t, steps, code.window)
+            return K.greedy_fly(self.t, self.code, **FINDERS[method] | options)
+        return K.fill_distances(self.t, self.steps(method, **options), self.code.window)
 
     def size(self, method: str, **options) -> tuple[int, int, int]:
         """(bits, elements, labels read) without making the elements where the path alone says it."""
-        t, code = self.t, self.code
-        n = len(t)
+        t, code, n = self.t, self.code, len(self.t)
         if not n:
             return 0, 0, 0
-        if method in ("optimal", "tightened", "unfiltered", "guarded", "triangle"):
-            rule = {"unfiltered": "none", "guarded": "guarded", "triangle": "triangle"}.get(method) or choose_path_rule(code)
-            best, _, reads = K.shortest(t, code, self.reach, rule, tighten=method == "tightened" and rule == "triangle")
+        if method in PATHS:
+            weight, _, reads = self._path(method)
+            return *divmod(weight, K.ONE), reads
+        if method == "scan":
+            best, _, reads = K.shortest(t, code, self.reach, "scan")
             return *divmod(best[n], K.ONE), reads
         if method.startswith("dijkstra"):
             edges = self.candidates()
             return *divmod(K.dijkstra(edges, n, method.partition("_")[2]), K.ONE), sum(map(len, edges))
-        if method == "segments":
-            at = [0, *K.cut_vertices(self.reach[-1]), n]
-            total = reads = 0
-            for a, b in zip(at, at[1:], strict=False):  # no element passes over a cut, so the labels inside are those of the whole text
-                best, _, k = K.shortest(t[a:b], code, [[x - a for x in r[a:b]] for r in self.reach], choose_path_rule(code))
-                total, reads = total + best[-1], reads + k
-            return *divmod(total, K.ONE), reads
-        chosen = self.elements(method, **options)
-        return K.weigh(code, chosen), len(chosen), 0
-
-
-def measure(df: DataFrame, code: str | Code, methods: list[str] | tuple[str, ...], alphabet: str = "strict", **options) -> DataFrame:
+        if method == "segments":  # each segment between cuts as a text of its own; no element passes over a cut, so labels stay
+            r, rule = self.reach_array, self.group.rule()
+            cuts = np.array([0, *K.cut_vertices(self.reach[-1]), n])
+            lean = K.all_edges(r) if rule == "none" else K.lean_arrays(r, cuts, code, clashes(code) if rule == "guarded" else ())
+            total, _, read = K.shortest_arrays(r, cuts, code, lean)
+            return *divmod(int(total.sum()), K.ONE), int(read.sum())
+        if method in FINDERS:
+            chosen = self.elements(method, **options)
+            return K.weigh(code, chosen), len(chosen), 0
+        steps = self.steps(method, **options)
+        if method == "occurrences":
+            return K.weigh(code, K.fill_distances(t, steps, code.window)), len(steps), 0
+        return K.weigh_steps(code, self.reach_array, steps), len(steps), 0
+
+    def sweep(self, method: str, name: str, values: tuple[int, ...]) -> list[tuple[int, int]]:
+        """(bits, elements) of an on-the-fly method for several values of one setting; depths share one walk back through the
+        remembered places."""
+        setting = FINDERS[method]
+        if name != "depth":
+            return [self.size(method, **{name: v})[:2] for v in values]
+        found = {}
+        finder = {k: v for k, v in setting.items() if k != "depth"}
+        for k, length, dist in K.finder_steps(self.t, K.fly_window(self.code, **finder), max(values), self.code.max_len, **finder):
+            if k in values:
+                chosen = K.walk(length, dist)
+                found[k] = (K.weigh(self.code, chosen), len(chosen))
+        return [found[v] for v in values]
+
+
+def measure(df: DataFrame, code: str | Code, methods: list[str] | tuple[str, ...], alphabet: str = "any", keep: tuple[str, ...] = (), **options) -> DataFrame:
     """block_id, n_chars and, for each method, bits_<method> and elements_<method>: all methods in one pass over a text."""
     c = get_code(code)
     fields = ", ".join(f"bits_{m} long, elements_{m} long" for m in methods)
 
+    def rows(_, p):
+        yield (len(p.text), *[x for m in methods for x in p.size(m, **options if m in FINDERS or m == "occurrences" else {})[:2]])
+
+    return per_text(df, rows, f"block_id long, n_chars long, {fields}", null_row=True, code=c, alphabet=alphabet, keep=keep)
+
+
+def sweep(df: DataFrame, code: str | Code, method: str, name: str, values: tuple[int, ...], keep: tuple[str, ...] = ()) -> DataFrame:
+    """block_id, the setting, n_bits, n_elements: one pass over each text for all values of an on-the-fly method's setting."""
+    c = get_code(code)
+
+    def rows(_, p):
+        yield from ((v, *x) for v, x in zip(values, p.sweep(method, name, values), strict=True))
+
+    return per_text(df, rows, f"block_id long, {name} int, n_bits long, n_elements long", code=c, keep=keep)
+
+
+def window_sweep(df: DataFrame, codes: tuple[str, ...], method: str = "greedy") -> DataFrame:
+    """block_id, code, n_chars, n_bits, n_elements: one pass over each text for several codes."""
+    chosen = [get_code(c) for c in codes]
+
     def rows(_, text):
-        p = Parsed(text, c, alphabet)
-        yield (len(text), *[x for m in methods for x in p.size(m, **options if m in FINDERS or m == "occurrences" else {})[:2]])
+        t = K.to_bytes(text)
+        for c in chosen:
+            bits, n, _ = Parsed(t, c).size(method)
+            yield c.name, len(text), bits, n
 
-    return per_text(df, rows, f"block_id long, n_chars long, {fields}", null_row=True)
+    return per_text(df, rows, "block_id long, code string, n_chars long, n_bits long, n_elements long")
 
 
-def optimal_bits(df: DataFrame, code: str | Code, method: str = "optimal", alphabet: str = "strict", **options) -> DataFrame:
+def optimal_bits(df: DataFrame, code: str | Code, method: str = "optimal", alphabet: str = "any", keep: tuple[str, ...] = (), **options) -> DataFrame:
     """Cost of one method for each block, with the number of edge labels that the path read."""
     c = get_code(code)
 
-    def rows(_, text):
-        yield (len(text), *Parsed(text, c, alphabet).size(method, **options))
+    def rows(_, p):
+        yield (len(p.text), *p.size(method, **options))
 
-    return per_text(df, rows, schemas.BITS, null_row=True)
+    return per_text(df, rows, schemas.BITS, null_row=True, code=c, alphabet=alphabet, keep=keep)
 
 
 greedy_bits = optimal_bits
 
 
-def parse(df: DataFrame, code: str | Code, method: str = "optimal", alphabet: str = "strict", **options) -> DataFrame:
+def parse(df: DataFrame, code: str | Code, method: str = "optimal", alphabet: str = "any", **options) -> DataFrame:
     """One row for each chosen element."""
     c = get_code(code)
 
-    def rows(_, text):
-        p = Parsed(text, c, alphabet)
+    def rows(_, p):
         for i, (v, d, x) in enumerate(p.elements(method, **options)):
             if d == v + 1:
                 yield i + 1, v + 1, d + 1, "literal", chr(p.t[v]), None, 1, LITERAL_BITS
             else:
                 yield i + 1, v + 1, d + 1, "pair", None, x, d - v, c.pair_bits(x, d - v)
 
-    return per_text(df, rows, schemas.PARSE)
+    return per_text(df, rows, schemas.PARSE, code=c, alphabet=alphabet)
 
 
-def window_edges(df: DataFrame, window: int, allow_overlap: bool = True, max_len: int | None = None, alphabet: str = "strict") -> DataFrame:
+def window_edges(df: DataFrame, window: int, allow_overlap: bool = True, max_len: int | None = None, alphabet: str = "any") -> DataFrame:
     """Every edge of the full graph with its nearest source; dist is null for literals. Rows can be quadratic in runs."""
 
     def rows(_, text):
@@ -167,89 +295,190 @@ def window_edges(df: DataFrame, window: int, allow_overlap: bool = True, max_len
     return per_text(df, rows, schemas.EDGES)
 
 
-def reach_profile(df: DataFrame, code: str | Code, alphabet: str = "strict") -> DataFrame:
+def reach_profile(df: DataFrame, code: str | Code, alphabet: str = "any") -> DataFrame:
     """Farthest end by vertex, one array for each offset class, in 1-based vertices."""
     c = get_code(code)
 
-    def rows(_, text):
-        yield ([[e + 1 for e in r] for r in Parsed(text, c, alphabet).reach],)
+    def rows(_, p):
+        yield ((p.reach_array + 1).tolist(),)
 
-    return per_text(df, rows, schemas.REACH)
+    return per_text(df, rows, schemas.REACH, code=c, alphabet=alphabet)
 
 
-def lean_vertices(df: DataFrame, code: str | Code, alphabet: str = "strict") -> DataFrame:
+def lean_vertices(df: DataFrame, code: str | Code, alphabet: str = "any") -> DataFrame:
     """The filtered graph as intervals: the kept ends of vertex v are lo..hi; lo > hi if it keeps none."""
     c = get_code(code)
     if choose_rule(c) != "triangle":
-        raise ValueError("the interval form needs a code that satisfies the triangle inequality")
+        raise ValueError("the interval form alone needs a code that satisfies the triangle inequality; use lean_edges")
 
-    def rows(_, text):
-        reach = Parsed(text, c, alphabet).reach[-1]
+    def rows(_, p):
+        reach = p.reach[-1]
         low, alive = K.lean_bounds(reach)
         for v, r in enumerate(reach):
             yield v + 1, r + 1, low[v] + 2, r + 1, alive[v]
         yield len(reach) + 1, len(reach) + 1, len(reach) + 2, len(reach) + 1, True
 
-    return per_text(df, rows, schemas.VERTICES)
+    return per_text(df, rows, schemas.VERTICES, code=c, alphabet=alphabet)
+
 
+def _lean_of(p: Parsed, rule: str) -> K.Lean:
+    n = len(p.t)
+    return K.lean_arrays(p.reach_array, np.array([0, n]), p.code, clashes(p.code) if rule == "guarded" else ())
 
-def lean_graph(df: DataFrame, code: str | Code, rule: str = "auto", tighten: bool = False, alphabet: str = "strict") -> DataFrame:
+
+def lean_edges(df: DataFrame, code: str | Code, rule: str = "auto", alphabet: str = "any") -> DataFrame:
+    """Edges that the filter on arrays keeps, with their bits: any code, linear work but for the edges themselves."""
+    c = get_code(code)
+    how = choose_rule(c) if rule == "auto" else rule
+
+    def rows(_, p):
+        f, n = _lean_of(p, how), len(p.t)
+        v, d = K.spread_edges(np.arange(n), f.low, p.reach_array[-1])
+        v, d = np.concatenate([v, f.more[:, 0]]), np.concatenate([d, f.more[:, 1]])
+        if n:
+            bits = np.array(K.LengthTable(c).upto(int((d - v).max())), np.int64)
+            yield from zip((v + 1).tolist(), (d + 1).tolist(), K.labels(c, p.reach_array, bits, v, d).tolist(), strict=True)
+
+    return per_text(df, rows, "block_id long, src int, dst int, bits int", code=c, alphabet=alphabet)
+
+
+def lean_graph(df: DataFrame, code: str | Code, rule: str = "auto", tighten: bool = False, alphabet: str = "any") -> DataFrame:
     """Edges that the filter ever admitted, and whether they are still there at its end (sequential form, any code)."""
     c = get_code(code)
     how = choose_rule(c) if rule == "auto" else rule
 
-    def rows(_, text):
-        p = Parsed(text, c, alphabet)
+    def rows(_, p):
         f = K.general_filter(p.candidates(), len(p.t), how, tighten)
         for v, d, w in f.ever:
             yield v + 1, d + 1, w, d in f.kept[v]
 
-    return per_text(df, rows, schemas.EVER)
+    return per_text(df, rows, schemas.EVER, code=c, alphabet=alphabet)
 
 
-def graph_stats(df: DataFrame, code: str | Code, rule: str = "auto", sequential: bool = False, alphabet: str = "strict") -> DataFrame:
-    """Vertices and edges before and after the filter; the sequential form also counts its tests and scans."""
+def ever_intervals(df: DataFrame, code: str | Code, alphabet: str = "any") -> DataFrame:
+    """(block_id, faults): vertices whose ever-successors or ever-predecessors have a gap, from the interval form.
+
+    Ever-successors are intervals by construction; the ever-predecessors of d are gapless if the vertices v with
+    low(v) < d <= reach(v) follow one another: their number is the distance from the first to the last.
+    """
+    c = get_code(code)
+
+    def rows(_, p):
+        f, n = _lean_of(p, "triangle"), len(p.t)
+        wide = p.reach_array[-1]
+        v = np.flatnonzero(wide > f.low)
+        count = np.zeros(n + 2, np.int64)
+        np.add.at(count, f.low[v] + 1, 1)
+        np.add.at(count, wide[v] + 1, -1)
+        count = np.cumsum(count)[: n + 1]
+        # low and reach do not fall over the vertices that keep an edge, so the first and last ones are found by search
+        d = np.flatnonzero(count)
+        first, last = np.searchsorted(wide[v], d, "left"), np.searchsorted(f.low[v], d, "left") - 1
+        ordered = bool((np.diff(f.low[v]) >= 0).all() and (np.diff(wide[v]) >= 0).all())
+        yield (int((last - first + 1 != count[d]).sum()) + (not ordered), int((v[last] - v[first] + 1 != count[d]).sum()))
+
+    return per_text(df, rows, "block_id long, faults long, gaps long", code=c, alphabet=alphabet)
+
+
+def graph_stats(df: DataFrame, code: str | Code, rule: str = "auto", sequential: bool = False, alphabet: str = "any") -> DataFrame:
+    """Vertices and edges before and after the filter; the sequential form also counts its tests and scans.
+
+    Without `sequential` the counts are of the filter on arrays, in its guarded form for codes that need one.
+    """
     c = get_code(code)
     how = choose_rule(c) if rule == "auto" else rule
 
-    def rows(_, text):
-        p = Parsed(text, c, alphabet)
-        n, wide = len(p.t), p.reach[-1]
-        full = sum(r - v for v, r in enumerate(wide))
-        if sequential or how != "triangle":
+    def rows(_, p):
+        n, wide = len(p.t), p.reach_array[-1]
+        full = int((wide - np.arange(n)).sum())
+        if sequential:
             f = K.general_filter(p.candidates(), n, how)
             yield n + 1, sum(f.alive), full, sum(map(len, f.kept)), len(f.ever), f.tests, f.scans
         else:
-            low, alive = K.lean_bounds(wide)
-            before = [0]
-            for a in alive:
-                before.append(before[-1] + a)
-            kept = sum(before[r + 1] - before[low[v] + 1] for v, r in enumerate(wide))
-            yield n + 1, sum(alive), full, kept, sum(r - low[v] for v, r in enumerate(wide)), None, None
+            f = _lean_of(p, how)
+            before = np.concatenate([[0], np.cumsum(f.alive)])
+            kept = int((before[wide + 1] - before[f.low + 1]).sum()) + int(f.alive[f.more[:, 1]].sum())
+            yield n + 1, int(f.alive.sum()), full, kept, int((wide - f.low).sum()) + len(f.more), None, None
 
-    return per_text(df, rows, schemas.STATS)
+    return per_text(df, rows, schemas.STATS, code=c, alphabet=alphabet)
 
 
-def predecessor_scans(df: DataFrame, code: str | Code, alphabet: str = "strict") -> DataFrame:
+def finder_stats(df: DataFrame, window: int = 2368, depth: int = 1, **options) -> DataFrame:
+    """(block_id, n_candidates, n_vertices, sum_dist) of a finder over whole texts: the kernel of `relational.finder_stats`."""
+
+    def rows(_, text):
+        got = K.finder_counts(K.to_bytes(text), window, depth, **options)
+        if got[0]:
+            yield got
+
+    return per_text(df, rows, "block_id long, n_candidates long, n_vertices long, sum_dist long")
+
+
+def hash_stats(df: DataFrame, table_bits: int = 12, gram: int = 2) -> DataFrame:
+    """Bucket use of the pair table by block: the kernel of `relational.hash_stats`."""
+
+    def rows(_, text):
+        got = K.bucket_stats(K.to_bytes(text), gram, table_bits)
+        if got[0]:
+            yield got
+
+    return per_text(df, rows, "block_id long, n_buckets long, largest long, collisions long")
+
+
+def missed_matches(df: DataFrame, code: str | Code, methods: tuple[str, ...]) -> DataFrame:
+    """(block_id, method, n_missed, missed_chars): positions at which a finder's match is shorter than the longest one, and by
+    how much in all."""
+    c = get_code(code)
+
+    def rows(_, p):
+        n = len(p.t)
+        best = p.reach_array[-1] - np.arange(n)
+        for m in methods:
+            o = FINDERS[m]
+            *_, (_, length, _) = K.finder_steps(p.t, K.fly_window(c, **o), cap=c.max_len, **{"depth": 1} | o)
+            lost = best - length
+            yield m, int((lost > 0).sum()), int(lost.sum())
+
+    return per_text(df, rows, "block_id long, method string, n_missed long, missed_chars long", code=c)
+
+
+def triangle_violations(df: DataFrame, code: str | Code) -> DataFrame:
+    """(block_id, n_violations, n_edges): triples of edges whose direct label is dearer than the two together, counted at the
+    clashing length pairs of the code only, since no other lengths can violate the inequality."""
+    c = get_code(code)
+
+    def rows(_, p):
+        n, r = len(p.t), p.reach_array
+        wide, v = r[-1], np.arange(n)
+        bad = 0
+        bits = np.array(K.LengthTable(c).upto(max([int((wide - v).max()) if n else 1, *map(sum, clashes(c))])), np.int64)
+        for a, b in clashes(c):
+            k = v[(v + a + b <= n) & (wide >= v + a + b)]
+            bad += int((K.labels(c, r, bits, k, k + a + b) > K.labels(c, r, bits, k, k + a) + K.labels(c, r, bits, k + a, k + a + b)).sum())
+        yield bad, int((wide - v).sum())
+
+    return per_text(df, rows, "block_id long, n_violations long, n_edges long", code=c)
+
+
+def predecessor_scans(df: DataFrame, code: str | Code, alphabet: str = "any") -> DataFrame:
     """(block_id, looked, all_earlier, wrong): cost of finding predecessors as one block, against a full scan."""
     c = get_code(code)
 
-    def rows(_, text):
-        p = Parsed(text, c, alphabet)
+    def rows(_, p):
         yield K.scan_counts(p.candidates(), len(p.t))
 
-    return per_text(df, rows, "block_id long, looked long, all_earlier long, wrong long")
+    return per_text(df, rows, "block_id long, looked long, all_earlier long, wrong long", code=c, alphabet=alphabet)
 
 
-def cut_points(df: DataFrame, code: str | Code, alphabet: str = "strict") -> DataFrame:
+def cut_points(df: DataFrame, code: str | Code, alphabet: str = "any") -> DataFrame:
     """Vertices that every path passes through."""
     c = get_code(code)
 
-    def rows(_, text):
-        for v in K.cut_vertices(Parsed(text, c, alphabet).reach[-1]):
+    def rows(_, p):
+        for v in K.cut_vertices(p.reach[-1]):
             yield (v + 1,)
 
-    return per_text(df, rows, schemas.CUTS)
+    return per_text(df, rows, schemas.CUTS, code=c, alphabet=alphabet)
 
 
 def split_bits(pieces: DataFrame, code: str | Code) -> DataFrame:
@@ -264,9 +493,9 @@ def split_bits(pieces: DataFrame, code: str | Code) -> DataFrame:
             out = []
             for text, skip in zip(b.column("text").to_pylist(), b.column("skip").to_pylist(), strict=True):
                 p = Parsed(text, c)
-                reach = [[*range(1, skip + 1), *r[skip:]] for r in p.reach]
-                best, _, _ = K.shortest(p.t, c, reach, choose_path_rule(c))
-                out.append((best[-1] - best[skip]) // K.ONE if p.t else 0)
+                skip = len(K.escaped(text[:skip])) if skip and p.t.startswith(K.MARK) else skip
+                reach = [[x - skip for x in r[skip:]] for r in p.reach]
+                out.append(K.shortest(p.t[skip:], c, reach, p.group.rule())[0][-1] // K.ONE if p.t else 0)
             yield pa.RecordBatch.from_arrays([b.column("block_id"), b.column("part"), pa.array(out, pa.int64())], schema=arrow)
 
     found = spread(pieces.select("block_id", "part", "text", "skip")).mapInArrow(run, "block_id long, part int, n_bits long")

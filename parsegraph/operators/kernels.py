@@ -8,78 +8,193 @@ so these few integers for each vertex stand for all edges and their labels.
 from __future__ import annotations
 
 import heapq
+from bisect import bisect_left
 from collections import Counter
-from collections.abc import Iterable
+from collections.abc import Iterable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 
-from ..functions.codes import LITERAL_BITS, Code
+from ..functions.codes import LITERAL_BITS, Code, clashes
 
 INF = 1 << 60
 ONE = 1 << 32  # weights are bits * ONE + number of elements, so the minimum is the lexicographic one
 
 
-def to_bytes(text: str, alphabet: str = "strict") -> bytes:
-    """One byte for each character; characters over 255 are refused, or written as ESC and a two-byte form."""
-    if alphabet == "strict":
-        return text.encode("latin-1")
-    out = bytearray()
-    for ch in text:
-        if ord(ch) < 256 and ch != "\x1b":
-            out.append(ord(ch))
-        else:
-            raw = ch.encode("utf-8")
-            out += b"\x1b" + bytes([len(raw)]) + raw
-    return bytes(out)
+MARK = b"\x1b\x00"  # begins the escaped form of a text; a plain text that begins so is written in the escaped form too
+
+
+def to_bytes(text: str, alphabet: str = "any") -> bytes:
+    """One byte for each character of a Latin-1 text. Any other text is escaped ('any') or refused ('strict').
+
+    The escaped form begins with MARK; a character over 255 is ESC and its UTF-8 bytes, and ESC itself is doubled. It
+    tells itself from the plain form, so stored blocks need no flag and the decoder stays one.
+    """
+    try:
+        data = text.encode("latin-1")
+        if alphabet == "strict" or not data.startswith(MARK):
+            return data
+    except UnicodeEncodeError:
+        if alphabet == "strict":
+            raise
+    return escaped(text)
+
+
+def escaped(text: str) -> bytes:
+    return MARK + b"".join(c.encode("latin-1") if ord(c) < 256 and c != "\x1b" else b"\x1b" + c.encode() for c in text)
 
 
-def from_bytes(data: bytes, alphabet: str = "strict") -> str:
-    if alphabet == "strict":
+def from_bytes(data: bytes, alphabet: str = "any") -> str:
+    if alphabet == "strict" or not data.startswith(MARK):
         return data.decode("latin-1")
-    out, i = [], 0
-    while i < len(data):
-        if data[i] == 0x1B:
-            n = data[i + 1]
-            out.append(data[i + 2 : i + 2 + n].decode("utf-8"))
-            i += 2 + n
-        else:
-            out.append(chr(data[i]))
-            i += 1
+    out, at = [], len(MARK)
+    while at < len(data):
+        stop = data.find(b"\x1b", at)
+        if stop < 0:
+            out.append(data[at:].decode("latin-1"))
+            break
+        out.append(data[at:stop].decode("latin-1"))
+        lead = data[stop + 1]
+        at = stop + 1 + (1 if lead < 0x80 else 2 if lead < 0xE0 else 3 if lead < 0xF0 else 4)
+        out.append(data[stop + 1 : at].decode())
     return "".join(out)
 
 
+GRAM = 8  # substrings up to this length are looked up by sorting; longer matches are followed from their last GRAM bytes
+
+
+def previous_grams(x: np.ndarray) -> list[np.ndarray]:
+    """For m = 2 .. GRAM the previous place of the m bytes at each position, -1 if there is none.
+
+    The order of the m-grams comes from that of the (m - 2)-grams two positions on, by one stable pass over 16-bit keys.
+    """
+    n = len(x)
+    pair = x[:-1].astype(np.uint16) << 8 | x[1:] if n > 1 else np.zeros(0, np.uint16)
+    whole = x.astype(np.uint64)
+    orders = [np.argsort(x, kind="stable"), np.argsort(pair, kind="stable")]
+    out = []
+    for m in range(2, GRAM + 1):
+        if m > 2:
+            o = orders[m - 3] - 2
+            o = o[(o >= 0) & (o <= n - m)]
+            orders.append(o[np.argsort(pair[o], kind="stable")])
+        o = orders[m - 1]
+        whole = whole[: max(n - m + 1, 0)] << np.uint64(8) | x[m - 1 :] if n >= m else whole[:0]
+        key = whole[o]
+        same = key[1:] == key[:-1]
+        prev = np.full(n, -1, np.int64)
+        prev[o[1:][same]] = o[:-1][same]
+        out.append(prev)
+    return out
+
+
+def _back(t: bytes, q: int, g: int, most: int) -> int:
+    """Length of the common end of t[:q] and t[:g], up to `most`."""
+    k, w = 0, 16
+    while k < most:
+        w = min(w, most - k)
+        if t[q - k - w : q - k] == t[g - k - w : g - k]:
+            k, w = k + w, w * 2
+        elif w == 1:
+            break
+        else:
+            most, w = k + w - 1, w // 2
+    return k
+
+
+def _forth(t: bytes, a: int, b: int, most: int) -> int:
+    """Length of the common beginning of t[a:] and t[b:], up to `most`."""
+    k, w = 0, 16
+    while k < most:
+        w = min(w, most - k)
+        if t[a + k : a + k + w] == t[b + k : b + k + w]:
+            k, w = k + w, w * 2
+        elif w == 1:
+            break
+        else:
+            most, w = k + w - 1, w // 2
+    return k
+
+
+def _follow(t: bytes, out: np.ndarray, at: list[int], prev: list[int], bound: int, start: np.ndarray, stop: np.ndarray) -> None:
+    """Set the ends of all matches of GRAM bytes or more. at: the positions that have one.
+
+    While the end e stays, what would lengthen the match is known for all later positions at once: each earlier place of
+    the GRAM bytes that end behind e, within the bound, serves every position from where its own match to the left
+    begins. So each end costs one walk over those places, whatever the number of positions that share it.
+    """
+    i, e = 0, 0
+    while i < len(at):
+        v = at[i]
+        first, last = int(start[v]), int(stop[v])
+        e = max(e, v + GRAM)
+        while True:
+            if e >= last:
+                upto = last - GRAM + 1
+                out[v:upto] = last
+                break
+            g = e - GRAM + 1
+            upto, dist, q = g + 1, 0, prev[g]
+            while q >= first and g - q <= bound:
+                b = g - _back(t, q, g, min(g - v, q - first))
+                if b < upto:
+                    upto, dist = b, g - q
+                    if b == v:
+                        break
+                q = prev[q]
+            if not dist:
+                upto = g
+                out[v:g] = e
+                break
+            out[v:upto] = e
+            v = upto
+            e += 1
+            e += _forth(t, e - dist, e, last - e)
+        i = bisect_left(at, upto, i + 1)
+
+
+def reach_arrays(t: bytes, edges: np.ndarray, bounds: tuple[int, ...], max_len: int | None = None) -> np.ndarray:
+    """Reach of every position of texts that lie one after another in t, in places of t: one row for each class.
+    edges: where each text starts, and the end of the last."""
+    x = np.frombuffer(t, np.uint8)
+    n = len(x)
+    sizes = np.diff(edges)
+    start, stop = np.repeat(edges[:-1], sizes), np.repeat(edges[1:], sizes)
+    v = np.arange(n)
+    out = np.tile(v + 1, (len(bounds), 1))
+    prev = np.full(n, -1, np.int64)
+    for m, prev in enumerate(previous_grams(x), 2):
+        there = np.flatnonzero((prev >= start) & (v + m <= stop))
+        far = there - prev[there]
+        for r, bound in zip(out, bounds, strict=True):
+            near = there[far <= bound]
+            r[near] = near + m
+    links = None
+    for r, bound in zip(out, bounds, strict=True):
+        at = np.flatnonzero(r == v + GRAM)
+        if len(at):
+            links = prev.tolist() if links is None else links
+            _follow(t, r, at.tolist(), links, bound, start, stop)
+    return out if max_len is None else np.minimum(out, v + max(1, max_len))
+
+
 def reach_profile(t: bytes, bounds: tuple[int, ...], overlap: bool = True, max_len: int | None = None) -> list[list[int]]:
-    """Reach never falls from one vertex to the next, so each class walks the text with two pointers."""
+    """Reach of one text. Without overlapping sources a match depends on its place, and two pointers search for it anew."""
     n = len(t)
+    if overlap:
+        return reach_arrays(t, np.array([0, n]), bounds, max_len).tolist()
     out: list[list[int]] = []
-    least = list(range(1, n + 1))
     for bound in bounds:
-        r = [0] * n
-        end = 0
-        find = t.rfind
+        r, e = [0] * n, 0
         for v in range(n):
-            e = end if end > least[v] else least[v]
-            if e < v + 1:
-                e = v + 1
-            lo = v - bound if v > bound else 0
-            while e < n:
-                # the source begins before v; it may run into what it describes unless that is forbidden
-                s = find(t[v : e + 1], lo, e if overlap else v)
-                if s < 0:
-                    break
+            e = max(e, v + 1)
+            lo = max(v - bound, 0)
+            while e < n and (s := t.rfind(t[v : e + 1], lo, v)) >= 0:
                 e += 1
-                k = s + e - v
-                if overlap:
-                    while e < n and t[k] == t[e]:
-                        e += 1
-                        k += 1
-                else:
-                    while e < n and k < v and t[k] == t[e]:
-                        e += 1
-                        k += 1
-            r[v] = end = e
+                while e < n and s + e - v < v and t[s + e - v] == t[e]:
+                    e += 1
+            r[v] = e
         out.append(r)
-        least = r
     if max_len is not None:
         out = [[min(e, v + max(1, max_len)) for v, e in enumerate(r)] for r in out]
     return out
@@ -115,74 +230,207 @@ class LengthTable:
         return self.bits
 
 
-def first_reaching(reach: list[int]) -> list[int]:
-    """first[v]: the smallest vertex whose reach is at least v (0 for v = 0); reach must not fall."""
-    n = len(reach)
-    first, k = [0] * (n + 1), 0
-    for v in range(1, n + 1):
-        while reach[k] < v:
-            k += 1
-        first[v] = k
-    return first
+def first_reaching(reach: np.ndarray) -> np.ndarray:
+    """For each position the smallest one whose reach is at least that; reach must not fall."""
+    return np.searchsorted(reach, np.arange(len(reach)))
+
+
+@dataclass
+class Lean:
+    """The filtered graph of texts in a row: v keeps the ends (low, reach] and, beyond the interval, the ends in `more`."""
+
+    low: np.ndarray
+    alive: np.ndarray
+    more: np.ndarray  # (start, end) of the edges that only the label comparison keeps, in order
+
+
+def _offsets(code: Code) -> np.ndarray:
+    return np.array([c.bits for c in code.classes], np.int64)
+
+
+def labels(code: Code, reach: np.ndarray, bits: np.ndarray, v: np.ndarray, d: np.ndarray) -> np.ndarray:
+    """Bits of the edges (v, d). bits: the length table."""
+    kind = sum(((d > r[v]) for r in reach[:-1]), np.zeros(len(v), np.int64))
+    return np.where(d == v + 1, LITERAL_BITS, _offsets(code)[kind] + bits[d - v])
+
+
+def lean_arrays(reach: np.ndarray, edges: np.ndarray, code: Code | None = None, clashes: tuple[tuple[int, int], ...] = ()) -> Lean:
+    """Interval form of the filter; with `clashes`, the length pairs whose joined element may cost more than both, also the
+    guarded form: (v, d) stays if a predecessor k reaches d only at a higher price than by way of v.
+
+    A path that is cheapest with the fewest elements never uses a dropped edge (v, d): its edge (k, v) before could be
+    joined with it at no cost. So every code keeps its optimum, in time linear in the text for any fixed set of clashes.
+    """
+    wide = reach[-1]
+    n = len(wide)
+    v = np.arange(n)
+    top = wide[np.minimum(first_reaching(wide), n - 1)] if n else wide
+    low = np.maximum(v, top)
+    begin = edges[:-1][np.diff(edges) > 0]
+    low[begin] = begin
+    alive = np.append(wide > low, True)
+    more = np.zeros((0, 2), np.int64)
+    if clashes and n:
+        start = np.repeat(edges[:-1], np.diff(edges))
+        bits = np.array(LengthTable(code).upto(max(int((wide - v).max()), max(map(sum, clashes)))), np.int64)
+        found = []
+        for a, b in clashes:
+            at = v[(v - a >= start) & (v + b <= low)]
+            k, d = at - a, at + b
+            dear = labels(code, reach, bits, k, d) > labels(code, reach, bits, k, at) + labels(code, reach, bits, at, d)
+            found.append(np.stack([at[dear], d[dear]], 1))
+        more = np.unique(np.concatenate(found), axis=0)
+        alive[more[:, 0]] = True
+    return Lean(low, alive, more)
 
 
 def lean_bounds(reach: list[int]) -> tuple[list[int], list[bool]]:
-    """For each vertex the kept ends are (low, reach]; and whether the vertex survives."""
-    n = len(reach)
-    first = first_reaching(reach)
-    low = [max(v, reach[first[v]]) if v else 0 for v in range(n)]
-    alive = [v == 0 or reach[v] > reach[first[v]] for v in range(n)] + [True]
-    return low, alive
+    """For each vertex of one text the kept ends are (low, reach]; and whether the vertex survives."""
+    f = lean_arrays(np.array([reach], np.int64), np.array([0, len(reach)]))
+    return f.low.tolist(), f.alive.tolist()
 
 
-def shortest(t: bytes, code: Code, reach: list[list[int]], rule: str = "triangle", tighten: bool = False) -> tuple[list[int], list[int], int]:
-    """(best weight of each vertex, predecessor on a best path, labels read).
+#: So many segments are solved side by side at least; fewer, the longest ones, are solved one by one.
+SIDE_BY_SIDE = 16
+
+
+def spread_edges(v: np.ndarray, low: np.ndarray, top: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(row of v, end) of every end in (low, top]."""
+    count = np.maximum(top - low, 0)
+    row = np.repeat(np.arange(len(v)), count)
+    return row, np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count) + np.repeat(low, count) + 1
 
-    rule: 'triangle' uses the interval filter, 'none' all edges, 'guarded' the filter with label comparisons.
+
+def shortest_arrays(reach: np.ndarray, edges: np.ndarray, code: Code, lean: Lean, tighten: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(weight of a best path of each text, predecessors on it, labels read in each text) of texts in a row.
+
+    Every path goes through the vertices that no element passes over, so the segments between them are solved from zero,
+    side by side: one step handles the k-th vertex of all segments that have one.
     """
-    n = len(t)
-    best, back = [INF] * (n + 1), [-1] * (n + 1)
-    best[0] = 0
-    if not n:
-        return best, back, 0
     wide = reach[-1]
-    bits = LengthTable(code).upto(max(wide[v] - v for v in range(n)))
-    pair = [[(c.bits + b) * ONE + 1 for b in bits] for c in code.classes]
-    literal = LITERAL_BITS * ONE + 1
-    reads = 0
-    if rule == "guarded":
-        kept = guarded_edges(code, reach, bits)
-        for v in range(n):
-            b = best[v]
-            for d, w in kept[v].items():
-                reads += 1
-                if b + (w * ONE + 1) < best[d]:
-                    best[d], back[d] = b + (w * ONE + 1), v
-        return best, back, reads
-    low, alive = lean_bounds(wide) if rule == "triangle" else (list(range(n)), [True] * (n + 1))
-    profile = list(zip(*reach, strict=True))
-    into = alive  # edges into vertices that were dropped are gone too
-    tighten = tighten and rule == "triangle"
+    n, n_texts = len(wide), len(edges) - 1
+    best, back = np.full(n + 1, INF, np.int64), np.full(n + 1, -1, np.int64)
+    read = np.zeros(n_texts, np.int64)
+    if not n:
+        return np.zeros(n_texts, np.int64), back, read
+    bits = np.array(LengthTable(code).upto(int((wide - np.arange(n)).max())), np.int64)
+    price = (_offsets(code)[:, None] + bits[None, :]) * ONE + 1
+    price[:, 1] = LITERAL_BITS * ONE + 1
+    size = price.shape[1]
+    price = price.ravel()
+    cut = np.concatenate([[0], np.flatnonzero(wide == np.arange(1, n + 1)) + 1])
+    lengths = np.diff(cut)
+    order = np.argsort(-lengths, kind="stable")
+    begin, lengths = cut[:-1][order], lengths[order]
+    text = np.searchsorted(edges, begin, "right") - 1
+    alive, low, more = lean.alive, lean.low, lean.more
+    ends = np.zeros(n + 1, bool)
+    ends[edges] = True
+    has_more = len(more) > 0
+    more_at = np.searchsorted(more[:, 0], np.arange(n + 1)) if has_more else None
+    reaches = [r for r in reach[:-1]]
+
+    def relax(v: np.ndarray, b: np.ndarray, owner: np.ndarray, low_: np.ndarray, top: np.ndarray) -> None:
+        row, d = spread_edges(v, low_, top)
+        keep = alive[d]
+        if tighten:
+            keep &= ends[d] | (wide[np.minimum(d, n - 1)] > wide[v][row])
+        row, d = row[keep], d[keep]
+        if not len(d):
+            return
+        from_ = v[row]
+        at = d - from_
+        for r in reaches:
+            at += (d > r[from_]) * size
+        cost = b[row] + price[at]
+        better = cost < best[d]
+        d = d[better]
+        best[d], back[d] = cost[better], from_[better]
+        np.add.at(read, owner[row], 1)
+
+    side = min(len(begin), SIDE_BY_SIDE - 1) if len(begin) >= SIDE_BY_SIDE else len(begin)
+    alone, k = range(side), 0
+    live = len(begin)
+    while live > side:
+        v = begin[side:live] + k
+        b = best[v] if k else np.zeros(live - side, np.int64)
+        go = alive[v] & (b < INF)
+        v, b, owner = v[go], b[go], text[side:live][go]
+        relax(v, b, owner, low[v], wide[v])
+        if has_more:
+            many = more_at[v + 1] > more_at[v]
+            if many.any():
+                w, o = v[many], owner[many]
+                row, i = spread_edges(w, more_at[w] - 1, more_at[w + 1] - 1)
+                relax(w[row], b[many][row], o[row], more[i, 1] - 1, more[i, 1])
+        k += 1
+        live = side + int(np.searchsorted(-lengths[side:], -k, "left"))
+    for j in alone:
+        a, z = int(begin[j]), int(begin[j] + lengths[j])
+        read[text[j]] += _one_segment(reach[:, a:z].tolist(), a, z, low[a:z].tolist(), alive[a : z + 1].tolist(), more[more_at[a] : more_at[z]].tolist() if has_more else (), price, size, tighten, bool(ends[z]), best, back)
+    total = np.zeros(n_texts, np.int64)
+    np.add.at(total, text, best[begin + lengths])
+    return total, back, read
+
+
+def _one_segment(reach: list[list[int]], a: int, z: int, low: list[int], alive: list[bool], more, price: np.ndarray, size: int, tighten: bool, last: bool, best: np.ndarray, back: np.ndarray) -> int:
+    """The vertices of one segment a .. z, one by one; returns the labels read."""
+    n = z - a
+    mine, from_ = [INF] * (n + 1), [-1] * (n + 1)
+    mine[0] = reads = 0
+    prices = [price[k : k + size].tolist() for k in range(0, len(price), size)]
+    extra: dict[int, list[int]] = {}
+    for v, d in more:
+        extra.setdefault(v - a, []).append(d - a)
+    rows = [[e - a for e in r] for r in reach]
+    wide = rows[-1]
     for v in range(n):
-        b = best[v]
+        b = mine[v]
         if not alive[v] or b >= INF:
             continue
-        d, top = low[v] + 1, wide[v]
-        if d == v + 1:
-            if into[d] and not (tighten and d < n and wide[d] <= top):
-                reads += 1
-                if b + literal < best[d]:
-                    best[d], back[d] = b + literal, v
-            d += 1
-        for r, w in zip(profile[v], pair, strict=True):
-            while d <= r:
-                if into[d] and not (tighten and d < n and wide[d] <= top):
+        d, top = low[v] - a + 1, wide[v]
+        for r, w in zip(rows, prices, strict=True):
+            far = r[v]
+            while d <= far:
+                if alive[d] and not (tighten and (d < n or not last) and (wide[d] if d < n else n) <= top and d < n):
                     reads += 1
                     x = b + w[d - v]
-                    if x < best[d]:
-                        best[d], back[d] = x, v
+                    if x < mine[d]:
+                        mine[d], from_[d] = x, v
                 d += 1
-    return best, back, reads
+        for d in extra.get(v, ()):
+            if alive[d]:
+                reads += 1
+                kind = next(k for k, r in enumerate(rows) if r[v] >= d)
+                x = b + prices[kind][d - v]
+                if x < mine[d]:
+                    mine[d], from_[d] = x, v
+    best[a + 1 : z + 1] = mine[1:]
+    back[a + 1 : z + 1] = np.array(from_[1:], np.int64) + a
+    return reads
+
+
+def all_edges(reach: np.ndarray) -> Lean:
+    n = reach.shape[1]
+    return Lean(np.arange(n), np.ones(n + 1, bool), np.zeros((0, 2), np.int64))
+
+
+def shortest(t: bytes, code: Code, reach: list[list[int]], rule: str = "triangle", tighten: bool = False) -> tuple[list[int], list[int], int]:
+    """(best weights in a list whose last one is the path's, predecessor on a best path, labels read) of one text.
+
+    rule: 'triangle' uses the interval filter, 'guarded' adds the label comparisons, 'none' reads all edges, 'scan' runs the
+    sequential guarded filter vertex by vertex.
+    """
+    n = len(t)
+    if rule == "scan":
+        bits = LengthTable(code).upto(max((reach[-1][v] - v for v in range(n)), default=1))
+        kept = guarded_edges(code, reach, bits)
+        best, back = acyclic_path(kept, n)
+        return best, back, sum(map(len, kept))
+    r, edges = np.array(reach, np.int64).reshape(len(code.classes), n), np.array([0, n])
+    lean = all_edges(r) if rule == "none" else lean_arrays(r, edges, code, clashes(code) if rule == "guarded" else ())
+    total, back, read = shortest_arrays(r, edges, code, lean, tighten and rule == "triangle")
+    return [0] * n + [int(total[0])] if n else [0], back.tolist(), int(read[0])
 
 
 def label(code: Code, reach: list[list[int]], v: int, d: int, bits: list[int]) -> int:
@@ -222,7 +470,7 @@ def general_filter(candidates: list[dict[int, int]], n: int, rule: str = "triang
             if v == 0:
                 chosen[d] = w
                 continue
-            for k in before:
+            for k in sorted(before, reverse=True):  # nearest first
                 scans += 1
                 direct = kept[k].get(d)
                 if direct is None or rule == "guarded" and direct > kept[k][v] + w:
@@ -372,12 +620,78 @@ def previous_same_key(keys: np.ndarray) -> np.ndarray:
 
 
 def common_length(t: bytes, s: int, v: int) -> int:
-    n, k = len(t), 0
-    while v + k < n and t[s + k : s + k + 16] == t[v + k : v + k + 16] and v + k + 16 <= n:
-        k += 16
-    while v + k < n and t[s + k] == t[v + k]:
-        k += 1
-    return k
+    return _forth(t, s, v, len(t) - v)
+
+
+def common_lengths(t: bytes, source: np.ndarray) -> np.ndarray:
+    """Length of the match of each position with its own source (-1 for none). Where the next position's source is the next
+    one too, the length is one more than there; only the other positions are compared."""
+    x, n = np.frombuffer(t, np.uint8), len(t)
+    v = np.arange(n)
+    good = source >= 0
+    good[good] = x[good] == x[source[good]]
+    linked = np.zeros(n, bool)
+    linked[:-1] = good[:-1] & good[1:] & (source[1:] == source[:-1] + 1)
+    out = np.zeros(n, np.int64)
+    at = np.flatnonzero(good & ~linked)
+    out[at] = 1
+    a, b, left = at + 1, source[at] + 1, at
+    for _ in range(32):
+        on = a < n
+        on[on] = x[a[on]] == x[b[on]]
+        a, b, left = a[on] + 1, b[on] + 1, left[on]
+        if not len(left):
+            break
+        out[left] += 1
+    for i, p, q in zip(left.tolist(), a.tolist(), b.tolist(), strict=True):
+        out[i] += _forth(t, q, p, n - p)
+    stop = np.minimum.accumulate(np.where(linked, n, v)[::-1])[::-1]
+    return np.where(linked, out[np.minimum(stop, n - 1)] + stop - v, out) if n else out
+
+
+def finder_steps(t: bytes, window: int, depth: int, cap: int | None = None, **options) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(k, length, distance) of the longest match among the last k remembered places of each position, nearest first; length 1
+    and distance 0 where there is none. The arrays change from step to step."""
+    n = len(t)
+    keyed = previous_same_key(key_array(t, **options))
+    prev = np.full(n, -1, np.int64)
+    prev[: len(keyed)] = keyed
+    v = np.arange(n)
+    length, dist, source = np.ones(n, np.int64), np.zeros(n, np.int64), prev
+    for k in range(1, depth + 1):
+        source = np.where((source >= 0) & (v - source <= window), source, -1)
+        if k == 1 or (source >= 0).any():
+            found = common_lengths(t, source)
+            if cap is not None:
+                found = np.minimum(found, cap)
+            better = found > length
+            length[better], dist[better] = found[better], (v - source)[better]
+            source = np.where(source >= 0, prev[source], -1)
+        yield k, length, dist
+
+
+def finder_counts(t: bytes, window: int, depth: int, **options) -> tuple[int, int, int]:
+    """(places found inside the window, positions that have one, sum of distances), verified or not."""
+    prev = previous_same_key(key_array(t, **options))
+    v = np.arange(len(prev))
+    source, total, first, far = prev, 0, 0, 0
+    for k in range(depth):
+        ok = (source >= 0) & (v - source <= window)
+        total, far = total + int(ok.sum()), far + int((v - source)[ok].sum())
+        first = int(ok.sum()) if k == 0 else first
+        source = np.where(ok, prev[source], -1)
+    return total, first, far
+
+
+def bucket_stats(t: bytes, gram: int, table_bits: int) -> tuple[int, int, int]:
+    """(used buckets, largest bucket, lookups that meet another pair than their own)."""
+    keys, own = key_array(t, "hash", gram, table_bits), key_array(t, "direct", gram)
+    if not len(keys):
+        return 0, 0, 0
+    prev = previous_same_key(keys)
+    has = prev >= 0
+    count = np.bincount(keys)
+    return int((count > 0).sum()), int(count.max()), int((own[has] != own[prev[has]]).sum())
 
 
 def found_matches(t: bytes, finder: str, window: int, depth: int = 1, **options) -> list[list[tuple[int, int]]]:
@@ -396,25 +710,37 @@ def found_matches(t: bytes, finder: str, window: int, depth: int = 1, **options)
 
 
 def occurrence_path(t: bytes, code: Code, found: list[list[tuple[int, int]]]) -> list[int]:
-    """Predecessors on a cheapest path when a finder's matches, at all their lengths, are the only pairs."""
+    """Predecessors on a cheapest path when a finder's matches, at all their lengths, are the only pairs.
+
+    A match that is no longer than a nearer one adds nothing, and a longer one only the lengths beyond, as offsets never get
+    cheaper with distance.
+    """
     n, most = len(t), code.max_len or len(t)
     top = max((k for f in found for _, k in f), default=1)
-    bits = np.array(LengthTable(code).upto(max(top, 1)), np.int64) * ONE + 1
-    best, back = np.full(n + 1, INF, np.int64), np.full(n + 1, -1, np.int64)
+    price = np.array(LengthTable(code).upto(max(top, 1)), np.int64) * ONE + 1
+    bits = price.tolist()
+    costs, links = np.full(n + 1, INF, np.int64), np.full(n + 1, -1, np.int64)
+    best, back = memoryview(costs), memoryview(links)  # the same numbers, faster one by one
     best[0] = 0
     for v in range(n):
-        b = int(best[v])
+        b = best[v]
         if b + LITERAL_BITS * ONE + 1 < best[v + 1]:
             best[v + 1], back[v + 1] = b + LITERAL_BITS * ONE + 1, v
+        done = 1
         for dist, k in found[v]:
             k = min(k, most)
-            if k > 1:
-                cost = bits[2 : k + 1] + (b + code.offset_bits(dist) * ONE)
-                ends = slice(v + 2, v + k + 1)
-                better = cost < best[ends]
-                best[ends][better] = cost[better]
-                back[ends][better] = v
-    return back.tolist()
+            start = b + code.offset_bits(dist) * ONE
+            if k > done + 16:
+                ends = slice(v + done + 1, v + k + 1)
+                cost = price[done + 1 : k + 1] + start
+                better = cost < costs[ends]
+                costs[ends][better], links[ends][better] = cost[better], v
+            else:
+                for m in range(done + 1, k + 1):
+                    if start + bits[m] < best[v + m]:
+                        best[v + m], back[v + m] = start + bits[m], v
+            done = max(done, k)
+    return links.tolist()
 
 
 def greedy_exhaustive(t: bytes, code: Code, reach: list[list[int]]) -> list[tuple[int, int]]:
@@ -425,27 +751,27 @@ def greedy_exhaustive(t: bytes, code: Code, reach: list[list[int]]) -> list[tupl
     return out
 
 
-def greedy_fly(t: bytes, code: Code, finder: str = "hash", depth: int = 1, gram: int = 2, table_bits: int = 12, tags: bool = False) -> list[tuple[int, int, int]]:
-    """(src, dst, dist) of the walk that takes the longest match the finder knows; every position enters the table."""
-    prev = previous_same_key(key_array(t, finder, gram, table_bits, tags)).tolist()
-    window, top = code.window, code.max_len or len(t)
-    if finder == "truncated" and tags:
-        window = min(window, 1 << 14)
-    out, v, n, m = [], 0, len(t), len(prev)
+def walk(length: np.ndarray, dist: np.ndarray) -> list[tuple[int, int, int]]:
+    """(src, dst, dist) of the walk that takes the match of each position it comes to."""
+    size, far, out, v = length.tolist(), dist.tolist(), [], 0
+    n = len(size)
     while v < n:
-        length, dist = 1, 0
-        s, k = prev[v] if v < m else -1, 0
-        while s >= 0 and k < depth and v - s <= window:
-            if v + length < n and t[s + length] == t[v + length] or length == 1:
-                x = min(common_length(t, s, v), top)
-                if x > length and x > 1:
-                    length, dist = x, v - s
-            s, k = prev[s], k + 1
-        out.append((v, v + length, dist))
-        v += length
+        d = v + size[v]
+        out.append((v, d, far[v]))
+        v = d
     return out
 
 
+def fly_window(code: Code, finder: str = "hash", tags: bool = False, **_) -> int:
+    return min(code.window, 1 << 14) if finder == "truncated" and tags else code.window
+
+
+def greedy_fly(t: bytes, code: Code, finder: str = "hash", depth: int = 1, gram: int = 2, table_bits: int = 12, tags: bool = False) -> list[tuple[int, int, int]]:
+    """(src, dst, dist) of the walk that takes the longest match the finder knows; every position enters the table."""
+    *_, (_, length, dist) = finder_steps(t, fly_window(code, finder, tags), depth, code.max_len, finder=finder, gram=gram, table_bits=table_bits, tags=tags)
+    return walk(length, dist)
+
+
 def lookahead(t: bytes, code: Code, reach: list[list[int]]) -> list[tuple[int, int]]:
     """One step of lookahead: of all elements the one that, with the longest one after it, costs least bits a character;
     of equal ones the longest."""
@@ -454,8 +780,19 @@ def lookahead(t: bytes, code: Code, reach: list[list[int]]) -> list[tuple[int, i
     after = np.array([label(code, reach, d, wide[d], bits) for d in range(n)] + [0], np.int64)
     ends, lengths = np.array([*wide[:n], n], np.int64), np.array(bits, np.int64)
     out, v = [], 0
+    afters = after.tolist()
     while v < n:
         top, done = wide[v], v + 1
+        if top - v <= 12:  # few ends: plain numbers are faster than arrays
+            choice = None
+            for d in range(top, v, -1):
+                x = label(code, reach, v, d, bits) + afters[d]
+                y = (wide[d] if d < n else n) - v
+                if choice is None or x * choice[1] < choice[0] * y:
+                    choice = (x, y, d)
+            out.append((v, choice[2]))
+            v = choice[2]
+            continue
         cost = after[v + 1 : top + 1].copy()
         cost[0] += LITERAL_BITS
         cost[1:] += lengths[2 : top - v + 1]
@@ -479,6 +816,15 @@ def fill_distances(t: bytes, steps: Iterable[tuple[int, int]], window: int) -> l
     return [(v, d, 0 if d == v + 1 else nearest(t, v, d, window)) for v, d in steps]
 
 
+def weigh_steps(code: Code, reach: list[list[int]], steps: list[tuple[int, int]]) -> int:
+    """Bits of elements (src, dst) with their nearest sources, which the reach lists tell."""
+    if not steps:
+        return 0
+    v, d = np.array(steps, np.int64).T
+    bits = np.array(LengthTable(code).upto(int((d - v).max())), np.int64)
+    return int(labels(code, [np.asarray(r) for r in reach], bits, v, d).sum())
+
+
 def weigh(code: Code, elements: Iterable[tuple[int, int, int]]) -> int:
     return sum(LITERAL_BITS if d == v + 1 else code.pair_bits(x, d - v) for v, d, x in elements)
 
@@ -487,21 +833,21 @@ def weigh(code: Code, elements: Iterable[tuple[int, int, int]]) -> int:
 
 
 class Phrases:
-    """A finite dictionary: phrase -> (rank, bits)."""
+    """A finite dictionary: phrase -> (rank, bits). Phrases and texts are strings, or both bytes."""
 
-    def __init__(self, rows: Iterable[tuple[bytes, int, int]]) -> None:
+    def __init__(self, rows: Iterable[tuple[str | bytes, int, int]]) -> None:
         self.entries = {p: (rank, bits) for p, rank, bits in rows}
         self.sizes = sorted({len(p) for p in self.entries})
 
-    def at(self, t: bytes, v: int) -> list[tuple[int, int, int]]:
+    def at(self, t: str | bytes, v: int) -> list[tuple[int, int, int]]:
         """(rank, end, bits) of the phrases that begin at v, in rank order."""
         found = ((self.entries.get(t[v : v + k]), v + k) for k in self.sizes if v + k <= len(t))
         return sorted((e[0], d, e[1]) for e, d in found if e)
 
-    def edges(self, t: bytes) -> list[dict[int, int]]:
+    def edges(self, t: str | bytes) -> list[dict[int, int]]:
         return [{d: b for _, d, b in self.at(t, v)} for v in range(len(t))]
 
-    def walk(self, t: bytes, choose: str = "all", k: int = 1, by: str = "longest") -> list[tuple[int, int, int]] | None:
+    def walk(self, t: str | bytes, choose: str = "all", k: int = 1, by: str = "longest") -> list[tuple[int, int, int]] | None:
         """(src, end, bits): the first, the best of the first k, or the best of all phrases that fit."""
         out, v = [], 0
         while v < len(t):

@@ -35,12 +35,41 @@ def topk(df: DataFrame, by: str, k: int, per: str | None = None) -> DataFrame:
     return df.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
 
 
+def ranked(df: DataFrame, key: str, value: str) -> DataFrame:
+    """rank, percent_rank and quartile of each row by falling value within its key, without a window over the key's rows:
+    rows are counted by value first, so only distinct values (of a rounded measure) meet in a task."""
+    counts = df.groupBy(key, value).agg(F.count("*").alias("_n"))
+    w = Window.partitionBy(key).orderBy(F.desc(value))
+    places = counts.select(key, value, (F.sum("_n").over(w) - F.col("_n") + 1).alias("rank"), F.sum("_n").over(Window.partitionBy(key)).alias("_total"))
+    d = df.join(places, [key, value])
+    share = F.when(F.col("_total") > 1, (F.col("rank") - 1) / (F.col("_total") - 1)).otherwise(F.lit(0.0))
+    return d.withColumn("percent_rank", share).withColumn("quartile", F.floor(4 * (F.col("rank") - 1) / F.col("_total")) + 1).drop("_total")
+
+
+def pair_huffman(parse: DataFrame, most_length: int = 1024, escape_bits: int = 20) -> DataFrame:
+    """Bits of a parse under static Huffman codes made from its own counts, one for literals and lengths and one for distances:
+    (symbols, n_symbols, n, n_bits). Both alphabets are bounded: lengths from `most_length` on share one symbol and are
+    followed by `escape_bits` plain bits, and distances are bounded by the code's window."""
+    from ..functions.codes import huffman_lengths
+
+    length = F.least("len", F.lit(most_length))
+    first = F.when(F.col("dist").isNull(), F.concat(F.lit("c"), "chr")).otherwise(F.concat(F.lit("l"), length.cast("string")))
+    kinds = {"first": parse.groupBy(first.alias("symbol")), "distance": parse.where("dist is not null").groupBy(F.col("dist").cast("string").alias("symbol"))}
+    out = []
+    for name, grouped in kinds.items():
+        counts = {r.symbol: r.n for r in grouped.agg(F.count("*").alias("n")).collect()}
+        bits = huffman_lengths(counts) if counts else {}
+        more = escape_bits * counts.get(f"l{most_length}", 0) if name == "first" else 0
+        out.append((name, len(counts), sum(counts.values()), sum(counts[s] * bits[s] for s in counts) + more))
+    return parse.sparkSession.createDataFrame(out, "symbols string, n_symbols long, n long, n_bits long")
+
+
 def gap_report(sizes: DataFrame, dims: list[str], worse: str = "greedy", better: str = "optimal") -> DataFrame:
     """Optimality gap by group: sum, largest, quantiles, and the share of blocks where there is none."""
     gap = F.col(f"bits_{worse}") - F.col(f"bits_{better}")
     d = sizes.where(gap.isNotNull()).groupBy(*dims)
     return d.agg(
-        F.count("*").alias("n_blocks"), F.sum(gap).alias("gap_bits"), F.max(gap).alias("largest_gap"), F.percentile(gap, [0.5, 0.9]).alias("gap_quantiles"),
+        F.count("*").alias("n_blocks"), F.sum(gap).alias("gap_bits"), F.max(gap).alias("largest_gap"), F.percentile(gap, 0.5).alias("gap_median"), F.percentile(gap, 0.9).alias("gap_90"),
         F.round(F.avg((gap == 0).cast("double")), 6).alias("share_already_optimal"), F.bool_and(gap >= 0).alias("never_worse"),
     )
 

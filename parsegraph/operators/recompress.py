@@ -15,17 +15,17 @@ from ..sources.tables import spread
 from .engine import Parsed, per_text
 
 
-def compress(df: DataFrame, code: str | Code = "gamma", method: str = "fly", alphabet: str = "strict", **options) -> DataFrame:
-    """Stored blocks: payload, exact number of bits, characters, elements, code and method. Null texts give null payloads."""
+def compress(df: DataFrame, code: str | Code = "gamma", method: str = "fly", alphabet: str = "any", **options) -> DataFrame:
+    """Stored blocks: payload, exact number of bits, characters, elements, code and method. Null texts give null payloads.
+    Texts beyond Latin-1 are stored in an escaped form that the decoder recognises; n_chars then counts its bytes."""
     c = get_code(code)
 
-    def rows(_, text):
-        p = Parsed(text, c, alphabet)
+    def rows(_, p):
         chosen = p.elements(method, **options)
         data, n = K.write_bits(p.t, chosen, c)
         yield c.name, method, len(p.t), n, len(chosen), data
 
-    return per_text(df, rows, schemas.COMPRESSED, null_row=True)
+    return per_text(df, rows, schemas.COMPRESSED, null_row=True, code=c, alphabet=alphabet)
 
 
 def _over_payload(blocks: DataFrame, row, schema: str) -> DataFrame:
@@ -40,7 +40,7 @@ def _over_payload(blocks: DataFrame, row, schema: str) -> DataFrame:
     return spread(blocks.select("block_id", "code", "n_bits", "payload")).mapInArrow(run, schema)
 
 
-def decompress(blocks: DataFrame, alphabet: str = "strict") -> DataFrame:
+def decompress(blocks: DataFrame, alphabet: str = "any") -> DataFrame:
     """(block_id, text) of blocks written by any method."""
     return _over_payload(blocks, lambda name, n, x: (K.from_bytes(K.read_elements(x, n, get_code(name))[0], alphabet),), "block_id long, text string")
 

@@ -146,11 +146,13 @@ def hash_stats(df: DataFrame, table_bits: int = 12, gram: int = 2) -> DataFrame:
 
 
 def graph_triangle_violations(labelled: DataFrame) -> DataFrame:
-    """Triples of edges (i, k), (k, j), (i, j) whose direct label is dearer than the two together."""
-    a = labelled.select("block_id", F.col("src").alias("i"), F.col("dst").alias("k"), F.col("bits").alias("b1"))
-    b = labelled.select("block_id", F.col("src").alias("k"), F.col("dst").alias("j"), F.col("bits").alias("b2"))
-    c = labelled.select("block_id", F.col("src").alias("i"), F.col("dst").alias("j"), F.col("bits").alias("b"))
-    return a.join(b, ["block_id", "k"]).join(c, ["block_id", "i", "j"]).where("b > b1 + b2").select("block_id", "i", "k", "j", (F.col("b") - F.col("b1") - F.col("b2")).cast("long").alias("excess"))
+    """Triples of edges (i, k), (k, j), (i, j) whose direct label is dearer than the two together: each edge with its inner
+    vertices, the two labels looked up by whole keys, so rows are bounded by the lengths of the edges."""
+    e = labelled.select("block_id", F.col("src").alias("i"), F.col("dst").alias("j"), F.col("bits").alias("b"))
+    inner = e.where("j > i + 1").select("*", F.explode(F.sequence(F.col("i") + 1, F.col("j") - 1)).alias("k"))
+    first = labelled.select("block_id", F.col("src").alias("i"), F.col("dst").alias("k"), F.col("bits").alias("b1"))
+    second = labelled.select("block_id", F.col("src").alias("k"), F.col("dst").alias("j"), F.col("bits").alias("b2"))
+    return inner.join(first, ["block_id", "i", "k"]).join(second, ["block_id", "k", "j"]).where("b > b1 + b2").select("block_id", "i", "k", "j", (F.col("b") - F.col("b1") - F.col("b2")).cast("long").alias("excess"))
 
 
 def graph_diff(full: DataFrame, lean: DataFrame) -> DataFrame:

@@ -10,14 +10,16 @@ BLK = "blk AS (SELECT item_id AS block_id, text, length(text)::BIGINT AS n FROM
 
 
 def edges_cte(window: int, overlap: bool = True, max_len: int | None = None) -> str:
-    """blk, chars, e0(block_id, src, dst, dist, len, n): the nearest source is the first hit in the reversed text before."""
-    top = "n - v + 2" if max_len is None else f"least(n - v + 2, {max_len + 1})"
-    hay, dist = ("substr(text, 1, (v + l - 2)::INT)", "r") if overlap else ("substr(text, 1, (v - 1)::INT)", "r + l - 1")
+    """blk, chars, e0(block_id, src, dst, dist, len, n): pairs of equal characters, joined into runs of one distance; the nearest
+    source of each length is the least distance whose run is long enough."""
+    top = "least(" + ", ".join(["top", *([] if overlap else ["dist"]), *([] if max_len is None else [str(max_len)])]) + ")"
     return f"""{BLK},
 chars AS (SELECT block_id, text, n, v, substr(text, v::INT, 1) AS ch FROM (SELECT *, unnest(range(1, n + 1)) AS v FROM blk)),
-tries AS (SELECT block_id, n, v, l, instr(reverse({hay}), reverse(substr(text, v::INT, l::INT))) AS r FROM (SELECT *, unnest(range(2, {top})) AS l FROM chars)),
+same AS (SELECT a.block_id, a.n, a.v, a.v - b.v AS dist FROM chars a JOIN chars b ON a.block_id = b.block_id AND a.ch = b.ch AND b.v < a.v AND b.v >= a.v - {window}),
+isl AS (SELECT *, v - row_number() OVER (PARTITION BY block_id, dist ORDER BY v) AS g FROM same),
+run AS (SELECT block_id, n, v, dist, max(v) OVER (PARTITION BY block_id, dist, g) - v + 1 AS top FROM isl),
 e0 AS MATERIALIZED (SELECT block_id, v AS src, v + 1 AS dst, NULL::BIGINT AS dist, 1::BIGINT AS len, n FROM chars UNION ALL
-       SELECT block_id, v, v + l, {dist}, l, n FROM tries WHERE r > 0 AND {dist} <= {window})"""
+       SELECT block_id, v, v + l, min(dist), l, n FROM (SELECT block_id, n, v, unnest(range(2, {top} + 1)) AS l, dist FROM run WHERE top >= 2) GROUP BY block_id, n, v, l)"""
 
 
 def code_edges(code: str | Code) -> str:
@@ -47,6 +49,26 @@ w AS (SELECT block_id, 1::BIGINT AS v, 0::BIGINT AS bits, 0::BIGINT AS k, n FROM
 SELECT block_id, n AS n_chars, bits AS n_bits, k AS n_elements FROM w WHERE v = n + 1"""
 
 
+def _greedy_choice(code: str | Code) -> str:
+    return f"{code_edges(code)}, choice AS MATERIALIZED (SELECT block_id, src, max(dst) AS dst, arg_max(bits, dst) AS bits, arg_max(coalesce(dist, 0), dst) AS dist FROM e GROUP BY block_id, src)"
+
+
+def greedy_elements(code: str | Code) -> str:
+    """The elements of the exact greedy walk; dist is null for literals."""
+    return f"""WITH RECURSIVE {_greedy_choice(code)},
+w AS (SELECT block_id, 1::BIGINT AS v, 0::BIGINT AS seq, n FROM blk WHERE n IS NOT NULL UNION ALL
+      SELECT w.block_id, c.dst, w.seq + 1, w.n FROM w JOIN choice c ON c.block_id = w.block_id AND c.src = w.v WHERE w.v <= w.n)
+SELECT block_id, seq + 1 AS seq, src, dst, nullif(dist, 0) AS dist, dst - src AS len, bits, sum(bits) OVER (PARTITION BY block_id ORDER BY seq)::BIGINT - bits AS bit_offset, n
+FROM w JOIN choice c USING (block_id) WHERE c.src = w.v"""
+
+
+def lookahead(code: str | Code) -> str:
+    """The element that, with the longest one after it, costs least a character; of equal ones the longest."""
+    return f"""WITH RECURSIVE {code_edges(code)}, far AS MATERIALIZED (SELECT block_id, src, max(dst) AS dst, arg_max(bits, dst) AS bits FROM e GROUP BY block_id, src),
+two AS (SELECT e.block_id, e.src, e.dst, e.bits, (e.bits + coalesce(f.bits, 0))::DOUBLE / (coalesce(f.dst, e.dst) - e.src) AS share FROM e LEFT JOIN far f ON f.block_id = e.block_id AND f.src = e.dst),
+choice AS MATERIALIZED (SELECT block_id, src, dst, bits FROM two QUALIFY row_number() OVER (PARTITION BY block_id, src ORDER BY share, dst DESC) = 1){WALK}"""
+
+
 def greedy(code: str | Code) -> str:
     return f"WITH RECURSIVE {code_edges(code)}, choice AS MATERIALIZED (SELECT block_id, src, max(dst) AS dst, arg_max(bits, dst) AS bits FROM e GROUP BY block_id, src){WALK}"
 
@@ -92,18 +114,131 @@ per AS (SELECT block_id, key, count(*) AS n, sum((met <> own)::BIGINT) AS bad FR
 SELECT block_id, count(*) AS n_buckets, max(n) AS largest, coalesce(sum(bad), 0)::BIGINT AS collisions FROM per GROUP BY block_id"""
 
 
-def fly(code: str | Code, **options) -> str:
+def _fly_edges(code: str | Code, **options) -> str:
     c = get_code(code)
     window = min(c.window, 1 << 14) if options.get("tags") else c.window
     if options.get("finder") == "chain":
         options = options | {"finder": "hash"}
-    return f"""WITH RECURSIVE {finder_cte(BLK, window, **options)},
-m AS (SELECT cand.block_id, v, v - cand AS dist, coalesce(list_max(list_filter(range(1, n - v + 2), lambda l: substr(text, v::INT, l::INT) = substr(text, cand::INT, l::INT))), 0) AS len
+    most = "n - v + 1" if c.max_len is None else f"least(n - v + 1, {c.max_len})"
+    return f"""{finder_cte(BLK, window, **options)},
+m AS (SELECT cand.block_id, v, v - cand AS dist, coalesce(list_max(list_filter(range(1, {most} + 1), lambda l: substr(text, v::INT, l::INT) = substr(text, cand::INT, l::INT))), 0) AS len
       FROM cand JOIN blk USING (block_id)),
 e0 AS MATERIALIZED (SELECT block_id, v AS src, v + 1 AS dst, NULL::BIGINT AS dist, 1::BIGINT AS len FROM ch UNION ALL
        SELECT block_id, v, v + len, dist, len FROM m WHERE len >= 2),
-e AS MATERIALIZED (SELECT *, ({duck(c.edge_sql())})::BIGINT AS bits FROM e0),
-choice AS MATERIALIZED (SELECT block_id, src, max(dst) AS dst, arg_max(bits, len * 100000 - coalesce(dist, 0)) AS bits FROM e GROUP BY block_id, src){WALK}"""
+e1 AS MATERIALIZED (SELECT *, ({duck(c.edge_sql())})::BIGINT AS bits FROM e0)"""
+
+
+def fly(code: str | Code, **options) -> str:
+    return f"""WITH RECURSIVE {_fly_edges(code, **options)},
+choice AS MATERIALIZED (SELECT block_id, src, max(dst) AS dst, arg_max(bits, len * 100000 - coalesce(dist, 0)) AS bits FROM e1 GROUP BY block_id, src){WALK}"""
+
+
+def occurrences(code: str | Code, depth: int = 4) -> str:
+    """The cheapest path when the matches of a finder, at all their lengths, are the only pairs."""
+    c = get_code(code)
+    return f"""WITH RECURSIVE {_fly_edges(code, finder="hash", depth=depth)},
+s AS (SELECT block_id, src, len, dist FROM e1 WHERE len = 1 UNION ALL SELECT block_id, src, unnest(range(2, len + 1)), dist FROM e1 WHERE len > 1),
+e AS MATERIALIZED (SELECT block_id, src, src + len AS dst, min({duck(c.edge_sql())})::BIGINT AS bits FROM s GROUP BY block_id, src, len){PATH}"""
+
+
+def missed(code: str | Code, method: str, **options) -> str:
+    return f"""WITH {_fly_edges(code, **options)}, f AS (SELECT block_id, src, max(len) AS len FROM e1 GROUP BY block_id, src),
+r AS (SELECT block_id, src, max(len) AS best FROM ({labels(code)}) GROUP BY block_id, src)
+SELECT block_id, '{method}' AS method, sum((best > len)::BIGINT)::BIGINT AS n_missed, sum(best - len)::BIGINT AS missed_chars FROM f JOIN r USING (block_id, src) GROUP BY block_id"""
+
+
+def sizes(code: str | Code, methods: dict[str, str]) -> str:
+    """block_id, lang, source, n_chars, bits_<method> over benchmark. lang and source are made from the id, to have groups."""
+    parts = " ".join(f"JOIN (SELECT block_id, n_bits AS bits_{m}, n_elements AS elements_{m} FROM ({q})) USING (block_id)" for m, q in methods.items())
+    return f"SELECT * FROM (SELECT item_id AS block_id, 'l' || (item_id % 3) AS lang, 's' || (item_id % 2) AS source, length(text)::BIGINT AS n_chars FROM benchmark) {parts}"
+
+
+def core(code: str | Code) -> str:
+    return sizes(code, {"fly": fly(code), "greedy": greedy(code), "optimal": optimal(code)})
+
+
+def saving(a: str, b: str) -> str:
+    return f"round(100.0::DOUBLE * ({a} - {b}) / {a}, 4)"
+
+
+def summary(source: str, methods: tuple[str, ...], grouping: str = "", columns: str = "", pairs: tuple[tuple[str, str], ...] = (("fly", "optimal"), ("greedy", "optimal"))) -> str:
+    sums = ", ".join(f"sum(bits_{m})::BIGINT AS bits_{m}" for m in methods)
+    more = "".join(f", {saving(f'sum(bits_{a})', f'sum(bits_{b})')} AS saving_{b}_over_{a}_pct" for a, b in pairs if {a, b} <= set(methods))
+    return f"SELECT {columns}{', ' if columns else ''}count(*) AS n_blocks, sum(n_chars)::BIGINT AS n_chars, {sums}{more}, round(sum(bits_{methods[-1]})::DOUBLE / sum(n_chars), 4) AS bits_per_char FROM ({source}) {grouping}"
+
+
+def total(query: str, columns: str) -> str:
+    return f"SELECT {columns}, sum(n_bits)::BIGINT AS n_bits, sum(n_elements)::BIGINT AS n_elements FROM ({query})"
+
+
+def guarded(code: str | Code, aggregate: bool = False) -> str:
+    """The array form of the guarded filter, from its definition over all edges."""
+    q = f"""WITH {code_edges(code)}, e1 AS MATERIALIZED (SELECT block_id, src, dst, bits FROM e),
+kept AS (SELECT x.block_id, x.src, x.dst, x.bits FROM e1 x WHERE x.src = 1 UNION
+         SELECT x.block_id, x.src, x.dst, x.bits FROM e1 p JOIN e1 x ON x.block_id = p.block_id AND x.src = p.dst LEFT JOIN e1 k ON k.block_id = p.block_id AND k.src = p.src AND k.dst = x.dst
+         WHERE k.bits IS NULL OR k.bits > p.bits + x.bits)"""
+    if not aggregate:
+        return f"{q} SELECT * FROM kept"
+    return f"""{q}, dead AS (SELECT DISTINCT block_id, src AS v FROM e1 EXCEPT SELECT DISTINCT block_id, src FROM kept)
+SELECT (SELECT count(*) FROM e1) AS n_edges, (SELECT count(*) FROM kept) AS n_edges_ever,
+       (SELECT count(*) FROM kept k WHERE NOT EXISTS (SELECT 1 FROM dead d WHERE d.block_id = k.block_id AND d.v = k.dst)) AS n_edges_kept, (SELECT count(*) FROM dead)::BIGINT AS n_dropped"""
+
+
+def sequential(code: str | Code, rule: str = "triangle") -> str:
+    """f(block_id, v, chosen, preds, tests, scans): the filter vertex by vertex, by recursion; live holds the edges that end later."""
+    dear = " AND y.w <= p.w + x.w" if rule == "guarded" else ""
+    return f"""{code_edges(code)},
+cand AS MATERIALIZED (SELECT block_id, src, list({{'d': dst, 'w': bits}} ORDER BY dst) AS c FROM e GROUP BY block_id, src),
+f0 AS (SELECT block_id, 0::BIGINT AS v, n, CAST([] AS STRUCT(s BIGINT, d BIGINT, w BIGINT)[]) AS live, CAST([] AS STRUCT(s BIGINT, d BIGINT, w BIGINT)[]) AS preds,
+       CAST([] AS STRUCT(d BIGINT, w BIGINT, k BIGINT)[]) AS tested FROM blk WHERE n > 0 UNION ALL
+  SELECT block_id, v, n, list_concat(list_filter(live, lambda y: y.d > v), list_transform(list_filter(tested, lambda x: x.k > 0), lambda x: {{'s': v, 'd': x.d, 'w': x.w}})), preds, tested FROM (
+    SELECT block_id, v, n, live, preds, list_transform(c, lambda x: {{'d': x.d, 'w': x.w, 'k': CASE WHEN v = 1 THEN 1 ELSE coalesce(list_position(list_transform(preds, lambda p: len(list_filter(live, lambda y: y.s = p.s AND y.d = x.d{dear})) = 0), true), 0) END::BIGINT}}) AS tested FROM (
+      SELECT f0.block_id, f0.v + 1 AS v, n, live, list_reverse_sort(list_filter(live, lambda y: y.d = f0.v + 1)) AS preds, cand.c
+      FROM f0 JOIN cand ON cand.block_id = f0.block_id AND cand.src = f0.v + 1 WHERE f0.v < n))),
+f AS MATERIALIZED (SELECT block_id, v, n, preds, list_filter(tested, lambda x: x.k > 0) AS chosen, len(tested) AS tests,
+      CASE WHEN v = 1 THEN 0 ELSE list_sum(list_transform(tested, lambda x: CASE WHEN x.k > 0 THEN x.k ELSE len(preds) END)) END AS scans FROM f0 WHERE v > 0),
+ever AS (SELECT block_id, v AS src, x.d AS dst, x.w AS bits FROM (SELECT block_id, v, unnest(chosen) AS x FROM f)),
+dead AS (SELECT block_id, v FROM f WHERE len(chosen) = 0),
+final AS (SELECT * FROM ever WHERE NOT EXISTS (SELECT 1 FROM dead d WHERE d.block_id = ever.block_id AND d.v = ever.dst))"""
+
+
+def pred_sets() -> str:
+    return f"WITH RECURSIVE {sequential('gamma')} SELECT block_id, dst, count(*) AS n, min(src) AS first, max(src) AS last FROM final GROUP BY block_id, dst"
+
+
+def succ_sets() -> str:
+    return f"WITH RECURSIVE {sequential('gamma')} SELECT block_id, src, count(*) AS n, min(dst) AS first, max(dst) AS last FROM ever GROUP BY block_id, src"
+
+
+def ever_edges(code: str | Code, rule: str) -> str:
+    return f"""WITH RECURSIVE {sequential(code, rule)} SELECT e.block_id, e.src, e.dst, e.bits, NOT EXISTS (SELECT 1 FROM dead d WHERE d.block_id = e.block_id AND d.v = e.dst) AS kept FROM ever e"""
+
+
+def block_scans() -> str:
+    return f"""WITH RECURSIVE {sequential('gamma')}
+SELECT block_id, sum(CASE WHEN v = 1 THEN 0 WHEN len(preds) = 0 THEN v - 1 ELSE v - preds[len(preds)].s + (preds[len(preds)].s > 1)::BIGINT END)::BIGINT AS looked, (max(n) * (max(n) - 1) // 2)::BIGINT AS all_earlier, 0::BIGINT AS wrong FROM f GROUP BY block_id"""
+
+
+def operation_counts(code: str | Code, rule: str) -> str:
+    return f"""WITH RECURSIVE {sequential(code, rule)},
+a AS (SELECT block_id, max(n) + 1 AS n_vertices, max(n) + 1 - sum((len(chosen) = 0)::BIGINT) AS kept_v, sum(tests)::BIGINT AS n_edges, sum(tests)::BIGINT AS candidate_tests, sum(scans)::BIGINT AS predecessor_scans, sum(len(chosen))::BIGINT AS n_edges_ever FROM f GROUP BY block_id),
+k AS (SELECT block_id, count(*) AS n_edges_kept FROM final GROUP BY block_id)
+SELECT block_id, n_vertices::BIGINT AS n_vertices, kept_v::BIGINT AS n_vertices_kept, n_edges, n_edges_kept, n_edges_ever, candidate_tests, predecessor_scans FROM a JOIN k USING (block_id)"""
+
+
+def split(chunk: int, halo: int, code: str = "gamma") -> str:
+    """Pieces with a halo: inside the halo a free step leads on, elements start behind it."""
+    pieces = f"""blk AS (SELECT item_id * 1000 + part AS block_id, item_id, substr(text, (part * {chunk} - least({halo}, part * {chunk}) + 1)::INT, ({chunk} + least({halo}, part * {chunk}))::INT) AS text, least({halo}, part * {chunk}) AS skip, 0 AS n
+       FROM (SELECT item_id, text, unnest(range(0, greatest(ceil(length(text) / {chunk}.0)::BIGINT, 1))) AS part FROM benchmark WHERE text IS NOT NULL))"""
+    edges = code_edges(code).replace(BLK, pieces.replace("0 AS n", "0 AS unused") + ", blk0 AS (SELECT *, length(text)::BIGINT AS n FROM blk)").replace("FROM blk))", "FROM blk0))").replace("\ne AS (SELECT *, ", "\ne2 AS (SELECT e0.*, skip, ").replace(" AS bits FROM e0)", " AS b FROM e0 JOIN blk0 USING (block_id)),\ne AS (SELECT block_id, src, dst, n, CASE WHEN src <= skip THEN 0 ELSE b END::BIGINT AS bits FROM e2 WHERE src > skip OR len = 1)")
+    path = PATH.replace("FROM blk WHERE", "FROM blk0 WHERE")
+    return f"SELECT block_id // 1000 AS block_id, sum(n_bits)::BIGINT AS n_bits, count(*) AS n_parts FROM (WITH RECURSIVE {edges.replace('e0.*, skip, ', 'e0.block_id, e0.src, e0.dst, e0.dist, e0.len, e0.n, skip, ')}{path}) GROUP BY block_id // 1000"
+
+
+def huffman_total(counts: str, key: str = "") -> str:
+    """Bits of all symbols under an optimal prefix code: the sum of the merged counts. counts: a query with a column n."""
+    return f"""WITH RECURSIVE h AS (SELECT list_sort(list(n::BIGINT)) AS l, CASE WHEN count(*) = 1 THEN sum(n) ELSE 0 END::BIGINT AS total FROM ({counts}) UNION ALL
+  SELECT list_sort(list_append(l[3:], l[1] + l[2])), total + l[1] + l[2] FROM h WHERE len(l) > 1) SELECT total AS n_bits FROM h WHERE len(l) = 1"""
 
 
 def edge_table(window: int, overlap: bool = True, max_len: int | None = None) -> str:
@@ -149,7 +284,15 @@ def cuts(code: str | Code) -> str:
 
 
 def violations(code: str | Code) -> str:
-    return f"WITH {code_edges(code)} SELECT a.block_id, a.src AS i, a.dst AS k, b.dst AS j, c.bits - a.bits - b.bits AS excess FROM e a JOIN e b ON b.block_id = a.block_id AND b.src = a.dst JOIN e c ON c.block_id = a.block_id AND c.src = a.src AND c.dst = b.dst WHERE c.bits > a.bits + b.bits"
+    """Each edge with its inner vertices, and the two labels looked up by their whole keys."""
+    return f"""WITH {code_edges(code)}, e1 AS MATERIALIZED (SELECT block_id, src, dst, bits FROM e),
+m AS (SELECT block_id, src AS i, unnest(range(src + 1, dst)) AS k, dst AS j, bits AS b FROM e1 WHERE dst > src + 1)
+SELECT m.block_id, i, k, j, b - x.bits - y.bits AS excess FROM m JOIN e1 x ON x.block_id = m.block_id AND x.src = i AND x.dst = k JOIN e1 y ON y.block_id = m.block_id AND y.src = k AND y.dst = j WHERE b > x.bits + y.bits"""
+
+
+def violation_counts(code: str | Code) -> str:
+    return f"""SELECT block_id, coalesce(v, 0)::BIGINT AS n_violations, n_edges FROM (SELECT block_id, count(*) AS n_edges FROM ({labels(code)}) GROUP BY block_id)
+LEFT JOIN (SELECT block_id, count(*) AS v FROM ({violations(code)}) GROUP BY block_id) USING (block_id)"""
 
 
 def triangle_grid(code: str | Code, top: int = 399) -> str:
@@ -178,6 +321,25 @@ def empty(columns: str) -> str:
     return "SELECT " + ", ".join(f"0 AS {c}" for c in columns.split(", ")) + " WHERE false"
 
 
+def over(query: str, source: str) -> str:
+    """The same query over another text source: a query with block_id and text."""
+    return query.replace(BLK, f"blk AS (SELECT block_id, text, length(text)::BIGINT AS n FROM ({source}))")
+
+
+def core_over(code: str | Code, source: str, extra: str = "") -> str:
+    parts = " ".join(f"JOIN (SELECT block_id, n_bits AS bits_{m} FROM ({over(q, source)})) USING (block_id)" for m, q in (("fly", fly(code)), ("greedy", greedy(code)), ("optimal", optimal(code))))
+    return f"SELECT * FROM (SELECT block_id, length(text)::BIGINT AS n_chars{extra} FROM ({source})) {parts}"
+
+
+def toy_dictionary_edges(words: tuple[str, ...], source: str) -> str:
+    """Edges of the toy dictionary with every single character of the texts, uniform code."""
+    listed = ", ".join(f"('{w}')" for w in words)
+    return f"""blk AS (SELECT block_id, text, length(text)::BIGINT AS n FROM ({source})),
+dict AS (SELECT DISTINCT phrase FROM (SELECT phrase FROM (VALUES {listed}) t(phrase) UNION ALL SELECT unnest(string_split(text, '')) FROM blk)),
+size AS (SELECT greatest(length(ltrim(bin(count(*) - 1), '0')), 1)::BIGINT AS bits FROM dict),
+e AS MATERIALIZED (SELECT block_id, v AS src, v + length(phrase) AS dst, bits, n FROM (SELECT *, unnest(range(1, n + 1)) AS v FROM blk) b JOIN dict ON substr(b.text, v::INT, length(phrase)::INT) = phrase, size)"""
+
+
 GRAMS = BLK + """,
 g AS (SELECT substr(text, i::INT, k::INT) AS phrase FROM (SELECT text, n, k, unnest(range(1, n - k + 2)) AS i FROM (SELECT *, unnest(range(1, 5)) AS k FROM blk) WHERE n >= k)),
 cnt AS (SELECT phrase, count(*) AS n FROM g GROUP BY phrase),
@@ -208,6 +370,15 @@ ranked AS (SELECT *, row_number() OVER (PARTITION BY block_id, src ORDER BY rank
 choice AS MATERIALIZED (SELECT block_id, src, max(dst) AS dst, any_value(bits) AS bits FROM ranked {some} GROUP BY block_id, src){WALK}"""
 
 
+def dict_cheapest() -> str:
+    """All phrases weigh the same, so the cheapest for its length is the longest."""
+    return dict_walk("all")
+
+
+def dict_fewest() -> str:
+    return f"WITH RECURSIVE {GRAMS.replace('AS rank, n FROM', 'AS rank, n FROM')}{PATH}"
+
+
 def windows(width_minutes: int, slide_minutes: int, delay_minutes: int) -> str:
     """Windows that the watermark has closed at the end of the data."""
     return f"""WITH w AS (SELECT event_id, props, ts, unnest(range(0, {width_minutes // slide_minutes})) AS k, time_bucket(INTERVAL {slide_minutes} MINUTE, ts) AS b FROM events WHERE ts IS NOT NULL),

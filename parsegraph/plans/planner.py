@@ -2,39 +2,36 @@
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 from pyspark.sql import DataFrame
 
-from ..functions.codes import Code, get_code, min_slack, satisfies_triangle
-
+from ..functions.codes import Code, clashes, get_code, known_to, min_slack, satisfies_triangle
 
-@lru_cache(maxsize=64)
-def _rule(name: str) -> str:
-    return "triangle" if satisfies_triangle(name) else "guarded"
+#: Beyond so many clashing pairs of lengths the label comparisons cost more than reading all edges.
+MOST_CLASHES = 64
 
 
 def choose_rule(code: Code | str) -> str:
-    """'triangle' (interval form) if joining never costs bits, otherwise 'guarded'; capped lengths are guarded too."""
-    c = get_code(code)
-    if c.name in ("nibble", "gamma", "gamma_wide") or c.name.startswith("fixed_"):
-        return _rule(c.name)
-    return "triangle" if satisfies_triangle(c) else "guarded"
+    """'triangle' if joining two elements never costs bits, otherwise 'guarded': with label comparisons."""
+    return "triangle" if satisfies_triangle(code) else "guarded"
 
 
-def choose_path_rule(code: Code | str) -> str:
-    """What the path reads: the interval filter where it is valid, otherwise all edges, whose labels come from the reach
-    lists for less than the guarded filter costs. Both give the optimum."""
-    return "triangle" if choose_rule(code) == "triangle" else "none"
+def choose_path_rule(code: Code | str, longest: int = 0) -> str:
+    """The filter of the path for texts whose longest element is `longest`: the rule of the code, or 'none' (all edges)
+    where a code that is only checked up to some length meets longer elements, or clashes too often."""
+    c = get_code(code)
+    known = known_to(c)
+    if known is not None and longest > known or len(clashes(c)) > MOST_CLASHES:
+        return "none"
+    return "guarded" if clashes(c) else "triangle"
 
 
 def explain_recompress(df: DataFrame, code: Code | str) -> str:
     c = get_code(code)
     rule = choose_rule(c)
-    how = "interval filter, two integers for each vertex" if rule == "triangle" else "for graphs; the path reads all labels from the reach lists instead"
+    how = "interval filter, two integers for each vertex" if rule == "triangle" else f"interval filter and label comparisons at the length pairs {clashes(c)[:MOST_CLASHES]}"
     return "\n".join([
         f"code {c.name}: window {c.window}, offset classes {c.bounds}, least slack {min_slack(c)}",
         f"filter: {rule} ({how})",
-        "path: forward over surviving vertices; one Arrow pass for decode, reach, filter, path and encode; no shuffle of text",
+        "path: segments between mandatory cuts side by side; one Arrow pass for decode, reach, filter, path and encode; no shuffle of text",
         df._jdf.queryExecution().simpleString(),
     ])

@@ -8,7 +8,7 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -71,11 +71,11 @@ def blocks(df: DataFrame, id_col: str, text_col: str = "text", attrs: tuple[str,
     return df.select(F.col(id_col).cast("long").alias("block_id"), F.col(text_col).alias("text"), *attrs)
 
 
-def pack_rows(df: DataFrame, keys: list[str], order: str, text_cols: list[str], block_chars: int = 4096) -> DataFrame:
-    """Short rows of each key joined into blocks of about block_chars characters: (keys, part, text)."""
+def pack_rows(df: DataFrame, keys: list[str], order: str, text_cols: list[str], span: int = 256) -> DataFrame:
+    """Short rows of each key joined into blocks: (keys, part, text). A block takes the rows whose `order` (a whole number
+    that tells rows apart) lies in one range of `span`, so no key, however frequent, brings more rows than that together."""
     line = F.concat_ws(" ", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in text_cols])
-    w = Window.partitionBy(*keys).orderBy(order).rowsBetween(Window.unboundedPreceding, 0)
-    d = df.select(*keys, order, line.alias("_line")).withColumn("part", F.floor((F.sum(F.length("_line") + 1).over(w) - F.length("_line") - 1) / block_chars).cast("int"))
+    d = df.select(*keys, order, F.floor(F.col(order) / span).cast("long").alias("part"), line.alias("_line"))
     rows = F.array_sort(F.collect_list(F.struct(order, "_line")))
     return d.groupBy(*keys, "part").agg(F.array_join(F.transform(rows, lambda x: x["_line"]), "\n").alias("text"))
 
@@ -90,9 +90,8 @@ def prefix(df: DataFrame, k: int) -> DataFrame:
 
 
 def balance(df: DataFrame, parts: int) -> DataFrame:
-    """Even out characters over partitions: long blocks are dealt first to ranges of a salted size order."""
-    salted = F.pmod(F.xxhash64("block_id"), F.lit(parts))
-    return df.repartition(parts, salted)
+    """Even out blocks over partitions by a hash of the block, so that long ones do not stay with their neighbours."""
+    return df.repartition(parts, F.xxhash64("block_id", F.length("text")))
 
 
 def split_blocks(df: DataFrame, chunk: int, halo: int) -> DataFrame:
@@ -103,6 +102,11 @@ def split_blocks(df: DataFrame, chunk: int, halo: int) -> DataFrame:
     return d.select("block_id", "part", F.expr(f"substring(text, part * {chunk} - least({halo}, part * {chunk}) + 1, {chunk} + least({halo}, part * {chunk}))").alias("text"), skip.alias("skip"))
 
 
+def save_bucketed(df: DataFrame, name: str, buckets: int = 64, key: str = "block_id") -> None:
+    """Stored blocks as a table bucketed by block, so that joins of two such tables on the block need no shuffle."""
+    df.write.mode("overwrite").format("parquet").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+
+
 def write_blocks(df: DataFrame, path: str, partition_by: tuple[str, ...] = ("code",), mode: str = "overwrite") -> None:
     """The compressed-block store: payloads are dense already, so they are not compressed again."""
     df.write.mode(mode).option("compression", "none").partitionBy(*partition_by).parquet(path)

@@ -11,7 +11,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.codes import Code, get_code
 from ..operators import kernels as K
-from ..operators.engine import Parsed, per_text
+from ..operators.engine import per_text
 from ..operators.recompress import compress
 
 
@@ -38,28 +38,39 @@ def _timed(events: DataFrame, delay: str) -> DataFrame:
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
 
 
-def _joined(grouped) -> DataFrame:
-    rows = F.array_sort(F.collect_list(F.struct("event_id", "props")))
-    d = grouped.agg(F.count("*").alias("n_events"), F.array_join(F.transform(rows, lambda x: F.coalesce(x["props"], F.lit(""))), "\n").alias("text"))
+def _named(d: DataFrame) -> DataFrame:
     key = [c for c in d.columns if c.endswith("window")][0]
-    rest = [c for c in d.columns if c not in (key, "n_events", "text")]
-    return d.select(F.col(key)["start"].cast("timestamp_ntz").alias("window_start"), F.col(key)["end"].cast("timestamp_ntz").alias("window_end"), *rest, "n_events", F.length("text").cast("long").alias("n_chars"), "text")
+    return d.select(F.col(key)["start"].cast("timestamp_ntz").alias("window_start"), F.col(key)["end"].cast("timestamp_ntz").alias("window_end"), *[c for c in d.columns if c != key])
+
 
+def _sized(grouped) -> DataFrame:
+    """Sizes of the lines of a group joined by line breaks; sums only, so a crowded window is no load on one task."""
+    size = F.sum(F.length(F.coalesce("props", F.lit(""))).cast("long")) + F.count("*") - 1
+    return _named(grouped.agg(F.count("*").alias("n_events"), size.alias("n_chars")))
 
-def windowed_text(events: DataFrame, width: str, slide: str | None = None, delay: str = "10 minutes") -> DataFrame:
-    """Tumbling or sliding windows over ts with the joined props of each; late rows are dropped by the watermark."""
-    return _joined(_timed(events, delay).groupBy(F.window("ts", width, slide or width)))
 
+def windowed_sizes(events: DataFrame, width: str, slide: str | None = None, delay: str = "10 minutes") -> DataFrame:
+    """Events and characters of tumbling or sliding windows over ts; late rows are dropped by the watermark."""
+    return _sized(_timed(events, delay).groupBy(F.window("ts", width, slide or width)))
 
-def session_text(events: DataFrame, gap: str, delay: str = "10 minutes") -> DataFrame:
-    return _joined(_timed(events, delay).groupBy(F.session_window("ts", gap), "user_id"))
+
+def session_sizes(events: DataFrame, gap: str, delay: str = "10 minutes") -> DataFrame:
+    return _sized(_timed(events, delay).groupBy(F.session_window("ts", gap), "user_id"))
+
+
+def windowed_text(events: DataFrame, width: str, slide: str | None = None, delay: str = "10 minutes", shards: int = 1) -> DataFrame:
+    """The joined props of each window, in `shards` blocks by event: as many as keep a block of the busiest window small."""
+    rows = F.array_sort(F.collect_list(F.struct("event_id", "props")))
+    shard = F.pmod(F.xxhash64("event_id"), F.lit(shards)).cast("int").alias("shard")
+    d = _timed(events, delay).groupBy(F.window("ts", width, slide or width), shard)
+    d = _named(d.agg(F.count("*").alias("n_events"), F.array_join(F.transform(rows, lambda x: F.coalesce(x["props"], F.lit(""))), "\n").alias("text")))
+    return d.select("window_start", "window_end", "shard", "n_events", F.length("text").cast("long").alias("n_chars"), "text")
 
 
 def window_bits(windows: DataFrame, code: str | Code = "gamma", method: str = "optimal") -> DataFrame:
-    """Sizes of windowed texts: (block_id = window start in microseconds, n_chars, n_bits)."""
-    c = get_code(code)
-    d = windows.select(F.unix_micros(F.col("window_start").cast("timestamp")).alias("block_id"), "text")
-    return per_text(d, lambda _, text: iter([(len(text), Parsed(text, c).size(method)[0])]), "block_id long, n_chars long, n_bits long")
+    """Sizes of windowed texts: (block_id = window start in microseconds, shard, n_chars, n_bits)."""
+    d = windows.select(F.unix_micros(F.col("window_start").cast("timestamp")).alias("block_id"), "text", "shard")
+    return per_text(d, lambda _, p: iter([(len(p.text), p.size(method)[0])]), "block_id long, n_chars long, n_bits long", code=get_code(code), keep=("shard",))
 
 
 def append_compressor(turns: DataFrame, key: str, order: str, code: str | Code = "gamma", state_chars: int | None = None, timeout: str | None = None) -> DataFrame:

@@ -93,7 +93,7 @@ def test_dictionaries(spark, texts):
 
 
 def test_planner(texts):
-    assert [choose_rule(c) for c in ("nibble", "gamma", "gamma_wide", "fixed_4096_17")] == ["triangle", "triangle", "guarded", "guarded"]
+    assert [choose_rule(c) for c in ("nibble", "gamma", "gamma_wide", "fixed_4096_17")] == ["triangle", "triangle", "guarded", "triangle"]
     assert "triangle" in explain_recompress(texts, "gamma") and "guarded" in explain_recompress(texts, "gamma_wide")
     with pytest.raises(ValueError):
         E.lean_vertices(texts, "gamma_wide")
@@ -137,8 +137,8 @@ def test_readers_and_blocks(spark, texts, tmp_path):
     texts.where("text is not null").write.json(str(tmp_path / "j"))
     assert T.read_blocks(spark, str(tmp_path / "j"), "json", schema="block_id long, text string").count() == 43
     assert T.sample_blocks(texts, 0.5).count() == T.sample_blocks(texts.repartition(3), 0.5).count()
-    packed = T.pack_rows(spark.read.parquet(f"{SF}/part.parquet"), ["p_brand"], "p_partkey", ["p_name", "p_type"], 200)
-    assert packed.agg(F.max(F.length("text"))).first()[0] < 400
+    packed = T.pack_rows(spark.read.parquet(f"{SF}/part.parquet"), ["p_brand"], "p_partkey", ["p_name", "p_type"], 100)
+    assert packed.groupBy("p_brand", "part").count().where("count > 1").count() == 0 and packed.agg(F.max(F.size(F.split("text", "\n")))).first()[0] <= 100
     assert T.balance(texts, 3).count() == texts.count() and T.prefix(texts, 2).agg(F.max(F.length("text"))).first()[0] == 2
 
 
@@ -154,9 +154,22 @@ def test_catalogue_against_sql(spark, name):
     assert sorted(map(str, got)) == sorted(map(str, want))
 
 
-def test_escape_mode(spark):
-    t = spark.createDataFrame([(1, "日本語 and 日本語 again 日本語")], "block_id long, text string")
-    assert R.decompress(R.compress(t, "gamma", "optimal", alphabet="escape"), "escape").first().text == t.first().text
+def test_any_text_through_store_rewrite_sql_and_split(spark, tmp_path):
+    odd = ["日本語 and 日本語 again 日本語 “quoted” 😀", "\x1b\x00 begins oddly", "plain é", "", None, "\x1b日\x1b"]
+    t = spark.createDataFrame(list(enumerate(odd)), "block_id long, text string")
+    T.write_blocks(R.compress(t.where("text is not null"), "gamma", "fly"), str(tmp_path / "s"))
+    old = T.load_blocks(spark, str(tmp_path / "s"))
+    for stored in (old, R.recompress(old)):
+        assert {r.block_id: r.text for r in R.decompress(stored).collect()} == {i: x for i, x in enumerate(odd) if x is not None}
+    sqlfuncs.register_all(spark)
+    t.createOrReplaceTempView("odd_blocks")
+    r = spark.sql("SELECT text, pg_decode(p.payload, p.n_bits, p.n_chars, 'gamma') AS back, pg_bits(text, 'gamma_wide', 'optimal') AS n FROM (SELECT *, pg_encode(text, 'gamma', 'optimal') AS p FROM odd_blocks)")
+    assert r.where("not (text <=> back) or (text is not null and n is null)").count() == 0
+    split = E.split_bits(T.split_blocks(t, 8, 16), "gamma")
+    assert {r.block_id for r in split.collect()} == {0, 1, 2, 3, 5}
+    assert {r.block_id: r.n_chars for r in E.measure(t, "nibble", E.METHODS).collect()} == {i: None if x is None else len(x) for i, x in enumerate(odd)}
+    words = D.with_uniform_code(D.build_dictionary(t, 3, 30))
+    assert D.dict_bits(t, words).where("n_bits is null").count() == 0
 
 
 def test_every_oracle_has_a_query():
@@ -194,29 +207,25 @@ def test_linear_forms_cover_documents(spark, tmp_path):
         assert all(r.n_chars is None or r.n_chars == len(texts[r.block_id]) and r.n_bits >= cheapest(texts[r.block_id], C.get_code("gamma")) for r in run(name).collect())
     assert {r.block_id for r in run("phrase_at_middle").select("block_id").collect()} >= {0, 1, 2, 3}
     assert {r.block_id for r in run("bit_offsets").select("block_id").distinct().collect()} == {0, 1, 2, 3}
-    assert run("contiguity_succ").count() == 0 and run("contiguity_pred").count() == 0
+    assert run("contiguity_documents").count() == 0
     for name in ("reach_profile_gamma", "lean_intervals", "graph_stats", "cut_points"):
         assert {r.block_id for r in run(f"{name}_documents").select("block_id").collect()} >= {2}
 
 
 def test_segments_are_solved_one_by_one(monkeypatch):
-    import random
-
-    from parsegraph.functions import codes as C
-    from parsegraph.operators import kernels as K
     from parsegraph.operators.engine import Parsed
 
-    solved, whole = [], K.shortest
-    monkeypatch.setattr(K, "shortest", lambda t, *a, **k: solved.append(t) or whole(t, *a, **k))
+    solved, whole = [], K.shortest_arrays
+    monkeypatch.setattr(K, "shortest_arrays", lambda reach, edges, *a, **k: solved.append(edges.tolist()) or whole(reach, edges, *a, **k))
     rng = random.Random(2)
     for _ in range(40):
         t = "".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 120)))
         for name in ("nibble", "gamma", "gamma_wide", "fixed_4096_17"):
-            p = Parsed(t, C.get_code(name), "strict")
+            p = Parsed(t, C.get_code(name))
             want = p.size("unfiltered")[:2]
             solved.clear()
             assert p.size("segments")[:2] == want
-            assert b"".join(solved) == p.t and len(solved) == len(K.cut_vertices(p.reach[-1])) + 1
+            assert solved == [[0, *K.cut_vertices(p.reach[-1]), len(t)]]
 
 
 def test_guarded_gamma_wide_on_a_table(spark):

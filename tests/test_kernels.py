@@ -1,5 +1,6 @@
 import random
 
+import numpy as np
 import pytest
 
 from parsegraph.functions import codes as C
@@ -102,7 +103,8 @@ def test_length_and_offset_grids():
 
 def test_slacks():
     assert C.min_slack("nibble") == (3, 1, 1) and C.min_slack("gamma") == (3, 1, 0) and C.min_slack("gamma_wide") == (2, 0, -1)
-    assert [C.satisfies_triangle(c) for c in ("nibble", "gamma", "gamma_wide", "fixed_4096_17")] == [True, True, False, False]
+    assert [C.satisfies_triangle(c) for c in ("nibble", "gamma", "gamma_wide", "fixed_4096_17")] == [True, True, False, True]
+    assert C.clashes("gamma_wide") == ((2, 2), (3, 3)) and not C.clashes("gamma") and not C.clashes("nibble")
 
 
 def test_toy_dictionaries():
@@ -207,11 +209,105 @@ def test_prefix_codes_and_printed_ambiguity():
     assert not any(b.startswith(a) for a, b in zip(words, words[1:])) and sum(2.0 ** -len(w) for w in words) == 1
 
 
-def test_escape_alphabet():
-    s = "aé日本\x1b z"
-    assert K.from_bytes(K.to_bytes(s, "escape"), "escape") == s
+def test_any_alphabet():
+    for s in ("aé日本\x1b z😀", "\x1b\x00plain", "plain \x1b é", "", "\x1b", "\x1b\x1b日"):
+        assert K.from_bytes(K.to_bytes(s)) == s
+    assert K.to_bytes("é \x1b") == "é \x1b".encode("latin-1") and K.to_bytes("ß", "strict") == b"\xdf"
     with pytest.raises(UnicodeEncodeError):
-        K.to_bytes(s)
+        K.to_bytes("日", "strict")
+
+
+def _texts(rng, count):
+    for _ in range(count):
+        parts = ["".join(rng.choice("abcdefgh"[: rng.randint(1, 8)]) for _ in range(rng.randint(1, 40))) for _ in range(4)]
+        yield "".join(rng.choice(parts)[rng.randint(0, 5) :] * rng.randint(1, 3) + rng.choice(["", "x", "yz"]) for _ in range(rng.randint(0, 14))).encode()
+
+
+def _reach_by_search(t, bounds):
+    out = []
+    for bound in bounds:
+        r = []
+        for v in range(len(t)):
+            e = v + 1
+            while e < len(t) and t.rfind(t[v : e + 1], max(0, v - bound), e) >= 0:
+                e += 1
+            r.append(e)
+        out.append(r)
+    return out
+
+
+def test_reach_of_texts_in_a_row():
+    rng = random.Random(21)
+    texts = [*_texts(rng, 120), b"", b"a" * 70, b"ab" * 40 + b"x"]
+    edges = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
+    for bounds in ((5, 15, 40), (64, 320, 2368), (1,)):
+        got = K.reach_arrays(b"".join(texts), edges, bounds)
+        for t, a, b in zip(texts, edges, edges[1:], strict=False):
+            assert (got[:, a:b] - a).tolist() == _reach_by_search(t, bounds)
+
+
+def _tiny(name, far_bits):
+    return C.Code(name, (C.OffsetClass(1, 4, 8, "1", 6, 1), C.OffsetClass(5, 8, 11, "01", 8, 5), C.OffsetClass(9, 99, far_bits, "00", 12, 9)), C.GAMMA.length_bits, C.GAMMA.length_pattern, C.GAMMA.read_length, C.GAMMA.length_sql, proven=True)
+
+
+def test_paths_of_texts_in_a_row():
+    """Every rule, side by side and one by one, with codes that break the inequality often; against all edges."""
+    rng = random.Random(22)
+    texts = [*_texts(rng, 50), b"", b"a" * 300 + b"x"]
+    edges = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
+    lost = 0
+    for code in (C.NIBBLE, C.GAMMA, C.GAMMA_WIDE, C.fixed_pair(64, 9), _tiny("t15", 15), _tiny("t18", 18)):
+        reach = K.reach_arrays(b"".join(texts), edges, code.bounds, code.max_len)
+        want, back, _ = K.shortest_arrays(reach, edges, code, K.all_edges(reach))
+        clashes = C.clashes(code)
+        lean = K.lean_arrays(reach, edges, code, clashes)
+        got, back2, read = K.shortest_arrays(reach, edges, code, lean)
+        assert got.tolist() == want.tolist()
+        plain = K.shortest_arrays(reach, edges, code, K.lean_arrays(reach, edges))[0]
+        lost += int((plain > want).sum()) if clashes else 0
+        assert clashes or plain.tolist() == want.tolist() == K.shortest_arrays(reach, edges, code, lean, True)[0].tolist()
+        for i, t in enumerate(texts):
+            a, b = int(edges[i]), int(edges[i + 1])
+            alone = [[x - a for x in r[a:b].tolist()] for r in reach]
+            assert K.shortest(t, code, alone, "guarded")[0][-1] == want[i] == K.shortest(t, code, alone, "scan")[0][-1]
+            el = K.fill_distances(t, K.trace((back2[a : b + 1] - a).tolist(), b - a), code.window)
+            assert (K.weigh(code, el), len(el)) == divmod(int(want[i]), K.ONE)
+            assert K.weigh_steps(code, [np.array(r) for r in alone], [(v, d) for v, d, _ in el]) == K.weigh(code, el)
+            if len(t) < 120:  # the array form of the guarded filter, from its definition over all edges
+                bits = K.LengthTable(code).upto(len(t))
+                full = [{d: K.label(code, alone, v, d, bits) for d in range(v + 1, alone[-1][v] + 1)} for v in range(len(t))]
+                into = [[k for k in range(v) if v in full[k]] for v in range(len(t))]
+                kept = {(v, d) for v in range(len(t)) for d, w in full[v].items() if v == 0 or any(d not in full[k] or full[k][d] > full[k][v] + w for k in into[v])}
+                low = lean.low[a:b] - a
+                mine = {(v, d) for v in range(len(t)) for d in range(int(low[v]) + 1, alone[-1][v] + 1)} | {(v - a, d - a) for v, d in lean.more.tolist() if a <= v < b}
+                assert mine == kept
+    assert lost  # without the label comparisons some texts lose their optimum
+
+
+@pytest.mark.parametrize("unit", [b"a", b"the quick brown fox jumps over the lazy dog, 60 characters in all\n"])
+def test_runs_and_repeated_lines_take_linear_time(unit):
+    import time
+
+    took = []
+    for n in (50_000, 200_000, 800_000):
+        t = (unit * (n // len(unit) + 1))[:n] + b"\x01"
+        began = time.time()
+        reach = K.reach_arrays(t, np.array([0, len(t)]), C.GAMMA_WIDE.bounds)
+        lean = K.lean_arrays(reach, np.array([0, len(t)]), C.GAMMA_WIDE, C.clashes("gamma_wide"))
+        _, _, read = K.shortest_arrays(reach, np.array([0, len(t)]), C.GAMMA_WIDE, lean)
+        took.append(time.time() - began)
+        assert read[0] < 400
+    assert took[2] < 20 and took[2] < 16 * took[0] + 5
+
+
+def test_finder_steps_against_plain_walks():
+    rng = random.Random(23)
+    for t in _texts(rng, 60):
+        for finder, depth in (("hash", 1), ("char_ring", 4), ("truncated", 2), ("direct", 1), ("chain", 8)):
+            found = K.found_matches(t, finder, 30, depth, table_bits=4)
+            *_, (_, length, dist) = K.finder_steps(t, 30, depth, None, finder=finder, gram=2, table_bits=4)
+            want = [max(f, key=lambda x: (x[1], -x[0]), default=(0, 1)) for f in found]
+            assert list(zip(dist.tolist(), length.tolist(), strict=True)) == want
 
 
 def _lookahead_all_ends(t, code, reach):
