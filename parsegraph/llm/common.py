@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..sources.tables import ensure_checkpoint_dir, spread, table
 
-__all__ = ["cut", "ensure_checkpoint_dir", "no_threads", "plan_bytes", "spread", "table", "text_slices"]
+__all__ = ["KEPT", "carried", "cut", "ensure_checkpoint_dir", "no_threads", "others", "plan_bytes", "restored", "spread", "table", "text_slices"]
 
 #: Bytes of text that a Python worker works on at once; longer texts are taken one by one.
 BATCH_CHARS = 2_000_000
@@ -24,9 +24,30 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: Name of the struct in which operators carry columns along, so that no name can clash with their own.
+KEPT = "kept"
+
+
+def carried(keep: tuple[str, ...]) -> list:
+    """The columns named in `keep` as one struct, or nothing."""
+    return [F.struct(*[F.col(f"`{c}`") for c in keep]).alias(KEPT)] if keep else []
+
+
+def others(docs: DataFrame) -> tuple[str, ...]:
+    return tuple(c for c in docs.columns if c not in ("doc_id", "text"))
+
+
+def restored(df: DataFrame, columns: list[str]) -> DataFrame:
+    """doc_id, text and the carried columns under their own names again."""
+    return df.select(*[c if c in ("doc_id", "text") else F.col(KEPT)[c].alias(c) for c in columns])
+
+
 def plan_bytes(df: DataFrame) -> int:
-    """The optimizer's size estimate, or the bytes of the text column where it has none; for numbers of groups only."""
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    """The optimizer's size estimate, no more than what its sources hold (joins multiply estimates), or the bytes of the text
+    column where there is none; for numbers of groups only."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    leaves = plan.collectLeaves()
+    size = min(int(plan.stats().sizeInBytes()), sum(int(leaves.apply(i).stats().sizeInBytes()) for i in range(leaves.size())))
     if size >= 1 << 60:
         size = df.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     return size

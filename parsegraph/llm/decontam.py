@@ -6,8 +6,8 @@ hashed blocks of two words, and patterns are bucketed by a hash of their last wo
 candidates in a bucket are then compared word by word. Cursors of all documents in a batch advance together, each by
 its own shift.
 
-The benchmark is read in blocks of ``block_words`` words: each block is one bounded broadcast, and the blocks follow
-one another over the same rows without a shuffle.
+The benchmark is read in blocks of ``block_words`` words: each block is one bounded broadcast. A pass over the rows searches
+``BLOCKS_AT_ONCE`` blocks in texts that are tokenised once, and passes follow one another without a shuffle.
 
 Defined cases: null or empty texts have no words; null item texts are skipped; a null item id is listed as ``null``;
 items that share an id count once; repeated document rows are each searched; an empty benchmark hits nothing.
@@ -23,10 +23,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import spread, text_slices
+from .common import KEPT, carried, others, restored, spread, text_slices
 
 WIDTH = 10
 BLOCK_WORDS = 1_000_000
+#: So many blocks are searched by one pass over the texts; a worker holds their tables together.
+BLOCKS_AT_ONCE = 4
 STRIDE = 512
 _TABLE_BITS = 18
 #: A-Z to lower case; bytes that belong to no word become a space. Bytes over 0x7F are parts of letters.
@@ -170,10 +172,8 @@ def _merge(a: list[tuple[int, int]], b: list[tuple[int, int]]) -> list[tuple[int
     return out
 
 
-def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, block_words: int = BLOCK_WORDS, keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, n_words, n_hit, hit_ranges (word positions), items (sorted strings), and the columns named in `keep`."""
-    cols = ["doc_id", "text", *[c for c in keep if c not in ("doc_id", "text")]]
-    d = spread(docs.select(*cols))
+def _searched(docs: DataFrame, benchmark: DataFrame, width: int, block_words: int, keep: tuple[str, ...]) -> DataFrame:
+    d = spread(docs.select("doc_id", "text", *carried(keep)))
     sc = d.sparkSession.sparkContext
     kept = d.schema.fields
     out = d.withColumns({"n_words": F.lit(0).cast("long"), "n_hit": F.lit(0).cast("long"), "hit_ranges": F.expr("cast(array() as array<struct<start:int,end:int>>)"), "items": F.expr("cast(array() as array<string>)")}).schema
@@ -186,7 +186,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH
                 before = None if first else (b.column("hit_ranges").to_pylist(), b.column("items").to_pylist())
                 for lo, _, texts in text_slices(b.column("text")):
                     words = [words_of(t) for t in texts]
-                    for k, (r, got) in enumerate(shared.value.search(words) if shared else [([], set()) for _ in words]):
+                    for k, (r, got) in enumerate(_search_all([x.value for x in shared], words)):
                         if before:
                             r = _merge([(x["start"], x["end"]) for x in before[0][lo + k]], r)
                             got = got | set(before[1][lo + k])
@@ -200,9 +200,30 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH
 
         return run
 
-    found, first = d, True
+    found, held, first = d, [], True
     for block in pattern_blocks(benchmark, width, block_words):
-        found, first = found.mapInArrow(step(sc.broadcast(block), first), out), False
-    if first:
-        found = d.mapInArrow(step(None, True), out)
-    return found.select("doc_id", "n_words", "n_hit", "hit_ranges", "items", *[c for c in cols if c in keep and c != "doc_id"])
+        held.append(sc.broadcast(block))
+        if len(held) == BLOCKS_AT_ONCE:
+            found, held, first = found.mapInArrow(step(held, first), out), [], False
+    if held or first:
+        found = found.mapInArrow(step(held, first), out)
+    return found
+
+
+def _search_all(blocks: list[Patterns], words: list[list[bytes]]) -> list[tuple[list[tuple[int, int]], set[str]]]:
+    """The hits of several blocks in texts that are tokenised once."""
+    out: list = [([], set()) for _ in words]
+    for block in blocks:
+        out = [(_merge(r, s) if r and s else r or s, a | b) for (r, a), (s, b) in zip(out, block.search(words), strict=True)]
+    return out
+
+
+def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, block_words: int = BLOCK_WORDS, keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_words, n_hit, hit_ranges (word positions), items (sorted strings), and the columns named in `keep` as the
+    struct `kept`."""
+    return _searched(docs, benchmark, width, block_words, keep).select("doc_id", "n_words", "n_hit", "hit_ranges", "items", *([KEPT] if keep else []))
+
+
+def uncontaminated(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, block_words: int = BLOCK_WORDS) -> DataFrame:
+    """The rows of docs, whatever their columns, in which no benchmark window occurs."""
+    return restored(_searched(docs, benchmark, width, block_words, others(docs)).where("n_hit = 0"), docs.columns)

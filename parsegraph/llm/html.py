@@ -6,13 +6,16 @@ marginal. Weights are fitted by gradient steps on the likelihood of labelled pag
 
 Defined cases: a null or empty html gives an empty text; text outside any element belongs to the root; unclosed and stray
 tags follow the usual repair (a block closes an open paragraph, an end tag closes what is open inside it, and an end tag
-that nothing opened is ignored); a null page_id or url is carried along; repeated rows are extracted each.
+that nothing opened is ignored; a button or selection ends at the next block, and an element that is not shown and never
+closed holds nothing); a null page_id or url is carried along; repeated rows are extracted each.
 """
 
 from __future__ import annotations
 
 import html as _html
+import json
 import math
+import pkgutil
 import random
 import re
 from functools import lru_cache
@@ -26,7 +29,8 @@ from .common import spread
 
 # Element names by their role in HTML.
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-_RAW = frozenset("script style textarea title noscript template svg math iframe object select button xmp".split())
+_RAW = frozenset("script style textarea title iframe xmp".split())  # what stands inside is no markup
+_PHRASE = frozenset("button select".split())  # no block stands inside
 _SKIP = frozenset("script style title noscript template svg math iframe object select button textarea head option xmp".split())
 _INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr".split())
 _CLOSES_P = frozenset("address article aside blockquote body details dialog div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html main menu nav ol p pre section table ul".split())
@@ -41,6 +45,9 @@ _ATTR = re.compile(r"""(class|id|role|aria-label|hidden|style)\s*(?:=\s*("[^"]*"
 _PART = re.compile(r"[a-z]+")
 
 
+WEIGHTS = "main_text_weights.json"
+
+
 class Node:
     __slots__ = ("tag", "parent", "kids", "attrs", "own", "links", "words", "label")
 
@@ -56,25 +63,45 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
     """Block elements in page order (parents first), and the text pieces: (element, text), None where a block may end."""
     nodes, pieces = [Node("#root", -1, "")], []
     stack: list[tuple[str, int]] = [("#root", 0)]  # open elements; inline ones share their block's node
-    at, in_link, open_p, end = 0, 0, 0, len(page)
+    opened: dict[str, list[int]] = {}  # places in the stack of the open elements of each name
+    block_at, skip_at = [0], []  # places of open blocks, and of open elements whose text is not shown
+    at, end = 0, len(page)
+    last_close: dict[str, int] = {}
+
+    def top(tag: str) -> int:
+        return opened[tag][-1] if opened.get(tag) else 0
 
     def shut(depth: int) -> None:
-        nonlocal in_link, open_p
-        for t, _ in stack[depth:]:
-            in_link -= t == "a"
-            open_p -= t == "p"
-        del stack[depth:]
+        while len(stack) > depth:
+            tag, _ = stack.pop()
+            if tag:  # an inline element that ended before the blocks inside it is a blank
+                opened[tag].pop()
+            if block_at[-1] == len(stack):
+                block_at.pop()
+            if skip_at and skip_at[-1] == len(stack):
+                skip_at.pop()
+
+    def push(tag: str, k: int, block: bool) -> None:
+        opened.setdefault(tag, []).append(len(stack))
+        if block:
+            block_at.append(len(stack))
+        stack.append((tag, k))
+
+    def closes_later(tag: str) -> bool:
+        if tag not in last_close:
+            last_close[tag] = max((m.start() for m in re.finditer(rf"</{re.escape(tag)}\b", page, re.I)), default=-1)
+        return last_close[tag] > at
 
     while at <= end:
         m = _TAG.search(page, at)
         stop = m.start() if m else end
-        if stop > at:
+        if stop > at and not skip_at:
             text = page[at:stop]
             k = stack[-1][1]
             pieces.append((k, text))
             n = len(text.strip())
             nodes[k].own += n
-            if in_link:
+            if opened.get("a"):
                 nodes[k].links += n
         if not m:
             break
@@ -84,15 +111,17 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
             continue
         tag = tag.lower()
         if m[1]:
-            depth = next((i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == tag), 0)
-            if depth and not (tag in _INLINE and any(t not in _INLINE for t, _ in stack[depth:])):
-                closed_block = any(t not in _INLINE for t, _ in stack[depth:])
+            depth = top(tag)
+            if not depth:
+                continue
+            if tag in _INLINE and block_at[-1] > depth:  # blocks inside are still open: only the inline element ends
+                opened[tag].pop()
+                stack[depth] = ("", stack[depth][1])
+            else:
+                closed_block = block_at[-1] >= depth
                 shut(depth)
                 if closed_block:
                     pieces.append((stack[-1][1], None))
-            elif depth:  # an inline end tag behind blocks that are still open: only the inline element ends
-                in_link -= tag == "a"
-                del stack[depth]
             continue
         if tag in _VOID:
             if tag == "br":
@@ -101,33 +130,34 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
                 pieces.append((stack[-1][1], None))
             continue
         if tag in _CLOSES_P:
-            if open_p:
-                shut(next(i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == "p"))
-        elif tag in _ITEM:
-            for i in range(len(stack) - 1, 0, -1):
-                if stack[i][0] in _ITEM[tag]:
-                    break
-                if stack[i][0] == tag or (tag in ("dt", "dd") and stack[i][0] in ("dt", "dd")) or (tag in ("td", "th") and stack[i][0] in ("td", "th")):
-                    shut(i)
-                    break
-        if tag in _INLINE and "hidden" not in m[3]:
-            stack.append((tag, stack[-1][1]))
-            in_link += tag == "a"
-            continue
-        up = stack[-1][1]
-        nodes.append(Node(tag, up, m[3]))
-        k = len(nodes) - 1
-        nodes[up].kids.append(k)
-        pieces.append((k, None))
-        if m[3].endswith("/"):
-            continue
-        if tag in _RAW:
+            for kind in ("option", "button", "select", "p"):
+                if top(kind) and (kind != "p" or not skip_at):
+                    shut(top(kind))
+        elif tag in _PHRASE and top(tag):
+            shut(top(tag))
+        elif tag in _ITEM and not skip_at:
+            same = max(map(top, {"dt": ("dt", "dd"), "dd": ("dt", "dd"), "td": ("td", "th"), "th": ("td", "th")}.get(tag, (tag,))))
+            if same and same > max(map(top, _ITEM[tag])):
+                shut(same)
+        empty = m[3].endswith("/") or tag in _SKIP and tag not in ("head", "option", "script", "style", *_PHRASE) and not closes_later(tag)
+        if skip_at or tag in _INLINE and "hidden" not in m[3]:
+            if not (skip_at and empty) and tag not in _RAW:
+                push(tag, stack[-1][1], tag not in _INLINE)
+        else:
+            up = stack[-1][1]
+            nodes.append(Node(tag, up, m[3]))
+            k = len(nodes) - 1
+            nodes[up].kids.append(k)
+            pieces.append((k, None))
+            if not empty and tag not in _RAW:
+                push(tag, k, True)
+                if tag in _SKIP and tag != "head":
+                    skip_at.append(len(stack) - 1)
+            elif tag in _SKIP:
+                pieces.append((up, None))
+        if tag in _RAW and not empty:
             close = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
             at = close.end() if close else end
-            pieces.append((up, None))
-            continue
-        stack.append((tag, k))
-        open_p += tag == "p"
     return nodes, pieces
 
 
@@ -258,7 +288,7 @@ def labelled_pages(n: int = 200, seed: int = 5) -> list[tuple[list[Node], list[i
 
     def block() -> str:
         return r.choice([
-            f"<p>{words(1, 90)}</p>", f"<p>{words(1, 90)}</p>", f"<p>{words(10, 90)}", f"<p><b>{words(4, 40)}<br><p>{words(2, 30)}</p>", f"<p>{words(3, 30)} <a href='/x'>{words(1, 4)}</a> {words(3, 30)}</p>", f"<h2>{words(1, 6)}</h2>",
+            f"<p>{words(1, 90)}</p>", f"<p>{words(1, 90)}</p>", f"<p>{words(10, 90)}", f"<p>{words(3, 30)} <a href='/x'>{words(1, 4)}</a> {words(3, 30)}</p>", f"<h2>{words(1, 6)}</h2>",
             f"<ul><li>{words(2, 15)}</li><li>{words(2, 15)}</li></ul>", f"<blockquote><p>{words(4, 30)}</p></blockquote>", f"<table><tr><td>{words(1, 5)}</td><td>{words(1, 5)}</td></tr></table>", f"<pre>{words(3, 20)}</pre>", f"<div>{words(8, 60)}</div>",
         ])
 
@@ -287,7 +317,16 @@ def labelled_pages(n: int = 200, seed: int = 5) -> list[tuple[list[Node], list[i
 
 @lru_cache
 def default_model() -> Model:
-    return fit(labelled_pages())
+    """The model fitted on `labelled_pages()`, as `save_model` left it beside this file."""
+    given = json.loads(pkgutil.get_data(__package__, WEIGHTS))
+    model = Model()
+    model.unary, model.edge = given["unary"], np.array(given["edge"])
+    return model
+
+
+def save_model(model: Model, path: str) -> None:
+    with open(path, "w") as f:
+        json.dump({"unary": {k: round(v, 6) for k, v in sorted(model.unary.items())}, "edge": model.edge.round(6).tolist()}, f, indent=1)
 
 
 def extract(page: str | None, model: Model, threshold: float = 0.5) -> str:

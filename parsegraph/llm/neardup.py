@@ -1,6 +1,11 @@
-"""Near copies by the Jaccard similarity of word shingles: banded minima find candidates, an exact comparison decides.
+"""Near copies by the Jaccard similarity of word shingles: SimHash groups and banded minima find candidates, an exact
+comparison decides.
 
-Texts with the same shingle set are one class from the start. Classes that agree in a whole band of minima are compared
+SimHash within 2 bits finds copies, but few of the pairs at similarity 0.8, whose fingerprints differ in 10 bits or so; a
+radius that reached them would compare nearly all pairs. So a SimHash group is one bucket of candidates, and each band of
+minima gives another.
+
+Texts with the same shingle set are one class from the start. Classes that share a bucket are compared
 by their sets, so no pair below the similarity is ever linked; a pair at exactly 0.8 escapes all bands once in 37,000,
 a more similar one less often. A band bucket is linked in rounds: all its classes with its first one, then with the
 one that has most links so far, then every pair that is still apart. Large groups of copies thus cost a few
@@ -22,8 +27,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, spread, text_slices
+from .common import carried, cut, others, restored, spread, text_slices
 from .components import connected_components
+from .simhash import link, majority
 
 SHINGLE = 5
 SIMILARITY = (4, 5)  # as a fraction, so that the comparison is exact
@@ -66,23 +72,25 @@ def band_keys(sets: list[np.ndarray]) -> np.ndarray:
 
 
 def mark(docs: DataFrame) -> DataFrame:
-    """The rows of docs with set_fp (long, 0 for no words), set_size and bands (null where no other set can be alike)."""
+    """The rows of docs with set_fp (long, 0 for no words), sim_fp (SimHash fingerprint), set_size and bands (null where no other
+    set can be alike)."""
     least = SIMILARITY[0]  # sets that differ and are alike have at least so many shingles
 
     def run(batches):
         for b in batches:
-            fps, sizes, bands = [], [], []
+            fps, sims, sizes, bands = [], [], [], []
             for _, _, texts in text_slices(b.column("text")):
                 sets = [shingle_set(t) for t in texts]
                 fps += [xxhash.xxh64_intdigest(s.tobytes(), _SEED) if len(s) else 0 for s in sets]
+                sims.append(majority(sets))
                 sizes += [len(s) for s in sets]
                 large = [s for s in sets if len(s) >= least]
                 keys = iter(band_keys(large).view(np.int64) if large else ())
                 bands += [next(keys) if len(s) >= least else None for s in sets]
-            more = [pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(sizes, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays([*b.columns, *more], names=[*b.schema.names, "set_fp", "set_size", "bands"])
+            more = [pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(np.concatenate(sims) if sims else np.zeros(0, np.int64)), pa.array(sizes, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays([*b.columns, *more], names=[*b.schema.names, "set_fp", "sim_fp", "set_size", "bands"])
 
-    schema = T.StructType([*docs.schema.fields, T.StructField("set_fp", T.LongType()), T.StructField("set_size", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType()))])
+    schema = T.StructType([*docs.schema.fields, T.StructField("set_fp", T.LongType()), T.StructField("sim_fp", T.LongType()), T.StructField("set_size", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType()))])
     return spread(docs).mapInArrow(run, schema)
 
 
@@ -154,7 +162,9 @@ def labelled(marked: DataFrame) -> DataFrame:
     """set_fp, class_fp (the smallest set_fp reachable) and first (the row that comes first) of every class of the
     materialised rows of mark(), which have a unique column _row and a column _order that begins with what rows are
     preferred by and ends with _row."""
-    classes = cut(marked.groupBy("set_fp").agg(F.min("_order").alias("first"), F.first("set_size").alias("set_size"), F.first("bands").alias("bands")))
+    classes = cut(marked.groupBy("set_fp").agg(F.min("_order").alias("first"), F.first("sim_fp").alias("sim_fp"), F.first("set_size").alias("set_size"), F.first("bands").alias("bands")))
+    groups = connected_components(link(classes.where("bands is not null").select("sim_fp").distinct().toDF("fp"))).toDF("sim_fp", "sim_group")
+    classes = cut(classes.join(groups, "sim_fp", "left").withColumn("bands", F.concat("bands", F.array(F.xxhash64(F.lit("group"), F.coalesce("sim_group", "sim_fp"))))))
     shared = classes.select(F.explode("bands").alias("bucket"), "set_fp").groupBy("bucket").agg(F.min("set_fp").alias("x"), F.max("set_fp").alias("y")).where("x < y").select("bucket")
     rows = classes.where("bands is not null").select("set_fp", "set_size", F.col("first._row").alias("_row"), F.explode("bands").alias("bucket"))
     close = cut(rows.join(shared, "bucket", "left_semi").groupBy("set_fp", "set_size", "_row").agg(F.collect_list("bucket").alias("bands")))
@@ -177,8 +187,8 @@ def labelled(marked: DataFrame) -> DataFrame:
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of docs without near copies: of each component the row with the smallest id, ids before nulls. Among rows
     of one id the hash of the whole row decides; rows that are equal in everything are interchangeable."""
-    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", F.xxhash64(*docs.columns).alias("hash"), "_row")
-    marked = mark(docs).withColumn("_row", F.monotonically_increasing_id())
-    marked = cut(marked.withColumn("_order", order))
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns]).alias("hash"), "_row")
+    numbered = docs.withColumn("_row", F.monotonically_increasing_id()).withColumn("_order", order)
+    marked = cut(mark(numbered.select("doc_id", "text", "_row", "_order", *carried(others(docs)))))
     kept = labelled(marked).groupBy("class_fp").agg(F.min("first").alias("first")).select(F.col("first._row").alias("_row"))
-    return marked.join(kept, "_row", "left_semi").select(*docs.columns)
+    return restored(marked.join(kept, "_row", "left_semi"), docs.columns)

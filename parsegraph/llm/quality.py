@@ -17,14 +17,16 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from .common import spread, text_slices
+from .common import KEPT, carried, cut, others, restored, spread, text_slices
 
 BITS = 18
+#: Bounds of the sample that is learned from: labelled documents, and bytes of their features on the driver.
 MAX_ROWS = 6000
+MAX_BYTES = 96_000_000
 _TOKEN = re.compile(r"\w+|[^\w\s]+")
 
 
@@ -88,8 +90,9 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.bias + sums / np.sqrt(np.maximum(n, 1)), -35, 35)))
 
 
-def fit_ftrl(rows: list[tuple[np.ndarray, int]], bits: int = BITS, alpha: float = 1.0, beta: float = 1.0, l1: float = 0.02, l2: float = 0.1, epochs: int = 4) -> Model:
-    """Per-coordinate proximal updates over the rows in the order given; slot values are count / sqrt(all counts)."""
+def fit_ftrl(rows: list[tuple[np.ndarray, np.ndarray, int]], bits: int = BITS, alpha: float = 1.0, beta: float = 1.0, l1: float = 0.02, l2: float = 0.1, epochs: int = 4) -> Model:
+    """Per-coordinate proximal updates over the rows (slots, counts, label) in the order given; the value of a slot is
+    count / sqrt(all counts)."""
     size = 1 << bits
     z, g2 = np.zeros(size + 1), np.zeros(size + 1)  # the last coordinate is the intercept, never shrunk by l1
 
@@ -100,10 +103,9 @@ def fit_ftrl(rows: list[tuple[np.ndarray, int]], bits: int = BITS, alpha: float
         return np.where(np.abs(zi) <= shrink, 0.0, w)
 
     for _ in range(epochs):
-        for slots, label in rows:
-            i, c = np.unique(slots, return_counts=True)
-            i = np.append(i, size)
-            x = np.append(c / np.sqrt(max(len(slots), 1)), 1.0)
+        for slots, c, label in rows:
+            i = np.append(slots, size)
+            x = np.append(c / np.sqrt(max(int(c.sum()), 1)), 1.0)
             w = weight(i)
             g = (1 / (1 + np.exp(-np.clip(w @ x, -35, 35))) - label) * x
             z[i] += g - (np.sqrt(g2[i] + g * g) - np.sqrt(g2[i])) / alpha * w
@@ -117,8 +119,9 @@ def bucket(doc_id):
     return F.crc32(doc_id.cast("string").cast("binary")) % 5
 
 
-def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, bits: int = BITS) -> Model:
-    """Fit on at most `max_rows` labelled documents outside the held-out fold."""
+def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, bits: int = BITS, max_bytes: int = MAX_BYTES) -> Model:
+    """Fit on at most `max_rows` labelled documents outside the held-out fold, in the order of a hash of their ids, as far as
+    their features fit into `max_bytes` (a document has at most 2 ** bits slots of 8 bytes, however long it is)."""
     marks = labels.select("doc_id", F.col("quality").alias("_y")).where("doc_id is not null and _y is not null")
     marks = marks.where(bucket(F.col("doc_id")) != 0).groupBy("doc_id").agg(F.round(F.avg("_y")).cast("int").alias("_y"))
     marks = marks.withColumn("_o", F.xxhash64("doc_id")).orderBy("_o", "doc_id").limit(max_rows)
@@ -129,20 +132,22 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, bits: in
         for b in batches:
             for lo, hi, texts in text_slices(b.column("text")):
                 slots, at = hashed_ngrams(texts, bits)
+                made = [np.unique(slots[at[i] : at[i + 1]], return_counts=True) for i in range(hi - lo)]
                 yield pa.RecordBatch.from_pydict({
                     "o": b.column("_o")[lo:hi], "doc_id": b.column("doc_id")[lo:hi], "y": b.column("_y")[lo:hi],
-                    "slots": pa.array([slots[at[i] : at[i + 1]].tobytes() for i in range(hi - lo)], pa.binary()),
+                    "slots": pa.array([i.astype(np.int32).tobytes() for i, _ in made], pa.binary()), "counts": pa.array([c.astype(np.int32).tobytes() for _, c in made], pa.binary()),
                 })
 
-    got = chosen.mapInArrow(features, "o long, doc_id long, y int, slots binary").collect()
-    got.sort(key=lambda r: (r.o, r.doc_id, r.slots))
-    return fit_ftrl([(np.frombuffer(r.slots, np.int32), r.y) for r in got], bits)
+    found = cut(chosen.mapInArrow(features, f"o long, doc_id {docs.schema['doc_id'].dataType.simpleString()}, y int, slots binary, counts binary"))
+    sizes = found.select("o", "doc_id", (F.octet_length("slots") * 2).alias("n"))  # max_rows rows at most
+    fits = sizes.withColumn("upto", F.sum("n").over(Window.orderBy("o", "doc_id").rowsBetween(Window.unboundedPreceding, 0))).where(F.col("upto") <= max_bytes)
+    got = found.join(F.broadcast(fits.select("doc_id")), "doc_id").collect()
+    got.sort(key=lambda r: (r.o, r.doc_id))
+    return fit_ftrl([(np.frombuffer(r.slots, np.int32), np.frombuffer(r.counts, np.int32), r.y) for r in got], bits)
 
 
-def score(docs: DataFrame, model: Model, threshold: float = 0.3, keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, held_out, score, predicted, and the columns named in `keep`."""
-    cols = ["doc_id", "text", *[c for c in keep if c not in ("doc_id", "text")]]
-    d = spread(docs.select(*cols))
+def _scored(docs: DataFrame, model: Model, keep: tuple[str, ...]) -> DataFrame:
+    d = spread(docs.select("doc_id", "text", *carried(keep)))
     shared = d.sparkSession.sparkContext.broadcast(model)  # 2 ** bits floats
     out = StructType([*d.schema.fields, StructField("score", DoubleType())])
 
@@ -151,8 +156,17 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.3, keep: tuple[str
             s = [shared.value.score(texts) for _, _, texts in text_slices(b.column("text"))]
             yield b.append_column("score", pa.array(np.concatenate(s) if s else np.zeros(0)))
 
-    scored = d.mapInArrow(run, out)
-    return scored.select(
+    return d.mapInArrow(run, out)
+
+
+def score(docs: DataFrame, model: Model, threshold: float = 0.3, keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, held_out, score, predicted, and the columns named in `keep` as the struct `kept`."""
+    return _scored(docs, model, keep).select(
         "doc_id", F.coalesce(bucket(F.col("doc_id")) == 0, F.lit(False)).alias("held_out"), "score",
-        (F.col("score") >= threshold).cast("int").alias("predicted"), *[c for c in cols if c in keep and c != "doc_id"],
+        (F.col("score") >= threshold).cast("int").alias("predicted"), *([KEPT] if keep else []),
     )
+
+
+def accepted(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
+    """The rows of docs, whatever their columns, that the classifier does not reject."""
+    return restored(_scored(docs, model, others(docs)).where(F.col("score") >= threshold), docs.columns)

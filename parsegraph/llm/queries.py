@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import decontam, html, packing, quality, secrets, simhash, substring_dedup, token_counts, topk, warc
-from .common import table
+from .common import cut, table
 
 
 def tokenizer_file(name: str) -> str:
@@ -31,8 +31,8 @@ def op3_warc_fixity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Audit of a replica in which the first byte of every 97th record's body has rotted: one row for each record."""
     pages = table(spark, sf_dir, "pages").select("page_id", "url", "html")
     rotten = pages.withColumn("html", F.when((F.col("page_id") % 97 == 13) & (F.length("html") > 0), F.concat(F.lit("~"), F.expr("substring(html, 2)"))).otherwise(F.col("html")))
-    ours = warc.leaves(pages)
-    damaged, _ = warc.audit(ours, warc.leaves(rotten))
+    ours = cut(warc.leaves(pages))  # hashed once; the trees and the result read the leaves
+    damaged, _ = warc.audit(ours, cut(warc.leaves(rotten)))
     return ours.join(damaged.withColumn("damaged", F.lit(True)), ["segment", "leaf"], "left").select("page_id", "segment", "leaf", "offset", "length", "digest", F.coalesce("damaged", F.lit(False)).alias("damaged"))
 
 

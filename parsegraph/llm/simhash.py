@@ -24,13 +24,14 @@ from .common import cut, spread, text_slices
 from .components import connected_components
 
 RADIUS = 2
+TILE_ROWS = 32_768
 PARTS = 4
 _SEED = 42
 
 
 def fingerprints_of(texts: list, shingle: int = 3) -> np.ndarray:
     """64-bit fingerprints as signed integers."""
-    digest, hashes, sizes = xxhash.xxh64_intdigest, [], []
+    digest, hashes = xxhash.xxh64_intdigest, []
     for t in texts:
         words = t.encode().lower().split() if t else []  # bytes: only A-Z change, only ASCII white space splits
         if len(words) <= shingle:
@@ -41,8 +42,12 @@ def fingerprints_of(texts: list, shingle: int = 3) -> np.ndarray:
             starts = [0, *ends]
             mine = [digest(whole[a : b - 1], _SEED) for a, b in zip(starts, ends[shingle - 1 :], strict=False)]
         hashes.append(np.array(mine, np.uint64))
-        sizes.append(len(mine))
-    n = np.array(sizes, np.int64)
+    return majority(hashes)
+
+
+def majority(hashes: list[np.ndarray]) -> np.ndarray:
+    """For each array of 64-bit hashes the bits that are set in over half of them, as signed integers; 0 for none."""
+    n = np.array([len(h) for h in hashes], np.int64)
     out = np.zeros(len(n), np.uint64)
     full = np.flatnonzero(n)
     if len(full):
@@ -95,27 +100,49 @@ def spanning_links(left: np.ndarray, right: np.ndarray | None, radius: int, bloc
     return nodes[moved], nodes[root[moved]]
 
 
-def link(fps: DataFrame, radius: int = RADIUS, parts: int = PARTS) -> DataFrame:
-    """Distinct fp (long) -> links (a, b) whose closure is that of all pairs within the radius."""
+def link(fps: DataFrame, radius: int = RADIUS, parts: int = PARTS, most: int = TILE_ROWS) -> DataFrame:
+    """Distinct fp (long) -> links (a, b) whose closure is that of all pairs within the radius.
+
+    A tile of more than about `most` fingerprints is cut into blocks, and each pair of blocks is a group of its own, so no task
+    takes a whole hot tile. The table of tile sizes has at most (width + 1) ** parts rows (83,521 at 4 parts).
+    """
     width = 64 // parts
     base = width + 1 + 2 * radius
     counts = [F.bit_count(F.shiftrightunsigned("fp", width * k).bitwiseAND((1 << width) - 1)) + radius for k in range(parts)]
     tile = sum((c * base**k for k, c in enumerate(counts)), F.lit(0)).cast("long")
     steps = _steps(radius, parts)
     moves = [sum(x * base**k for k, x in enumerate(d)) for d in steps]
-    # a pair of tiles is named by its first tile and the step to the other
-    as_first = [F.struct((tile * len(steps) + k).alias("pair"), F.lit(False).alias("second")) for k in range(len(steps))]
-    as_second = [F.struct(((tile - m) * len(steps) + k).alias("pair"), F.lit(True).alias("second")) for k, m in enumerate(moves) if k]
-    dealt = fps.select("fp", F.explode(F.array(*as_first, *as_second)).alias("x")).select("x.pair", "x.second", "fp")
+    tiled = fps.select("fp", tile.alias("tile"))
+    large = tiled.groupBy("tile").agg(F.ceil(F.count("*") / most).cast("int").alias("blocks")).where("blocks > 1").collect()
+    blocks = {r.tile: r.blocks for r in large}
+    of = lambda t: F.coalesce(F.element_at(sizes, t), F.lit(1)) if blocks else F.lit(1)
+    sizes = F.create_map(*[F.lit(x).cast("long") if i % 2 == 0 else F.lit(x) for i, x in enumerate(y for r in blocks.items() for y in r)]) if blocks else None
+    mine = F.pmod(F.xxhash64("fp"), of(F.col("tile"))).cast("int")
+    tiled = tiled.withColumn("mine", mine)
+    # a pair of tiles is named by its first tile and the step to the other, a pair of their blocks by two numbers
+    every = lambda n, f: F.transform(F.sequence(F.lit(0), n - 1), f)
+    key = lambda pair, i, j, second: F.struct(pair.alias("pair"), i.cast("int").alias("i"), j.cast("int").alias("j"), second.alias("second"))
+    own, t = F.col("mine"), F.col("tile")
+    as_left = lambda k, m: every(of(t + m), lambda j: key(t * len(steps) + k, own, j, F.lit(False)))
+    as_right = lambda k, m: every(of(t - m), lambda i: key((t - m) * len(steps) + k, i, own, F.lit(True)))
+    groups = [every(of(t), lambda j: key(t * len(steps), F.least(own, j), F.greatest(own, j), own > j))]
+    groups += [f(k, m) for k, m in enumerate(moves) if k for f in (as_left, as_right)]
+    if blocks:
+        dealt = tiled.select("fp", F.explode(F.concat(*groups)).alias("x")).select("fp", "x.*")
+        dealt = dealt.select(F.xxhash64("pair", "i", "j").alias("group"), ((F.col("pair") % len(steps) == 0) & (F.col("i") == F.col("j"))).alias("alone"), "second", "fp")
+    else:
+        as_first = [F.struct((t * len(steps) + k).alias("group"), F.lit(k == 0).alias("alone"), F.lit(False).alias("second")) for k in range(len(steps))]
+        as_second = [F.struct(((t - m) * len(steps) + k).alias("group"), F.lit(False).alias("alone"), F.lit(True).alias("second")) for k, m in enumerate(moves) if k]
+        dealt = tiled.select("fp", F.explode(F.array(*as_first, *as_second)).alias("x")).select("x.group", "x.alone", "x.second", "fp")
     n = int(dealt.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = dealt.repartition(n, "pair").sortWithinPartitions("pair", "second")
+    dealt = dealt.repartition(n, "group").sortWithinPartitions("group", "second")
 
-    def compare(pair: np.ndarray, second: np.ndarray, fp: np.ndarray):
-        cuts = np.flatnonzero(np.diff(pair)) + 1
+    def compare(group: np.ndarray, alone: np.ndarray, second: np.ndarray, fp: np.ndarray):
+        cuts = np.flatnonzero(np.diff(group)) + 1
         out_a, out_b = [], []
-        for lo, hi in zip([0, *cuts], [*cuts, len(pair)], strict=True):
+        for lo, hi in zip([0, *cuts], [*cuts, len(group)], strict=True):
             m = lo + int(np.searchsorted(second[lo:hi], True))
-            if pair[lo] % len(steps) == 0:
+            if alone[lo]:
                 a, b = spanning_links(fp[lo:hi], None, radius) if hi - lo > 1 else (fp[:0], fp[:0])
             elif lo < m < hi:
                 a, b = spanning_links(fp[lo:m], fp[m:hi], radius)
@@ -132,7 +159,7 @@ def link(fps: DataFrame, radius: int = RADIUS, parts: int = PARTS) -> DataFrame:
         for batch in batches:
             if not batch.num_rows:
                 continue
-            now = (batch.column("pair").to_numpy(), batch.column("second").to_numpy(zero_copy_only=False), batch.column("fp").to_numpy().view(np.uint64))
+            now = (batch.column("group").to_numpy(), batch.column("alone").to_numpy(zero_copy_only=False), batch.column("second").to_numpy(zero_copy_only=False), batch.column("fp").to_numpy().view(np.uint64))
             if held and now[0][-1] == held[0][0][-1]:
                 held.append(now)
                 continue

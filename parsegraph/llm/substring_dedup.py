@@ -1,10 +1,15 @@
 """Exact substring removal: Rabin-Karp hashes of every window of 35 words, counted over the whole corpus.
 
-Documents are dealt into groups by a hash of the row. A group sends each distinct window once, as sorted 64-bit rolling
+Documents are dealt into groups by a hash of the row's place in the input. A group sends each distinct window once, as sorted 64-bit rolling
 hashes packed by bucket (a second, independent rolling hash picks the bucket, so equal windows need both to agree);
 a bucket counts in how many groups each hash occurs; the answer is one bit for each hash sent. The group then marks
 its windows and merges them into maximal intervals. A window with millions of copies is thus sent once by each group.
 
+Two different windows count as equal only if a 64-bit hash agrees and the second hash picks the same of the buckets, whose
+number grows with the corpus: at 10 ** 13 windows and 2 MB a group, less than once in a million corpora. Words enter by their
+own 64-bit hashes, so regular patterns of words do not reach the weak low bits of a polynomial modulo 2 ** 64: inside 35 words
+the worst pattern costs 20 of 64 bits for one pair of words.
+
 Defined cases: null and empty texts have no words and an empty kept text; a text of fewer words than the window keeps
 them all; repeated rows count as separate texts; a null doc_id is carried along; extra columns are not read.
 """
@@ -96,7 +101,8 @@ def remove_repeats(docs: DataFrame, width: int = WINDOW, group_bytes: int = GROU
     parts = max(1, -(-plan_bytes(d) // group_bytes))
     buckets = max(8, parts)
     n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), parts // 8)
-    dealt = d.withColumn("g", F.pmod(F.xxhash64("doc_id", "text"), F.lit(parts))).repartition(n, "g")
+    # by the place of the row, not by what it holds: a text with many copies is dealt over all groups
+    dealt = d.withColumn("g", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(parts))).repartition(n, "g")
     kind = d.schema["doc_id"].dataType
 
     def send(t: pa.Table) -> pa.Table:

@@ -7,8 +7,8 @@ stops when the sum of the best scores still possible in each list is below the k
 block meet in one small aggregate per query.
 
 Defined cases: a vector that is null, or holds a null or non-finite component, takes no part, as query or candidate, nor
-does a row without id; vectors of another length count as padded with zeros; repeated rows are candidates each, one
-query, and never candidates for their own id; fewer than k candidates give what there is.
+does a row without id; vectors of another length count as padded with zeros; repeated rows are candidates each, and
+never candidates for their own id; of several vectors under one id the smallest (in the order of arrays) is the query; fewer than k candidates give what there is.
 """
 
 from __future__ import annotations
@@ -18,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import cut
+
 K = 5
 BLOCK = 8192
 QUERY_BLOCK = 4096
@@ -39,14 +41,20 @@ def _top(scores: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.nd
     return scores[order], ids[order]
 
 
-def threshold_search(query: np.ndarray, own: int, rows: np.ndarray, ids: np.ndarray, order: np.ndarray, k: int, stride: int = 16) -> tuple[np.ndarray, np.ndarray, int]:
-    """Best k (scores, ids) among rows, and the depth walked. order: for each dimension, row numbers by ascending value."""
+def threshold_search(query: np.ndarray, own: int, rows: np.ndarray, ids: np.ndarray, order: np.ndarray, k: int, stride: int = 16, floor: float = -np.inf) -> tuple[np.ndarray, np.ndarray, int]:
+    """Best k (scores, ids) among rows, and the depth walked. order: for each dimension, row numbers by ascending value.
+
+    floor: a score that k rows elsewhere are known to reach; the walk also stops when nothing here can reach it. Numbers may
+    be doubles if all scores are whole numbers below 2 ** 53.
+    """
     n, dims = rows.shape
     used = np.flatnonzero(query)
     seen = np.zeros(n, bool)
-    best_s, best_i = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    best_s, best_i = np.zeros(0, rows.dtype), np.zeros(0, np.int64)
     depth = 0
     lists = np.where(query[used, None] > 0, order[used, ::-1], order[used])
+    if len(used) and query[used] @ rows[lists[:, 0], used] < floor:
+        return best_s, best_i, 0
     while depth < n:
         to = min(n, depth + stride)
         fresh = np.zeros(n, bool)
@@ -54,11 +62,15 @@ def threshold_search(query: np.ndarray, own: int, rows: np.ndarray, ids: np.ndar
         fresh &= ~seen
         seen |= fresh
         at = np.flatnonzero(fresh)
-        at = at[ids[at] != own]
-        best_s, best_i = _top(np.concatenate([best_s, rows[at] @ query]), np.concatenate([best_i, ids[at]]), k)
+        scores = rows[at] @ query
+        some = ids[at]
+        near = (some != own) & (scores >= floor)
+        if len(best_s) == k:
+            near &= scores >= best_s[-1]
+        best_s, best_i = _top(np.concatenate([best_s, scores[near]]), np.concatenate([best_i, some[near]]), k)
         depth, stride = to, stride * 2
-        last = int(query[used] @ rows[lists[:, depth - 1], used]) if len(used) else 0
-        if len(best_s) == k and last < best_s[-1] or seen.all():
+        last = query[used] @ rows[lists[:, depth - 1], used] if len(used) else 0
+        if len(best_s) == k and last < best_s[-1] or last < floor or seen.all():
             break
     return best_s, best_i, depth
 
@@ -71,7 +83,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K, block: int = BLOCK
         d = df.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding"))
         return d.where(F.col("vec_id").isNotNull() & F.col("embedding").isNotNull() & good).select("vec_id", F.transform("embedding", lambda x: F.floor(x * scale).cast("long")).alias("v"))
 
-    asked = whole(queries).dropDuplicates(["vec_id"])
+    asked = whole(queries).groupBy("vec_id").agg(F.min("v").alias("v"))
     rows = whole(vectors)
     n_rows, n_asked = rows.count(), asked.count()
     parts, q_parts = max(1, -(-n_rows // block)), max(1, -(-n_asked // query_block))
@@ -82,17 +94,27 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K, block: int = BLOCK
     def search(a: pa.Table, b: pa.Table) -> pa.Table:
         out: dict[str, list] = {"query_id": [], "vec_id": [], "score": []}
         if a.num_rows and b.num_rows:
+            floors = b.column("floor").to_pylist() if "floor" in b.column_names else [None] * b.num_rows
             data, ids, asks = _matrix(a.column("v")), a.column("vec_id").to_numpy(), _matrix(b.column("v"))
             dims = max(data.shape[1], asks.shape[1])
             data, asks = (np.pad(x, ((0, 0), (0, dims - x.shape[1]))) for x in (data, asks))
             order = np.argsort(data, axis=0, kind="stable").T.copy()
-            for own, q in zip(b.column("vec_id").to_pylist(), asks, strict=True):
-                s, i, _ = threshold_search(q, own, data, ids, order, k)
+            if dims * float(np.abs(data).max(initial=0)) * float(np.abs(asks).max(initial=0)) < 2**53:
+                data, asks = data.astype(np.float64), asks.astype(np.float64)  # whole numbers stay exact
+            for own, q, floor in zip(b.column("vec_id").to_pylist(), asks, floors, strict=True):
+                s, i, _ = threshold_search(q, own, data, ids, order, k, floor=-np.inf if floor is None else floor)
                 out["query_id"] += [own] * len(s)
                 out["vec_id"] += i.tolist()
-                out["score"] += s.tolist()
+                out["score"] += [int(x) for x in s.tolist()]
         return pa.table(out, schema=pa.schema([(c, pa.int64()) for c in out]))
 
-    found = left.groupBy("c", "q").cogroup(right.groupBy("c", "q")).applyInArrow(search, "query_id long, vec_id long, score long")
+    schema = "query_id long, vec_id long, score long"
+    both = lambda a, b: a.groupBy("c", "q").cogroup(b.groupBy("c", "q")).applyInArrow(search, schema)
+    if parts == 1:
+        found = both(left, right)
+    else:  # the first block gives every query a score that the walks over the other blocks need not go below
+        first = cut(both(left.where("c = 0"), right.where("c = 0")))
+        floors = first.groupBy("query_id").agg(F.count("*").alias("n"), F.min("score").alias("floor")).where(F.col("n") == k).select(F.col("query_id").alias("vec_id"), "floor")
+        found = first.unionByName(both(left.where("c > 0"), right.where("c > 0").join(floors, "vec_id", "left")))
     w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -5,7 +5,7 @@ of a record's bytes together with its offset range. Inner nodes hash up to ``fan
 segment roots are combined in the same way up to one root. An audit compares roots and then, level by level, only
 the children of nodes that differ, so an intact replica costs one comparison and a damaged one a path for each damage.
 
-Defined cases: a null html is an empty body; a null url is empty; rows without page_id form segment -1; repeated rows are
+Defined cases: a null html is an empty body; a null url is empty; rows without page_id form segments -1, -2, ... by their digests; repeated rows are
 records each, ordered by their bytes' digest; an empty table has no nodes.
 """
 
@@ -20,6 +20,8 @@ from .common import cut
 
 FANOUT = 16
 SEGMENT_ROWS = 1024
+#: Records without an id are spread over so many segments, numbered from -1 down, by their digest.
+LOOSE_SEGMENTS = 4096
 _BREAK = "\r\n"
 
 
@@ -60,7 +62,9 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
 def leaves(pages: DataFrame, segment_rows: int = SEGMENT_ROWS) -> DataFrame:
     """page_id, segment, leaf (place in its segment), offset, length, digest (hex)."""
     d = pages.select("page_id", record_text(F.col("page_id"), F.col("url"), F.col("html")).alias("r"))
-    d = d.select("page_id", F.coalesce(F.expr(f"page_id div {segment_rows}"), F.lit(-1)).cast("long").alias("segment"), (F.octet_length("r") + 4).cast("long").alias("length"), F.sha2("r", 256).alias("digest"))
+    loose = -1 - F.pmod(F.conv(F.substring("digest", 1, 8), 16, 10).cast("long"), F.lit(LOOSE_SEGMENTS))
+    d = d.select("page_id", F.octet_length("r").alias("n"), F.sha2("r", 256).alias("digest"))
+    d = d.select("page_id", F.coalesce(F.expr(f"page_id div {segment_rows}"), loose).cast("long").alias("segment"), (F.col("n") + 4).cast("long").alias("length"), "digest")
     w = Window.partitionBy("segment").orderBy("page_id", "digest")
     return d.select("page_id", "segment", (F.row_number().over(w) - 1).cast("long").alias("leaf"), (F.sum("length").over(w.rowsBetween(Window.unboundedPreceding, 0)) - F.col("length")).alias("offset"), "length", "digest")
 
@@ -68,7 +72,7 @@ def leaves(pages: DataFrame, segment_rows: int = SEGMENT_ROWS) -> DataFrame:
 @dataclass
 class Tree:
     """inside: levels of nodes (segment, node, lo, hi, digest), leaves first, ending in one root a segment;
-    above: levels (node, digest) over the segment roots, where node is segment + 1, ending in the root of all."""
+    above: levels (node, digest) over the segment roots, where node is segment + LOOSE_SEGMENTS, ending in the root of all."""
 
     inside: list[DataFrame]
     above: list[DataFrame]
@@ -83,7 +87,7 @@ def _heights(leaf_rows: DataFrame, fanout: int) -> tuple[int, int]:
         return n
 
     r = leaf_rows.agg(F.max("leaf").alias("leaf"), F.max("segment").alias("segment")).first()
-    return height(r.leaf or 0), height((r.segment if r.segment is not None else -1) + 1)
+    return height(r.leaf or 0), height((r.segment if r.segment is not None else -1) + LOOSE_SEGMENTS)
 
 
 def tree(leaf_rows: DataFrame, fanout: int = FANOUT, heights: tuple[int, int] | None = None) -> Tree:
@@ -95,7 +99,7 @@ def tree(leaf_rows: DataFrame, fanout: int = FANOUT, heights: tuple[int, int] |
     parent = F.floor(F.col("node") / fanout).alias("node")
     for _ in range(in_height):
         inside.append(cut(inside[-1].groupBy("segment", parent).agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), joined)))
-    above = [cut(inside[-1].select((F.col("segment") + 1).alias("node"), "digest"))]
+    above = [cut(inside[-1].select((F.col("segment") + LOOSE_SEGMENTS).alias("node"), "digest"))]
     for _ in range(above_height):
         above.append(cut(above[-1].groupBy(parent).agg(joined)))
     return Tree(inside, above)
@@ -119,7 +123,7 @@ def audit(ours: DataFrame, theirs: DataFrame, fanout: int = FANOUT) -> tuple[Dat
     bad = None
     for x, y in zip(reversed(a.above), reversed(b.above), strict=True):
         bad = differ(x, y, ["node"], bad and bad.toDF("up"), [parent])
-    bad = bad.select((F.col("node") - 1).alias("up"))
+    bad = bad.select((F.col("node") - LOOSE_SEGMENTS).alias("up"))
     for k, (x, y) in enumerate(zip(reversed(a.inside), reversed(b.inside), strict=True)):
         if k == 0:
             bad = differ(x, y, ["segment", "node"], bad, [F.col("segment").alias("up")])

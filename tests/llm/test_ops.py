@@ -371,3 +371,191 @@ def test_warc_round_trip_and_audit(spark, tmp_path):
     first = ours.where("segment = 0").orderBy("leaf").first()
     body = f"WARC/1.0\r\nWARC-Type: resource\r\nWARC-Record-ID: <urn:page:0>\r\nWARC-Target-URI: http://x/0\r\nContent-Type: text/html\r\nContent-Length: {len(rows[0][2].encode())}\r\n\r\n{rows[0][2]}"
     assert first.digest == hashlib.sha256(body.encode()).hexdigest() and first.length == len(body.encode()) + 4
+
+
+# --- clashing names, long texts, hot groups -------------------------------------------------------------------------------------
+
+
+_NAMES = ("score", "predicted", "held_out", "base", "added", "items", "n_hit", "n_words", "hit_ranges", "kept", "set_fp", "sim_fp", "set_size", "bands", "fp", "label", "first", "Text_", "a", "b", "n_chars")
+
+
+def _crowded(spark, texts):
+    rows = [(i, t, *([f"v{i}"] * (len(_NAMES) - 1)), 7) for i, t in enumerate(texts, 1)]
+    return spark.createDataFrame(rows, DOC + "".join(f", {n} string" for n in _NAMES[:-1]) + ", n_chars long")
+
+
+def test_documents_keep_columns_of_any_name(spark):
+    from parsegraph.llm import neardup
+
+    texts = ["good words in a text of some length", "key 9fQ2xLm7Zr4TbV8nKc3WyP6sDh1 here", "one two three four five six seven eight nine ten eleven", None, ""]
+    docs = _crowded(spark, texts)
+    bench = spark.createDataFrame([(1, texts[2])], "item_id long, text string")
+    model = quality.Model(np.zeros(1 << 8, np.float32), 5.0, 8)
+    for got, ids in ((quality.accepted(docs, model), {1, 2, 3, 4, 5}), (decontam.uncontaminated(docs, bench), {1, 2, 4, 5}), (secrets.redact(docs), {1, 2, 3, 4, 5}), (neardup.one_of_each(docs), {1, 2, 3, 4})):
+        assert got.columns == docs.columns
+        assert {r.doc_id: r["score"] for r in got.collect()} == {i: f"v{i}" for i in ids}
+        assert got.limit(0).count() == 0
+    assert {r.doc_id: r.kept.base for r in quality.score(docs, model, keep=("base", "score")).collect()} == {i: f"v{i}" for i in range(1, 6)}
+
+
+def test_secrets_of_long_texts(spark):
+    import time
+
+    r = random.Random(9)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    many = " ".join("".join(r.choice("0123456789abcdef") for _ in range(24)) for _ in range(5000))
+    mixed = " é ".join(r.choice(["token=" + "x" * 8, "AKIA" + "Q" * 16, "".join(r.choice(letters) for _ in range(30)), "plain words"]) for _ in range(2000))
+    texts = ["".join(r.choice(letters) for _ in range(1_000_000)), "a" * 300_000, many, mixed]
+    began = time.time()
+    frame = docs_frame(spark, texts)
+    got = {x.doc_id: x for x in secrets.find_secrets(frame).collect()}
+    for i, t in enumerate(texts, 1):
+        assert [(x.start, x.kind, x.stop) for x in got[i].base] == _base_spans(t)
+        ratios, want = secrets._default_ratios(), []
+        for m in re.finditer(secrets.CANDIDATE, t):
+            if not any(x.start < m.end() and m.start() < x.stop for x in got[i].base if abs(x.start - m.start()) < 10**6) and secrets.mean_ratio(m[0], ratios) >= secrets.THRESHOLD:
+                want.append((m.start(), m.end()))
+        assert [(x.start, x.stop) for x in got[i].added] == want
+    clean = {x.doc_id: x.text for x in secrets.redact(frame).collect()}
+    for i, t in enumerate(texts, 1):
+        out, at = [], 0
+        for x in sorted([*got[i].base, *got[i].added]):
+            if x.start >= at:
+                out += [t[at : x.start], "[SECRET]"]
+            at = max(at, x.stop)
+        assert clean[i] == "".join(out) + t[at:]
+    assert time.time() - began < 120
+
+
+def test_repeated_rows_are_scanned_and_counted_each(spark):
+    docs = spark.createDataFrame([(1, "password: abcdefgh"), (1, "password: abcdefgh"), (None, "x")], DOC)
+    assert sorted(len(r.base) for r in secrets.find_secrets(docs).collect()) == [0, 1, 1]
+    n = token_counts.count_tokens(docs, queries.tokenizer_file("piece_bpe_32k.model")).collect()
+    assert len(n) == 3 and len({r.n_tokens for r in n if r.doc_id == 1}) == 1
+    model = quality.Model(np.zeros(1 << 8, np.float32), 0.0, 8)
+    assert [r.held_out for r in quality.score(docs, model).where("doc_id is null").collect()] == [False]
+    got = simhash.near_duplicates(docs_frame(spark, ["a b c d", "a b c d", None]).union(docs_frame(spark, ["a b c d"])))
+    assert sorted((r.doc_id, r.component_id) for r in got.collect()) == [(1, 1), (1, 1), (2, 1), (3, 3)]
+
+
+def test_hot_tiles_are_cut_into_blocks(spark):
+    r = random.Random(12)
+    base = [r.getrandbits(64) for _ in range(6)]
+    fps = {b ^ sum(1 << k for k in r.sample(range(64), r.randint(0, 3))) for b in base for _ in range(60)}
+    frame = spark.createDataFrame([(x - (1 << 64) if x >> 63 else x,) for x in fps], "fp long")
+    want = _components(sorted(fps), [(a, b) for a, b in itertools.combinations(fps, 2) if (a ^ b).bit_count() <= 2])
+    mask = (1 << 64) - 1
+    got = simhash.link(frame, most=4).collect()
+    assert _components(sorted(fps), [(a & mask, b & mask) for a, b in got]) == want
+
+
+def test_topk_repeated_ids_and_blocks(spark):
+    r = random.Random(13)
+    rows = [(i, [r.gauss(0, 1) for _ in range(6)]) for i in range(300)] + [(7, [2.0] * 6), (7, [1.0] * 6), (0, [9.0] * 6)]
+    frame = spark.createDataFrame([(*x, "q", 1) for x in rows], "vec_id long, embedding array<double>, query_id string, floor int")
+    value = lambda v: [int(np.floor(256 * x)) for x in v]
+    want = []
+    for q in sorted({i for i, _ in rows if i % 50 == 0 or i == 7}):
+        ask = min(value(v) for i, v in rows if i == q)
+        s = sorted((-sum(a * b for a, b in zip(ask, value(v))), i) for i, v in rows if i != q)[:5]
+        want += [(q, k, i, -x) for k, (x, i) in enumerate(s, 1)]
+    for block in (8192, 40):
+        got = topk.top_k(frame, frame.where("vec_id % 50 = 0 or vec_id = 7"), block=block, query_block=3)
+        assert rows_of(got, "query_id", "rank", "vec_id", "score") == sorted(want)
+
+
+def test_substring_copies_are_dealt_over_groups(spark):
+    text = " ".join(f"w{i}" for i in range(60))
+    docs = spark.createDataFrame([(5, text)] * 40 + [(6, "short"), (6, None)], DOC)
+    got = substring_dedup.remove_repeats(docs, width=5, group_bytes=200).groupBy("doc_id", "n_removed").count().collect()
+    assert sorted((r.doc_id, r.n_removed, r["count"]) for r in got) == [(5, 60, 40), (6, 0, 2)]
+
+
+def test_ftrl_against_plain_numbers():
+    """The updates written out coordinate by coordinate."""
+    r = random.Random(14)
+    rows = [(sorted(r.sample(range(30), r.randint(0, 6))), r.randint(0, 1)) for _ in range(60)]
+    alpha, beta, l1, l2, size = 1.0, 1.0, 0.02, 0.1, 32
+    z, n = [0.0] * (size + 1), [0.0] * (size + 1)
+
+    def weight(i):
+        cost = 0.0 if i == size else l1
+        return 0.0 if abs(z[i]) <= cost else -(z[i] - (cost if z[i] > 0 else -cost)) / ((beta + n[i] ** 0.5) / alpha + l2)
+
+    for _ in range(2):
+        for slots, y in rows:
+            x = {**{i: 1 / max(len(slots), 1) ** 0.5 for i in slots}, size: 1.0}
+            w = {i: weight(i) for i in x}
+            p = 1 / (1 + np.exp(-sum(w[i] * x[i] for i in x)))
+            for i in x:
+                g = (p - y) * x[i]
+                z[i] += g - ((n[i] + g * g) ** 0.5 - n[i] ** 0.5) / alpha * w[i]
+                n[i] += g * g
+    got = quality.fit_ftrl([(np.array(s, np.int32), np.ones(len(s), np.int32), y) for s, y in rows], bits=5, alpha=alpha, beta=beta, l1=l1, l2=l2, epochs=2)
+    assert np.allclose(got.weights, [weight(i) for i in range(size)], atol=1e-6) and abs(got.bias - weight(size)) < 1e-9
+
+
+def test_quality_sample_is_bounded_in_bytes(spark):
+    docs = spark.createDataFrame([(i, f"{'good fine' if i % 2 else 'bad poor'} w{i} " * 5) for i in range(200)], DOC)
+    labels = spark.createDataFrame([(i, i % 2) for i in range(200)], "doc_id long, quality int")
+    assert quality.train(docs, labels, max_bytes=0).weights.any() == False  # noqa: E712
+    got = quality.score(docs, quality.train(docs, labels, max_bytes=4000)).collect()
+    assert np.mean([(r.score > 0.5) == (r.doc_id % 2 == 1) for r in got]) > 0.95
+
+
+@pytest.mark.parametrize("tag", sorted(html._SKIP - {"head", "script", "style"}))
+def test_text_behind_an_unclosed_element_stays(tag):
+    model = html.default_model()
+    more = "more words follow in this paragraph of the story, which is long enough to count"
+    page = f"<body><article><h1>Title</h1><p>{more}</p><{tag}>{'<p>' if tag != 'title' else ''}second {more}</p><p>third {more}</p></article></body>"
+    text = html.extract(page, model)
+    assert more in text and f"third {more}" in text
+
+
+def test_nested_elements_that_are_not_shown():
+    model = html.default_model()
+    more = "words of the story that is told here at some length for all to read"
+    page = f"<body><article><h1>Title</h1><p>{more}</p><svg><g><svg><text>in</text></svg><text>out</text></g></svg><noscript><p>no</p></noscript><select><option>x<option>y</select><button><button>in</button>out<p>last {more}</p></article>"
+    assert html.extract(page, model) in (f"Title\n\n{more}\n\nlast {more}", f"Title\n\n{more}\n\nout\n\nlast {more}")
+
+
+@pytest.mark.parametrize("page", ["<div>" * 20_000 + "</x>" * 100_000, "<div>" * 20_000 + "</span>" * 100_000, "<b><div>" * 20_000 + "</b>" * 20_000, "<div>" * 20_000 + "<li></li>" * 20_000, "<p><a>" * 30_000], ids=range(5))
+def test_broken_markup_takes_linear_time(page):
+    import time
+
+    began = time.time()
+    html.extract(page, html.default_model())
+    assert time.time() - began < 15
+
+
+def test_saved_weights_are_those_of_the_training_pages():
+    fresh, saved = html.fit(html.labelled_pages()), html.default_model()
+    assert fresh.unary.keys() == saved.unary.keys() and np.allclose(fresh.edge, saved.edge, atol=1e-4)
+    assert all(abs(fresh.unary[k] - saved.unary[k]) < 1e-4 for k in fresh.unary)
+
+
+def test_html_on_pages_of_another_make():
+    """Pages laid out unlike the training pages, told apart word by word; and the whole text, block by block."""
+    r = random.Random(31)
+    say = lambda k, n: " ".join(f"{k}{r.randint(0, 9999)}" for _ in range(n))
+    right = total = 0
+    for _ in range(60):
+        body = [say("c", r.randint(15, 80)) for _ in range(r.randint(2, 8))]
+        menu = "".join(f"<a href=/p{i}>{say('m', 2)}</a> | " for i in range(r.randint(3, 12)))
+        page = (
+            f"<html><body><table role=banner class=masthead><tr><td>{say('x', 4)}</td></tr></table><div role=navigation class='top-nav'>{menu}</div>"
+            f"<div id=main-column><h2>{say('c', 6)}</h2>" + "".join(f"<div class=para>{b}</div>" if r.random() < 0.3 else f"<p>{b}</p>" for b in body)
+            + f"</div><div id=right-rail class='sidebar ads'><p>{say('x', 20)}</p></div><section id=comments><article><p>{say('x', 25)}</p></article></section><div class='site-footer'><p>{say('x', 9)}</p></div></body></html>"
+        )
+        words = set(html.extract(page, html.default_model()).split())
+        every = set(re.findall(r"\b[cxm]\d+", page))
+        total += len(every)
+        right += sum((w in words) == (w[0] == "c") for w in every)
+    assert right > 0.95 * total
+
+
+def test_html_odd_rows(spark):
+    rows = [(None, "v", "<article><p>plain words in a page that has only this paragraph in it, and no more than that</p></article>"), (5, "u", "<" * 20_000), (5, "u", "<" * 20_000), (6, None, "<p></p>")]
+    got = html.extract_main_text(spark.createDataFrame([(*r, "x", 1) for r in rows], "page_id long, url string, html string, text string, n_chars int")).collect()
+    assert sorted(((r.page_id or 0), r.n_chars > 20) for r in got)[0] == (0, True) and len(got) == 4
+    assert all(r.n_chars == len(r.text) for r in got)
