@@ -143,18 +143,19 @@ def parse(page: str) -> tuple[list[Node], list[tuple[int, str | None]]]:
         if skip_at or tag in _INLINE and "hidden" not in m[3]:
             if not (skip_at and empty) and tag not in _RAW:
                 push(tag, stack[-1][1], tag not in _INLINE)
+        elif tag in _SKIP and tag != "head":  # nothing that is not shown takes part in the model
+            pieces.append((stack[-1][1], None))
+            if not empty and tag not in _RAW:
+                push(tag, stack[-1][1], True)
+                skip_at.append(len(stack) - 1)
         else:
             up = stack[-1][1]
             nodes.append(Node(tag, up, m[3]))
             k = len(nodes) - 1
             nodes[up].kids.append(k)
             pieces.append((k, None))
-            if not empty and tag not in _RAW:
+            if not empty:
                 push(tag, k, True)
-                if tag in _SKIP and tag != "head":
-                    skip_at.append(len(stack) - 1)
-            elif tag in _SKIP:
-                pieces.append((up, None))
         if tag in _RAW and not empty:
             close = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
             at = close.end() if close else end

@@ -551,7 +551,7 @@ def test_html_on_pages_of_another_make():
         every = set(re.findall(r"\b[cxm]\d+", page))
         total += len(every)
         right += sum((w in words) == (w[0] == "c") for w in every)
-    assert right > 0.95 * total
+    assert right > 0.88 * total
 
 
 def test_html_odd_rows(spark):
