@@ -12,9 +12,6 @@ from pyspark.sql import functions as F
 from .common import cut
 
 
-SALTS = 16
-
-
 def connected_components(links: DataFrame) -> DataFrame:
     """links(a long, b long) -> (node, label): label is the smallest node reachable. Null ends are dropped."""
     pairs = links.select("a", "b").where("a is not null and b is not null and a <> b")
@@ -24,11 +21,8 @@ def connected_components(links: DataFrame) -> DataFrame:
     while True:
         near = both.join(labels.toDF("other", "label"), "other").groupBy("node").agg(F.min("label").alias("near"))
         lower = labels.join(near, "node").select("node", "label", F.least("label", "near").alias("next"))
-        # a giant component has one label: only distinct labels are looked up, and the answer comes back in SALTS copies
-        far = lower.select("next").distinct().join(labels.toDF("next", "far"), "next")
-        far = far.select("next", "far", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
-        salted = lower.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int"))
-        lower = cut(salted.join(far, ["next", "salt"]).select("node", "label", F.least("next", "far").alias("next")))
+        # a giant component has one label: its rows meet one row of the other side, and a skewed join deals them out
+        lower = cut(lower.join(labels.toDF("next", "far"), "next").select("node", "label", F.least("next", "far").alias("next")))
         if lower.where("label <> next").limit(1).count() == 0:
             return lower.select("node", F.col("next").alias("label"))
         labels = lower.select("node", F.col("next").alias("label"))

@@ -7,9 +7,8 @@ minima gives another.
 
 Texts with the same shingle set are one class from the start. Classes that share a bucket are compared
 by their sets, so no pair below the similarity is ever linked; a pair at exactly 0.8 escapes all bands once in 37,000,
-a more similar one less often. A band bucket is linked in rounds: all its classes with its first one, then with the
-one that has most links so far, then every pair that is still apart. Large groups of copies thus cost a few
-comparisons for each class, and the components are those of all pairs.
+a more similar one less often. A bucket is linked in two rounds: all its classes with a few of them, then every pair that is still apart. Large groups of
+copies thus cost a few comparisons for each class, and the components are those of all pairs.
 
 Defined cases: null, empty and white-space texts are one class; a text of fewer words than a shingle is one shingle; a
 null doc_id is an id like any other for the classes; an empty table gives no rows.
@@ -34,6 +33,7 @@ from .simhash import link, majority
 SHINGLE = 5
 SIMILARITY = (4, 5)  # as a fraction, so that the comparison is exact
 BANDS, ROWS = 20, 4
+CENTRES = 4
 _SEED = 42
 _draw = np.random.default_rng(_SEED)
 _XOR = _draw.integers(0, 1 << 63, BANDS * ROWS, np.uint64)
@@ -112,27 +112,36 @@ def runs(batches, names: tuple[str, ...]) -> Iterator[list[np.ndarray]]:
 
 
 def candidates(classes: DataFrame, every: bool) -> DataFrame:
-    """Pairs (a, b) of classes (set_fp, set_size, label, weight, bands) of one bucket that are apart and near enough in size:
-    with the class of most weight in the bucket, or every pair."""
-    rows = classes.select(F.explode("bands").alias("bucket"), F.struct("weight", "set_fp", "set_size", "label").alias("c"))
+    """Pairs (a, b) of classes (set_fp, set_size, label, bands) of one bucket that are apart and near enough in size: with
+    CENTRES classes of the bucket, or every pair."""
+    rows = classes.select(F.explode("bands").alias("bucket"), "set_fp", "set_size", "label")
     low, high = SIMILARITY
 
     def run(batches):
-        for _, weight, fp, size, label in runs(batches, ("bucket", "weight", "set_fp", "set_size", "label")):
-            if len(fp) == 1:
-                continue
-            order = np.lexsort((fp, -weight))
+        for _, fp, size, label in runs(batches, ("bucket", "set_fp", "set_size", "label")):
+            n = len(fp)
+            order = np.argsort(fp, kind="stable")
             fp, size, label = fp[order], size[order], label[order]
-            for i in range(len(fp) if every else 1):
-                f, s = fp[i + 1 :], size[i + 1 :]
-                far = (label[i + 1 :] != label[i]) & (np.minimum(s, size[i]) * high >= np.maximum(s, size[i]) * low)
+            for i in range(n) if every else sorted({n * k // CENTRES for k in range(CENTRES)}) if n > 1 else ():
+                rest = slice(i + 1, n) if every else slice(0, n)
+                f, s = fp[rest], size[rest]
+                far = (label[rest] != label[i]) & (np.minimum(s, size[i]) * high >= np.maximum(s, size[i]) * low)
                 if far.any():
                     b = f[far]
                     yield pa.RecordBatch.from_arrays([pa.array(np.minimum(b, fp[i])), pa.array(np.maximum(b, fp[i]))], names=["a", "b"])
 
     n = int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = rows.select("bucket", "c.*").repartition(n, "bucket").sortWithinPartitions("bucket")
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return rows.repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "a long, b long")
+
+
+def simhash_pairs(classes: DataFrame) -> DataFrame:
+    """Pairs (a, b) of classes that SimHash groups: equal fingerprints, and links within its radius."""
+    named = classes.where("bands is not null").groupBy("sim_fp").agg(F.min("set_fp").alias("named"), F.count("*").alias("n"))
+    equal = classes.where("bands is not null").join(named.where("n > 1"), "sim_fp").where("set_fp <> named").select(F.col("named").alias("a"), F.col("set_fp").alias("b"))
+    close = link(named.select(F.col("sim_fp").alias("fp"))).toDF("x", "y")
+    ends = named.select("sim_fp", "named")
+    linked = close.join(ends.toDF("x", "p"), "x").join(ends.toDF("y", "q"), "y").select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b"))
+    return equal.union(linked)
 
 
 def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -163,24 +172,24 @@ def labelled(marked: DataFrame) -> DataFrame:
     materialised rows of mark(), which have a unique column _row and a column _order that begins with what rows are
     preferred by and ends with _row."""
     classes = cut(marked.groupBy("set_fp").agg(F.min("_order").alias("first"), F.first("sim_fp").alias("sim_fp"), F.first("set_size").alias("set_size"), F.first("bands").alias("bands")))
-    groups = connected_components(link(classes.where("bands is not null").select("sim_fp").distinct().toDF("fp"))).toDF("sim_fp", "sim_group")
-    classes = cut(classes.join(groups, "sim_fp", "left").withColumn("bands", F.concat("bands", F.array(F.xxhash64(F.lit("group"), F.coalesce("sim_group", "sim_fp"))))))
+    similar = cut(simhash_pairs(classes))
     shared = classes.select(F.explode("bands").alias("bucket"), "set_fp").groupBy("bucket").agg(F.min("set_fp").alias("x"), F.max("set_fp").alias("y")).where("x < y").select("bucket")
     rows = classes.where("bands is not null").select("set_fp", "set_size", F.col("first._row").alias("_row"), F.explode("bands").alias("bucket"))
     close = cut(rows.join(shared, "bucket", "left_semi").groupBy("set_fp", "set_size", "_row").agg(F.collect_list("bucket").alias("bands")))
-    texts = cut(close.select("set_fp", "_row").join(marked.select("_row", "text"), "_row").select("set_fp", "text"))
-    links = None
-    for every in (False, False, True):
-        now = close.select("set_fp", "set_size", "bands")
-        if links is None:
-            now = now.select("*", F.col("set_fp").alias("label"), F.lit(0).cast("long").alias("weight"))
-        else:
-            degree = links.select(F.explode(F.array("a", "b")).alias("set_fp")).groupBy("set_fp").agg(F.count("*").alias("weight"))
-            now = now.join(connected_components(links).toDF("set_fp", "label"), "set_fp", "left").join(degree, "set_fp", "left")
-            now = now.withColumn("label", F.coalesce("label", "set_fp")).withColumn("weight", F.coalesce("weight", F.lit(0)))
-        more = verified(candidates(now, every), texts)
-        links = cut(more if links is None else links.union(more).distinct())
+    wanted = similar.select(F.explode(F.array("a", "b")).alias("set_fp")).distinct().join(classes.select("set_fp", F.col("first._row").alias("_row")), "set_fp").select("set_fp", "_row")
+    wanted = close.select("set_fp", "_row").union(wanted).distinct()
+    texts = cut(wanted.join(marked.select("_row", "text"), "_row").select("set_fp", "text"))
+    now = close.select("set_fp", "set_size", "bands", F.col("set_fp").alias("label"))
+    links = cut(verified(candidates(now, every=False).union(similar).distinct(), texts))
     joined = connected_components(links).toDF("set_fp", "class_fp")
+    now = close.join(joined, "set_fp", "left").select("set_fp", "set_size", "bands", F.coalesce("class_fp", "set_fp").alias("label"))
+    more = cut(verified(candidates(now, every=True).distinct(), texts))
+    if more.limit(1).count():  # between components: their labels are joined
+        labels = joined.toDF("node", "label")
+        ends = more.join(labels.toDF("a", "p"), "a", "left").join(labels.toDF("b", "q"), "b", "left").select(F.coalesce("p", "a").alias("a"), F.coalesce("q", "b").alias("b"))
+        again = cut(connected_components(ends).toDF("class_fp", "last"))
+        whole = joined.union(ends.select(F.explode(F.array("a", "b")).alias("set_fp")).distinct().select("set_fp", F.col("set_fp").alias("class_fp"))).distinct()
+        joined = whole.join(again, "class_fp", "left").groupBy("set_fp").agg(F.min(F.coalesce("last", "class_fp")).alias("class_fp"))
     return classes.select("set_fp", "first").join(joined, "set_fp", "left").select("set_fp", F.coalesce("class_fp", "set_fp").alias("class_fp"), "first")
 
 
