@@ -7,8 +7,8 @@ minima gives another.
 
 Texts with the same shingle set are one class from the start. Classes that share a bucket are compared
 by their sets, so no pair below the similarity is ever linked; a pair at exactly 0.8 escapes all bands once in 37,000,
-a more similar one less often. A bucket is linked in two rounds: all its classes with a few of them, then every pair that is still apart. Large groups of
-copies thus cost a few comparisons for each class, and the components are those of all pairs.
+a more similar one less often. A bucket is linked in two rounds: each class with a few others drawn at random, then every pair that is
+still apart. Large groups of copies hold together after the first round and cost a few comparisons for each class, and the components are those of all pairs.
 
 Defined cases: null, empty and white-space texts are one class; a text of fewer words than a shingle is one shingle; a
 null doc_id is an id like any other for the classes; an empty table gives no rows.
@@ -33,7 +33,8 @@ from .simhash import link, majority
 SHINGLE = 5
 SIMILARITY = (4, 5)  # as a fraction, so that the comparison is exact
 BANDS, ROWS = 20, 4
-CENTRES = 4
+NEIGHBOURS = 2
+CELLS = 128
 _SEED = 42
 _draw = np.random.default_rng(_SEED)
 _XOR = _draw.integers(0, 1 << 63, BANDS * ROWS, np.uint64)
@@ -71,14 +72,22 @@ def band_keys(sets: list[np.ndarray]) -> np.ndarray:
     return out
 
 
+def sketch_of(shingles: np.ndarray) -> bytes:
+    """How many of the set's hashes fall into each of CELLS cells, as unsigned 16-bit numbers: two sets have at most the sum
+    of the cells' smaller counts in common, so pairs that cannot be alike are told without their texts."""
+    if len(shingles) > 1_000_000:
+        return b"\xff\xff" * CELLS  # a text of many megabytes bounds nothing
+    return np.bincount((shingles >> np.uint64(40)) % np.uint64(CELLS), minlength=CELLS).astype(np.uint16).tobytes()
+
+
 def mark(docs: DataFrame) -> DataFrame:
-    """The rows of docs with set_fp (long, 0 for no words), sim_fp (SimHash fingerprint), set_size and bands (null where no other
-    set can be alike)."""
+    """The rows of docs with set_fp (long, 0 for no words), sim_fp (SimHash fingerprint), set_size, bands and sketch (null where
+    no other set can be alike)."""
     least = SIMILARITY[0]  # sets that differ and are alike have at least so many shingles
 
     def run(batches):
         for b in batches:
-            fps, sims, sizes, bands = [], [], [], []
+            fps, sims, sizes, bands, cells = [], [], [], [], []
             for _, _, texts in text_slices(b.column("text")):
                 sets = [shingle_set(t) for t in texts]
                 fps += [xxhash.xxh64_intdigest(s.tobytes(), _SEED) if len(s) else 0 for s in sets]
@@ -87,10 +96,11 @@ def mark(docs: DataFrame) -> DataFrame:
                 large = [s for s in sets if len(s) >= least]
                 keys = iter(band_keys(large).view(np.int64) if large else ())
                 bands += [next(keys) if len(s) >= least else None for s in sets]
-            more = [pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(np.concatenate(sims) if sims else np.zeros(0, np.int64)), pa.array(sizes, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays([*b.columns, *more], names=[*b.schema.names, "set_fp", "sim_fp", "set_size", "bands"])
+                cells += [sketch_of(s) if len(s) >= least else None for s in sets]
+            more = [pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(np.concatenate(sims) if sims else np.zeros(0, np.int64)), pa.array(sizes, pa.int64()), pa.array(bands, pa.list_(pa.int64())), pa.array(cells, pa.binary())]
+            yield pa.RecordBatch.from_arrays([*b.columns, *more], names=[*b.schema.names, "set_fp", "sim_fp", "set_size", "bands", "sketch"])
 
-    schema = T.StructType([*docs.schema.fields, T.StructField("set_fp", T.LongType()), T.StructField("sim_fp", T.LongType()), T.StructField("set_size", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType()))])
+    schema = T.StructType([*docs.schema.fields, T.StructField("set_fp", T.LongType()), T.StructField("sim_fp", T.LongType()), T.StructField("set_size", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType())), T.StructField("sketch", T.BinaryType())])
     return spread(docs).mapInArrow(run, schema)
 
 
@@ -100,7 +110,7 @@ def runs(batches, names: tuple[str, ...]) -> Iterator[list[np.ndarray]]:
     for batch in batches:
         if not batch.num_rows:
             continue
-        now = [batch.column(n).to_numpy() for n in names]
+        now = [batch.column(n).to_numpy(zero_copy_only=False) for n in names]
         cuts = [0, *(np.flatnonzero(np.diff(now[0])) + 1).tolist(), len(now[0])]
         for lo, hi in itertools.pairwise(cuts):
             if held and held[0][0][-1] != now[0][lo]:
@@ -112,23 +122,31 @@ def runs(batches, names: tuple[str, ...]) -> Iterator[list[np.ndarray]]:
 
 
 def candidates(classes: DataFrame, every: bool) -> DataFrame:
-    """Pairs (a, b) of classes (set_fp, set_size, label, bands) of one bucket that are apart and near enough in size: with
-    CENTRES classes of the bucket, or every pair."""
-    rows = classes.select(F.explode("bands").alias("bucket"), "set_fp", "set_size", "label")
+    """Pairs (a, b) of classes (set_fp, set_size, label, bands) of one bucket that are apart and near enough in size: each with
+    the next NEIGHBOURS classes in an order that is drawn anew for each bucket, or every pair."""
+    rows = classes.select(F.explode("bands").alias("bucket"), "set_fp", "set_size", "label", "sketch")
     low, high = SIMILARITY
 
     def run(batches):
-        for _, fp, size, label in runs(batches, ("bucket", "set_fp", "set_size", "label")):
+        def near(i, j, fp, size, label, cells):
+            far = (label[i] != label[j]) & (np.minimum(size[i], size[j]) * high >= np.maximum(size[i], size[j]) * low)
+            i, j = i[far], j[far]
+            most = np.minimum(cells[i], cells[j]).sum(axis=1, dtype=np.int64)
+            some = most * high >= (size[i] + size[j] - most) * low
+            i, j = i[some], j[some]
+            return pa.RecordBatch.from_arrays([pa.array(np.minimum(fp[i], fp[j])), pa.array(np.maximum(fp[i], fp[j]))], names=["a", "b"])
+
+        for bucket, fp, size, label, cells in runs(batches, ("bucket", "set_fp", "set_size", "label", "sketch")):
             n = len(fp)
-            order = np.argsort(fp, kind="stable")
-            fp, size, label = fp[order], size[order], label[order]
-            for i in range(n) if every else sorted({n * k // CENTRES for k in range(CENTRES)}) if n > 1 else ():
-                rest = slice(i + 1, n) if every else slice(0, n)
-                f, s = fp[rest], size[rest]
-                far = (label[rest] != label[i]) & (np.minimum(s, size[i]) * high >= np.maximum(s, size[i]) * low)
-                if far.any():
-                    b = f[far]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(b, fp[i])), pa.array(np.maximum(b, fp[i]))], names=["a", "b"])
+            cells = np.frombuffer(b"".join(cells), np.uint16).reshape(n, CELLS)
+            order = np.argsort((fp.view(np.uint64) ^ bucket.view(np.uint64)) * _MIX, kind="stable")
+            fp, size, label, cells = fp[order], size[order], label[order], cells[order]
+            if every:
+                for i in range(n - 1):
+                    yield near(np.full(n - 1 - i, i), np.arange(i + 1, n), fp, size, label, cells)
+            else:
+                for k in range(1, min(NEIGHBOURS, n - 1) + 1):
+                    yield near(np.arange(n), (np.arange(n) + k) % n, fp, size, label, cells)
 
     n = int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return rows.repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "a long, b long")
@@ -171,18 +189,18 @@ def labelled(marked: DataFrame) -> DataFrame:
     """set_fp, class_fp (the smallest set_fp reachable) and first (the row that comes first) of every class of the
     materialised rows of mark(), which have a unique column _row and a column _order that begins with what rows are
     preferred by and ends with _row."""
-    classes = cut(marked.groupBy("set_fp").agg(F.min("_order").alias("first"), F.first("sim_fp").alias("sim_fp"), F.first("set_size").alias("set_size"), F.first("bands").alias("bands")))
+    classes = cut(marked.groupBy("set_fp").agg(F.min("_order").alias("first"), F.first("sim_fp").alias("sim_fp"), F.first("set_size").alias("set_size"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch")))
     similar = cut(simhash_pairs(classes))
     shared = classes.select(F.explode("bands").alias("bucket"), "set_fp").groupBy("bucket").agg(F.min("set_fp").alias("x"), F.max("set_fp").alias("y")).where("x < y").select("bucket")
-    rows = classes.where("bands is not null").select("set_fp", "set_size", F.col("first._row").alias("_row"), F.explode("bands").alias("bucket"))
-    close = cut(rows.join(shared, "bucket", "left_semi").groupBy("set_fp", "set_size", "_row").agg(F.collect_list("bucket").alias("bands")))
+    rows = classes.where("bands is not null").select("set_fp", "set_size", F.col("first._row").alias("_row"), "sketch", F.explode("bands").alias("bucket"))
+    close = cut(rows.join(shared, "bucket", "left_semi").groupBy("set_fp", "set_size", "_row", "sketch").agg(F.collect_list("bucket").alias("bands")))
     wanted = similar.select(F.explode(F.array("a", "b")).alias("set_fp")).distinct().join(classes.select("set_fp", F.col("first._row").alias("_row")), "set_fp").select("set_fp", "_row")
     wanted = close.select("set_fp", "_row").union(wanted).distinct()
     texts = cut(wanted.join(marked.select("_row", "text"), "_row").select("set_fp", "text"))
-    now = close.select("set_fp", "set_size", "bands", F.col("set_fp").alias("label"))
+    now = close.select("set_fp", "set_size", "bands", "sketch", F.col("set_fp").alias("label"))
     links = cut(verified(candidates(now, every=False).union(similar).distinct(), texts))
     joined = connected_components(links).toDF("set_fp", "class_fp")
-    now = close.join(joined, "set_fp", "left").select("set_fp", "set_size", "bands", F.coalesce("class_fp", "set_fp").alias("label"))
+    now = close.join(joined, "set_fp", "left").select("set_fp", "set_size", "bands", "sketch", F.coalesce("class_fp", "set_fp").alias("label"))
     more = cut(verified(candidates(now, every=True).distinct(), texts))
     if more.limit(1).count():  # between components: their labels are joined
         labels = joined.toDF("node", "label")
