@@ -10,9 +10,9 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.tables import ensure_checkpoint_dir, spread, table
+from ..sources.tables import ensure_checkpoint_dir, shared_folder, spread, table
 
-__all__ = ["KEPT", "carried", "cut", "ensure_checkpoint_dir", "no_threads", "others", "plan_bytes", "restored", "spread", "table", "text_slices"]
+__all__ = ["KEPT", "carried", "cut", "ensure_checkpoint_dir", "no_threads", "others", "plan_bytes", "restored", "spread", "table", "text_slices", "written"]
 
 #: Bytes of text that a Python worker works on at once; longer texts are taken one by one.
 BATCH_CHARS = 2_000_000
@@ -24,6 +24,13 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def written(df: DataFrame, name: str) -> DataFrame:
+    """The same for wide rows: a table in the shared folder, compressed, of which later plans read only the columns they need."""
+    path = shared_folder(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 #: Name of the struct in which operators carry columns along, so that no name can clash with their own.
 KEPT = "kept"
 

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import carried, cut, others, restored, spread, text_slices
+from .common import carried, cut, others, restored, spread, text_slices, written
 from .components import connected_components
 from .simhash import link, majority
 
@@ -196,7 +196,7 @@ def labelled(marked: DataFrame) -> DataFrame:
     close = cut(rows.join(shared, "bucket", "left_semi").groupBy("set_fp", "set_size", "_row", "sketch").agg(F.collect_list("bucket").alias("bands")))
     wanted = similar.select(F.explode(F.array("a", "b")).alias("set_fp")).distinct().join(classes.select("set_fp", F.col("first._row").alias("_row")), "set_fp").select("set_fp", "_row")
     wanted = close.select("set_fp", "_row").union(wanted).distinct()
-    texts = cut(wanted.join(marked.select("_row", "text"), "_row").select("set_fp", "text"))
+    texts = written(wanted.join(marked.select("_row", "text"), "_row").select("set_fp", "text"), "texts")
     now = close.select("set_fp", "set_size", "bands", "sketch", F.col("set_fp").alias("label"))
     links = cut(verified(candidates(now, every=False).union(similar).distinct(), texts))
     joined = connected_components(links).toDF("set_fp", "class_fp")
@@ -216,6 +216,6 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     of one id the hash of the whole row decides; rows that are equal in everything are interchangeable."""
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns]).alias("hash"), "_row")
     numbered = docs.withColumn("_row", F.monotonically_increasing_id()).withColumn("_order", order)
-    marked = cut(mark(numbered.select("doc_id", "text", "_row", "_order", *carried(others(docs)))))
+    marked = written(mark(numbered.select("doc_id", "text", "_row", "_order", *carried(others(docs)))), "marked")
     kept = labelled(marked).groupBy("class_fp").agg(F.min("first").alias("first")).select(F.col("first._row").alias("_row"))
     return restored(marked.join(kept, "_row", "left_semi"), docs.columns)
