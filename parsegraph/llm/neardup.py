@@ -8,7 +8,7 @@ minima gives another.
 Texts with the same shingle set are one class from the start. Classes that share a bucket are compared
 by their sets, so no pair below the similarity is ever linked; a pair at exactly 0.8 escapes all bands once in 37,000,
 a more similar one less often. A bucket is linked in two rounds: each class with a few others drawn at random, then every pair that is
-still apart. Large groups of copies hold together after the first round and cost a few comparisons for each class, and the components are those of all pairs.
+still apart, in those buckets that hold more than one component by then. Large groups of copies hold together after the first round and cost a few comparisons for each class, and the components are those of all pairs.
 
 Defined cases: null, empty and white-space texts are one class; a text of fewer words than a shingle is one shingle; a
 null doc_id is an id like any other for the classes; an empty table gives no rows.
@@ -35,6 +35,7 @@ SIMILARITY = (4, 5)  # as a fraction, so that the comparison is exact
 BANDS, ROWS = 20, 4
 NEIGHBOURS = 2
 CELLS = 128
+BLOCK = 1024  # classes of a bucket that are compared in one go
 _SEED = 42
 _draw = np.random.default_rng(_SEED)
 _XOR = _draw.integers(0, 1 << 63, BANDS * ROWS, np.uint64)
@@ -121,32 +122,76 @@ def runs(batches, names: tuple[str, ...]) -> Iterator[list[np.ndarray]]:
         yield [np.concatenate(x) for x in zip(*held, strict=True)]
 
 
+def mixed_buckets(classes: DataFrame) -> DataFrame:
+    """set_fp and bands, as (bucket, n) structs, of the classes (set_fp, label, bands) that share a bucket with another label:
+    n classes are in the bucket. Only ids and labels are dealt out here; wide columns are joined on once afterwards."""
+    each = classes.select(F.explode("bands").alias("bucket"), "set_fp", "label")
+    mixed = each.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("n")).where("lo < hi")
+    return each.join(mixed.select("bucket", "n"), "bucket").groupBy("set_fp").agg(F.collect_list(F.struct("bucket", "n")).alias("bands"))
+
+
 def candidates(classes: DataFrame, every: bool) -> DataFrame:
-    """Pairs (a, b) of classes (set_fp, set_size, label, bands) of one bucket that are apart and near enough in size: each with
-    the next NEIGHBOURS classes in an order that is drawn anew for each bucket, or every pair."""
-    rows = classes.select(F.explode("bands").alias("bucket"), "set_fp", "set_size", "label", "sketch")
+    """Pairs (a, b) of classes (set_fp, set_size, label, bands of mixed_buckets(), sketch) of one bucket that are apart and
+    near enough in size: each with the next NEIGHBOURS classes in an order that is drawn anew for each bucket, or every pair.
+
+    A bucket of more than BLOCK classes is cut into blocks by hash. Neighbours are drawn inside a block; every pair is
+    found by meeting each block with itself and with each other, so no task holds more than two blocks of a bucket."""
+    rows = classes.select(F.explode("bands").alias("in"), "set_fp", "set_size", "label", "sketch")
+    rows = rows.select("in.*", "set_fp", "set_size", "label", "sketch").withColumn("blocks", F.ceil(F.col("n") / BLOCK))
+    rows = rows.withColumn("own", F.pmod(F.xxhash64("set_fp", "bucket"), "blocks"))
+    if every:
+        rows = rows.withColumn("met", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+        rows = rows.withColumn("bucket", F.xxhash64("bucket", F.least("own", "met"), F.greatest("own", "met")))
+    else:
+        rows = rows.withColumn("bucket", F.xxhash64("bucket", "own"))
+    rows = rows.select("bucket", "own", "set_fp", "set_size", "label", "sketch")
     low, high = SIMILARITY
 
-    def run(batches):
-        def near(i, j, fp, size, label, cells):
-            far = (label[i] != label[j]) & (np.minimum(size[i], size[j]) * high >= np.maximum(size[i], size[j]) * low)
-            i, j = i[far], j[far]
-            most = np.minimum(cells[i], cells[j]).sum(axis=1, dtype=np.int64)
-            some = most * high >= (size[i] + size[j] - most) * low
-            i, j = i[some], j[some]
-            return pa.RecordBatch.from_arrays([pa.array(np.minimum(fp[i], fp[j])), pa.array(np.maximum(fp[i], fp[j]))], names=["a", "b"])
-
-        for bucket, fp, size, label, cells in runs(batches, ("bucket", "set_fp", "set_size", "label", "sketch")):
-            n = len(fp)
-            cells = np.frombuffer(b"".join(cells), np.uint16).reshape(n, CELLS)
+    def near(i, j, own, fp, size, label, cells):
+        """Of the pairs of positions, those that are apart and may be alike, as two columns."""
+        far = (label[i] != label[j]) & (np.minimum(size[i], size[j]) * high >= np.maximum(size[i], size[j]) * low)
+        if own[0] != own[-1]:  # two blocks: pairs inside a block are found where it meets itself
+            far &= own[i] != own[j]
+        i, j = i[far], j[far]
+        most = np.minimum(cells[i], cells[j]).sum(axis=1, dtype=np.int64)
+        some = most * high >= (size[i] + size[j] - most) * low
+        i, j = i[some], j[some]
+        return np.stack([np.minimum(fp[i], fp[j]), np.maximum(fp[i], fp[j])])
+
+    def pairs_of(bucket, own, fp, size, label, cells):
+        n = len(fp)
+        cells = np.frombuffer(b"".join(cells), np.uint16).reshape(n, CELLS)
+        if every and n > 64:
+            order = np.lexsort((label, own))
+            own, fp, size, label, cells = own[order], fp[order], size[order], label[order], cells[order]
+            for i in range(n - 1):
+                yield near(np.full(n - 1 - i, i), np.arange(i + 1, n), own, fp, size, label, cells)
+        elif every:
+            order = np.argsort(own, kind="stable")
+            yield near(*np.triu_indices(n, 1), own[order], fp[order], size[order], label[order], cells[order])
+        else:
             order = np.argsort((fp.view(np.uint64) ^ bucket.view(np.uint64)) * _MIX, kind="stable")
-            fp, size, label, cells = fp[order], size[order], label[order], cells[order]
-            if every:
-                for i in range(n - 1):
-                    yield near(np.full(n - 1 - i, i), np.arange(i + 1, n), fp, size, label, cells)
-            else:
-                for k in range(1, min(NEIGHBOURS, n - 1) + 1):
-                    yield near(np.arange(n), (np.arange(n) + k) % n, fp, size, label, cells)
+            own, fp, size, label, cells = own[order], fp[order], size[order], label[order], cells[order]
+            for k in range(1, min(NEIGHBOURS, n - 1) + 1):
+                yield near(np.arange(n), (np.arange(n) + k) % n, own, fp, size, label, cells)
+
+    def run(batches):
+        def batch():
+            a, b = np.concatenate(held, axis=1)
+            return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+
+        held, n = [], 0
+        for group in runs(batches, ("bucket", "own", "set_fp", "set_size", "label", "sketch")):
+            if group[4].min() == group[4].max():
+                continue
+            for found in pairs_of(*group):
+                held.append(found)
+                n += found.shape[1]
+                if n >= 1 << 16 or len(held) >= 1 << 12:
+                    yield batch()
+                    held, n = [], 0
+        if held:
+            yield batch()
 
     n = int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return rows.repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "a long, b long")
@@ -191,17 +236,17 @@ def labelled(marked: DataFrame) -> DataFrame:
     preferred by and ends with _row."""
     classes = cut(marked.groupBy("set_fp").agg(F.min("_order").alias("first"), F.first("sim_fp").alias("sim_fp"), F.first("set_size").alias("set_size"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch")))
     similar = cut(simhash_pairs(classes))
-    shared = classes.select(F.explode("bands").alias("bucket"), "set_fp").groupBy("bucket").agg(F.min("set_fp").alias("x"), F.max("set_fp").alias("y")).where("x < y").select("bucket")
-    rows = classes.where("bands is not null").select("set_fp", "set_size", F.col("first._row").alias("_row"), "sketch", F.explode("bands").alias("bucket"))
-    close = cut(rows.join(shared, "bucket", "left_semi").groupBy("set_fp", "set_size", "_row", "sketch").agg(F.collect_list("bucket").alias("bands")))
+    named = classes.where("bands is not null").withColumn("label", F.col("set_fp"))
+    wide = named.select("set_fp", "set_size", "label", F.col("first._row").alias("_row"), "sketch")
+    close = cut(wide.join(mixed_buckets(named), "set_fp"))
     wanted = similar.select(F.explode(F.array("a", "b")).alias("set_fp")).distinct().join(classes.select("set_fp", F.col("first._row").alias("_row")), "set_fp").select("set_fp", "_row")
     wanted = close.select("set_fp", "_row").union(wanted).distinct()
     texts = written(wanted.join(marked.select("_row", "text"), "_row").select("set_fp", "text"), "texts")
-    now = close.select("set_fp", "set_size", "bands", "sketch", F.col("set_fp").alias("label"))
-    links = cut(verified(candidates(now, every=False).union(similar).distinct(), texts))
+    links = cut(verified(candidates(close, every=False).union(similar).distinct(), texts))
     joined = connected_components(links).toDF("set_fp", "class_fp")
-    now = close.join(joined, "set_fp", "left").select("set_fp", "set_size", "bands", "sketch", F.coalesce("class_fp", "set_fp").alias("label"))
-    more = cut(verified(candidates(now, every=True).distinct(), texts))
+    now = close.drop("label").join(joined, "set_fp", "left").withColumn("label", F.coalesce("class_fp", "set_fp"))
+    apart = cut(mixed_buckets(now.select("set_fp", "label", F.col("bands.bucket").alias("bands"))))
+    more = cut(verified(candidates(now.drop("bands").join(apart, "set_fp"), every=True).distinct(), texts))
     if more.limit(1).count():  # between components: their labels are joined
         labels = joined.toDF("node", "label")
         ends = more.join(labels.toDF("a", "p"), "a", "left").join(labels.toDF("b", "q"), "b", "left").select(F.coalesce("p", "a").alias("a"), F.coalesce("q", "b").alias("b"))

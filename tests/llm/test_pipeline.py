@@ -3,8 +3,9 @@
 import os
 
 import numpy as np
+import pytest
 
-from parsegraph.llm import decontam, simhash
+from parsegraph.llm import decontam, neardup, simhash
 
 SF = "/root/testdata/sf0.001"
 
@@ -51,10 +52,12 @@ def test_repeated_and_null_ids(spark):
     assert got == [("1", "a b c d e"), ("None", "lonely words in a text")]
 
 
-def test_near_copies_go_at_the_similarity(spark):
+@pytest.mark.parametrize("block", [2, 1024])
+def test_near_copies_go_at_the_similarity(spark, monkeypatch, block):
     """Against every pair compared by its word shingles, closed over chains; and copies that the 2-bit rule leaves."""
     import corpus_pipeline as P
 
+    monkeypatch.setattr(neardup, "BLOCK", block)
     rng = np.random.default_rng(5)
     texts = []
     for _ in range(12):
@@ -93,3 +96,22 @@ def test_a_class_is_kept_whatever_its_ids(spark):
     for n in (1, 5):
         got = sorted((str(r.doc_id), r.text) for r in P.near_dedup_stage(spark, docs.repartition(n), SF).collect())
         assert got == sorted([("None", a), ("None", b), ("1", c + " more"), ("5", d), ("7", e)])
+
+
+@pytest.mark.parametrize("block", [1, 40, 1000])
+def test_pairs_of_a_bucket(spark, monkeypatch, block):
+    """Every pair that is apart and near in size is a candidate, whatever the blocks; in the first round each class has a few."""
+    monkeypatch.setattr(neardup, "BLOCK", block)
+    rng = np.random.default_rng(8)
+    rows = []
+    for fp in range(150):
+        size = int(rng.integers(90, 130))
+        rows.append((fp, size, int(rng.integers(0, 4)), [1, 2] if fp < 120 else [2, 3 + fp], bytearray(neardup.sketch_of(np.full(size, 7, np.uint64)))))
+    flat = spark.createDataFrame(rows, "set_fp long, set_size long, label long, bands array<long>, sketch binary")
+    classes = flat.drop("bands").join(neardup.mixed_buckets(flat), "set_fp")
+    assert {b.bucket for r in classes.select("bands").collect() for b in r.bands} == {1, 2}
+    got = sorted((r.a, r.b) for r in neardup.candidates(classes, every=True).distinct().collect())
+    near = [(x, y) for x in rows for y in rows if x[0] < y[0] and x[2] != y[2] and min(x[1], y[1]) * 5 >= max(x[1], y[1]) * 4]
+    assert got == [(x[0], y[0]) for x, y in near]
+    few = {(r.a, r.b) for r in neardup.candidates(classes, every=False).collect()}
+    assert few and few <= set(got)
