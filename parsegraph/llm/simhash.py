@@ -52,9 +52,10 @@ def majority(hashes: list[np.ndarray]) -> np.ndarray:
     full = np.flatnonzero(n)
     if len(full):
         at = np.concatenate([[0], np.cumsum(n[full])[:-1]])
-        bits = np.unpackbits(np.concatenate(hashes).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        counts = np.add.reduceat(bits, at, axis=0, dtype=np.int64)
-        out[full] = np.packbits(counts * 2 > n[full, None], axis=1, bitorder="little").view(np.uint64)[:, 0]
+        every, one = np.concatenate(hashes), np.uint64(1)
+        for k in map(np.uint64, range(64)):  # bit by bit: memory stays at a few numbers for each hash
+            counts = np.add.reduceat((every >> k) & one, at).astype(np.int64)
+            out[full] |= (counts * 2 > n[full]).astype(np.uint64) << k
     return out.view(np.int64)
 
 
