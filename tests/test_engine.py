@@ -234,3 +234,25 @@ def test_guarded_gamma_wide_on_a_table(spark):
     q = catalog.queries()
     rows = lambda name: sorted(map(tuple, q[name](spark, "/root/testdata/sf0.001").select("block_id", "n_bits").collect()))
     assert rows("optimal_bits_guarded_gamma_wide") == rows("optimal_bits_gamma_wide")
+
+
+def test_reach_rows_come_in_bounded_batches(spark, texts):
+    import pyarrow as pa
+
+    rng = random.Random(4)
+    given = ["".join(rng.choice("abc é日"[: rng.randint(2, 6)]) for _ in range(rng.randint(0, 900))) for _ in range(600)] + [None, "", "x" * 70_000]
+    batch = pa.RecordBatch.from_pydict({"block_id": pa.array(range(len(given)), pa.int64()), "text": pa.array(given, pa.string())})
+    for code in (C.GAMMA, C.get_code("nibble")):
+        out = list(E.reach_batches([batch], code))
+        assert max(b.num_rows for b in out) <= E.ROWS
+        got = pa.Table.from_batches(out).to_pydict()
+        assert set(got["block_id"]) == {i for i, t in enumerate(given) if t}
+        want = []
+        for i, t in enumerate(given):
+            ends = K.reach_profile(K.to_bytes(t), code.bounds) if t else [[]]
+            want += [(i, v + 1, *[e[v] + 1 for e in ends]) for v in range(len(ends[0]))]
+        assert list(zip(*got.values(), strict=True)) == want
+    rows = sorted(map(tuple, E.reach_rows(texts, "gamma").collect()))
+    assert rows == sorted((r.block_id, v + 1, *[e[v] for e in r.reach]) for r in E.reach_profile(texts, "gamma").collect() for v in range(len(r.reach[0])))
+    for name in ("reach_profile_gamma_documents", "reach_profile_nibble_documents"):
+        assert "Generate" not in catalog.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
