@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -12,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..sources.tables import ensure_checkpoint_dir, shared_folder, spread, table
 
-__all__ = ["KEPT", "carried", "cut", "ensure_checkpoint_dir", "no_threads", "others", "plan_bytes", "restored", "spread", "table", "text_slices", "written"]
+__all__ = ["KEPT", "alone", "carried", "cut", "ensure_checkpoint_dir", "no_threads", "others", "plan_bytes", "remembers", "restored", "spread", "table", "text_slices", "written"]
 
 #: Bytes of text that a Python worker works on at once; longer texts are taken one by one.
 BATCH_CHARS = 2_000_000
@@ -76,3 +78,25 @@ def text_slices(column: pa.Array, limit: int = BATCH_CHARS) -> Iterator[tuple[in
 def no_threads() -> None:
     """A Spark task owns one core: libraries must not start threads of their own."""
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
+
+
+#: What operators remember in this worker process from task to task (word tables, tokenizers): owner -> how to drop it.
+_memories: dict[str, Callable[[], None]] = {}
+
+
+def remembers(owner: str, drop: Callable[[], None]) -> None:
+    _memories[owner] = drop
+
+
+def alone(owner: str) -> None:
+    """At the beginning of a task of `owner`: what other operators remember in this process is dropped and its memory given back,
+    as one process serves stage after stage."""
+    others_ = [x for x in _memories if x != owner]
+    for x in others_:
+        _memories.pop(x)()
+    if others_:
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of the GNU library only
+        if trim:
+            trim(0)

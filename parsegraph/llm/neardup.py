@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import carried, cut, others, restored, spread, text_slices, written
+from .common import alone, carried, cut, others, restored, spread, text_slices, written
 from .components import connected_components
 from .simhash import link, majority
 
@@ -87,6 +87,7 @@ def mark(docs: DataFrame) -> DataFrame:
     least = SIMILARITY[0]  # sets that differ and are alike have at least so many shingles
 
     def run(batches):
+        alone("near_dedup")
         for b in batches:
             fps, sims, sizes, bands, cells = [], [], [], [], []
             for _, _, texts in text_slices(b.column("text")):

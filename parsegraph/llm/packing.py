@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import no_threads, spread, text_slices
+from .common import alone, no_threads, remembers, spread, text_slices
 
 CAPACITY = 4096
 END_ID = 2
@@ -156,7 +156,9 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id:
     kind = d.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
+        alone("packing")
         tokens = word_tokens(tokenizer_path)
+        remembers("packing", word_tokens.cache_clear)
         base, made = TaskContext.get().partitionId() << 32, 0
         held: list[tuple] = []
         count = 0

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from .common import KEPT, carried, cut, others, restored, spread, text_slices
+from .common import KEPT, alone, carried, cut, others, remembers, restored, spread, text_slices
 
 BITS = 18
 #: Bounds of the sample that is learned from: labelled documents, and bytes of their features on the driver.
@@ -129,6 +129,8 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS, bits: in
     chosen = chosen.groupBy("doc_id", "_o", "_y").agg(F.min("text").alias("text"))  # an id that repeats counts once
 
     def features(batches):
+        alone("quality")
+        remembers("quality", _hashes.clear)
         for b in batches:
             for lo, hi, texts in text_slices(b.column("text")):
                 slots, at = hashed_ngrams(texts, bits)
@@ -152,6 +154,8 @@ def _scored(docs: DataFrame, model: Model, keep: tuple[str, ...]) -> DataFrame:
     out = StructType([*d.schema.fields, StructField("score", DoubleType())])
 
     def run(batches):
+        alone("quality")
+        remembers("quality", _hashes.clear)
         for b in batches:
             s = [shared.value.score(texts) for _, _, texts in text_slices(b.column("text"))]
             yield b.append_column("score", pa.array(np.concatenate(s) if s else np.zeros(0)))

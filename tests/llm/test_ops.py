@@ -559,3 +559,33 @@ def test_html_odd_rows(spark):
     got = html.extract_main_text(spark.createDataFrame([(*r, "x", 1) for r in rows], "page_id long, url string, html string, text string, n_chars int")).collect()
     assert sorted(((r.page_id or 0), r.n_chars > 20) for r in got)[0] == (0, True) and len(got) == 4
     assert all(r.n_chars == len(r.text) for r in got)
+
+
+def test_a_worker_drops_what_other_stages_remember():
+    from parsegraph.llm import common, neardup, packing, quality
+    from parsegraph.llm.queries import tokenizer_file
+
+    path = tokenizer_file("word_bpe_49k.json")
+    ids = packing.word_tokens(path).encode(["some words are known"])
+    common.remembers("packing", packing.word_tokens.cache_clear)
+    slots = quality.hashed_ngrams(["some words are known"])[0].tolist()
+    common.remembers("quality", quality._hashes.clear)
+    common.alone("quality")
+    assert packing.word_tokens.cache_info().currsize == 0 and quality._hashes
+    common.alone("near_dedup")
+    assert not quality._hashes and not common._memories
+    assert packing.word_tokens(path).encode(["some words are known"]) == ids and quality.hashed_ngrams(["some words are known"])[0].tolist() == slots
+
+    class Rows:  # as much of a DataFrame as mark() asks for
+        class schema:
+            fields = []
+
+        def mapInArrow(self, run, _):
+            return run
+
+    whole, neardup.spread = neardup.spread, lambda d: d
+    try:
+        common.remembers("packing", packing.word_tokens.cache_clear)
+        assert list(neardup.mark(Rows())([])) == [] and packing.word_tokens.cache_info().currsize == 0
+    finally:
+        neardup.spread = whole
