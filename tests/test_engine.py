@@ -256,3 +256,15 @@ def test_reach_rows_come_in_bounded_batches(spark, texts):
     assert rows == sorted((r.block_id, v + 1, *[e[v] for e in r.reach]) for r in E.reach_profile(texts, "gamma").collect() for v in range(len(r.reach[0])))
     for name in ("reach_profile_gamma_documents", "reach_profile_nibble_documents"):
         assert "Generate" not in catalog.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_code_lengths_are_of_documents(spark, tmp_path):
+    texts = ["a" * 70_000 + "\n" + "b" * 300 + "\n\nccc", "é日😀\nx", "", None, "dd"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    df = catalog.queries()["code_lengths"](spark, str(tmp_path))
+    lengths = {n for t in texts if t for n in (len(t), *map(len, t.split("\n"))) if n >= 2}
+    got = sorted(map(tuple, df.collect()))
+    assert got == sorted((c, n, C.get_code(c).length_bits(n)) for c in ("nibble", "gamma") for n in lengths)
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    assert sorted(con.execute(f"SELECT code, len, bits FROM ({catalog.oracle_sql()['code_lengths']})").fetchall()) == got
