@@ -268,3 +268,25 @@ def test_code_lengths_are_of_documents(spark, tmp_path):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
     assert sorted(con.execute(f"SELECT code, len, bits FROM ({catalog.oracle_sql()['code_lengths']})").fetchall()) == got
+
+
+def test_texts_in_a_row_walk_as_alone():
+    """Lookahead, finders and finder paths of many texts at once against the plain walks of each; long runs in few steps."""
+    import time
+
+    rng = random.Random(12)
+    for _ in range(12):
+        parts = ["".join(rng.choice("abcd é") for _ in range(rng.randint(1, 60))) for _ in range(3)]
+        texts = ["".join(rng.choice(parts)[rng.randint(0, 20) :] + rng.choice("xyz日") for _ in range(rng.randint(0, 14))) for _ in range(8)] + ["", "a", "a" * 90]
+        for name in ("nibble", "gamma", "gamma_wide", "fixed_64_9"):
+            code = C.get_code(name)
+            for p in E.Group(texts, code):
+                assert p.steps("lookahead") == (K.lookahead(p.t, code, p.reach) if p.t else [])
+                old = K.trace(K.occurrence_path(p.t, code, K.found_matches(p.t, finder="hash", window=code.window, depth=4)), len(p.t)) if p.t else []
+                assert p.steps("occurrences") == old
+                assert p.size("occurrences")[0] == K.weigh(code, K.fill_distances(p.t, old, code.window))
+                assert all(p.elements(m) == K.greedy_fly(p.t, code, **o) for m, o in E.FINDERS.items())
+    p = E.Parsed("a" * 20_000 + "b", C.GAMMA)
+    began = time.process_time()
+    sizes = {m: p.size(m)[:2] for m in ("optimal", "unfiltered", "occurrences")}
+    assert len(set(sizes.values())) == 1 and time.process_time() - began < 12  # 200 million edges
