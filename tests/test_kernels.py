@@ -1,4 +1,5 @@
 import random
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -337,3 +338,44 @@ def test_lookahead_scores_every_end():
             assert got == _lookahead_all_ends(t, code, reach)
             short += sum(1 for v, d in got if v + 1 < d < reach[-1][v] - 8)
     assert short  # ends that lie far before the longest one are taken
+
+
+def _cut_alone(words, t, method, k):
+    if method in ("optimal", "fewest"):
+        w = K.acyclic_path([dict.fromkeys(e, 1) if method == "fewest" else e for e in words.edges(t)], len(t))[0][-1]
+        return divmod(w, K.ONE) if w < K.INF else None
+    got = words.walk(t, "all" if method == "cheapest" else method, k, "cheapest" if method == "cheapest" else "longest")
+    return got if got is None else (sum(b for *_, b in got), len(got))
+
+
+def test_dictionary_cuts_of_texts_in_a_row():
+    r = random.Random(3)
+    for case in range(80):
+        letters = r.choice(["ab", "abc", "ab\0é", "aб😀b"])
+        found = {"".join(r.choices(letters, k=r.randint(1, 5))) for _ in range(9)} | (set(letters) if case % 2 else set())
+        rows = [(w, r.choice([i, r.randint(1, 5)]), r.randint(1, 9)) for i, w in enumerate(sorted(found))]
+        texts = ["".join(r.choices(letters, k=r.choice([0, 1, 3, 10, 200]))) for _ in range(r.choice([1, 50]))] + [letters[0] * 99]
+        arrays = K.PhraseArrays(rows)
+        if case % 3 == 0:
+            arrays.table = None  # as for a dictionary too large for a table
+        row = arrays.row(texts)
+        for method, k in (("first", 1), ("best_of", 2), ("best_of", 8), ("all", 1), ("cheapest", 1), ("optimal", 1), ("fewest", 1)):
+            bits, n, ok = row.path(method == "fewest") if method in ("optimal", "fewest") else row.walk(method, k)
+            got = [(b, m) if fine else None for b, m, fine in zip(bits.tolist(), n.tolist(), ok.tolist(), strict=True)]
+            assert got == [_cut_alone(K.Phrases(rows), t, method, k) for t in texts]
+
+
+@pytest.mark.parametrize(("max_len", "least"), [(1, 1), (2, 2), (4, 1), (6, 1), (6, 5)])
+def test_substrings_counted_in_groups(max_len, least):
+    r = random.Random(5)
+    texts = ["".join(r.choices("ab\0é" if i < 30 else "aбb😀", k=r.choice([0, 1, 2, 3, 40]))) for i in range(60)] + [None]
+    held, got, handed = K.GramCounts(max_len, least), Counter(), 0
+    held.HELD = 20
+    for i in range(0, len(texts), 7):
+        if held.add(texts[i : i + 7]) or i + 7 >= len(texts):
+            words, counts = held.take()
+            handed += 1
+            for w, c in zip(words, counts.tolist(), strict=True):
+                got[w] += c
+    assert got == K.gram_counts(texts, max_len, least)
+    assert handed > 1 or max_len == 1
