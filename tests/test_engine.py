@@ -290,3 +290,20 @@ def test_texts_in_a_row_walk_as_alone():
     began = time.process_time()
     sizes = {m: p.size(m)[:2] for m in ("optimal", "unfiltered", "occurrences")}
     assert len(set(sizes.values())) == 1 and time.process_time() - began < 12  # 200 million edges
+
+
+@pytest.mark.parametrize(("query", "code"), [("dict_tradeoff", D.with_uniform_code), ("dict_tradeoff_huffman", D.with_huffman_code)])
+def test_dict_tradeoff_totals(spark, tmp_path, query, code):
+    texts = ["abab cabab", "", None, "cab" * 40, "x"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    words = code(catalog._doc_dict(spark, str(tmp_path)))
+    assert "MapInArrow" not in words._jdf.queryExecution().toString()  # what is asked of the dictionary does not count the texts again
+    plain = K.Phrases(D.collect_dictionary(words))
+    got = {(r.method, r.k): (r.n_bits, r.n_elements) for r in catalog.queries()[query](spark, str(tmp_path)).collect()}
+    walks = {m: [plain.walk(t, *how) for t in texts if t] for m, how in {("first", None): ("first",), ("best_of", 2): ("best_of", 2), ("best_of", 8): ("best_of", 8), ("all", None): ("all",), ("cheapest", None): ("all", 1, "cheapest")}.items()}
+    want = {m: (sum(b for w in ws for *_, b in w), sum(map(len, ws))) for m, ws in walks.items()}
+    best = [divmod(K.acyclic_path(plain.edges(t), len(t))[0][-1], K.ONE) for t in texts if t]
+    want["optimal", None] = tuple(map(sum, zip(*best, strict=True)))
+    fewest = sum(K.acyclic_path([dict.fromkeys(e, 1) for e in plain.edges(t)], len(t))[0][-1] for t in texts if t) // K.ONE
+    want["fewest", None] = fewest, fewest
+    assert got == want
