@@ -3,6 +3,7 @@
 import random
 
 import duckdb
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -307,3 +308,32 @@ def test_dict_tradeoff_totals(spark, tmp_path, query, code):
     fewest = sum(K.acyclic_path([dict.fromkeys(e, 1) for e in plain.edges(t)], len(t))[0][-1] for t in texts if t) // K.ONE
     want["fewest", None] = fewest, fewest
     assert got == want
+
+
+def test_stored_blocks_are_rewritten_in_groups(spark, monkeypatch):
+    rows = [(1, "abab" * 50, "gamma"), (2, None, "gamma"), (3, "", "nibble"), (4, "xyz" * 30, "nibble"), (5, "\u0431" * 40, "gamma"), (6, "no", "gamma")]
+    df = spark.createDataFrame([r[:2] for r in rows], "block_id long, text string").coalesce(1)
+    parts = [R.compress(df.where(F.col("block_id").isin([i for i, _, c in rows if c == code])), code) for code in ("gamma", "nibble")]
+    old = parts[0].unionByName(parts[1]).orderBy("block_id").coalesce(1)
+    new = R.recompress(old)
+    assert {r.block_id: r.text for r in R.decompress(new).collect()} == {i: t for i, t, _ in rows}
+    assert R.roundtrip_report(df, old, new).count() == 0
+    a, b = ({r.block_id: r for r in x.collect()} for x in (old, new))
+    assert all(b[i].n_bits <= a[i].n_bits and b[i].n_chars == a[i].n_chars and b[i].code == c for i, t, c in rows if t is not None)
+    assert b[6].method == "kept" and b[6].payload == a[6].payload and b[6].n_elements == a[6].n_elements
+    stored = spark.createDataFrame(old.collect(), old.schema).coalesce(1).collect()
+    batch = pa.RecordBatch.from_pylist([r.asDict() for r in stored])
+    made = []
+    monkeypatch.setattr(R, "Group", lambda texts, code: made.append(len(texts)) or E.Group(texts, code))
+    run = _python_side(monkeypatch, lambda df: R.recompress(df), old)
+    assert sum(x.num_rows for x in run([batch])) == len(rows)
+    assert sum(made) == len(rows) - 1 and len(made) == 3  # runs of one code: blocks 1 (2 is null), 3 and 4, 5 and 6
+
+
+def _python_side(monkeypatch, make, df):
+    """The function that an operator hands to mapInArrow."""
+    held = []
+    with monkeypatch.context() as m:
+        m.setattr(type(df), "mapInArrow", lambda self, f, *a, **k: held.append(f) or self)
+        make(df)
+    return held[-1]

@@ -5,6 +5,7 @@ import numpy as np
 import pytest
 
 from parsegraph.functions import codes as C
+from parsegraph.operators import engine as E
 from parsegraph.operators import kernels as K
 
 FIG = b"abbaabbabab"
@@ -379,3 +380,24 @@ def test_substrings_counted_in_groups(max_len, least):
                 got[w] += c
     assert got == K.gram_counts(texts, max_len, least)
     assert handed > 1 or max_len == 1
+
+
+@pytest.mark.parametrize("name", ["nibble", "gamma", "gamma_wide", "fixed_4096_17", "fixed_70000_17"])
+def test_stored_texts_in_a_row(name):
+    """Written and read together as one by one: empty texts, runs, long elements (more bits than a word), noise, wide heads."""
+    code, r = C.get_code(name), random.Random(6)
+    texts = ["".join(r.choices("abcdé"[: r.randint(1, 5)], k=r.choice([0, 1, 2, 50, 400]))) for _ in range(25)]
+    texts += ["ab" * 3000 + "x", "q" * 5000, "".join(map(chr, r.choices(range(256), k=900))) * 2, ""]
+    group = E.Group(texts, code)
+    for method in ("fly", "chain", "optimal", "greedy"):
+        stored = group.stored(method)
+        for t, data, (payload, n, count) in zip(texts, group.data, stored, strict=True):
+            alone = E.Parsed(t, code).elements(method)
+            assert (payload, n, count) == (*K.write_bits(data, alone, code), len(alone))
+            assert K.read_elements(payload, n, code)[0] == data
+        for most in (100, 200_000):
+            got, counts = [], []
+            for first, some, c in K.read_texts([x for x, *_ in stored], [n for _, n, _ in stored], code, most):
+                assert first == len(got) and (len(some) == 1 or sum(map(len, some)) <= most)
+                got, counts = got + some, counts + c
+            assert got == group.data and counts == [c for *_, c in stored]
