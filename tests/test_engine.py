@@ -337,3 +337,18 @@ def _python_side(monkeypatch, make, df):
         m.setattr(type(df), "mapInArrow", lambda self, f, *a, **k: held.append(f) or self)
         make(df)
     return held[-1]
+
+
+def test_recompress_savings_totals(spark, tmp_path, monkeypatch):
+    texts = ["abab cabab" * 20, "", None, "cab" * 40, "x", "\u0431a" * 30]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
+    held = []
+    monkeypatch.setattr(R, "_over_payload", lambda *a, real=R._over_payload: held.append(a[1]) or real(*a))
+    got = catalog.queries()["recompress_savings"](spark, str(tmp_path)).collect()[0]
+    code = C.get_code("gamma")
+    fly, best = ([E.Parsed(t, code).size(m)[0] for t in texts if t is not None] for m in ("fly", "optimal"))
+    assert (got.n_blocks, got.bits_fly, got.bits_optimal) == (len(texts), sum(fly), sum(map(min, fly, best)))
+    t = [K.to_bytes(x) for x in texts if x]
+    old = [K.write_bits(x, E.Parsed(x, code).elements("fly"), code) for x in t]
+    made = list(held[0](code, [x for x, _ in old], [n for _, n in old], t, [0] * len(t)))  # the blocks of a group together
+    assert [n for _, _, _, n, _, _ in made] == [b for b in map(min, fly, best) if b]
