@@ -366,6 +366,24 @@ def test_dictionary_cuts_of_texts_in_a_row():
             assert got == [_cut_alone(K.Phrases(rows), t, method, k) for t in texts]
 
 
+def test_dictionary_cuts_in_one_pass(monkeypatch):
+    """Both cheapest cuts together and walks that choose alike once, with segments of all lengths, without end or without a cut."""
+    r = random.Random(8)
+    rows = [(w, i, r.randint(1, 9)) for i, w in enumerate(["ab", "ba", "aba", "bbbb", "cd", "ce", "ced", "a", "b", "c", "d", "e", " "])]
+    texts = [" ".join("".join(r.choices(some, k=r.choice([1, 2, 5, 30]))) for _ in range(20)) for some in ("ab", "cde", "abe") for _ in range(9)]
+    texts += ["", "x", "ab" * 700, "ab" * 40 + "x", "b" * 999 + " " + "a" * 90, "e" * 70]
+    for LANES in (1, 32, 1 << 20):  # all side by side, some one by one, all one by one
+        monkeypatch.setattr(K, "LANES", LANES)
+        for words in (rows, rows[:-3], rows[:2], [("q", 1, 1)], []):
+            plain, row, followed = K.Phrases(words), K.PhraseArrays(words).row(texts), []
+            monkeypatch.setattr(row, "_follow", lambda *a, real=row._follow, made=followed: made.append(1) or real(*a))
+            for method, got in zip(("optimal", "fewest"), row.paths((False, True)), strict=True):
+                assert [(b, m) if fine else None for b, m, fine in zip(*map(np.ndarray.tolist, got), strict=True)] == [_cut_alone(plain, t, method, 1) for t in texts]
+            first = row.walk("all")
+            assert all(a is b for a, b in zip(first, row.walk("best_of", 8), strict=True)) and len(followed) == 1
+            assert [(b, m) if fine else None for b, m, fine in zip(*map(np.ndarray.tolist, first), strict=True)] == [_cut_alone(plain, t, "all", 1) for t in texts]
+
+
 @pytest.mark.parametrize(("max_len", "least"), [(1, 1), (2, 2), (4, 1), (6, 1), (6, 5)])
 def test_substrings_counted_in_groups(max_len, least):
     r = random.Random(5)
