@@ -384,6 +384,13 @@ def test_dictionary_cuts_in_one_pass(monkeypatch):
             assert [(b, m) if fine else None for b, m, fine in zip(*map(np.ndarray.tolist, first), strict=True)] == [_cut_alone(plain, t, "all", 1) for t in texts]
 
 
+@pytest.mark.parametrize("texts", [[""], ["", ""], ["", "a"]])
+def test_empty_dictionary(texts):
+    row = K.PhraseArrays([]).row(texts)
+    for got in (row.walk("first"), row.walk("best_of", 2), row.walk("all"), row.walk("cheapest"), *row.paths((False, True))):
+        assert [(b, m) if fine else None for b, m, fine in zip(*map(np.ndarray.tolist, got), strict=True)] == [None if t else (0, 0) for t in texts]
+
+
 @pytest.mark.parametrize(("max_len", "least"), [(1, 1), (2, 2), (4, 1), (6, 1), (6, 5)])
 def test_substrings_counted_in_groups(max_len, least):
     r = random.Random(5)
