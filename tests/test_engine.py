@@ -352,3 +352,21 @@ def test_recompress_savings_totals(spark, tmp_path, monkeypatch):
     old = [K.write_bits(x, E.Parsed(x, code).elements("fly"), code) for x in t]
     made = list(held[0](code, [x for x, _ in old], [n for _, n in old], t, [0] * len(t)))  # the blocks of a group together
     assert [n for _, _, _, n, _, _ in made] == [b for b in map(min, fly, best) if b]
+
+
+def test_ranked_runs_its_rows_once_and_keeps_null_and_empty(spark):
+    from parsegraph.operators import metrics as M
+
+    made = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            made.add(b.num_rows)
+            yield b
+
+    rows = [(1, "a", 10, 5), (2, "a", 10, 8), (3, "a", 10, 5), (4, "a", 0, 0), (5, None, 4, 3), (6, "b", None, None)]
+    d = spark.createDataFrame(rows, "block_id long, lang string, x long, y long")
+    d = d.mapInArrow(counted, d.schema)
+    got = M.ranked(d.withColumn("saved", M.saving(d.x, d.y)).select("block_id", "lang", "saved"), "lang", "saved")
+    assert {(r.block_id, r.saved, r["rank"], r.quartile) for r in got.collect()} == {(1, 50.0, 1, 1), (2, 20.0, 3, 3), (3, 50.0, 1, 1), (4, None, 4, 4), (5, 25.0, 1, 1), (6, None, 1, 1)}
+    assert made.value == len(rows)
