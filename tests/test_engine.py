@@ -355,8 +355,6 @@ def test_recompress_savings_totals(spark, tmp_path, monkeypatch):
 
 
 def test_ranked_runs_its_rows_once_and_keeps_null_and_empty(spark):
-    from parsegraph.operators import metrics as M
-
     made = spark.sparkContext.accumulator(0)
 
     def counted(batches):
@@ -370,3 +368,29 @@ def test_ranked_runs_its_rows_once_and_keeps_null_and_empty(spark):
     got = M.ranked(d.withColumn("saved", M.saving(d.x, d.y)).select("block_id", "lang", "saved"), "lang", "saved")
     assert {(r.block_id, r.saved, r["rank"], r.quartile) for r in got.collect()} == {(1, 50.0, 1, 1), (2, 20.0, 3, 3), (3, 50.0, 1, 1), (4, None, 4, 4), (5, 25.0, 1, 1), (6, None, 1, 1)}
     assert made.value == len(rows)
+
+
+def test_codes_in_one_pass_over_the_texts(spark, tmp_path):
+    import __spark_entry__ as entry
+
+    texts = [catalog.FIGURE * 9, None, "", "abc" * 400 + "ł", "no match"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    methods, codes = ("fly", "greedy", "optimal", "lookahead"), ("nibble", "gamma", "fixed_4096_17")
+    got = entry.queries()["methods_by_code"](spark, str(tmp_path))
+    assert got._jdf.queryExecution().executedPlan().toString().count("MapInArrow") == 1
+    want = {m: tuple(sum(E.Parsed(t, E.get_code(c)).size(m)[0] for t in texts if t) for c in codes) for m in methods}
+    assert {r[0]: tuple(r)[1:] for r in got.collect()} == want and got.columns == ["method", *codes]
+
+
+def test_finders_of_one_table_share_their_walk(monkeypatch):
+    begun, steps = [], K.finder_steps
+    monkeypatch.setattr(K, "finder_steps", lambda *a, **k: begun.append(a[1]) or steps(*a, **k))
+    texts = [catalog.FIGURE * 9, "", "abc" * 50 + catalog.FIGURE, "abcabd" * 30]
+    code = E.get_code("gamma")
+    shared = [[p.size(m) for m in (*E.FINDERS, "occurrences")] for p in E.Group(texts, code)]
+    assert len(begun) <= 5  # pairs by hash, three characters by hash, exact pairs, single characters, halved pairs
+    monkeypatch.setattr(K, "finder_steps", steps)
+    for t, got in zip(texts, shared, strict=True):
+        p = E.Parsed(t, code)
+        assert got[:-1] == [(K.weigh(code, e), len(e), 0) for e in (K.greedy_fly(p.t, code, **o) for o in E.FINDERS.values())]
+        assert got[-1] == E.Parsed(t, code).size("occurrences")
